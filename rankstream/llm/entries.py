@@ -4,10 +4,14 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from rankstream.llm import fingerprints, licences, packing, quality, sharding, toxicity, urls
+from rankstream.llm import decontaminate, fingerprints, licences, packing, quality, sharding, toxicity, urls
 from rankstream.llm.common import table
 
 
+def op1_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return decontaminate.search(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+
+
 def op2_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     documents = table(spark, sf_dir, "documents")
     return quality.score(documents, quality.train(documents, table(spark, sf_dir, "labels")))
@@ -45,4 +49,4 @@ def queries() -> dict:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op8_licences": licences.scan_sql()}
+    return {"op1_decontamination": decontaminate.search_sql(), "op8_licences": licences.scan_sql()}
