@@ -1 +1 @@
-
+"""Functions for columns and SQL."""

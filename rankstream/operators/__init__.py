@@ -1 +1 @@
-
+"""Distributed operators."""
