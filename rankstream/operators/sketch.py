@@ -272,7 +272,7 @@ def collapse_df(buffers: DataFrame, k: int, high: bool = False) -> DataFrame:
     first = F.ceil((F.col("run") - F.col("weight") + 1 - middle) / F.col("w"))
     last = F.floor((F.col("run") - middle) / F.col("w"))
     first = F.greatest(first, F.lit(0))
-    return rows.where(last >= first).select(F.explode(F.sequence(first, last)).cast("int").alias("j"), "value")
+    return rows.where(last >= first).select(F.explode(F.sequence(first, last)).alias("j"), "value").withColumn("j", F.col("j").cast("int"))
 
 
 def weighted_quantile(df: DataFrame, value: str, weight: str, phi, by: Sequence[str] = ()) -> DataFrame:

@@ -31,7 +31,7 @@ def from_bytes(body: bytes):
     return pickle.loads(zlib.decompress(body[1:]))
 
 
-def _stateful(df: DataFrame, keys: Sequence[str], col: str, make, fold, emit, schema: str, timeout=GroupStateTimeout.NoTimeout, on_timeout: bool = False) -> DataFrame:
+def _stateful(df: DataFrame, keys: Sequence[str], col: str, make, fold, emit, schema: str, timeout=GroupStateTimeout.NoTimeout, on_timeout: bool = False, time: str | None = None) -> DataFrame:
     """One value of state a key; ``emit`` gives a key's rows after each batch that has rows of it, or when its time is up."""
     nkeys = len(keys)
 
@@ -53,7 +53,8 @@ def _stateful(df: DataFrame, keys: Sequence[str], col: str, make, fold, emit, sc
             yield emit(key, held)
 
     extra = [F.col("__until")] if "__until" in df.columns else []
-    slim = df.select(*keys, F.col(col).cast("double").alias("v"), *extra)
+    # The time column carries the watermark, so it must reach the grouping.
+    slim = df.select(*keys, F.col(col).cast("double").alias("v"), *extra, *([time] if time else []))
     grouped = slim.groupBy(*keys)
     assert nkeys
     return grouped.applyInPandasWithState(run, schema, _STATE, "append" if on_timeout else "update", timeout)
@@ -136,7 +137,7 @@ def tumbling_quantiles(df: DataFrame, time: str, col: str, width: str, lateness:
 
     placed = df.withWatermark(time, lateness).withColumn("__w", F.window(time, width))
     placed = placed.select(F.col("__w.start").alias("start"), F.unix_millis("__w.end").alias("__until"), F.col(col).alias(col), F.col(time))
-    return _stateful(placed, ["start"], col, make, fold, emit, "start timestamp, phi double, value double, n long", GroupStateTimeout.EventTimeTimeout, True)
+    return _stateful(placed, ["start"], col, make, fold, emit, "start timestamp, phi double, value double, n long", GroupStateTimeout.EventTimeTimeout, True, time)
 
 
 def window_quantiles(df: DataFrame, time: str, col: str, width: str, phis: Sequence, eps, slide: str | None = None, gap: str | None = None, lateness: str = "1 hour", delta: float = 1e-4) -> DataFrame:
