@@ -13,7 +13,9 @@ table gives an empty result. Columns other than doc_id and text are ignored.
 
 from __future__ import annotations
 
+import json
 import re
+import struct
 import zlib
 from collections.abc import Iterable, Iterator
 
@@ -25,6 +27,8 @@ MAX_TOKENS = 4096
 END_ID = 2
 #: Memory bound of the per-worker cache of encoded words, in entries.
 CACHE_WORDS = 600_000
+# Fixed value: the word pattern of the vocabularies that are encoded word by word.
+_SPLIT = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
 #: Characters for which lower-casing, composition and word splitting act on each character alone.
 _PLAIN = re.compile("[^\t\n\r -~¡-įı-ɏ‐-―‘-‟•…€]")
 _WORKER: dict = {}
@@ -36,14 +40,22 @@ def tokenizer_path(name: str = "word_bpe_49k.json") -> str:
     return _tokenizer_assets.path(name)
 
 
+def _byte_letters() -> dict[int, int]:
+    """Byte-level vocabularies write byte b as itself where it prints, else as the next free letter from 256 on."""
+    shown = [*range(33, 127), *range(161, 173), *range(174, 256)]
+    hidden = [b for b in range(256) if b not in shown]
+    return {b: b for b in shown} | {b: 256 + i for i, b in enumerate(hidden)}
+
+
 class WordEncoder:
     """Encodes texts to packed little-endian 32-bit ids, remembering the ids of words seen.
 
     The vocabulary's pre-tokeniser never joins across white space and treats
     letters, digits and other signs as separate runs, so a text's ids are the
-    concatenation of those of its white-space-separated words. Texts with
-    characters outside the plain set, or with the marker of a special token,
-    are encoded whole by the library.
+    concatenation of those of its white-space-separated words. Runs of letters
+    go to the merge model directly. Texts with characters outside the plain
+    set, or with the marker of a special token, are encoded whole by the
+    library, and so are all texts if the file is of another kind.
     """
 
     def __init__(self, path: str):
@@ -51,38 +63,52 @@ class WordEncoder:
         from tokenizers import Tokenizer
 
         self.model = Tokenizer.from_file(path)
+        with open(path, encoding="utf-8") as f:
+            told = json.load(f)
+        steps = [x["type"] for x in (told.get("normalizer") or {}).get("normalizers", [])]
+        split = (told.get("pre_tokenizer") or {}).get("pretokenizers", [{}])[0].get("pattern", {}).get("Regex")
+        self.by_word = steps == ["NFC", "Replace", "Lowercase"] and split == _SPLIT and not told.get("post_processor")
         self.words: dict[str, bytes] = {}
         self.parts: dict[str, bytes] = {}
+        self.letters = _byte_letters()
+        self.merge = self.model.model.tokenize
         self.split = regex.compile(r"\p{L}+|[^\p{L}]+").findall
 
-    def _ids(self, text: str) -> bytes:
-        ids = self.model.encode(text, add_special_tokens=False).ids
-        return b"".join(i.to_bytes(4, "little") for i in ids)
+    def _pack(self, ids: list[int]) -> bytes:
+        return struct.pack(f"<{len(ids)}I", *ids)
 
     def _learn(self, missing: Iterable[str]) -> None:
-        new = {}
+        merge, letters, parts, words = self.merge, self.letters, self.parts, self.words
         for word in missing:
             # An apostrophe may bind letters that follow it, so such words stay whole.
-            pieces = [word] if "'" in word else self.split(word)
-            new[word] = pieces
-        unknown = list({p for pieces in new.values() for p in pieces} - self.parts.keys())
-        for part, got in zip(unknown, self.model.encode_batch_fast(unknown, add_special_tokens=False), strict=True):
-            self.parts[part] = b"".join(i.to_bytes(4, "little") for i in got.ids)
-        for word, pieces in new.items():
-            self.words[word] = b"".join([self.parts[p] for p in pieces])
+            pieces = [word] if word.isalpha() or "'" in word else self.split(word)
+            got = []
+            for p in pieces:
+                packed = parts.get(p)
+                if packed is None:
+                    if p.isalpha():
+                        packed = self._pack([t.id for t in merge(p.encode().decode("latin-1").translate(letters))])
+                    else:
+                        packed = self._pack(self.model.encode(p, add_special_tokens=False).ids)
+                    parts[p] = packed
+                got.append(packed)
+            words[word] = b"".join(got)
 
     def encode_many(self, texts: list[str]) -> Iterator[bytes]:
-        if len(self.words) > CACHE_WORDS or len(self.parts) > CACHE_WORDS:
+        if len(self.words) > CACHE_WORDS:
             self.words.clear()
+        if len(self.parts) > CACHE_WORDS:
             self.parts.clear()
-        ready: list[list[str] | None] = []
-        for text in texts:
-            ready.append(None if "<|" in text or _PLAIN.search(text) else text.lower().split())
-        seen = set().union(*[r for r in ready if r is not None]) if ready else set()
-        self._learn(seen - self.words.keys())
         look = self.words.__getitem__
-        for text, parts in zip(texts, ready, strict=True):
-            yield self._ids(text) if parts is None else b"".join(map(look, parts))
+        for text in texts:
+            if not self.by_word or "<|" in text or _PLAIN.search(text):
+                yield self._pack(self.model.encode(text, add_special_tokens=False).ids)
+                continue
+            parts = text.lower().split()
+            missing = set(parts).difference(self.words)
+            if missing:
+                self._learn(missing)
+            yield b"".join(map(look, parts))
 
 
 def pieces(length: int, most: int = MAX_TOKENS) -> list[int]:
