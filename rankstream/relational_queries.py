@@ -2,13 +2,13 @@
 
 from __future__ import annotations
 
-import tempfile
-from pathlib import Path
+import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from rankstream.operators import relops as R
+from rankstream.plans.stage import shared_folder
 from rankstream.sources import tables as S
 
 QUERIES: dict = {}
@@ -48,7 +48,7 @@ def _(spark, d):
 
 def _round_trip(fmt):
     def run(spark, d):
-        nation, to = t(spark, d, "nation"), f"{spark.conf.get('spark.checkpoint.dir', None) or Path(tempfile.mkdtemp()).as_uri()}/nation-{fmt}"
+        nation, to = t(spark, d, "nation"), f"{shared_folder(spark)}/nation-{uuid.uuid4().hex}"
         S.write(nation, fmt, to, mode="overwrite", **({"header": "true"} if fmt == "csv" else {}))
         return S.read(spark, fmt, to, nation.schema, **({"header": "true"} if fmt == "csv" else {}))
 
@@ -61,7 +61,7 @@ for _fmt in ("csv", "json", "orc", "parquet"):
 
 @query("s3_partitioned_write", "select year(o_orderdate)::int y, count(*) n from orders where year(o_orderdate) = 1997 group by 1")
 def _(spark, d):
-    to = f"{spark.conf.get('spark.checkpoint.dir', None) or Path(tempfile.mkdtemp()).as_uri()}/orders-by-year"
+    to = f"{shared_folder(spark)}/orders-{uuid.uuid4().hex}"
     S.write(t(spark, d, "orders").withColumn("y", F.year("o_orderdate")), "parquet", to, ["y"], "overwrite")
     return S.read(spark, "parquet", to).where("y = 1997").groupBy("y").agg(F.count("*").alias("n"))
 

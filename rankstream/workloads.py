@@ -8,7 +8,6 @@ states the same ranges and ``true``.
 from __future__ import annotations
 
 import math
-import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
@@ -18,6 +17,7 @@ from rankstream import measures as M
 from rankstream import schedule, sizing
 from rankstream.operators import apps, baselines, extreme
 from rankstream.operators import sketch as K
+from rankstream.plans.stage import shared_folder
 from rankstream.sizing import rational
 from rankstream.sources import tables as S
 from rankstream.streaming import quantiles as Z
@@ -350,9 +350,6 @@ def distributed_sort(spark, d):
     return ends.agg(F.count("*").alias("buckets"), F.sum("n").alias("n"), F.bool_and(F.col("good") & (F.coalesce("last", F.col("a")) <= F.col("a"))).alias("ordered"))
 
 
-_ROLL = "union all".join(f" {bounds_sql('lineitem', 'l_extendedprice', PHIS, '0.05', k)} " for k in ("l_returnflag, l_linestatus, ",))
-
-
 @query("rollup_quantiles", f"select l_returnflag, l_linestatus, phi, n, lo_rank, hi_rank, ok from ({bounds_sql('lineitem', 'l_extendedprice', PHIS, '0.05', 'l_returnflag, l_linestatus, ')}) union all select l_returnflag, null, phi, n, lo_rank, hi_rank, ok from ({bounds_sql('lineitem', 'l_extendedprice', PHIS, '0.05', 'l_returnflag, ')}) union all select null, null, phi, n, lo_rank, hi_rank, ok from ({bounds_sql('lineitem', 'l_extendedprice', PHIS, '0.05')})")
 def rollup_quantiles(spark, d):
     df = t(spark, d, "lineitem")
@@ -409,8 +406,6 @@ def reservoir_memory(spark, d=None):
 
 def _stream(spark, d, chunks: int = 3):
     """``events`` as a stream of files in the order of their ids."""
-    from rankstream.plans.stage import shared_folder
-
     to = f"{shared_folder(spark)}/events-{uuid.uuid4().hex}"
     events = t(spark, d, "events").withColumn("ts", F.col("ts").cast("timestamp"))
     n = events.count()
@@ -422,7 +417,7 @@ def _stream(spark, d, chunks: int = 3):
 def _drain(stream: DataFrame, mode: str) -> DataFrame:
     """Run a stream to its end; the rows of every trigger."""
     name = f"t{uuid.uuid4().hex}"
-    q = S.sink_memory(stream, name, mode).option("checkpointLocation", tempfile.mkdtemp() if stream.sparkSession.sparkContext.master.startswith("local") else None).trigger(availableNow=True).start()
+    q = S.sink_memory(stream, name, mode).option("checkpointLocation", f"{shared_folder(stream.sparkSession)}/{name}").trigger(availableNow=True).start()
     q.awaitTermination()
     return stream.sparkSession.table(name)
 
