@@ -5,10 +5,11 @@ normalised (ASCII letters lower-cased, all but ASCII letters and digits to
 single spaces) and compared, as sets of word bigrams, with licence templates.
 Dice = 2 common / (a + b) reaches ``LEAST`` only if the sizes differ by at most
 the factor (2 - LEAST) / LEAST, so a template is listed under each size it can
-match and an equi-join by size prunes the rest. Templates are a fixed short
+match and an equi-join by size prunes the rest. Before that, texts and units
+without any of the words that a match must hold are left out. Templates are a fixed short
 list, so that side is broadcast.
 
-Each finding is the best template of a licence in a document. Nulls: a null
+Each unit has its best template, and each finding is a licence of a document. Nulls: a null
 text has no finding; a null doc_id is carried. Rows with equal doc_ids are
 findings of one document. Very long texts are scanned whole. Ties go to the
 template named first by alphabet. Empty tables give empty results; columns
@@ -18,6 +19,7 @@ other than doc_id and text are ignored.
 from __future__ import annotations
 
 import math
+from collections import Counter
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -72,8 +74,34 @@ def bigrams(normal: Column) -> Column:
     return F.array_distinct(F.when(F.size(w) >= 2, F.zip_with(F.slice(w, 1, F.size(w) - 1), F.slice(w, 2, F.size(w) - 1), lambda a, b: F.concat_ws(" ", a, b))).otherwise(F.array().cast("array<string>")))
 
 
+def _keywords(listing: list[tuple[str, str, str]], least: float) -> list[str]:
+    """Words of which every unit that matches a template holds one.
+
+    A match lacks at most the share 1 - (least / 2)(1 + least / (2 - least)) of
+    a template's bigrams, so words that touch more than that cannot all be
+    missing. Words shared by many templates, then long ones, are taken first.
+    """
+    bodies = [_plain(body).split() for _, _, body in listing]
+    spread = Counter(w for words in bodies for w in set(words))
+    out: set[str] = set()
+    for words in bodies:
+        pairs = set(zip(words, words[1:], strict=False))
+        lacking = len(pairs) * (1 - least / 2 * (1 + least / (2 - least)))
+        touched: set[tuple[str, str]] = set()
+        for w in sorted(set(words), key=lambda w: (-min(len(w), 7), w not in out, -spread[w], w)):
+            if len(touched) > lacking + 1e-9:
+                break
+            out.add(w)
+            touched |= {p for p in pairs if w in p}
+    return sorted(w for w in out if not any(v != w and w.startswith(v) for v in out))
+
+
 def scan(documents: DataFrame, least: float = LEAST, listing: list[tuple[str, str, str]] | None = None) -> DataFrame:
-    """(doc_id, licence, template, dice, units): best template by document and licence, and how many units match it."""
+    """(doc_id, licence, template, dice, units).
+
+    Each distinct normalised unit has its best template; a document's row for a
+    licence tells the best of them and how many units have it.
+    """
     spark = documents.sparkSession
     known = spark.createDataFrame(listing or templates(), "template string, licence string, body string")
     known = known.select("template", "licence", bigrams(normalised(F.col("body"))).alias("t")).withColumn("b", F.size("t")).where("b > 0")
@@ -83,20 +111,22 @@ def scan(documents: DataFrame, least: float = LEAST, listing: list[tuple[str, st
     # Bounds of a unit's word count, from the longest and shortest template, spare most units the bigrams.
     sizes = [len(set(zip(w, w[1:], strict=False))) for _, _, body in (listing or templates()) for w in [_plain(body).split()]]
     most, few = math.floor(max(sizes) * ratio + 1e-9), max(1, math.ceil(min(sizes) / ratio - 1e-9))
-    docs = documents.select("doc_id", F.col("text").cast("string").alias("text"))
+    marks = _keywords(listing or templates(), least)
+    # One pass over a text; only where a word starts are the marks tried.
+    marked = "(?i)(?<![a-z0-9])(?:" + "|".join(marks) + ")"
+    docs = documents.select("doc_id", F.col("text").cast("string").alias("text")).where(F.col("text").rlike(marked))
     blocks, whole = F.split("text", r"\n[ \t\r]*\n"), F.array(F.col("text"))
     # A whole text or block of one line is that line.
     units = F.concat(F.split("text", "\n"), F.filter(blocks, lambda x: F.contains(x, F.lit("\n"))), F.when(F.size(blocks) > 1, whole).otherwise(F.array().cast("array<string>")))
-    # A unit with more bytes than any fitting one can have (words are at most as long as a whole line here) still gets its words counted.
-    each = docs.select("doc_id", F.explode(units).alias("unit")).where(F.length("unit") > 2).select("doc_id", normalised(F.col("unit")).alias("unit"))
+    each = docs.select("doc_id", F.explode(units).alias("unit")).where(F.col("unit").rlike(marked)).select("doc_id", normalised(F.col("unit")).alias("unit"))
     count = F.length("unit") - F.length(F.translate("unit", " ", "")) + 1
     # Repeated bigrams shrink a set, so only the lower bound holds for the count of words.
-    each = each.where(count > few).withColumn("g", bigrams(F.col("unit"))).withColumn("a", F.size("g")).where((F.col("a") <= most) & (F.col("a") >= few)).select("doc_id", "g", "a")
+    each = each.where(count > few).withColumn("g", bigrams(F.col("unit"))).withColumn("a", F.size("g")).where((F.col("a") <= most) & (F.col("a") >= few)).select("doc_id", "unit", "g", "a")
     common = F.size(F.array_intersect("g", "t"))
     found = each.join(F.broadcast(known), "a").withColumn("dice", 2.0 * common / (F.col("a") + F.col("b"))).where(F.col("dice") >= least)
-    best = found.groupBy("doc_id", "licence", "template").agg(F.max("dice").alias("dice"), F.count("*").alias("units"))
-    top = best.groupBy("doc_id", "licence").agg(F.min(F.struct((-F.col("dice")).alias("d"), "template", "units")).alias("m"))
-    return top.select("doc_id", "licence", "m.template", (-F.col("m.d")).alias("dice"), F.col("m.units").alias("units"))
+    best = found.groupBy("doc_id", "unit").agg(F.min(F.struct((-F.col("dice")).alias("d"), "template", "licence")).alias("m"))
+    top = best.groupBy("doc_id", F.col("m.licence").alias("licence")).agg(F.min(F.struct("m.d", "m.template")).alias("m"), F.count("*").alias("units"))
+    return top.select("doc_id", "licence", "m.template", (-F.col("m.d")).alias("dice"), "units")
 
 
 def _plain(text: str) -> str:
@@ -113,9 +143,9 @@ with known as (select template, licence, string_split({normal.format('body')}, '
 t as (select template, licence, {grams.format('w')} t from known),
 docs as (select doc_id, text, string_split_regex(text, '\\n[ \\t\\r]*\\n') blocks from {table} where text is not null),
 unit as (select doc_id, unnest(string_split(text, chr(10)) || list_filter(blocks, lambda x: contains(x, chr(10))) || case when len(blocks) > 1 then [text] else [] end) u from docs),
-words as (select doc_id, string_split({normal.format('u')}, ' ') w from unit),
-g as (select doc_id, {grams.format('w')} g from words where len(w) >= 2),
-found as (select doc_id, licence, template, 2.0::double * len(list_intersect(g, t)) / (len(g) + len(t)) dice from g join t on len(g) between len(t) * {least} / (2 - {least}) - 1e-9 and len(t) * (2 - {least}) / {least} + 1e-9),
-best as (select doc_id, licence, template, max(dice) dice, count(*) units from found where dice >= {least} group by all)
-select doc_id, licence, template, dice, units from best qualify row_number() over (partition by doc_id, licence order by dice desc, template) = 1
+words as (select doc_id, {normal.format('u')} u, string_split({normal.format('u')}, ' ') w from unit),
+g as (select doc_id, u, {grams.format('w')} g from words where len(w) >= 2),
+found as (select doc_id, u, licence, template, 2.0::double * len(list_intersect(g, t)) / (len(g) + len(t)) dice from g join t on len(g) between len(t) * {least} / (2 - {least}) - 1e-9 and len(t) * (2 - {least}) / {least} + 1e-9),
+best as (select distinct doc_id, u, licence, template, dice from found where dice >= {least} qualify row_number() over (partition by doc_id, u order by dice desc, template) = 1)
+select doc_id, licence, arg_min(template, (-dice, template)) template, max(dice) dice, count(*) units from best group by doc_id, licence
 """
