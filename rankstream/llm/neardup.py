@@ -12,15 +12,19 @@
    triples come from a fixed table addressed by the shingle's hash; equal a's
    are decided by the shingle's own hash.
 3. Documents with equal word sequences are one class at once; one of each goes on.
-4. A band bucket's hub is its least row; pairs are (member, hub), never all
-   pairs. Pairs are verified by the weighted Jaccard similarity of the whole
-   texts, at least ``LEAST``. A member that the hub rejects stays with the
-   bucket's other rejected ones, and these get a hub in the next round, until no
-   bucket has two members that lie in different classes and were not tried.
-5. Classes are connected components by alternating star contraction.
-
-Texts are shuffled once a round, and only those of candidates where these are
-few enough to be broadcast (``FEW``, checked). A hub with many members is
+4. Within a band's bucket rows are compared by their samples (8 bits of each):
+   a row becomes a hub if it agrees with no earlier hub in ``NEAR`` of the
+   samples, and every row that agrees with a hub in ``MAYBE`` (at a similarity
+   of 0.8 the chance of less is below 1e-3) is paired with it. Half the bands go
+   through their rows backwards. So groups of copies give pairs in proportion
+   to their size, never all pairs. A bucket of more than ``CHUNK`` rows is done
+   in chunks by many tasks, and the hubs of its chunks meet again until one
+   chunk holds them. Rows that verification parts from their hubs meet once
+   more, when only rows with an earlier hub at ``SURELY`` are no hubs.
+5. Pairs are verified by the weighted Jaccard similarity of the whole texts,
+   at least ``LEAST``. Classes are connected components by alternating stars.
+
+Texts are shuffled once, and only those of candidates where these are enough to be broadcast (``FEW``, checked). A hub with many members is
 replicated over salts. Lineage is cut by tables in the shared folder.
 
 Nulls and empties: a null text counts as empty; documents without words have
@@ -38,7 +42,7 @@ import zlib
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from rankstream.llm.textkernel import _powers, mix, shingles, slices, unique_by_row, words
@@ -46,7 +50,9 @@ from rankstream.plans.stage import cut
 
 U = np.uint64
 LEAST = 0.8
-BANDS, ROWS = 12, 3
+BANDS, ROWS = 14, 4
+MAYBE, NEAR, SURELY = 0.62, 0.74, 0.92
+CHUNK = 8192
 CELLS_LOG = 18
 BLOCK = 4096
 STEPS = 8
@@ -89,14 +95,14 @@ class Sampler:
         cell = (v >> U(64 - CELLS_LOG)).astype(np.int64)
         return v, n, begins, cell, (h, first)
 
-    def bands(self, v, n, begins, cell) -> np.ndarray:
-        """(rows with shingles) x BANDS."""
+    def bands(self, v, n, begins, cell) -> tuple[np.ndarray, np.ndarray]:
+        """For rows with shingles: band hashes, and 8 bits of each sample."""
         full = np.flatnonzero(np.diff(begins))
         starts = begins[full]
         base, many = self.at[cell], np.flatnonzero(n > 1)
         heavy = n[many] * self.idf[cell[many]]
         low = (mix(v) >> U(32)) & U(0xFFFFFFFF)
-        out = np.zeros((len(full), BANDS), U)
+        out, bits = np.zeros((len(full), BANDS), U), np.zeros((len(full), BANDS * ROWS), np.uint8)
         for k, m in enumerate(self.turn):
             spot = (((v ^ m) * m) >> U(64 - TABLE_LOG)).astype(np.int64)
             key = self.whole[base + spot]
@@ -105,8 +111,9 @@ class Sampler:
             key ^= low
             least = np.minimum.reduceat(key, starts) if len(starts) else key
             band = k // ROWS
+            bits[:, k] = mix(least) >> U(56)
             out[:, band] = mix(out[:, band] * U(0xD6E8FEB86659FD93) + least + U(band + 1))
-        return out
+        return out, bits
 
 
 def _docs(documents: DataFrame) -> DataFrame:
@@ -167,7 +174,7 @@ def _sequence_hash(h: np.ndarray, first: np.ndarray) -> tuple[np.ndarray, np.nda
 
 
 def sketches(documents: DataFrame, idf: np.ndarray) -> DataFrame:
-    """(rid, doc_id, k1, k2, bands): k1 and k2 hash the word sequence; bands is empty without words."""
+    """(rid, doc_id, k1, k2, bands, bits): k1 and k2 hash the word sequence; bands and bits are empty without words."""
     sent = documents.sparkSession.sparkContext.broadcast(idf)
 
     def run(batches):
@@ -178,12 +185,14 @@ def sketches(documents: DataFrame, idf: np.ndarray) -> DataFrame:
                 v, count, begins, cell, (h, first) = sampler.weigh(piece)
                 k1, k2 = _sequence_hash(h, first)
                 full = np.diff(begins) > 0
-                got = sampler.bands(v, count, begins, cell).view(np.int64).reshape(-1)
+                got, bits = sampler.bands(v, count, begins, cell)
+                got, wide = got.view(np.int64).reshape(-1), np.concatenate([[0], np.cumsum(full * BANDS * ROWS)]).astype(np.int32)
+                bits = pa.BinaryArray.from_buffers(pa.binary(), n, [None, pa.py_buffer(wide.tobytes()), pa.py_buffer(bits.tobytes())])
                 offsets = np.concatenate([[0], np.cumsum(full * BANDS)]).astype(np.int32)
                 bands = pa.ListArray.from_arrays(pa.array(offsets), pa.array(got))
-                yield pa.RecordBatch.from_arrays([batch.column(0).slice(at, n), batch.column(1).slice(at, n), pa.array(k1.view(np.int64)), pa.array(k2.view(np.int64)), bands], names=["rid", "doc_id", "k1", "k2", "bands"])
+                yield pa.RecordBatch.from_arrays([batch.column(0).slice(at, n), batch.column(1).slice(at, n), pa.array(k1.view(np.int64)), pa.array(k2.view(np.int64)), bands, bits], names=["rid", "doc_id", "k1", "k2", "bands", "bits"])
 
-    return _docs(documents).mapInArrow(run, "rid long, doc_id long, k1 long, k2 long, bands array<long>")
+    return _docs(documents).mapInArrow(run, "rid long, doc_id long, k1 long, k2 long, bands array<long>, bits binary")
 
 
 def weighted_jaccard(v1, w1, v2, w2) -> float:
@@ -259,30 +268,91 @@ def components(edges: DataFrame) -> DataFrame:
     return now.select(F.col("u").alias("node"), F.col("v").alias("root")).unionAll(now.select(F.col("v").alias("node"), F.col("v").alias("root")).distinct())
 
 
+def _bucket_pairs(rids: np.ndarray, bits: np.ndarray, near: float) -> tuple[list[tuple[int, int]], list[int]]:
+    """((row, hub) pairs, hubs) of one bucket's rows in the order given."""
+    pairs, hubs, free, tied = [], [], np.ones(len(rids), bool), np.zeros(len(rids), bool)
+    for i in range(len(rids)):
+        if not free[i]:
+            continue
+        free[i] = False
+        hubs.append(int(rids[i]))
+        agree = (bits == bits[i]).mean(1)
+        close = np.flatnonzero((agree >= MAYBE) & ~tied)
+        pairs += [(int(r), int(rids[i])) for r in rids[close] if r != rids[i]]
+        tied |= agree >= SURELY  # as good as the hub itself
+        free &= agree < near
+    return pairs, hubs
+
+
+def _pair(near):
+    """Rows (band, chunk, rid, bits) sorted by the first three -> (rid, hub, band), a hub with itself first."""
+    return lambda batches: _pairs(batches, near)
+
+
+def _pairs(batches, near):
+    key, rids, bits = None, [], []
+
+    def done():
+        order = np.argsort(np.array(rids))
+        order = order[::-1] if key[0] & 1 else order
+        pairs, hubs = _bucket_pairs(np.array(rids)[order], np.frombuffer(b"".join(bits), np.uint8).reshape(len(bits), -1)[order], near)
+        rows = [(h, h) for h in hubs] + pairs
+        return pa.RecordBatch.from_arrays([pa.array([a for a, _ in rows], pa.int64()), pa.array([b for _, b in rows], pa.int64()), pa.array([key[0]] * len(rows), pa.int64())], names=["rid", "hub", "band"])
+
+    for batch in batches:
+        for band, chunk, rid, bit in zip(*(batch.column(i).to_pylist() for i in range(4)), strict=True):
+            if (band, chunk) != key:
+                if key is not None:
+                    yield done()
+                key, rids, bits = (band, chunk), [], []
+            rids.append(rid)
+            bits.append(bit)
+    if key is not None:
+        yield done()
+
+
+def candidates(reps: DataFrame, near: float = NEAR) -> DataFrame:
+    """Distinct pairs (rid, hub) from rows (rid, bands, bits)."""
+    spark, chunk, level, out = reps.sparkSession, CHUNK, 0, None
+    open_ = reps.select("rid", F.explode("bands").alias("band"))
+    before = None
+    while True:
+        sizes = open_.groupBy("band").agg(F.count("*").alias("n")).where("n > 1").select("band", F.ceil(F.col("n") / chunk).cast("int").alias("chunks"))
+        met = open_.join(sizes, "band").join(reps.select("rid", "bits"), "rid")
+        dealt = met.select("band", F.pmod(F.xxhash64("rid", F.lit(level)), F.col("chunks")).cast("int").alias("chunk"), "rid", "bits")
+        dealt = dealt.repartition(spark_partitions(spark), "band", "chunk").sortWithinPartitions("band", "chunk", "rid")
+        got = cut(dealt.mapInArrow(_pair(near), "rid long, hub long, band long"), "pairs")
+        pairs = got.where("rid <> hub").select("rid", "hub")
+        out = pairs if out is None else out.unionAll(pairs)
+        large = sizes.where("chunks > 1").select("band")
+        open_ = got.where("rid = hub").select("rid", "band").join(large, "band", "left_semi")
+        n = open_.count()
+        if not n:
+            return out.select(F.greatest("rid", "hub").alias("rid"), F.least("rid", "hub").alias("hub")).distinct()
+        if before is not None and n > before / 2:
+            chunk *= 4  # many unlike rows in one bucket: larger chunks must hold them
+        before, level = n, level + 1
+
+
 def classes(documents: DataFrame, least: float = LEAST) -> DataFrame:
     """(rid, doc_id, class_id, keeper) of every row; ``keeper`` marks one row of each class."""
     idf = idf_of(*frequencies(documents))
     rows = cut(sketches(documents, idf), "sketches")
-    same = rows.groupBy("k1", "k2").agg(F.min("rid").alias("rid"), F.min("doc_id").alias("doc_id"), F.first("bands").alias("bands"))
+    same = rows.groupBy("k1", "k2").agg(F.min("rid").alias("rid"), F.min("doc_id").alias("doc_id"), F.first("bands").alias("bands"), F.first("bits").alias("bits"))
     reps = cut(same, "distinct")
-    banded = reps.select("rid", F.explode("bands").alias("band"))
-    hubs = banded.groupBy("band").agg(F.min("rid").alias("hub"), F.count("*").alias("n")).where("n > 1").select("band", "hub")
-    # (rid, band) of those whose hub is another row, to be tried against it
-    open_ = cut(banded.join(hubs, "band").where("rid <> hub").select("rid", "band", "hub"), "bucketed")
-    root = None
-    while True:
-        pairs = cut(open_.select("rid", "hub").distinct(), "pairs")
-        found = cut(verify(documents, pairs, idf, least), "links")
-        # Earlier classes enter as stars.
-        links = found.select("rid", "hub") if root is None else found.select("rid", "hub").unionAll(root.select("node", "root"))
-        root = cut(components(links), "roots")
-        # Those whose class differs from their hub's meet again, without the hub.
-        of = open_.join(root.select(F.col("node").alias("rid"), F.col("root").alias("r1")), "rid", "left").join(root.select(F.col("node").alias("hub"), F.col("root").alias("r2")), "hub", "left")
-        left = of.select("band", "rid", F.coalesce("r1", "rid").alias("c"), F.coalesce("r2", "hub").alias("h")).where("c <> h")
-        again = left.groupBy("band").agg(F.min("rid").alias("hub"), F.min("c").alias("lo"), F.max("c").alias("hi")).where("lo <> hi").select("band", "hub")
-        open_ = cut(left.join(again, "band").where("rid <> hub").select("rid", "band", "hub"), "bucketed")
-        if open_.isEmpty():
-            break
+    pairs = cut(candidates(reps), "candidates")
+    links = cut(verify(documents, pairs, idf, least), "links")
+    root = cut(components(links.select("rid", "hub")), "roots")
+    # Rows of pairs that failed, where the two did not end up in one class otherwise.
+    roots = root.select(F.col("node").alias("rid"), F.col("root").alias("r"))
+    failed = pairs.join(links.select("rid", "hub"), ["rid", "hub"], "left_anti")
+    apart = failed.join(roots.withColumnRenamed("r", "a"), "rid", "left").join(roots.select(F.col("rid").alias("hub"), F.col("r").alias("b")), "hub", "left")
+    apart = apart.where(F.coalesce("a", "rid") != F.coalesce("b", "hub"))
+    rest = cut(apart.select(F.explode(F.array("rid", "hub")).alias("rid")).distinct(), "rest")
+    if not rest.isEmpty():
+        more = candidates(cut(reps.join(rest, "rid", "left_semi"), "again"), SURELY).join(pairs, ["rid", "hub"], "left_anti")
+        found = verify(documents, cut(more, "candidates"), idf, least).select("rid", "hub")
+        root = cut(components(found.unionAll(root.select("node", "root"))), "roots")
     named = reps.join(root.select(F.col("node").alias("rid"), "root"), "rid", "left").select("k1", "k2", "rid", "doc_id", F.coalesce("root", "rid").alias("root"))
     group = named.groupBy("root").agg(F.min("doc_id").alias("class_id"), F.min("rid").alias("first"))
     named = named.join(group, "root").select("k1", "k2", "class_id", "first")
