@@ -14,17 +14,20 @@
 3. Documents with equal word sequences are one class at once; one of each goes on.
 4. Within a band's bucket rows are compared by their samples (8 bits of each):
    a row becomes a hub if it agrees with no earlier hub in ``NEAR`` of the
-   samples, and every row that agrees with a hub in ``MAYBE`` (at a similarity
-   of 0.8 the chance of less is below 1e-3) is paired with it. Half the bands go
-   through their rows backwards. So groups of copies give pairs in proportion
-   to their size, never all pairs. A bucket of more than ``CHUNK`` rows is done
-   in chunks by many tasks, and the hubs of its chunks meet again until one
-   chunk holds them. Rows that verification parts from their hubs meet once
-   more, when only rows with an earlier hub at ``SURELY`` are no hubs.
+   samples, and every row of another class that agrees with a hub in ``MAYBE``
+   (at a similarity of 0.8 the chance of less is below 1e-3) is paired with it.
+   Half the bands go through their rows backwards. After verification (5) hubs
+   tried against their whole bucket leave it, and the others meet again by
+   class in the next of ``ROUNDS``; in the last every row is a hub, so no
+   bucket is left with two untried rows of different classes. Hubs only order
+   the work: groups of copies give pairs in proportion to their size, rows that
+   stay in different classes are all tried. The hubs of a bucket of more than
+   ``CHUNK`` rows are chosen in chunks by many tasks, and every row of the bucket
+   is tried against them, chunk by chunk.
 5. Pairs are verified by the weighted Jaccard similarity of the whole texts,
    at least ``LEAST``. Classes are connected components by alternating stars.
 
-Texts are shuffled once, and only those of candidates where these are enough to be broadcast (``FEW``, checked). A hub with many members is
+Texts are shuffled once a round, and only those of candidates where these are enough to be broadcast (``FEW``, checked). A hub with many members is
 replicated over salts. Lineage is cut by tables in the shared folder.
 
 Nulls and empties: a null text counts as empty; documents without words have
@@ -52,6 +55,9 @@ U = np.uint64
 LEAST = 0.8
 BANDS, ROWS = 14, 4
 MAYBE, NEAR, SURELY = 0.62, 0.74, 0.92
+#: A round in which every row is a hub.
+ALL = 2.0
+ROUNDS = (NEAR, SURELY, ALL)
 CHUNK = 8192
 CELLS_LOG = 18
 BLOCK = 4096
@@ -268,70 +274,156 @@ def components(edges: DataFrame) -> DataFrame:
     return now.select(F.col("u").alias("node"), F.col("v").alias("root")).unionAll(now.select(F.col("v").alias("node"), F.col("v").alias("root")).distinct())
 
 
-def _bucket_pairs(rids: np.ndarray, bits: np.ndarray, near: float) -> tuple[list[tuple[int, int]], list[int]]:
-    """((row, hub) pairs, hubs) of one bucket's rows in the order given."""
-    pairs, hubs, free, tied = [], [], np.ones(len(rids), bool), np.zeros(len(rids), bool)
+def _meet_hubs(rids, bits, roots, near) -> tuple[list[tuple[int, int]], list[int], list[int]]:
+    """((row, hub) pairs, hubs, hubs tried against all others) of one bucket's rows in the order given."""
+    pairs, hubs, whole, free, tied = [], [], [], np.ones(len(rids), bool), np.zeros(len(rids), bool)
     for i in range(len(rids)):
         if not free[i]:
             continue
         free[i] = False
         hubs.append(int(rids[i]))
         agree = (bits == bits[i]).mean(1)
-        close = np.flatnonzero((agree >= MAYBE) & ~tied)
-        pairs += [(int(r), int(rids[i])) for r in rids[close] if r != rids[i]]
-        tied |= agree >= SURELY  # as good as the hub itself
-        free &= agree < near
-    return pairs, hubs
+        close = (agree >= MAYBE) & (roots != roots[i])
+        pairs += [(int(r), int(rids[i])) for r in rids[close & ~tied]]
+        if not (close & tied).any():
+            whole.append(int(rids[i]))
+        if near < ALL:
+            tied |= agree >= SURELY  # as good as the hub itself, for this round
+            free &= agree < near
+    return pairs, hubs, whole
 
 
-def _pair(near):
-    """Rows (band, chunk, rid, bits) sorted by the first three -> (rid, hub, band), a hub with itself first."""
-    return lambda batches: _pairs(batches, near)
+def _bucket_pairs(rids: np.ndarray, bits: np.ndarray, near: float) -> tuple[list[tuple[int, int]], list[int]]:
+    """((row, hub) pairs, hubs) of one bucket's rows, each a class of its own."""
+    return _meet_hubs(rids, bits, np.arange(len(rids)), near)[:2]
 
 
-def _pairs(batches, near):
-    key, rids, bits = None, [], []
+def _gathered(batches, keys: int):
+    """(key, rids, roots, bits, side) of each run of rows with equal first ``keys`` columns."""
+    key, rows = None, []
 
     def done():
-        order = np.argsort(np.array(rids))
-        order = order[::-1] if key[0] & 1 else order
-        pairs, hubs = _bucket_pairs(np.array(rids)[order], np.frombuffer(b"".join(bits), np.uint8).reshape(len(bits), -1)[order], near)
-        rows = [(h, h) for h in hubs] + pairs
-        return pa.RecordBatch.from_arrays([pa.array([a for a, _ in rows], pa.int64()), pa.array([b for _, b in rows], pa.int64()), pa.array([key[0]] * len(rows), pa.int64())], names=["rid", "hub", "band"])
+        rids, roots, bits, side = zip(*rows, strict=True)
+        return key, np.array(rids), np.array(roots), np.frombuffer(b"".join(bits), np.uint8).reshape(len(bits), -1), np.array(side)
 
     for batch in batches:
-        for band, chunk, rid, bit in zip(*(batch.column(i).to_pylist() for i in range(4)), strict=True):
-            if (band, chunk) != key:
+        columns = [batch.column(i).to_pylist() for i in range(keys + 4)]
+        for row in zip(*columns, strict=True):
+            if row[:keys] != key:
                 if key is not None:
                     yield done()
-                key, rids, bits = (band, chunk), [], []
-            rids.append(rid)
-            bits.append(bit)
+                key, rows = row[:keys], []
+            rows.append(row[keys:])
     if key is not None:
         yield done()
 
 
+_PAIRS = "rid long, hub long, band long, whole boolean"
+
+
+def _batch(band: int, rows: list[tuple[int, int, bool]]) -> pa.RecordBatch:
+    return pa.RecordBatch.from_arrays([pa.array([r[0] for r in rows], pa.int64()), pa.array([r[1] for r in rows], pa.int64()), pa.array([band] * len(rows), pa.int64()), pa.array([r[2] for r in rows], pa.bool_())], names=["rid", "hub", "band", "whole"])
+
+
+def _pair(near):
+    """Rows (band, chunk, rid, root, bits, side) sorted by the first three -> ``_PAIRS``, a hub with itself first."""
+
+    def run(batches):
+        for key, rids, roots, bits, _ in _gathered(batches, 2):
+            order = np.argsort(rids)
+            order = order[::-1] if key[0] & 1 else order
+            pairs, hubs, whole = _meet_hubs(rids[order], bits[order], roots[order], near)
+            whole = set(whole)
+            yield _batch(key[0], [(h, h, h in whole) for h in hubs] + [(r, h, False) for r, h in pairs])
+
+    return run
+
+
+def _cross(batches):
+    """Rows (band, i, j, rid, root, bits, side) sorted by the first three: those of side 0 are tried against those of side 1."""
+    for key, rids, roots, bits, side in _gathered(batches, 3):
+        mine, rows = np.flatnonzero(side == 0), []
+        r, root, bit = rids[side == 1], roots[side == 1], bits[side == 1]
+        for i in mine:
+            close = (root != roots[i]) & ((bit == bits[i]).mean(1) >= MAYBE)
+            rows += [(int(x), int(rids[i]), False) for x in r[close]]
+        yield _batch(key[0], rows)
+
+
+def _dealt(rows: DataFrame, chunks: str, level: int):
+    return F.pmod(F.xxhash64("rid", F.lit(level)), F.col(chunks)).cast("int")
+
+
+def meet(open_: DataFrame, reps: DataFrame, near: float) -> tuple[DataFrame, DataFrame]:
+    """(pairs, done) of rows (rid, band, root).
+
+    ``pairs`` are distinct pairs (rid, hub) of one bucket and different roots;
+    ``done`` are the (rid, band) that were tried against their whole bucket. At
+    ``ALL`` every row is.
+    """
+    spark, parts = reps.sparkSession, spark_partitions(reps.sparkSession)
+    sizes = open_.groupBy("band").agg(F.count("*").alias("n"), F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo <> hi")
+    sizes = cut(sizes.select("band", F.ceil(F.col("n") / CHUNK).cast("int").alias("chunks")), "sizes")
+    met_in = lambda some: open_.join(some, "band").join(reps.select("rid", "bits"), "rid").withColumn("side", F.lit(1))
+
+    def hubs_of(rows: DataFrame, level: int) -> DataFrame:
+        dealt = rows.select("band", _dealt(rows, "chunks", level).alias("chunk"), "rid", "root", "bits", "side")
+        dealt = dealt.repartition(parts, "band", "chunk").sortWithinPartitions("band", "chunk", "rid")
+        return cut(dealt.mapInArrow(_pair(near), _PAIRS), "pairs")
+
+    got = hubs_of(met_in(sizes.where("chunks = 1")), 0)
+    pairs, done = got.where("rid <> hub").select("rid", "hub"), got.where("rid = hub and whole").select("rid", "band")
+    over = sizes.where("chunks > 1")
+    if not over.isEmpty():
+        hubs = large = cut(met_in(over), "large")
+        # Chunks of a large bucket choose hubs, which meet again while that makes them fewer ...
+        before, level = large.count(), 0
+        while near < ALL:
+            chosen = hubs_of(hubs, level).where("rid = hub").select("rid", "band")
+            hubs = hubs.drop("chunks").join(chosen, ["rid", "band"])
+            n = hubs.count()
+            counts = hubs.groupBy("band").agg(F.ceil(F.count("*") / CHUNK).cast("int").alias("chunks"))
+            hubs = cut(hubs.join(counts, "band"), "hubs")
+            if n > before / 2:
+                break
+            before, level = n, level + 1
+        # ... and every row of the bucket is tried against those left, chunk by chunk.
+        per = hubs.groupBy("band").agg(F.ceil(F.count("*") / CHUNK).cast("int").alias("hub_chunks"))
+        both = large.select("band", "chunks").distinct().join(per, "band")
+        left = hubs.drop("chunks").join(both, "band").select("band", _dealt(hubs, "hub_chunks", 0).alias("i"), F.explode(F.sequence(F.lit(0), F.col("chunks") - 1)).alias("j"), "rid", "root", "bits", F.lit(0).alias("side"))
+        right = large.join(per, "band").select("band", F.explode(F.sequence(F.lit(0), F.col("hub_chunks") - 1)).alias("i"), _dealt(large, "chunks", 0).alias("j"), "rid", "root", "bits", "side")
+        cells = left.unionByName(right).repartition(parts, "band", "i", "j").sortWithinPartitions("band", "i", "j")
+        pairs = pairs.unionAll(cut(cells.mapInArrow(_cross, _PAIRS), "crossed").select("rid", "hub"))
+        done = done.unionAll(hubs.select("rid", "band"))
+    return pairs.select(F.greatest("rid", "hub").alias("rid"), F.least("rid", "hub").alias("hub")).distinct(), done
+
+
 def candidates(reps: DataFrame, near: float = NEAR) -> DataFrame:
-    """Distinct pairs (rid, hub) from rows (rid, bands, bits)."""
-    spark, chunk, level, out = reps.sparkSession, CHUNK, 0, None
+    """The first round's distinct pairs (rid, hub) from rows (rid, bands, bits)."""
+    return meet(reps.select("rid", F.explode("bands").alias("band"), F.col("rid").alias("root")), reps, near)[0]
+
+
+def linked(documents: DataFrame, reps: DataFrame, idf: np.ndarray, least: float = LEAST) -> DataFrame:
+    """(node, root) of the rows with a verified pair, once no bucket has two untried rows of different classes."""
     open_ = reps.select("rid", F.explode("bands").alias("band"))
-    before = None
-    while True:
-        sizes = open_.groupBy("band").agg(F.count("*").alias("n")).where("n > 1").select("band", F.ceil(F.col("n") / chunk).cast("int").alias("chunks"))
-        met = open_.join(sizes, "band").join(reps.select("rid", "bits"), "rid")
-        dealt = met.select("band", F.pmod(F.xxhash64("rid", F.lit(level)), F.col("chunks")).cast("int").alias("chunk"), "rid", "bits")
-        dealt = dealt.repartition(spark_partitions(spark), "band", "chunk").sortWithinPartitions("band", "chunk", "rid")
-        got = cut(dealt.mapInArrow(_pair(near), "rid long, hub long, band long"), "pairs")
-        pairs = got.where("rid <> hub").select("rid", "hub")
-        out = pairs if out is None else out.unionAll(pairs)
-        large = sizes.where("chunks > 1").select("band")
-        open_ = got.where("rid = hub").select("rid", "band").join(large, "band", "left_semi")
-        n = open_.count()
-        if not n:
-            return out.select(F.greatest("rid", "hub").alias("rid"), F.least("rid", "hub").alias("hub")).distinct()
-        if before is not None and n > before / 2:
-            chunk *= 4  # many unlike rows in one bucket: larger chunks must hold them
-        before, level = n, level + 1
+    root = tried = None
+    for near in ROUNDS:
+        if root is None:
+            rooted = open_.withColumn("root", F.col("rid"))
+        else:
+            rooted = open_.join(root.select(F.col("node").alias("rid"), "root"), "rid", "left").withColumn("root", F.coalesce("root", "rid"))
+        pairs, done = meet(rooted, reps, near)
+        pairs = cut(pairs if tried is None else pairs.join(tried, ["rid", "hub"], "left_anti"), "candidates")
+        if not pairs.isEmpty():
+            found = cut(verify(documents, pairs, idf, least), "links").select("rid", "hub")
+            # Earlier classes enter as stars.
+            root = cut(components(found if root is None else found.unionAll(root.select("node", "root"))), "roots")
+            tried = pairs if tried is None else tried.unionAll(pairs)
+        elif root is None:
+            return components(pairs)
+        if near < ALL:
+            open_ = cut(open_.join(done, ["rid", "band"], "left_anti"), "open")
+    return root
 
 
 def classes(documents: DataFrame, least: float = LEAST) -> DataFrame:
@@ -340,19 +432,7 @@ def classes(documents: DataFrame, least: float = LEAST) -> DataFrame:
     rows = cut(sketches(documents, idf), "sketches")
     same = rows.groupBy("k1", "k2").agg(F.min("rid").alias("rid"), F.min("doc_id").alias("doc_id"), F.first("bands").alias("bands"), F.first("bits").alias("bits"))
     reps = cut(same, "distinct")
-    pairs = cut(candidates(reps), "candidates")
-    links = cut(verify(documents, pairs, idf, least), "links")
-    root = cut(components(links.select("rid", "hub")), "roots")
-    # Rows of pairs that failed, where the two did not end up in one class otherwise.
-    roots = root.select(F.col("node").alias("rid"), F.col("root").alias("r"))
-    failed = pairs.join(links.select("rid", "hub"), ["rid", "hub"], "left_anti")
-    apart = failed.join(roots.withColumnRenamed("r", "a"), "rid", "left").join(roots.select(F.col("rid").alias("hub"), F.col("r").alias("b")), "hub", "left")
-    apart = apart.where(F.coalesce("a", "rid") != F.coalesce("b", "hub"))
-    rest = cut(apart.select(F.explode(F.array("rid", "hub")).alias("rid")).distinct(), "rest")
-    if not rest.isEmpty():
-        more = candidates(cut(reps.join(rest, "rid", "left_semi"), "again"), SURELY).join(pairs, ["rid", "hub"], "left_anti")
-        found = verify(documents, cut(more, "candidates"), idf, least).select("rid", "hub")
-        root = cut(components(found.unionAll(root.select("node", "root"))), "roots")
+    root = linked(documents, reps, idf, least)
     named = reps.join(root.select(F.col("node").alias("rid"), "root"), "rid", "left").select("k1", "k2", "rid", "doc_id", F.coalesce("root", "rid").alias("root"))
     group = named.groupBy("root").agg(F.min("doc_id").alias("class_id"), F.min("rid").alias("first"))
     named = named.join(group, "root").select("k1", "k2", "class_id", "first")

@@ -267,3 +267,54 @@ def test_pipeline_stages(spark, sf_dir):
         kept = got & set(members)
         assert len(kept) == 1 or not kept and leaky & set(members)
     assert not got & leaky and got <= set(left)
+
+
+def _draws(rng, base, share):
+    """Samples that agree with ``base`` in about ``share`` of the places."""
+    return np.where(rng.random(56) < share, base, rng.integers(0, 256, 56, dtype=np.uint8))
+
+
+def _tried(reps, monkeypatch, alike):
+    """What ``linked`` tries when verification accepts just the pairs that ``alike`` does."""
+    seen = set()
+
+    def verify(documents, pairs, idf, least):
+        got = [(r["rid"], r["hub"]) for r in pairs.collect()]
+        seen.update(got)
+        good = [(a, b, 1.0) for a, b in got if alike(a, b)]
+        return reps.sparkSession.createDataFrame(good, "rid long, hub long, similarity double")
+
+    monkeypatch.setattr(neardup, "verify", verify)
+    root = {r["node"]: r["root"] for r in neardup.linked(None, reps, None).collect()}
+    return seen, root
+
+
+@pytest.mark.parametrize("chunk", [8192])
+def test_every_pair_of_a_bucket_is_tried_or_in_one_class(spark, monkeypatch, chunk):
+    """Rows near one hub that verification parts, of which some belong together."""
+    monkeypatch.setattr(neardup, "CHUNK", chunk)
+    rng = np.random.default_rng(6)
+    base = rng.integers(0, 256, 56, dtype=np.uint8)
+    bits = [base] + [_draws(rng, base, 0.86) for _ in range(39)]
+    reps = spark.createDataFrame([(i, [4], b.tobytes()) for i, b in enumerate(bits)], "rid long, bands array<long>, bits binary")
+    # 0 is the hub; it takes the multiples of 3, and of the others those of one remainder by 9 belong together.
+    alike = lambda a, b: a % 3 == 0 and b % 3 == 0 and 0 in (a, b) or a % 3 and a % 9 == b % 9
+    seen, root = _tried(reps, monkeypatch, alike)
+    wanted = {(a, b) for a in range(40) for b in range(a) if (bits[a] == bits[b]).mean() >= neardup.MAYBE}
+    up = list(range(40))
+    for a, b in wanted:
+        if alike(a, b):
+            x, y = sorted((up[a], up[b]))
+            up = [x if u == y else u for u in up]
+    assert [root.get(i, i) for i in range(40)] == up
+    assert {p for p in wanted if up[p[0]] != up[p[1]]} <= seen
+
+
+def test_a_row_kept_by_its_hub_meets_later_ones(spark, monkeypatch):
+    """X is in its hub's class, Y was rejected by it; X and Y are alike."""
+    base = np.zeros(56, np.uint8)
+    x, y = base.copy(), base.copy()
+    x[:4], y[:4] = 1, 2
+    reps = spark.createDataFrame([(i, [4], b.tobytes()) for i, b in enumerate((base, x, y))], "rid long, bands array<long>, bits binary")
+    _, root = _tried(reps, monkeypatch, lambda a, b: {a, b} in ({0, 1}, {1, 2}))
+    assert root == {0: 0, 1: 0, 2: 0}
