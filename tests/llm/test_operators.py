@@ -289,7 +289,7 @@ def _tried(reps, monkeypatch, alike):
     return seen, root
 
 
-@pytest.mark.parametrize("chunk", [8192])
+@pytest.mark.parametrize("chunk", [8192, 8])
 def test_every_pair_of_a_bucket_is_tried_or_in_one_class(spark, monkeypatch, chunk):
     """Rows near one hub that verification parts, of which some belong together."""
     monkeypatch.setattr(neardup, "CHUNK", chunk)
