@@ -4,9 +4,11 @@ Test items are put in size classes: class s holds items of more than s/2 and at
 most s shingles (powers of two, ``LEAST`` at least). For class s a document is
 read in windows of 2 s shingles that advance by s, so an item that stands in a
 document stands whole in a window of comparable size. Items and windows are
-sketched by one-permutation MinHash with ``BINS`` bins, each the least hash
-among its shingles; a window whose value equals the item's in any bin makes
-(document, item) a candidate. Candidates are verified by exact containment: the
+sketched by one-permutation MinHash with 2^``BINS_LOG`` bins, each the least hash
+among its shingles, of windows only among those that occur in some item; a
+window whose value equals the item's in any bin makes (document, item) a
+candidate. Items of fewer than ``FEW`` shingles, which could lose all their bins
+to others, are candidates wherever one of their shingles is. Candidates are verified by exact containment: the
 share of the item's distinct shingles that occur in the whole document, at
 least ``CONTAINED``.
 
@@ -36,6 +38,8 @@ WIDTH = 5
 CONTAINED = 0.8
 BINS_LOG = 8
 LEAST = 32
+#: Items of fewer shingles are looked up by shingle, not by sketch.
+FEW = 8
 BLOCK_BYTES = 64 << 20
 #: Slots of the table that tells most shingles apart from those of items.
 FILTER_LOG = 22
@@ -71,7 +75,7 @@ class Index:
             s = shingles(part, np.array([0, len(part)]), max(int(self.width[i]), 1))[0]
             self.items.append(np.unique(s))
         for i, s in enumerate(self.items):
-            if len(s):
+            if len(s) >= FEW:
                 size = max(LEAST, 1 << (len(s) - 1).bit_length())
                 self.classes.setdefault((int(self.width[i]), size), []).append(i)
         self.tables = {}
@@ -80,15 +84,28 @@ class Index:
             value, owner = np.concatenate(least), np.repeat(members, [len(x) for x in least])
             order = np.argsort(value, kind="stable")
             self.tables[width, size] = value[order], owner[order]
-        self.widths = sorted({w for w, _ in self.classes})
+        self.widths = sorted({int(w) for w, s in zip(self.width, self.items, strict=True) if len(s)})
+        self.short = {}
+        for width in self.widths:
+            members = [i for i, s in enumerate(self.items) if self.width[i] == width and 0 < len(s) < FEW]
+            value = np.concatenate([self.items[i] for i in members]) if members else np.zeros(0, U)
+            order = np.argsort(value, kind="stable")
+            self.short[width] = value[order], np.repeat(np.array(members, np.int64), [len(self.items[i]) for i in members])[order]
         self.known, self.filter = {}, {}
         for width in self.widths:
             self.known[width] = np.unique(np.concatenate([s for s, w in zip(self.items, self.width, strict=True) if w == width]))
             self.filter[width] = np.zeros(1 << FILTER_LOG, bool)
             self.filter[width][(self.known[width] >> U(64 - FILTER_LOG)).astype(np.int64)] = True
 
-    def candidates(self, s: np.ndarray, begins: np.ndarray, width: int, size: int) -> set[tuple[int, int]]:
-        """(row, item) with an equal bin in some window."""
+    def looked_up(self, s: np.ndarray, row: np.ndarray, width: int) -> set[tuple[int, int]]:
+        """(row, item) of items of fewer than ``FEW`` shingles with a shingle in the row."""
+        value, owner = self.short[width]
+        left, right = np.searchsorted(value, s, "left"), np.searchsorted(value, s, "right")
+        hit = np.flatnonzero(right > left)
+        return {(r, int(i)) for r, x, y in zip(row[hit].tolist(), left[hit].tolist(), right[hit].tolist(), strict=True) for i in owner[x:y]}
+
+    def candidates(self, s: np.ndarray, begins: np.ndarray, known: np.ndarray, width: int, size: int) -> set[tuple[int, int]]:
+        """(row, item) with an equal bin in some window, sketched from its ``known`` shingles."""
         value, owner = self.tables[width, size]
         count = np.diff(begins)
         row = np.repeat(np.arange(len(count)), count)
@@ -104,7 +121,7 @@ class Index:
             a, b = begins[at], begins[to]
             for lo in range(0, int(base[to] - base[at]), 1 << 15):  # more than one turn only for a single very long row
                 w = base[row[a:b]] - base[at] + place[a:b] - lo
-                near = (w >= 0) & (w <= 1 << 15)
+                near = (w >= 0) & (w <= 1 << 15) & known[a:b]
                 w, h, p = w[near], s[a:b][near], place[a:b][near]
                 back = p > 0
                 keys = _least_of_bins(np.concatenate([_sketch_keys(w, h), _sketch_keys(np.maximum(w[back] - 1, 0), h[back])]))
@@ -135,10 +152,13 @@ class Index:
                     continue
                 parts = [s[begins[r] : begins[r + 1]] for r in rows]
                 own = np.concatenate([[0], np.cumsum([len(p) for p in parts])])
-                both, pairs = np.concatenate(parts), set()
+                both, known = np.concatenate(parts), np.zeros(own[-1], bool)
+                row = np.searchsorted(rows, np.searchsorted(begins, maybe, "right") - 1)
+                known[maybe - begins[rows[row]] + own[row]] = True
+                pairs = self.looked_up(s[maybe], row, width)
                 for w, size in self.tables:
                     if w == width:
-                        pairs |= self.candidates(both, own, width, size)
+                        pairs |= self.candidates(both, own, known, width, size)
                 for r, i in sorted(pairs):
                     item = self.items[i]
                     common = int(np.isin(item, parts[r]).sum())

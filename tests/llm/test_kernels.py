@@ -257,6 +257,18 @@ def test_search_equals_brute_force():
     assert got == want and len(want) >= 15
 
 
+def test_short_items_are_found_whatever_stands_beside_them():
+    """Each of 400 one-shingle items stands in its own long document; a sketch lost some of them to their neighbours."""
+    rng = random.Random(5)
+    vocabulary = [f"w{i}" for i in range(3000)]
+    draw = lambda n: [rng.choice(vocabulary) for _ in range(n)]
+    items = [draw(5 + i % 3) for i in range(400)]
+    docs = [draw(100) + item + draw(100) for item in items]
+    index = decontaminate.Index(list(range(400)), [" ".join(i) for i in items])
+    got = {(r, i) for r, i, _ in index.search(pa.array([" ".join(x) for x in docs]), 0.8)}
+    assert {(i, i) for i in range(400)} <= got
+
+
 # near-duplicates
 
 
