@@ -11,9 +11,13 @@ seen in its suffix, so the exclusions at each step depend on one context only
 and the whole chain folds into one table, context by symbol, looked up once a
 byte.
 
-Counts cover all training documents and all contexts; a context enters the trie
-if it makes up at least ``SHARE`` of the training bytes, which bounds the trie
-at ORDER / SHARE contexts whatever the corpus.
+Counts cover all training documents, and every context seen once is in the
+model, a table of grams (context and symbol) that stays distributed. Contexts
+that make up ``SHARE`` of the training bytes are broadcast as well: a place
+whose context of full length is among them is scored at once, which takes the
+hot contexts off the shuffle and changes no score. The grams of all other places
+meet the table by the two bytes before the symbol; with them come all longer
+contexts, and only contexts of up to one byte have to be sent along.
 
 Beside it stands a base score: the unigram model of white-space-separated words
 with add-one smoothing. The ``HEAD`` most frequent words are broadcast, which
@@ -42,7 +46,8 @@ from rankstream.plans.stage import cut
 
 U = np.uint64
 ORDER = 5
-SHARE = 2.0**-19
+#: What is broadcast; it has no influence on scores.
+SHARE = 2.0**-17
 HEAD = 100_000
 SYMBOLS = 257
 CODE = 9
@@ -129,6 +134,88 @@ class Trie:
             out[start : start + len(offsets) - 1] = sums[ends[1:]] - sums[ends[:-1]]
         return out
 
+    def split(self, column: pa.Array) -> tuple[np.ndarray, list[tuple[np.ndarray, np.ndarray, np.ndarray]]]:
+        """Sums over places whose full context is known here, and (row, gram, times) of all others."""
+        out, wide, rest = np.zeros(len(column)), self.logp.shape[1], []
+        child, logp = self.child.reshape(-1), self.logp.reshape(-1)
+        for start, data, offsets in slices(column, 1 << 20):
+            raw, first = _layout(data, offsets, self.order)
+            codes, at = self.dense[raw], _places(first, offsets)
+            node, alive = np.zeros(len(at), np.int64), np.ones(len(at), bool)
+            for j in range(1, self.order + 1):
+                nxt = child[node * wide + codes[at - j]]
+                alive &= nxt > 0
+                node = np.where(alive, nxt, node)
+            row = np.repeat(np.arange(len(offsets) - 1), np.diff(offsets) + 1)
+            out[start : start + len(offsets) - 1] = np.bincount(row[alive], logp[node[alive] * wide + codes[at[alive]]], len(offsets) - 1)
+            at, row = at[~alive], row[~alive]
+            gram = raw[at].copy()
+            for j in range(1, self.order + 1):
+                gram |= raw[at - j] << (CODE * j)
+            order = np.lexsort((gram, row))
+            row, gram = row[order], gram[order]
+            new = np.ones(len(row), bool)
+            new[1:] = (row[1:] != row[:-1]) | (gram[1:] != gram[:-1])
+            begin = np.flatnonzero(new)
+            rest.append((start + row[begin], gram[begin], np.diff(np.append(begin, len(row)))))
+        return out, rest
+
+
+def _find(table: np.ndarray, x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Places of x in a sorted table, and whether it is there."""
+    if not len(table):
+        return np.zeros(len(x), np.int64), np.zeros(len(x), bool)
+    at = np.minimum(np.searchsorted(table, x), len(table) - 1)
+    return at, table[at] == x
+
+
+class Tail:
+    """The model of all contexts that end in the same two symbols, from their grams and the counts of contexts of up to one symbol."""
+
+    def __init__(self, low: list[tuple[np.ndarray, np.ndarray]], gram: np.ndarray, n: np.ndarray, order: int):
+        self.order, self.levels = order, []
+        for k in range(order + 1):
+            if k < len(low):
+                key, count = low[k]
+            else:
+                key, inverse = np.unique(gram & ((1 << (CODE * (k + 1))) - 1), return_inverse=True)
+                count = np.bincount(inverse, n, len(key))
+            ctx, begin = np.unique(key >> CODE, return_index=True)
+            total = np.add.reduceat(count, begin).astype(float) if len(begin) else np.zeros(0)
+            u = np.diff(np.append(begin, len(key))).astype(float)
+            esc = u / (total + u)
+            share = onward = None
+            if k:
+                up_key, up_count, up_ctx, up_total, up_u, up_esc = self.levels[-1][:6]
+                up = _find(up_ctx, ctx & ((1 << (CODE * (k - 1))) - 1))[0]
+                if len(begin):
+                    over = up_count[_find(up_key, key & ((1 << (CODE * k)) - 1))[0]]
+                    z, v = up_total[up] - np.add.reduceat(over, begin), up_u[up] - u
+                    share = np.where(v > 0, 1 / np.maximum(z + v, 1), 0.0)
+                    onward = np.where(v > 0, v * share, 1.0) / up_esc[up]
+            self.levels.append((key, count, ctx, total, u, esc, share, onward))
+
+    def logp(self, gram: np.ndarray) -> np.ndarray:
+        key, count, _, total, u, esc = self.levels[0][:6]
+        at, own = _find(key, gram & ((1 << CODE) - 1))
+        n, seen, escape = (total[0], u[0], esc[0]) if len(total) else (0.0, 0.0, 1.0)
+        before = count[at] * own if len(key) else np.zeros(len(gram))
+        p = np.where(own, before / max(n + seen, 1), escape / max(SYMBOLS - seen, 1))
+        alive = np.ones(len(gram), bool)
+        for k in range(1, self.order + 1):
+            key, count, ctx, total, u, esc, share, onward = self.levels[k]
+            if not len(key):
+                break
+            part = gram & ((1 << (CODE * (k + 1))) - 1)
+            c, known = _find(ctx, part >> CODE)
+            alive &= known
+            at, own = _find(key, part)
+            mine = count[at] * own
+            new = np.where(own, mine / (total + u)[c], np.where(before > 0, esc[c] * before * share[c], esc[c] * onward[c] * p))
+            p = np.where(alive, new, p)
+            before = mine
+        return np.log10(p)
+
 
 def build(levels: list[dict[int, dict[int, int]]]) -> Trie:
     """A trie from counts: levels[k] maps a context of k codes (nearest in the lowest bits) to its symbols' counts."""
@@ -177,8 +264,17 @@ def build(levels: list[dict[int, dict[int, int]]]) -> Trie:
     return Trie(dense, child[:nxt], np.log10(p[:nxt]).astype(np.float32), order)
 
 
-def train(training: DataFrame, order: int = ORDER, share: float = SHARE) -> Trie:
-    """The trie of the texts in column ``text``; counts are summed over all of them by shuffle."""
+@dataclass
+class Model:
+    """``head`` knows the hot contexts, ``low`` all (key, n) of contexts of no and one symbol, ``grams`` (gram, n) everything."""
+
+    head: Trie
+    low: list[tuple[np.ndarray, np.ndarray]]
+    grams: DataFrame
+
+
+def train(training: DataFrame, order: int = ORDER, share: float = SHARE) -> Model:
+    """The model of the texts in column ``text``; counts are summed over all of them by shuffle."""
     parts = training.select(F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text")).mapInArrow(_grams(order), "gram long, n long")
     grams = cut(parts.groupBy("gram").agg(F.sum("n").alias("n")), "grams")
     total = grams.agg(F.sum("n").alias("n")).first()["n"] or 0
@@ -192,7 +288,74 @@ def train(training: DataFrame, order: int = ORDER, share: float = SHARE) -> Trie
     levels: list[dict[int, dict[int, int]]] = [{} for _ in range(order + 1)]
     for k, ctx, s, c in zip(*(got.column(i).to_pylist() for i in range(4)), strict=True):
         levels[k][ctx] = dict(zip(s, c, strict=True))
-    return build(levels)
+    # At most 257 and 257 x 257 rows.
+    pair = F.col("gram").bitwiseAND(F.lit((1 << 2 * CODE) - 1))
+    rows = grams.groupBy(pair.alias("key")).agg(F.sum("n").alias("n")).orderBy("key").toArrow()
+    key, n = np.array(rows.column(0).to_pylist(), np.int64), np.array(rows.column(1).to_pylist(), np.int64)
+    one, inverse = np.unique(key & ((1 << CODE) - 1), return_inverse=True)
+    return Model(build(levels), [(one, np.bincount(inverse, n, len(one))), (key, n)][: order + 1], grams)
+
+
+_ROUTED = "route long, side int, rid long, gram long, n long"
+
+
+def _route(gram):
+    """The two symbols before the coded one."""
+    return (gram >> CODE) & ((1 << 2 * CODE) - 1)
+
+
+def _rest(sent):
+    """(rid, text) -> grams of the places that the head doesn't know, as ``_ROUTED``."""
+
+    def run(batches):
+        trie = sent.value[0]
+        for batch in batches:
+            rids = batch.column(0).to_numpy(zero_copy_only=False)
+            for row, gram, times in trie.split(batch.column(1))[1]:
+                yield pa.RecordBatch.from_arrays([pa.array(_route(gram)), pa.array(np.ones(len(row), np.int32)), pa.array(rids[row]), pa.array(gram), pa.array(times.astype(np.int64))], names=["route", "side", "rid", "gram", "n"])
+
+    return run
+
+
+def _tail(sent, order):
+    """``_ROUTED`` sorted by route and side, training grams (side 0) first -> (rid, part)."""
+
+    def run(batches):
+        route, grams, counts, tail = None, [], [], None
+        for batch in batches:
+            routes, side, rids, gram, n = (batch.column(i).to_numpy(zero_copy_only=False) for i in range(5))
+            begin = np.flatnonzero(np.append(True, (routes[1:] != routes[:-1]) | (side[1:] != side[:-1]))) if len(routes) else []
+            which, parts = [], []
+            for a, b in zip(begin, [*begin[1:], len(routes)], strict=True):
+                if routes[a] != route:
+                    route, grams, counts, tail = routes[a], [], [], None
+                if side[a] == 0:
+                    grams.append(gram[a:b])
+                    counts.append(n[a:b])
+                    continue
+                if tail is None:
+                    none = np.zeros(0, np.int64)
+                    tail = Tail(sent.value, np.concatenate([*grams, none]), np.concatenate([*counts, none]), order)
+                    grams, counts = [], []
+                which.append(rids[a:b])
+                parts.append(tail.logp(gram[a:b]) * n[a:b])
+            if which:
+                ids, inverse = np.unique(np.concatenate(which), return_inverse=True)
+                yield pa.RecordBatch.from_arrays([pa.array(ids), pa.array(np.bincount(inverse, np.concatenate(parts)))], names=["rid", "part"])
+
+    return run
+
+
+def rest_scores(docs: DataFrame, model: Model, sent, order: int) -> DataFrame:
+    """(rid, rest) of the places of (rid, text) that the head doesn't know."""
+    spark = docs.sparkSession
+    asked = docs.select("rid", F.coalesce("text", F.lit("")).alias("text")).mapInArrow(_rest(sent), _ROUTED)
+    route = F.shiftright("gram", CODE).bitwiseAND(F.lit((1 << 2 * CODE) - 1))
+    known = model.grams.select(route.alias("route"), F.lit(0).alias("side"), F.lit(0).cast("long").alias("rid"), "gram", "n")
+    parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    met = known.unionAll(asked).repartition(parts, "route").sortWithinPartitions("route", "side")
+    out = met.mapInArrow(_tail(spark.sparkContext.broadcast(model.low), order), "rid long, part double")
+    return out.groupBy("rid").agg(F.sum("part").alias("rest"))
 
 
 def tokens(text: str | None) -> list[bytes]:
@@ -233,7 +396,7 @@ def _score(sent):
         for batch in batches:
             for at in range(0, batch.num_rows, 512):
                 piece = batch.slice(at, 512)
-                score = trie.score(piece.column(3))
+                score = trie.split(piece.column(3))[0]
                 n_tokens, known, part, words, times = [], [], [], [], []
                 for text in piece.column(3).to_pylist():
                     found = tokens(text)
@@ -267,7 +430,8 @@ def score(documents: DataFrame, folds: int = FOLDS, held: int = HELD, order: int
     sums = counts.agg(F.coalesce(F.sum("n"), F.lit(0)).alias("n"), F.count("*").alias("v")).first()
     top = {bytes(r["word"]): r["n"] for r in counts.orderBy(F.desc("n"), "word").limit(head).collect()}
     floor = min(top.values()) if len(top) == head else None
-    sent = spark.sparkContext.broadcast((train(training, order, share), top))
+    model = train(training, order, share)
+    sent = spark.sparkContext.broadcast((model.head, top))
     rows = cut(docs.mapInArrow(_score(sent), _SCHEMA), "scored")
     out = rows.select("rid", "doc_id", "held_out", "n_tokens", "known", "part", "score")
     if floor is not None:
@@ -278,6 +442,7 @@ def score(documents: DataFrame, folds: int = FOLDS, held: int = HELD, order: int
         out = out.join(more, "rid", "left")
     else:
         out = out.withColumn("more_known", F.lit(0)).withColumn("more_part", F.lit(0.0))
+    out = out.join(rest_scores(docs.select("rid", "text"), model, sent, order), "rid", "left").withColumn("score", F.col("score") + F.coalesce("rest", F.lit(0.0)))
     n, v = int(sums["n"]), int(sums["v"])
     base = F.col("part") + F.coalesce("more_part", F.lit(0.0)) - F.col("n_tokens") * F.lit(math.log10(n + v + 1))
     return out.select("doc_id", "held_out", "n_tokens", (F.col("known") + F.coalesce("more_known", F.lit(0))).cast("long").alias("n_known"), F.lit(n).cast("long").alias("train_tokens"), base.alias("base_score"), "score")

@@ -257,6 +257,37 @@ def test_search_equals_brute_force():
     assert got == want and len(want) >= 15
 
 
+def test_tail_equals_the_whole_trie():
+    texts = ["the cat sat on the mat", "a cat, a hat", "zz", "", "ab" * 40]
+    order, levels, grams = 5, [{} for _ in range(6)], Counter()
+    for t in texts:
+        codes = [0] * order + [b + 1 for b in t.encode()] + [0]
+        for i in range(order, len(codes)):
+            grams[sum(codes[i - j] << (lm.CODE * j) for j in range(order + 1))] += 1
+            for k in range(order + 1):
+                here = levels[k].setdefault(sum(codes[i - j] << (lm.CODE * (j - 1)) for j in range(1, k + 1)), Counter())
+                here[codes[i]] += 1
+    whole, none = lm.build(levels), lm.build([{} for _ in range(6)])
+    low = []
+    for k in (0, 1):
+        c = Counter()
+        for g, n in grams.items():
+            c[g & ((1 << lm.CODE * (k + 1)) - 1)] += n
+        key = sorted(c)
+        low.append((np.array(key), np.array([c[x] for x in key])))
+    asked = pa.array([*texts, "the zebra cat", "qqq", "a mat hat"])
+    head, rest = none.split(asked)
+    assert not head.any()
+    got = np.zeros(len(asked))
+    for row, gram, times in rest:
+        for r, g, n in zip(row, gram, times, strict=True):
+            mine = np.array(sorted(x for x in grams if lm._route(x) == lm._route(int(g))), np.int64)
+            got[r] += n * lm.Tail(low, mine, np.array([grams[int(x)] for x in mine], np.int64), order).logp(np.array([g]))[0]
+    assert got == pytest.approx(whole.score(asked), rel=1e-5)
+    empty = [(np.zeros(0, np.int64), np.zeros(0))] * 2
+    assert lm.Tail(empty, np.zeros(0, np.int64), np.zeros(0), 5).logp(np.array([5]))[0] == pytest.approx(-math.log10(257))
+
+
 def test_short_items_are_found_whatever_stands_beside_them():
     """Each of 400 one-shingle items stands in its own long document; a sketch lost some of them to their neighbours."""
     rng = random.Random(5)

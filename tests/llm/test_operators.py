@@ -230,6 +230,13 @@ def test_word_scores_equal_brute_force(spark, odd, sf_dir, head):
         assert all(r["score"] < 0 for r in got)
 
 
+def test_scores_do_not_depend_on_what_is_broadcast(spark, sf_dir):
+    """A context seen once counts, whatever share of the training bytes it is."""
+    docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
+    some, none = ({r["doc_id"]: r["score"] for r in lm.score(docs, share=share).collect()} for share in (2.0**-30, 2.0**-9))
+    assert some.keys() == none.keys() and all(some[i] == pytest.approx(none[i], rel=1e-5) for i in some)
+
+
 def test_learned_scores_on_held_out_rows(spark):
     d = "/root/testdata/sf0.01"
     labels = {r["doc_id"]: r for r in spark.read.parquet(f"{d}/labels.parquet").collect()}
