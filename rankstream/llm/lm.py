@@ -12,12 +12,12 @@ and the whole chain folds into one table, context by symbol, looked up once a
 byte.
 
 Counts cover all training documents, and every context seen once is in the
-model, a table of grams (context and symbol) that stays distributed. Contexts
-that make up ``SHARE`` of the training bytes are broadcast as well: a place
-whose context of full length is among them is scored at once, which takes the
-hot contexts off the shuffle and changes no score. The grams of all other places
-meet the table by the two bytes before the symbol; with them come all longer
-contexts, and only contexts of up to one byte have to be sent along.
+model, a table of grams (context and symbol) that stays distributed. To score
+places, their grams meet the table by the two bytes before the symbol; with them
+come all longer contexts, and only contexts of up to one byte have to be sent
+along. Grams that make up ``SHARE`` of the training bytes are scored so beforehand
+and broadcast, which takes them off the shuffle and changes no score. ``build``
+makes a whole trie of small counts.
 
 Beside it stands a base score: the unigram model of white-space-separated words
 with add-one smoothing. The ``HEAD`` most frequent words are broadcast, which
@@ -37,7 +37,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from rankstream.llm.common import fold
@@ -47,7 +47,7 @@ from rankstream.plans.stage import cut
 U = np.uint64
 ORDER = 5
 #: What is broadcast; it has no influence on scores.
-SHARE = 2.0**-17
+SHARE = 2.0**-21
 HEAD = 100_000
 SYMBOLS = 257
 CODE = 9
@@ -134,26 +134,32 @@ class Trie:
             out[start : start + len(offsets) - 1] = sums[ends[1:]] - sums[ends[:-1]]
         return out
 
+
+@dataclass
+class Head:
+    """log10 P of the most frequent grams, sorted."""
+
+    gram: np.ndarray
+    logp: np.ndarray
+    order: int
+
     def split(self, column: pa.Array) -> tuple[np.ndarray, list[tuple[np.ndarray, np.ndarray, np.ndarray]]]:
-        """Sums over places whose full context is known here, and (row, gram, times) of all others."""
-        out, wide, rest = np.zeros(len(column)), self.logp.shape[1], []
-        child, logp = self.child.reshape(-1), self.logp.reshape(-1)
+        """Sums over places whose gram is known here, and (row, gram, times) of all others."""
+        out, rest = np.zeros(len(column)), []
         for start, data, offsets in slices(column, 1 << 20):
-            raw, first = _layout(data, offsets, self.order)
-            codes, at = self.dense[raw], _places(first, offsets)
-            node, alive = np.zeros(len(at), np.int64), np.ones(len(at), bool)
+            codes, first = _layout(data, offsets, self.order)
+            at = _places(first, offsets)
+            gram = codes[at].copy()
             for j in range(1, self.order + 1):
-                nxt = child[node * wide + codes[at - j]]
-                alive &= nxt > 0
-                node = np.where(alive, nxt, node)
+                gram |= codes[at - j] << (CODE * j)
             row = np.repeat(np.arange(len(offsets) - 1), np.diff(offsets) + 1)
-            out[start : start + len(offsets) - 1] = np.bincount(row[alive], logp[node[alive] * wide + codes[at[alive]]], len(offsets) - 1)
-            at, row = at[~alive], row[~alive]
-            gram = raw[at].copy()
-            for j in range(1, self.order + 1):
-                gram |= raw[at - j] << (CODE * j)
-            order = np.lexsort((gram, row))
-            row, gram = row[order], gram[order]
+            distinct, inverse = np.unique(gram, return_inverse=True)
+            place, known = _find(self.gram, distinct)
+            logp = np.append(self.logp, 0.0)[np.where(known, place, len(self.gram))]
+            out[start : start + len(offsets) - 1] = np.bincount(row, logp[inverse], len(offsets) - 1)
+            left = np.flatnonzero(~known[inverse])
+            order = np.lexsort((gram[left], row[left]))
+            row, gram = row[left][order], gram[left][order]
             new = np.ones(len(row), bool)
             new[1:] = (row[1:] != row[:-1]) | (gram[1:] != gram[:-1])
             begin = np.flatnonzero(new)
@@ -266,9 +272,9 @@ def build(levels: list[dict[int, dict[int, int]]]) -> Trie:
 
 @dataclass
 class Model:
-    """``head`` knows the hot contexts, ``low`` all (key, n) of contexts of no and one symbol, ``grams`` (gram, n) everything."""
+    """``head`` knows the hot grams, ``low`` all (key, n) of contexts of no and one symbol, ``grams`` (gram, n) everything."""
 
-    head: Trie
+    head: Head
     low: list[tuple[np.ndarray, np.ndarray]]
     grams: DataFrame
 
@@ -278,22 +284,19 @@ def train(training: DataFrame, order: int = ORDER, share: float = SHARE) -> Mode
     parts = training.select(F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text")).mapInArrow(_grams(order), "gram long, n long")
     grams = cut(parts.groupBy("gram").agg(F.sum("n").alias("n")), "grams")
     total = grams.agg(F.sum("n").alias("n")).first()["n"] or 0
-    level = F.explode(F.sequence(F.lit(0), F.lit(order))).alias("k")
-    shorter = F.shiftright("gram", CODE).bitwiseAND(F.expr(f"shiftleft(1L, {CODE} * k) - 1"))
-    known = grams.select("gram", "n", level).select("k", shorter.alias("ctx"), F.col("gram").bitwiseAND(F.lit((1 << CODE) - 1)).alias("symbol"), "n")
-    known = known.groupBy("k", "ctx", "symbol").agg(F.sum("n").alias("n"))
-    # A context has at most 257 symbols, and at most 1 / share contexts of a length pass.
-    nodes = known.groupBy("k", "ctx").agg(F.sum("n").alias("total"), F.collect_list("symbol").alias("s"), F.collect_list("n").alias("c")).where(F.col("total") >= share * total)
-    got = nodes.select("k", "ctx", F.arrays_zip("s", "c").alias("z")).select("k", "ctx", F.col("z.s").alias("s"), F.col("z.c").alias("c")).toArrow()
-    levels: list[dict[int, dict[int, int]]] = [{} for _ in range(order + 1)]
-    for k, ctx, s, c in zip(*(got.column(i).to_pylist() for i in range(4)), strict=True):
-        levels[k][ctx] = dict(zip(s, c, strict=True))
-    # At most 257 and 257 x 257 rows.
+    # At most 257 x 257 rows.
     pair = F.col("gram").bitwiseAND(F.lit((1 << 2 * CODE) - 1))
     rows = grams.groupBy(pair.alias("key")).agg(F.sum("n").alias("n")).orderBy("key").toArrow()
-    key, n = np.array(rows.column(0).to_pylist(), np.int64), np.array(rows.column(1).to_pylist(), np.int64)
+    key, n = (rows.column(i).to_numpy().astype(np.int64) for i in range(2))
     one, inverse = np.unique(key & ((1 << CODE) - 1), return_inverse=True)
-    return Model(build(levels), [(one, np.bincount(inverse, n, len(one))), (key, n)][: order + 1], grams)
+    model = Model(Head(key[:0], np.zeros(0), order), [(one, np.bincount(inverse, n, len(one))), (key, n)][: order + 1], grams)
+    # At most 1 / share grams pass.
+    hot = grams.where(F.col("n") >= share * total).select(_route_of("gram").alias("route"), F.lit(1).alias("side"), F.col("gram").alias("rid"), "gram", F.lit(1).cast("long").alias("n"))
+    got = summed(hot, model).toArrow()
+    gram, logp = got.column(0).to_numpy().astype(np.int64), got.column(1).to_numpy().astype(float)
+    by = np.argsort(gram)
+    model.head = Head(gram[by], logp[by], order)
+    return model
 
 
 _ROUTED = "route long, side int, rid long, gram long, n long"
@@ -308,10 +311,10 @@ def _rest(sent):
     """(rid, text) -> grams of the places that the head doesn't know, as ``_ROUTED``."""
 
     def run(batches):
-        trie = sent.value[0]
+        model = sent.value[0]
         for batch in batches:
             rids = batch.column(0).to_numpy(zero_copy_only=False)
-            for row, gram, times in trie.split(batch.column(1))[1]:
+            for row, gram, times in model.split(batch.column(1))[1]:
                 yield pa.RecordBatch.from_arrays([pa.array(_route(gram)), pa.array(np.ones(len(row), np.int32)), pa.array(rids[row]), pa.array(gram), pa.array(times.astype(np.int64))], names=["route", "side", "rid", "gram", "n"])
 
     return run
@@ -346,16 +349,23 @@ def _tail(sent, order):
     return run
 
 
-def rest_scores(docs: DataFrame, model: Model, sent, order: int) -> DataFrame:
-    """(rid, rest) of the places of (rid, text) that the head doesn't know."""
-    spark = docs.sparkSession
-    asked = docs.select("rid", F.coalesce("text", F.lit("")).alias("text")).mapInArrow(_rest(sent), _ROUTED)
-    route = F.shiftright("gram", CODE).bitwiseAND(F.lit((1 << 2 * CODE) - 1))
-    known = model.grams.select(route.alias("route"), F.lit(0).alias("side"), F.lit(0).cast("long").alias("rid"), "gram", "n")
+def _route_of(gram: str) -> Column:
+    return F.shiftright(gram, CODE).bitwiseAND(F.lit((1 << 2 * CODE) - 1))
+
+
+def summed(asked: DataFrame, model: Model) -> DataFrame:
+    """(rid, part) of rows like ``_ROUTED``: the sum of n log10 P."""
+    spark = asked.sparkSession
+    known = model.grams.select(_route_of("gram").alias("route"), F.lit(0).alias("side"), F.lit(0).cast("long").alias("rid"), "gram", "n")
     parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
     met = known.unionAll(asked).repartition(parts, "route").sortWithinPartitions("route", "side")
-    out = met.mapInArrow(_tail(spark.sparkContext.broadcast(model.low), order), "rid long, part double")
-    return out.groupBy("rid").agg(F.sum("part").alias("rest"))
+    return met.mapInArrow(_tail(spark.sparkContext.broadcast(model.low), model.head.order), "rid long, part double")
+
+
+def rest_scores(docs: DataFrame, model: Model, sent) -> DataFrame:
+    """(rid, rest) of the places of (rid, text) that the head doesn't know."""
+    asked = docs.select("rid", F.coalesce("text", F.lit("")).alias("text")).mapInArrow(_rest(sent), _ROUTED)
+    return summed(asked, model).groupBy("rid").agg(F.sum("part").alias("rest"))
 
 
 def tokens(text: str | None) -> list[bytes]:
@@ -391,12 +401,12 @@ _SCHEMA = "rid long, doc_id long, held_out boolean, n_tokens long, known long, p
 
 def _score(sent):
     def run(batches):
-        trie, head = sent.value
+        model, head = sent.value
         logs = {w: math.log10(n + 1) for w, n in head.items()}
         for batch in batches:
             for at in range(0, batch.num_rows, 512):
                 piece = batch.slice(at, 512)
-                score = trie.split(piece.column(3))[0]
+                score = model.split(piece.column(3))[0]
                 n_tokens, known, part, words, times = [], [], [], [], []
                 for text in piece.column(3).to_pylist():
                     found = tokens(text)
@@ -442,7 +452,7 @@ def score(documents: DataFrame, folds: int = FOLDS, held: int = HELD, order: int
         out = out.join(more, "rid", "left")
     else:
         out = out.withColumn("more_known", F.lit(0)).withColumn("more_part", F.lit(0.0))
-    out = out.join(rest_scores(docs.select("rid", "text"), model, sent, order), "rid", "left").withColumn("score", F.col("score") + F.coalesce("rest", F.lit(0.0)))
+    out = out.join(rest_scores(docs.select("rid", "text"), model, sent), "rid", "left").withColumn("score", F.col("score") + F.coalesce("rest", F.lit(0.0)))
     n, v = int(sums["n"]), int(sums["v"])
     base = F.col("part") + F.coalesce("more_part", F.lit(0.0)) - F.col("n_tokens") * F.lit(math.log10(n + v + 1))
     return out.select("doc_id", "held_out", "n_tokens", (F.col("known") + F.coalesce("more_known", F.lit(0))).cast("long").alias("n_known"), F.lit(n).cast("long").alias("train_tokens"), base.alias("base_score"), "score")

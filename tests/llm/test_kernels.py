@@ -267,7 +267,7 @@ def test_tail_equals_the_whole_trie():
             for k in range(order + 1):
                 here = levels[k].setdefault(sum(codes[i - j] << (lm.CODE * (j - 1)) for j in range(1, k + 1)), Counter())
                 here[codes[i]] += 1
-    whole, none = lm.build(levels), lm.build([{} for _ in range(6)])
+    whole, none = lm.build(levels), lm.Head(np.zeros(0, np.int64), np.zeros(0), order)
     low = []
     for k in (0, 1):
         c = Counter()
