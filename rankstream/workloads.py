@@ -424,9 +424,20 @@ def _drain(stream: DataFrame, mode: str) -> DataFrame:
 
 @query("stream_prefix_running", "select event_type, count(*) n, true ok from events group by 1")
 def stream_prefix_running(spark, d):
-    rows = _drain(Z.running_quantiles(_stream(spark, d), "event_type", "value", ["0.5"], "0.05"), "update")
-    last = rows.groupBy("event_type").agg(F.max_by("value", "n").alias("value")).withColumn("phi", F.lit(0.5))
-    return M.within(t(spark, d, "events"), "value", last, "0.05", ["event_type"]).select("event_type", "n", "ok")
+    events, chunks = t(spark, d, "events"), 3
+    rows = _drain(Z.running_quantiles(_stream(spark, d, chunks), "event_type", "value", ["0.5"], "0.05"), "update")
+    total, out, known = events.count(), None, None
+    for i in range(1, chunks + 1):
+        # Each chunk's prefix is one file more; what was told of it has its count of rows.
+        prefix = events.where(F.col("event_id") < total * i // chunks)
+        sizes = prefix.groupBy("event_type").agg(F.count("*").alias("n"))
+        told = rows.join(sizes, ["event_type", "n"]).select("event_type", F.lit(0.5).alias("phi"), "value")
+        one = M.within(prefix, "value", told, "0.05", ["event_type"]).select("event_type", "n", "ok")
+        out = one if out is None else out.unionAll(one)
+        known = sizes if known is None else known.unionAll(sizes)
+    # An answer about no prefix is wrong.
+    stray = rows.join(known, ["event_type", "n"], "left_anti").select("event_type", F.col("n").cast("long").alias("n"), F.lit(False).alias("ok"))
+    return out.unionAll(stray).groupBy("event_type").agg(F.max("n").alias("n"), F.min("ok").alias("ok"))
 
 
 @query("stream_live_histogram", "select event_type, count(*) n, 9 bounds from events group by 1")
@@ -501,7 +512,7 @@ def udtf_quantile_table(spark, d):
 
     register(spark)
     df, got = t(spark, d, "events"), None
-    for (kind,) in df.select("event_type").distinct().orderBy("event_type").limit(100).collect():
+    for (kind,) in df.select("event_type").distinct().orderBy("event_type").collect():
         df.where(F.col("event_type") == kind).select(F.col("value").alias("v")).createOrReplaceTempView("__values")
         one = spark.sql("select phi, value from quantile_table(table(__values) with single partition, '0.5', 0.05D, 0.0001D)").withColumn("event_type", F.lit(kind))
         got = one if got is None else got.unionAll(one)

@@ -111,3 +111,26 @@ def test_layout_of_many_tasks():
     height, fan = K.merge_plan(800_000)
     assert fan and height == 4
     assert sizing.solve(0.01, 1e-4, 1, "guaranteed", height).elements == 5550
+
+
+def test_every_prefix_of_the_stream_is_held_to_its_bounds(spark, sf_dir, monkeypatch):
+    drain = workloads._drain
+
+    def spoilt(stream, mode):
+        """The first answer of each type is far off; the last is left alone."""
+        rows = drain(stream, mode)
+        got = rows.collect()
+        first = {k: min(r["n"] for r in got if r["event_type"] == k) for k in {r["event_type"] for r in got}}
+        assert all(sum(r["event_type"] == k for r in got) > 1 for k in first)
+        return spark.createDataFrame([(*r[:2], -1e9 if r["n"] == first[r["event_type"]] else r["value"], r["n"]) for r in got], rows.schema)
+
+    assert all(r["ok"] for r in ALL["stream_prefix_running"](spark, sf_dir).collect())
+    monkeypatch.setattr(workloads, "_drain", spoilt)
+    got = ALL["stream_prefix_running"](spark, sf_dir).collect()
+    assert got and not any(r["ok"] for r in got)
+
+
+def test_quantile_table_of_more_than_a_hundred_types(spark, tmp_path):
+    rows = spark.range(101).select(F.concat(F.lit("t"), "id").alias("event_type"), F.col("id").cast("double").alias("value"))
+    rows.coalesce(1).write.parquet(f"{tmp_path}/events.parquet")
+    assert ALL["udtf_quantile_table"](spark, str(tmp_path)).count() == 101
