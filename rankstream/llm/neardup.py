@@ -1,10 +1,14 @@
 """Near-duplicates: improved consistent weighted sampling over TF-IDF shingles.
 
-1. ``frequencies``: documents per hash cell of their distinct five-word
-   shingles, over all documents: a table of fixed size (``CELLS``), summed in
-   two levels. A shingle's idf is 1 + ln(N / df) / ln(N + 1) of its cell, in
-   steps of 1/8; its weight is its count in the document times that. Bounded to
-   [1, 2], so that a passage which a third of all documents share still counts.
+1. ``frequencies``: exact document frequencies of the five-word shingles that
+   stand in 1 / ``COMMON`` of all documents or more. A first scan counts hash
+   cells (``CELLS``, summed in two levels), whose sums are bounds from above; a
+   second counts the shingles of the cells that reach the share. At most
+   ``COMMON`` times a document's mean number of shingles pass, whatever the
+   corpus. A shingle's idf is 1 + ln(N / df) / ln(COMMON), at most 2, in steps of
+   1/8: it depends on the share of documents alone, so it means the same at any
+   size, and a passage that a third of all documents share still counts. A
+   shingle's weight is its count in the document times that.
 2. ``sketches``: per document a 128-bit hash of its word sequence and
    ``BANDS`` band hashes, each of ``ROWS`` consistent weighted samples. A sample
    is the shingle (and quantised weight) of least a = c / (y e^r), with r and c
@@ -12,36 +16,41 @@
    triples come from a fixed table addressed by the shingle's hash; equal a's
    are decided by the shingle's own hash.
 3. Documents with equal word sequences are one class at once; one of each goes on.
-4. Within a band's bucket rows are compared by their samples (8 bits of each):
-   a row becomes a hub if it agrees with no earlier hub in ``NEAR`` of the
-   samples, and every row of another class that agrees with a hub in ``MAYBE``
-   (at a similarity of 0.8 the chance of less is below 1e-3) is paired with it.
-   Half the bands go through their rows backwards. After verification (5) hubs
-   tried against their whole bucket leave it, and the others meet again by
-   class in the next of ``ROUNDS``; in the last every row is a hub, so no
-   bucket is left with two untried rows of different classes. Hubs only order
-   the work: groups of copies give pairs in proportion to their size, rows that
-   stay in different classes are all tried. The hubs of a bucket of more than
-   ``CHUNK`` rows are chosen in chunks by many tasks, and every row of the bucket
-   is tried against them, chunk by chunk.
-5. Pairs are verified by the weighted Jaccard similarity of the whole texts,
-   at least ``LEAST``. Classes are connected components by alternating stars.
-
-Texts are shuffled once a round, and only those of candidates where these are enough to be broadcast (``FEW``, checked). A hub with many members is
-replicated over salts. Lineage is cut by tables in the shared folder.
+4. ``first_pairs``: within a band's bucket each row is paired with one hub at
+   most, the earlier row that agrees with it in most samples (8 bits of each,
+   ``MAYBE`` at least: at a similarity of 0.8 the chance of less is below 1e-3);
+   rows that agree with none in ``NEAR`` are hubs for those that follow. So pairs
+   are linear in rows. They are verified by the weighted Jaccard similarity of
+   the whole texts, at least ``LEAST``; connected components are classes so far.
+   Buckets of more than ``CHUNK`` rows choose hubs in chunks, whose hubs meet.
+5. ``rest_links``: a bucket that still holds several classes gets its rows'
+   texts, and every two rows of different classes that agree in ``MAYBE`` are
+   compared there, unless they have met in an earlier band or become one class
+   meanwhile. Only links go out, fewer than rows. A bucket too large for one task
+   (``CELL_ROWS``, ``CELL_BYTES``) is dealt into chunks, and each two chunks meet in
+   a task of their own, but for two chunks of the bucket's largest class. So no
+   pair of one bucket is left untried unless both are in one class, whatever the
+   size. The final classes are the components of all links.
+
+Lineage is cut by tables in the shared folder. A hub with many members is
+replicated over salts, and so are the names of texts that very many rows share.
 
 Nulls and empties: a null text counts as empty; documents without words have
 equal (empty) word sequences and form one class; fewer than five words are one
-shingle. Null doc_ids are carried; a class is named by its least doc_id.
-Repeated rows are rows of one class. Empty tables give empty results. Other
-columns are ignored by ``classes`` and kept by ``keep_one``. Input rows are
-numbered by place, so ``documents`` must be a table that reads the same each
-time (Parquet, say).
+shingle. Null and repeated doc_ids are carried and have no influence: rows are
+told apart by their places, and ``class_id`` is the place of a class's first row,
+so different classes never share one. Repeated rows are rows of one class. Empty
+tables give empty results. Other columns are ignored by ``classes`` and kept by
+``keep_one``, whatever their names. Places need an input that reads the same each
+time: a plan of scans, filters and projections is taken as it is, any other is
+written to the shared folder first.
 """
 
 from __future__ import annotations
 
+import re
 import zlib
+from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
@@ -54,19 +63,52 @@ from rankstream.plans.stage import cut
 U = np.uint64
 LEAST = 0.8
 BANDS, ROWS = 14, 4
-MAYBE, NEAR, SURELY = 0.62, 0.74, 0.92
-#: A round in which every row is a hub.
-ALL = 2.0
-ROUNDS = (NEAR, SURELY, ALL)
+MAYBE, NEAR = 0.62, 0.74
 CHUNK = 8192
+#: Rows and text bytes of a chunk of a bucket whose texts meet; they decide how the work is dealt, not what is found.
+CELL_ROWS, CELL_BYTES = 1024, 8 << 20
+COMMON = 64
 CELLS_LOG = 18
 BLOCK = 4096
 STEPS = 8
+RARE = 2.0
 TABLE_LOG = 16
+#: Up to so many ids of candidates are broadcast; beyond, they are joined by shuffle. The rows are the same.
 FEW = 400_000
 #: Members of a hub that go to one salt.
 SALT_ROWS = 256
+#: A text that 1 / HOT of all rows share gets its name by broadcast; there are at most HOT of them.
+HOT = 1024
 SLICE = 1 << 20
+#: Distinct shingles that a task gathers before it hands them on.
+GATHER = 400_000
+
+
+@dataclass
+class Idf:
+    """Sorted hashes of the common shingles and their idf; all others have ``RARE``."""
+
+    common: np.ndarray
+    value: np.ndarray
+
+    def __post_init__(self):
+        self.known = np.zeros(1 << 18, bool)
+        self.known[(self.common & U((1 << 18) - 1)).astype(np.int64)] = True
+
+    def of(self, v: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(places in ``v`` of common shingles, their idf)."""
+        maybe = np.flatnonzero(self.known[(v & U((1 << 18) - 1)).astype(np.int64)])
+        if not len(maybe):
+            return maybe, np.zeros(0)
+        at = np.minimum(np.searchsorted(self.common, v[maybe]), len(self.common) - 1)
+        same = self.common[at] == v[maybe]
+        return maybe[same], self.value[at[same]]
+
+    def weights(self, v: np.ndarray, n: np.ndarray) -> np.ndarray:
+        out = n * RARE
+        at, value = self.of(v)
+        out[at] = n[at] * value
+        return out
 
 
 def _tables() -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -78,13 +120,11 @@ def _tables() -> tuple[np.ndarray, np.ndarray, np.ndarray]:
 class Sampler:
     """Draws the consistent weighted samples of rows of weighted shingles."""
 
-    def __init__(self, idf: np.ndarray):
+    def __init__(self, idf: Idf):
         self.idf = idf
         self.r, self.log_c, self.b = _tables()
         self.turn = mix(np.arange(1, BANDS * ROWS + 1, dtype=U) * U(0x9E3779B97F4A7C15)) | U(1)
-        self.level = np.unique(idf)
-        self.whole = np.concatenate([self._keys(w, slice(None)) for w in self.level])
-        self.at = (np.searchsorted(self.level, idf) << TABLE_LOG).astype(np.int64)
+        self.whole = self._keys(RARE, slice(None))
 
     def _keys(self, weight, spot) -> np.ndarray:
         """Sortable a in the upper half; a trace of t in the lower."""
@@ -94,24 +134,23 @@ class Sampler:
         a = np.where(a >> np.uint32(31), ~a, a | np.uint32(1 << 31)).astype(U)
         return (a << U(32)) | (mix(t.astype(np.int64).view(U)) >> U(32))
 
-    def weigh(self, column_slice) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, tuple]:
+    def weigh(self, column_slice) -> tuple[np.ndarray, np.ndarray, np.ndarray, tuple]:
         _, data, offsets = column_slice
         h, first = words(data, offsets)
-        v, n, begins = unique_by_row(*shingles(h, first))
-        cell = (v >> U(64 - CELLS_LOG)).astype(np.int64)
-        return v, n, begins, cell, (h, first)
+        return *unique_by_row(*shingles(h, first)), (h, first)
 
-    def bands(self, v, n, begins, cell) -> tuple[np.ndarray, np.ndarray]:
+    def bands(self, v, n, begins) -> tuple[np.ndarray, np.ndarray]:
         """For rows with shingles: band hashes, and 8 bits of each sample."""
         full = np.flatnonzero(np.diff(begins))
         starts = begins[full]
-        base, many = self.at[cell], np.flatnonzero(n > 1)
-        heavy = n[many] * self.idf[cell[many]]
+        w = self.idf.weights(v, n)
+        many = np.flatnonzero(w != RARE)
+        heavy = w[many]
         low = (mix(v) >> U(32)) & U(0xFFFFFFFF)
         out, bits = np.zeros((len(full), BANDS), U), np.zeros((len(full), BANDS * ROWS), np.uint8)
         for k, m in enumerate(self.turn):
             spot = (((v ^ m) * m) >> U(64 - TABLE_LOG)).astype(np.int64)
-            key = self.whole[base + spot]
+            key = self.whole[spot]
             if len(many):
                 key[many] = self._keys(heavy, spot[many])
             key ^= low
@@ -122,6 +161,12 @@ class Sampler:
         return out, bits
 
 
+def replayable(documents: DataFrame) -> DataFrame:
+    """The table itself if its plan only scans, filters and projects; else a written copy, whose rows keep their places."""
+    nodes = {re.sub(r"^[\s:+-]*", "", x).split(" ")[0].split("[")[0] for x in documents._jdf.queryExecution().optimizedPlan().toString().splitlines()}
+    return documents if nodes <= {"Project", "Filter", "Relation", ""} else cut(documents, "documents")
+
+
 def _docs(documents: DataFrame) -> DataFrame:
     return documents.select(F.monotonically_increasing_id().alias("rid"), F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
 
@@ -147,7 +192,7 @@ def _total(table: pa.Table) -> pa.Table:
     return pa.table({"block": table.column("block")[:1], "counts": pa.array([zlib.compress(sums.tobytes(), 1)], pa.binary())})
 
 
-def frequencies(documents: DataFrame) -> tuple[int, np.ndarray]:
+def cells_of(documents: DataFrame) -> tuple[int, np.ndarray]:
     """(documents, documents by shingle cell). The driver gets CELLS / BLOCK + 1 rows."""
     schema = "block int, counts binary"
     parts = documents.select(F.col("text").cast("string").alias("text")).mapInArrow(_count, schema)
@@ -162,9 +207,47 @@ def frequencies(documents: DataFrame) -> tuple[int, np.ndarray]:
     return total, cells
 
 
-def idf_of(total: int, cells: np.ndarray) -> np.ndarray:
-    df = np.clip(cells, 1, max(total, 1))
-    return np.round(STEPS * (1 + np.log(max(total, 1) / df) / np.log(total + 2))) / STEPS
+def _count_in(open_cells):
+    """(shingle, documents) of the shingles in open cells, summed within a task."""
+
+    def run(batches):
+        keys, counts = [], []
+
+        def rows():
+            k, inverse = np.unique(np.concatenate(keys), return_inverse=True)
+            n = np.bincount(inverse, np.concatenate(counts)).astype(np.int64)
+            return pa.RecordBatch.from_arrays([pa.array(k.view(np.int64)), pa.array(n)], names=["v", "n"])
+
+        for batch in batches:
+            for _, data, offsets in slices(batch.column(0), SLICE):
+                v, begins = shingles(*words(data, offsets))
+                there = open_cells[(v >> U(64 - CELLS_LOG)).astype(np.int64)]
+                v = unique_by_row(v[there], np.concatenate([[0], np.cumsum(there)])[begins])[0]
+                k, n = np.unique(v, return_counts=True)
+                keys.append(k)
+                counts.append(n)
+                if sum(map(len, keys)) > GATHER:
+                    yield rows()
+                    keys, counts = [], []
+        if keys:
+            yield rows()
+
+    return run
+
+
+def frequencies(documents: DataFrame) -> tuple[int, np.ndarray, np.ndarray]:
+    """(documents, common shingles in order, documents that hold each)."""
+    total, cells = cells_of(documents)
+    open_cells = cells * COMMON >= total
+    counted = documents.select(F.col("text").cast("string").alias("text")).mapInArrow(_count_in(open_cells), "v long, n long")
+    common = counted.groupBy("v").agg(F.sum("n").alias("n")).where(F.col("n") * COMMON >= total).toArrow()
+    v, n = (common.column(i).to_numpy().astype(np.int64) for i in range(2))
+    by = np.argsort(v.view(U))
+    return total, v.view(U)[by], n[by]
+
+
+def idf_of(total: int, common: np.ndarray, df: np.ndarray) -> Idf:
+    return Idf(common, np.round(STEPS * np.minimum(RARE, 1 + np.log(max(total, 1) / df) / np.log(COMMON))) / STEPS)
 
 
 def _sequence_hash(h: np.ndarray, first: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -179,8 +262,8 @@ def _sequence_hash(h: np.ndarray, first: np.ndarray) -> tuple[np.ndarray, np.nda
     return out[0], out[1]
 
 
-def sketches(documents: DataFrame, idf: np.ndarray) -> DataFrame:
-    """(rid, doc_id, k1, k2, bands, bits): k1 and k2 hash the word sequence; bands and bits are empty without words."""
+def sketches(documents: DataFrame, idf: Idf) -> DataFrame:
+    """(rid, doc_id, k1, k2, size, bands, bits): k1 and k2 hash the word sequence, size is the text's bytes; bands and bits are empty without words."""
     sent = documents.sparkSession.sparkContext.broadcast(idf)
 
     def run(batches):
@@ -188,17 +271,17 @@ def sketches(documents: DataFrame, idf: np.ndarray) -> DataFrame:
         for batch in batches:
             for piece in slices(batch.column(2), SLICE):
                 at, n = piece[0], len(piece[2]) - 1
-                v, count, begins, cell, (h, first) = sampler.weigh(piece)
+                v, count, begins, (h, first) = sampler.weigh(piece)
                 k1, k2 = _sequence_hash(h, first)
                 full = np.diff(begins) > 0
-                got, bits = sampler.bands(v, count, begins, cell)
+                got, bits = sampler.bands(v, count, begins)
                 got, wide = got.view(np.int64).reshape(-1), np.concatenate([[0], np.cumsum(full * BANDS * ROWS)]).astype(np.int32)
                 bits = pa.BinaryArray.from_buffers(pa.binary(), n, [None, pa.py_buffer(wide.tobytes()), pa.py_buffer(bits.tobytes())])
                 offsets = np.concatenate([[0], np.cumsum(full * BANDS)]).astype(np.int32)
                 bands = pa.ListArray.from_arrays(pa.array(offsets), pa.array(got))
-                yield pa.RecordBatch.from_arrays([batch.column(0).slice(at, n), batch.column(1).slice(at, n), pa.array(k1.view(np.int64)), pa.array(k2.view(np.int64)), bands, bits], names=["rid", "doc_id", "k1", "k2", "bands", "bits"])
+                yield pa.RecordBatch.from_arrays([batch.column(0).slice(at, n), batch.column(1).slice(at, n), pa.array(k1.view(np.int64)), pa.array(k2.view(np.int64)), pa.array(np.diff(piece[2])), bands, bits], names=["rid", "doc_id", "k1", "k2", "size", "bands", "bits"])
 
-    return _docs(documents).mapInArrow(run, "rid long, doc_id long, k1 long, k2 long, bands array<long>, bits binary")
+    return _docs(documents).mapInArrow(run, "rid long, doc_id long, k1 long, k2 long, size long, bands array<long>, bits binary")
 
 
 def weighted_jaccard(v1, w1, v2, w2) -> float:
@@ -219,7 +302,7 @@ def _verify(sent, least):
             rids, edges, sims = batch.column(2).to_pylist(), [], []
             for at, data, offsets in slices(batch.column(3), SLICE):
                 v, n, begins = unique_by_row(*shingles(*words(data, offsets)))
-                w = n * idf[(v >> U(64 - CELLS_LOG)).astype(np.int64)]
+                w = idf.weights(v, n)
                 for j in range(len(offsets) - 1):
                     mine = v[begins[j] : begins[j + 1]], w[begins[j] : begins[j + 1]]
                     if keys[at + j][0] == rids[at + j]:  # the hub itself, which is sorted first
@@ -234,23 +317,25 @@ def _verify(sent, least):
     return run
 
 
-def verify(documents: DataFrame, pairs: DataFrame, idf: np.ndarray, least: float = LEAST) -> DataFrame:
+def verify(documents: DataFrame, pairs: DataFrame, idf: Idf, least: float = LEAST) -> DataFrame:
     """The pairs (rid, hub) whose whole texts are similar enough, with their similarity."""
     spark = documents.sparkSession
     sizes = pairs.groupBy("hub").agg(F.count("*").alias("n")).withColumn("salts", F.ceil(F.col("n") / SALT_ROWS).cast("int"))
     salted = pairs.join(sizes.select("hub", "salts"), "hub").select("rid", "hub", F.pmod(F.xxhash64("rid"), F.col("salts")).cast("int").alias("salt"))
     hubs = sizes.select(F.col("hub").alias("rid"), "hub", F.explode(F.sequence(F.lit(0), F.col("salts") - 1)).alias("salt"))
     wanted = salted.unionByName(hubs)
-    texts = _docs(documents).select("rid", "text")
-    ids = wanted.select("rid").distinct()
-    if ids.count() <= FEW:
-        texts = texts.join(F.broadcast(ids), "rid", "left_semi")
-    routed = wanted.join(texts, "rid")
+    routed = wanted.join(_texts(documents, wanted), "rid")
     own = routed.withColumn("later", F.col("rid") != F.col("hub")).repartition(spark_partitions(spark), "hub", "salt").sortWithinPartitions("hub", "salt", "later")
     sent = spark.sparkContext.broadcast(idf)
     return own.select("hub", "salt", "rid", "text").mapInArrow(_verify(sent, least), "rid long, hub long, similarity double")
 
 
+def _texts(documents: DataFrame, wanted: DataFrame) -> DataFrame:
+    """(rid, text) of at least the wanted rids; of these alone if they are few enough to be broadcast."""
+    texts, ids = _docs(documents).select("rid", "text"), wanted.select("rid").distinct()
+    return texts.join(F.broadcast(ids), "rid", "left_semi") if ids.count() <= FEW else texts
+
+
 def spark_partitions(spark) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
 
@@ -274,173 +359,225 @@ def components(edges: DataFrame) -> DataFrame:
     return now.select(F.col("u").alias("node"), F.col("v").alias("root")).unionAll(now.select(F.col("v").alias("node"), F.col("v").alias("root")).distinct())
 
 
-def _meet_hubs(rids, bits, roots, near) -> tuple[list[tuple[int, int]], list[int], list[int]]:
-    """((row, hub) pairs, hubs, hubs tried against all others) of one bucket's rows in the order given."""
-    pairs, hubs, whole, free, tied = [], [], [], np.ones(len(rids), bool), np.zeros(len(rids), bool)
+def _hubs(rids: np.ndarray, bits: np.ndarray) -> tuple[list[tuple[int, int]], list[int]]:
+    """((row, hub) pairs, hubs) of one bucket's rows in the order given: each row with the earlier hub that it agrees with most."""
+    pairs, hubs = [], []
+    best, nearest = np.zeros(len(rids)), np.zeros(len(rids), np.int64)
     for i in range(len(rids)):
-        if not free[i]:
-            continue
-        free[i] = False
-        hubs.append(int(rids[i]))
-        agree = (bits == bits[i]).mean(1)
-        close = (agree >= MAYBE) & (roots != roots[i])
-        pairs += [(int(r), int(rids[i])) for r in rids[close & ~tied]]
-        if not (close & tied).any():
-            whole.append(int(rids[i]))
-        if near < ALL:
-            tied |= agree >= SURELY  # as good as the hub itself, for this round
-            free &= agree < near
-    return pairs, hubs, whole
-
-
-def _bucket_pairs(rids: np.ndarray, bits: np.ndarray, near: float) -> tuple[list[tuple[int, int]], list[int]]:
-    """((row, hub) pairs, hubs) of one bucket's rows, each a class of its own."""
-    return _meet_hubs(rids, bits, np.arange(len(rids)), near)[:2]
-
-
-def _gathered(batches, keys: int):
-    """(key, rids, roots, bits, side) of each run of rows with equal first ``keys`` columns."""
-    key, rows = None, []
+        if best[i] >= MAYBE:
+            pairs.append((int(rids[i]), int(rids[nearest[i]])))
+        if best[i] < NEAR:
+            hubs.append(int(rids[i]))
+            agree = (bits[i + 1 :] == bits[i]).mean(1)
+            more = np.flatnonzero(agree > best[i + 1 :]) + i + 1
+            best[more], nearest[more] = agree[more - i - 1], i
+    return pairs, hubs
+
+
+def _pair(batches):
+    """Rows (band, chunk, rid, bits) sorted by the first three -> (rid, hub, band), a hub with itself."""
+    key, rids, bits = None, [], []
 
     def done():
-        rids, roots, bits, side = zip(*rows, strict=True)
-        return key, np.array(rids), np.array(roots), np.frombuffer(b"".join(bits), np.uint8).reshape(len(bits), -1), np.array(side)
+        pairs, hubs = _hubs(np.array(rids), np.frombuffer(b"".join(bits), np.uint8).reshape(len(bits), -1))
+        rows = pairs + [(h, h) for h in hubs]
+        return pa.RecordBatch.from_arrays([pa.array([r for r, _ in rows], pa.int64()), pa.array([h for _, h in rows], pa.int64()), pa.array([key[0]] * len(rows), pa.int64())], names=["rid", "hub", "band"])
 
     for batch in batches:
-        columns = [batch.column(i).to_pylist() for i in range(keys + 4)]
-        for row in zip(*columns, strict=True):
-            if row[:keys] != key:
+        for band, chunk, rid, bit in zip(*(batch.column(i).to_pylist() for i in range(4)), strict=True):
+            if (band, chunk) != key:
                 if key is not None:
                     yield done()
-                key, rows = row[:keys], []
-            rows.append(row[keys:])
+                key, rids, bits = (band, chunk), [], []
+            rids.append(rid)
+            bits.append(bit)
     if key is not None:
         yield done()
 
 
-_PAIRS = "rid long, hub long, band long, whole boolean"
-
-
-def _batch(band: int, rows: list[tuple[int, int, bool]]) -> pa.RecordBatch:
-    return pa.RecordBatch.from_arrays([pa.array([r[0] for r in rows], pa.int64()), pa.array([r[1] for r in rows], pa.int64()), pa.array([band] * len(rows), pa.int64()), pa.array([r[2] for r in rows], pa.bool_())], names=["rid", "hub", "band", "whole"])
-
-
-def _pair(near):
-    """Rows (band, chunk, rid, root, bits, side) sorted by the first three -> ``_PAIRS``, a hub with itself first."""
+def _dealt(rid: str, chunks: str, level: int):
+    return F.pmod(F.xxhash64(rid, F.lit(level)), F.col(chunks)).cast("int")
+
+
+def shared_bands(reps: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """((rid, size, band) of all rows of buckets with two rows or more, (band, n) of those buckets) from rows (rid, size, bands)."""
+    open_ = reps.select("rid", "size", F.explode("bands").alias("band"))
+    sizes = cut(open_.groupBy("band").agg(F.count("*").alias("n")).where("n > 1"), "sizes")
+    return cut(open_.join(sizes.select("band"), "band"), "open"), sizes
+
+
+def first_pairs(reps: DataFrame, open_: DataFrame, sizes: DataFrame) -> DataFrame:
+    """Distinct pairs (rid, hub) from rows (rid, bits) and their buckets: in each bucket of a band at most one for each row."""
+    parts = spark_partitions(reps.sparkSession)
+
+    def meet(members: DataFrame, chunks: DataFrame, level: int) -> DataFrame:
+        rows = members.join(chunks, "band").select("rid", "band", _dealt("rid", "chunks", level).alias("chunk")).join(reps.select("rid", "bits"), "rid")
+        rows = rows.select("band", "chunk", "rid", "bits").repartition(parts, "band", "chunk").sortWithinPartitions("band", "chunk", "rid")
+        return cut(rows.mapInArrow(_pair, "rid long, hub long, band long"), "pairs")
+
+    chunks, level = sizes.select("band", F.ceil(F.col("n") / CHUNK).cast("int").alias("chunks")), 0
+    got = meet(open_, chunks, level)
+    pairs, left = got.where("rid <> hub").select("rid", "hub"), chunks.where("chunks > 1")
+    while not left.isEmpty():
+        # The hubs of a large bucket's chunks meet, while that makes them fewer.
+        hubs = cut(got.where("rid = hub").join(left.select("band"), "band", "left_semi").select("rid", "band"), "hubs")
+        counts = hubs.groupBy("band").agg(F.count("*").alias("n")).join(left, "band").where("chunks > 1")
+        left = cut(counts.select("band", F.ceil(F.col("n") / CHUNK).cast("int").alias("fewer"), "chunks"), "left")
+        level += 1
+        got = meet(hubs, left.select("band", F.col("fewer").alias("chunks")), level)
+        pairs = pairs.unionAll(got.where("rid <> hub").select("rid", "hub"))
+        left = left.where("fewer > 1 and 2 * fewer <= chunks").select("band", F.col("fewer").alias("chunks"))
+    return pairs.distinct()
+
+
+def _first_common(bands: np.ndarray, one: np.ndarray) -> np.ndarray:
+    return (bands == one).argmax(1)
+
+
+class _Cell:
+    """The rows of one task's cell: those of one chunk among themselves, or of two chunks with each other."""
+
+    def __init__(self, key):
+        self.key, self.rids, self.roots, self.side, self.bits, self.bands, self.v, self.w = key, [], [], [], [], [], [], []
+
+    def add(self, rid, root, side, bits, bands, v, w):
+        for mine, x in zip((self.rids, self.roots, self.side, self.bits, self.bands, self.v, self.w), (rid, root, side, bits, bands, v, w), strict=True):
+            mine.append(x)
+
+    def links(self, least: float) -> list[tuple[int, int]]:
+        """Pairs of similar rows of different classes, until those are one class: fewer than rows."""
+        band, one, other = self.key
+        roots, side, out = np.array(self.roots), np.array(self.side), []
+        _, label = np.unique(roots, return_inverse=True)
+        bits, bands = np.frombuffer(b"".join(self.bits), np.uint8).reshape(len(roots), -1), np.array(self.bands)
+        here = int((bands[0] == band).argmax())
+        vocabulary, ids = np.unique(np.concatenate(self.v), return_inverse=True)
+        begin = np.concatenate([[0], np.cumsum([len(x) for x in self.v])])
+        weight = np.concatenate(self.w)
+        sums, mine = np.add.reduceat(weight, begin[:-1]), np.zeros(len(vocabulary))
+        rows = np.arange(len(roots))
+        for i in rows if one == other else np.flatnonzero(side == one):
+            to = rows[i + 1 :] if one == other else np.flatnonzero(side == other)
+            to = to[label[to] != label[i]]
+            to = to[(bits[to] == bits[i]).mean(1) >= MAYBE]
+            to = to[_first_common(bands[to], bands[i]) == here]
+            if not len(to):
+                continue
+            size = begin[to + 1] - begin[to]
+            ends = np.cumsum(size)
+            at = np.arange(ends[-1]) + np.repeat(begin[to] - (ends - size), size)
+            own = slice(begin[i], begin[i + 1])
+            mine[ids[own]] = weight[own]
+            common = np.add.reduceat(np.minimum(mine[ids[at]], weight[at]), ends - size)
+            mine[ids[own]] = 0
+            for j in to[common >= least * (sums[to] + sums[i] - common)]:
+                if label[j] != label[i]:
+                    label[label == label[j]] = label[i]
+                    out.append((int(self.rids[j]), int(self.rids[i])))
+        return out
+
+
+def _compare(sent, least):
+    """Rows (band, one, other, rid, root, side, bits, bands, text) sorted by the first three -> links (rid, hub)."""
 
     def run(batches):
-        for key, rids, roots, bits, _ in _gathered(batches, 2):
-            order = np.argsort(rids)
-            order = order[::-1] if key[0] & 1 else order
-            pairs, hubs, whole = _meet_hubs(rids[order], bits[order], roots[order], near)
-            whole = set(whole)
-            yield _batch(key[0], [(h, h, h in whole) for h in hubs] + [(r, h, False) for r, h in pairs])
+        idf, cell = sent.value, None
+        for batch in batches:
+            band, one, other, rid, root, side, bits, bands = (batch.column(i).to_pylist() for i in range(8))
+            found = []
+            for at, data, offsets in slices(batch.column(8), SLICE):
+                v, n, begins = unique_by_row(*shingles(*words(data, offsets)))
+                w = idf.weights(v, n)
+                for k in range(len(offsets) - 1):
+                    j = at + k
+                    if cell is None or cell.key != (band[j], one[j], other[j]):
+                        found += cell.links(least) if cell else []
+                        cell = _Cell((band[j], one[j], other[j]))
+                    cell.add(rid[j], root[j], side[j], bits[j], bands[j], v[begins[k] : begins[k + 1]].copy(), w[begins[k] : begins[k + 1]].copy())
+            yield _links(found)
+        if cell:
+            yield _links(cell.links(least))
 
     return run
 
 
-def _cross(batches):
-    """Rows (band, i, j, rid, root, bits, side) sorted by the first three: those of side 0 are tried against those of side 1."""
-    for key, rids, roots, bits, side in _gathered(batches, 3):
-        mine, rows = np.flatnonzero(side == 0), []
-        r, root, bit = rids[side == 1], roots[side == 1], bits[side == 1]
-        for i in mine:
-            close = (root != roots[i]) & ((bit == bits[i]).mean(1) >= MAYBE)
-            rows += [(int(x), int(rids[i]), False) for x in r[close]]
-        yield _batch(key[0], rows)
+def _links(found: list[tuple[int, int]]) -> pa.RecordBatch:
+    return pa.RecordBatch.from_arrays([pa.array([a for a, _ in found], pa.int64()), pa.array([b for _, b in found], pa.int64())], names=["rid", "hub"])
 
 
-def _dealt(rows: DataFrame, chunks: str, level: int):
-    return F.pmod(F.xxhash64("rid", F.lit(level)), F.col(chunks)).cast("int")
+def rest_cells(open_: DataFrame, root: DataFrame) -> DataFrame:
+    """(band, one, other, rid, root, side): where the rows of buckets with several classes meet.
 
+    Chunks 0 .. rest-1 hold a bucket's smaller classes, the next ones its
+    largest, whose chunks need not meet each other; a small bucket is one chunk.
+    """
+    open_ = cut(open_.join(root.select(F.col("node").alias("rid"), "root"), "rid", "left").withColumn("root", F.coalesce("root", "rid")), "rooted")
+    some = open_.groupBy("band").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo <> hi").select("band")
+    open_ = cut(open_.join(some, "band", "left_semi"), "several")
+    of_root = open_.groupBy("band", "root").agg(F.count("*").alias("n"), F.sum("size").alias("bytes"))
+    of_band = of_root.groupBy("band").agg(F.sum("n").alias("n"), F.sum("bytes").alias("bytes"), F.max(F.struct("n", "root", "bytes")).alias("top"))
+    chunks = lambda n, b: F.greatest(F.ceil(n / CELL_ROWS), F.ceil(b / CELL_BYTES), F.lit(1)).cast("int")
+    small = (F.col("n") <= CELL_ROWS) & (F.col("bytes") <= CELL_BYTES)
+    plan = of_band.select(
+        "band",
+        F.when(~small, F.col("top.root")).alias("main"),
+        F.when(small, F.lit(1)).otherwise(chunks(F.col("n") - F.col("top.n"), F.col("bytes") - F.col("top.bytes"))).alias("rest"),
+        F.when(small, F.lit(0)).otherwise(chunks(F.col("top.n"), F.col("top.bytes"))).alias("mains"),
+    )
+    rows = open_.join(plan, "band").withColumn("of_main", F.coalesce(F.col("root") == F.col("main"), F.lit(False)))
+    rows = rows.withColumn("side", F.when(F.col("of_main"), F.col("rest") + _dealt("rid", "mains", 1)).otherwise(_dealt("rid", "rest", 1)))
+    last = F.when(F.col("of_main"), F.col("rest")).otherwise(F.col("rest") + F.col("mains")) - 1
+    met = rows.select("band", "rid", "root", "side", F.explode(F.sequence(F.lit(0), last)).alias("j"))
+    return met.select("band", F.least("side", "j").alias("one"), F.greatest("side", "j").alias("other"), "rid", "root", "side")
+
+
+def rest_links(documents: DataFrame, reps: DataFrame, open_: DataFrame, root: DataFrame, idf: Idf, least: float = LEAST) -> DataFrame:
+    """Links (rid, hub) between rows of different classes of one bucket."""
+    spark = documents.sparkSession
+    cells = cut(rest_cells(open_, root), "cells")
+    own = cells.join(reps.select("rid", "bits", "bands"), "rid").join(_texts(documents, cells), "rid")
+    dealt = own.repartition(spark_partitions(spark), "band", "one", "other").sortWithinPartitions("band", "one", "other", "rid")
+    sent = spark.sparkContext.broadcast(idf)
+    return dealt.select("band", "one", "other", "rid", "root", "side", "bits", "bands", "text").mapInArrow(_compare(sent, least), "rid long, hub long")
 
-def meet(open_: DataFrame, reps: DataFrame, near: float) -> tuple[DataFrame, DataFrame]:
-    """(pairs, done) of rows (rid, band, root).
 
-    ``pairs`` are distinct pairs (rid, hub) of one bucket and different roots;
-    ``done`` are the (rid, band) that were tried against their whole bucket. At
-    ``ALL`` every row is.
-    """
-    spark, parts = reps.sparkSession, spark_partitions(reps.sparkSession)
-    sizes = open_.groupBy("band").agg(F.count("*").alias("n"), F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo <> hi")
-    sizes = cut(sizes.select("band", F.ceil(F.col("n") / CHUNK).cast("int").alias("chunks")), "sizes")
-    met_in = lambda some: open_.join(some, "band").join(reps.select("rid", "bits"), "rid").withColumn("side", F.lit(1))
-
-    def hubs_of(rows: DataFrame, level: int) -> DataFrame:
-        dealt = rows.select("band", _dealt(rows, "chunks", level).alias("chunk"), "rid", "root", "bits", "side")
-        dealt = dealt.repartition(parts, "band", "chunk").sortWithinPartitions("band", "chunk", "rid")
-        return cut(dealt.mapInArrow(_pair(near), _PAIRS), "pairs")
-
-    got = hubs_of(met_in(sizes.where("chunks = 1")), 0)
-    pairs, done = got.where("rid <> hub").select("rid", "hub"), got.where("rid = hub and whole").select("rid", "band")
-    over = sizes.where("chunks > 1")
-    if not over.isEmpty():
-        hubs = large = cut(met_in(over), "large")
-        # Chunks of a large bucket choose hubs, which meet again while that makes them fewer ...
-        before, level = large.count(), 0
-        while near < ALL:
-            chosen = hubs_of(hubs, level).where("rid = hub").select("rid", "band")
-            hubs = hubs.drop("chunks").join(chosen, ["rid", "band"])
-            n = hubs.count()
-            counts = hubs.groupBy("band").agg(F.ceil(F.count("*") / CHUNK).cast("int").alias("chunks"))
-            hubs = cut(hubs.join(counts, "band"), "hubs")
-            if n > before / 2:
-                break
-            before, level = n, level + 1
-        # ... and every row of the bucket is tried against those left, chunk by chunk.
-        per = hubs.groupBy("band").agg(F.ceil(F.count("*") / CHUNK).cast("int").alias("hub_chunks"))
-        both = large.select("band", "chunks").distinct().join(per, "band")
-        left = hubs.drop("chunks").join(both, "band").select("band", _dealt(hubs, "hub_chunks", 0).alias("i"), F.explode(F.sequence(F.lit(0), F.col("chunks") - 1)).alias("j"), "rid", "root", "bits", F.lit(0).alias("side"))
-        right = large.join(per, "band").select("band", F.explode(F.sequence(F.lit(0), F.col("hub_chunks") - 1)).alias("i"), _dealt(large, "chunks", 0).alias("j"), "rid", "root", "bits", "side")
-        cells = left.unionByName(right).repartition(parts, "band", "i", "j").sortWithinPartitions("band", "i", "j")
-        pairs = pairs.unionAll(cut(cells.mapInArrow(_cross, _PAIRS), "crossed").select("rid", "hub"))
-        done = done.unionAll(hubs.select("rid", "band"))
-    return pairs.select(F.greatest("rid", "hub").alias("rid"), F.least("rid", "hub").alias("hub")).distinct(), done
-
-
-def candidates(reps: DataFrame, near: float = NEAR) -> DataFrame:
-    """The first round's distinct pairs (rid, hub) from rows (rid, bands, bits)."""
-    return meet(reps.select("rid", F.explode("bands").alias("band"), F.col("rid").alias("root")), reps, near)[0]
-
-
-def linked(documents: DataFrame, reps: DataFrame, idf: np.ndarray, least: float = LEAST) -> DataFrame:
-    """(node, root) of the rows with a verified pair, once no bucket has two untried rows of different classes."""
-    open_ = reps.select("rid", F.explode("bands").alias("band"))
-    root = tried = None
-    for near in ROUNDS:
-        if root is None:
-            rooted = open_.withColumn("root", F.col("rid"))
-        else:
-            rooted = open_.join(root.select(F.col("node").alias("rid"), "root"), "rid", "left").withColumn("root", F.coalesce("root", "rid"))
-        pairs, done = meet(rooted, reps, near)
-        pairs = cut(pairs if tried is None else pairs.join(tried, ["rid", "hub"], "left_anti"), "candidates")
-        if not pairs.isEmpty():
-            found = cut(verify(documents, pairs, idf, least), "links").select("rid", "hub")
-            # Earlier classes enter as stars.
-            root = cut(components(found if root is None else found.unionAll(root.select("node", "root"))), "roots")
-            tried = pairs if tried is None else tried.unionAll(pairs)
-        elif root is None:
-            return components(pairs)
-        if near < ALL:
-            open_ = cut(open_.join(done, ["rid", "band"], "left_anti"), "open")
-    return root
+def linked(documents: DataFrame, reps: DataFrame, idf: Idf, least: float = LEAST) -> DataFrame:
+    """(node, root) of the rows that have a link, once no bucket has two untried rows of different classes."""
+    open_, sizes = shared_bands(reps)
+    pairs = cut(first_pairs(reps, open_, sizes), "candidates")
+    root = cut(components(cut(verify(documents, pairs, idf, least), "links").select("rid", "hub")), "roots")
+    more = cut(rest_links(documents, reps, open_, root, idf, least), "more-links")
+    # The classes so far enter as stars.
+    return root if more.isEmpty() else cut(components(more.unionAll(root.select("node", "root"))), "roots")
 
 
-def classes(documents: DataFrame, least: float = LEAST) -> DataFrame:
-    """(rid, doc_id, class_id, keeper) of every row; ``keeper`` marks one row of each class."""
+def _classed(documents: DataFrame, least: float) -> tuple[DataFrame, DataFrame]:
+    """(rid, doc_id, k1, k2) of every row, and of every distinct word sequence (k1, k2, n, class_id) by its rows."""
     idf = idf_of(*frequencies(documents))
     rows = cut(sketches(documents, idf), "sketches")
-    same = rows.groupBy("k1", "k2").agg(F.min("rid").alias("rid"), F.min("doc_id").alias("doc_id"), F.first("bands").alias("bands"), F.first("bits").alias("bits"))
-    reps = cut(same, "distinct")
+    same = cut(rows.groupBy("k1", "k2").agg(F.min("rid").alias("rid"), F.count("*").alias("n")), "distinct")
+    reps = cut(rows.join(same.select("rid"), "rid", "left_semi").select("rid", "size", "bands", "bits"), "reps")
     root = linked(documents, reps, idf, least)
-    named = reps.join(root.select(F.col("node").alias("rid"), "root"), "rid", "left").select("k1", "k2", "rid", "doc_id", F.coalesce("root", "rid").alias("root"))
-    group = named.groupBy("root").agg(F.min("doc_id").alias("class_id"), F.min("rid").alias("first"))
-    named = named.join(group, "root").select("k1", "k2", "class_id", "first")
-    return rows.select("rid", "doc_id", "k1", "k2").join(named, ["k1", "k2"]).select("rid", "doc_id", "class_id", (F.col("rid") == F.col("first")).alias("keeper"))
+    # A component's root is its least rid, and a sequence's rid its first row's.
+    named = same.join(root.select(F.col("node").alias("rid"), "root"), "rid", "left").select("k1", "k2", "n", F.coalesce("root", "rid").alias("class_id"))
+    return rows.select("rid", "doc_id", "k1", "k2"), cut(named, "named")
+
+
+def classes(documents: DataFrame, least: float = LEAST) -> DataFrame:
+    """(rid, doc_id, class_id, keeper) of every row; ``keeper`` marks the first row of each class."""
+    rows, named = _classed(replayable(documents), least)
+    total = named.agg(F.sum("n").alias("n")).first()["n"] or 0
+    hot = F.broadcast(named.where(F.col("n") * HOT > total).drop("n"))
+    cold = named.where(F.col("n") * HOT <= total).drop("n")
+    both = rows.join(hot, ["k1", "k2"]).unionByName(rows.join(hot, ["k1", "k2"], "left_anti").join(cold, ["k1", "k2"]))
+    return both.select("rid", "doc_id", "class_id", (F.col("rid") == F.col("class_id")).alias("keeper"))
 
 
 def keep_one(documents: DataFrame, least: float = LEAST) -> DataFrame:
-    """The rows, with all their columns, that are their class's keeper."""
-    kept = classes(documents, least).where("keeper").select(F.col("rid").alias("__place"))
-    numbered = documents.withColumn("__place", F.monotonically_increasing_id())
-    return numbered.join(kept, "__place", "left_semi").select(*documents.columns)
+    """The rows, with all their columns, that are their class's first."""
+    documents = replayable(documents)
+    place = "place"
+    while place.lower() in (c.lower() for c in documents.columns):
+        place += "_"
+    kept = _classed(documents, least)[1].select(F.col("class_id").alias(place)).distinct()
+    return documents.withColumn(place, F.monotonically_increasing_id()).join(kept, place, "left_semi").drop(place)

@@ -305,20 +305,19 @@ def test_short_items_are_found_whatever_stands_beside_them():
 
 def test_samples_agree_as_often_as_weighted_jaccard_says():
     rng = np.random.default_rng(0)
-    idf = np.round(rng.uniform(1, 2, 1 << neardup.CELLS_LOG) * 8) / 8
-    s, agree, true = neardup.Sampler(idf), [], []
+    agree, true = [], []
     for _ in range(60):
         pool = np.unique(rng.integers(0, 2**63, 260, dtype=np.int64).view(np.uint64))
+        idf = neardup.Idf(pool[::2], np.round(rng.uniform(1, 2, len(pool[::2])) * 8) / 8)
         one, two = pool[:200], pool[60:260]
         n = {int(x): int(rng.integers(1, 3)) for x in pool}
-        rows = [np.sort(one), np.sort(two)]
-        v, counts = np.concatenate(rows), np.concatenate([[n[int(x)] for x in r] for r in rows])
-        begins = np.array([0, len(one), len(one) + len(two)])
-        cell = (v >> np.uint64(64 - neardup.CELLS_LOG)).astype(np.int64)
-        _, bits = s.bands(v, counts, begins, cell)
-        w = counts * idf[cell]
+        value = dict(zip(idf.common.tolist(), idf.value.tolist(), strict=True))
+        w = [np.array([n[int(x)] * value.get(int(x), neardup.RARE) for x in r]) for r in (one, two)]
+        v, counts = np.concatenate([one, two]), np.array([n[int(x)] for r in (one, two) for x in r])
+        assert idf.weights(v, counts).tolist() == np.concatenate(w).tolist()
+        _, bits = neardup.Sampler(idf).bands(v, counts, np.array([0, len(one), len(v)]))
         agree.append((bits[0] == bits[1]).mean())
-        true.append(neardup.weighted_jaccard(rows[0], w[: len(one)], rows[1], w[len(one) :]))
+        true.append(neardup.weighted_jaccard(one, w[0], two, w[1]))
     assert np.mean(agree) == pytest.approx(np.mean(true), abs=0.03)
 
 
@@ -328,12 +327,41 @@ def test_weighted_jaccard_by_hand():
     assert neardup.weighted_jaccard(a[:0], np.zeros(0), a[:0], np.zeros(0)) == 1.0
 
 
-def test_copies_give_pairs_in_proportion():
+def test_each_row_has_one_hub_at_most():
     bits = np.random.default_rng(1).integers(0, 256, (1, 56), dtype=np.uint8).repeat(500, 0)
     noise = np.random.default_rng(2).random(bits.shape) < 0.07
     bits = np.where(noise, 255 - bits, bits)
-    pairs, hubs = neardup._bucket_pairs(np.arange(500), bits, neardup.NEAR)
-    assert len(pairs) < 1500 and {a for a, _ in pairs} | set(hubs) == set(range(500))
+    pairs, hubs = neardup._hubs(np.arange(500), bits)
+    assert len({a for a, _ in pairs}) == len(pairs) < 500 and {a for a, _ in pairs} | set(hubs) == set(range(500))
+    assert all(b < a and b in hubs and (bits[a] == bits[b]).mean() >= neardup.MAYBE for a, b in pairs)
+
+
+@pytest.mark.parametrize("sides", [1, 2])
+def test_cell_links_equal_brute_force(sides):
+    """Every two rows of different classes that agree and meet here first are in one class if alike."""
+    rng = np.random.default_rng(3)
+    base = np.sort(rng.integers(0, 2**60, 40).astype(np.uint64))
+    rows, bands = [], []
+    for i in range(60):
+        v = np.unique(np.where(rng.random(40) < 0.1, rng.integers(0, 2**60, 40).astype(np.uint64), base))
+        rows.append((v, 1.0 + (v % 2)))
+        bands.append([5 if rng.random() < 0.1 else 100 + i, 6, 7])
+    roots, side = rng.integers(0, 50, 60), np.arange(60) % sides
+    cell = neardup._Cell((6, 0, sides - 1))
+    for i, (v, w) in enumerate(rows):
+        cell.add(i, roots[i], side[i], bytes(56), bands[i], v, w)
+    links = cell.links(0.7)
+    assert len(links) < 60
+
+    def classes(pairs):
+        up = roots.tolist()
+        for a, b in pairs:
+            up = [up[b] if u == up[a] else u for u in up]
+        return up
+
+    want = [(a, b) for a in range(60) for b in range(a) if (sides == 1 or side[a] != side[b]) and bands[a][0] != bands[b][0] and neardup.weighted_jaccard(*rows[a], *rows[b]) >= 0.7]
+    one, two = classes(links), classes(want)
+    assert len(want) > 60 and len(set(zip(one, two, strict=True))) == len(set(one)) == len(set(two))
 
 
 def test_crc_of_pieces():

@@ -2,6 +2,7 @@
 
 import hashlib
 import math
+import re
 import zlib
 from collections import Counter, defaultdict
 
@@ -151,20 +152,19 @@ def test_decontamination(spark, odd):
 
 
 def brute_classes(rows):
-    texts = [t or "" for _, t in rows]
-    out = list(neardup._count([pa.RecordBatch.from_arrays([pa.array(texts)], names=["t"])]))[0]
-    cells = np.zeros(1 << neardup.CELLS_LOG, np.int64)
-    for b, c in zip(out.column(0).to_pylist(), out.column(1).to_pylist(), strict=True):
-        if b >= 0:
-            cells[b * neardup.BLOCK : (b + 1) * neardup.BLOCK] = np.frombuffer(zlib.decompress(c), np.int64)
-    idf = neardup.idf_of(len(rows), cells)
-    _, data, offsets = next(textkernel.slices(pa.array(texts), 1 << 30))
-    v, n, begins = textkernel.unique_by_row(*textkernel.shingles(*textkernel.words(data, offsets)))
-    w = n * idf[(v >> np.uint64(64 - neardup.CELLS_LOG)).astype(int)]
-    part = [(v[begins[i] : begins[i + 1]], w[begins[i] : begins[i + 1]]) for i in range(len(rows))]
+    """The class of each row as a list of row numbers; words, shingles, df and similarity in plain Python."""
+    word = re.compile("[^\x00-\x2f\x3a-\x40\x5b-\x60\x7b-\x7f]+")
+    parts = []
+    for _, text in rows:
+        w = word.findall("".join(c.lower() if c.isascii() else c for c in text or ""))
+        parts.append(Counter(tuple(w[i : i + 5]) for i in range(max(len(w) - 4, min(len(w), 1)))))
+    df = Counter(x for p in parts for x in p)
+    idf = {x: round(8 * min(2, 1 + math.log(len(rows) / n) / math.log(64))) / 8 for x, n in df.items()}
+    weighted = [{x: n * idf[x] for x, n in p.items()} for p in parts]
+    total = [sum(p.values()) for p in weighted]
     holders = defaultdict(list)
-    for i, (x, _) in enumerate(part):
-        for s in x.tolist() or ["none"]:
+    for i, x in enumerate(parts):
+        for s in x or ["none"]:
             holders[s].append(i)
     up = list(range(len(rows)))
 
@@ -174,21 +174,57 @@ def brute_classes(rows):
         return x
 
     for a, b in {(a, b) for h in holders.values() for a in h for b in h if a < b}:
-        if neardup.weighted_jaccard(*part[a], *part[b]) >= neardup.LEAST:
+        common = sum(min(x, weighted[b].get(s, 0.0)) for s, x in weighted[a].items())
+        if not total[a] + total[b] or common >= neardup.LEAST * (total[a] + total[b] - common):
             up[max(root(a), root(b))] = min(root(a), root(b))
-    ids = defaultdict(list)
-    for i in range(len(rows)):
-        ids[root(i)].append(rows[i][0])
-    return Counter((rows[i][0], min((x for x in ids[root(i)] if x is not None), default=None)) for i in range(len(rows)))
+    return [root(i) for i in range(len(rows))]
 
 
-def test_near_duplicates_equal_brute_force(spark, odd, sf_dir):
+def partition(ids):
+    by = defaultdict(list)
+    for i, x in enumerate(ids):
+        by[x].append(i)
+    return set(map(tuple, by.values()))
+
+
+@pytest.mark.parametrize("cell", [(1024, 8 << 20), (2, 3000)])
+def test_near_duplicates_equal_brute_force(spark, odd, sf_dir, monkeypatch, cell):
+    """Whole tables, also with null and repeated doc_ids, and with buckets dealt into tiny chunks."""
+    monkeypatch.setattr(neardup, "CELL_ROWS", cell[0])
+    monkeypatch.setattr(neardup, "CELL_BYTES", cell[1])
     for d in (odd, sf_dir):
-        rows = [(r["doc_id"], r["text"]) for r in spark.read.parquet(f"{d}/documents.parquet").select("doc_id", "text").collect()]
-        assert Counter(map(tuple, entries.op10_neardup(spark, d).collect())) == brute_classes(rows)
-    docs = spark.read.parquet(f"{odd}/documents.parquet")
+        docs = spark.read.parquet(f"{d}/documents.parquet")
+        rows = [(r["doc_id"], r["text"]) for r in docs.select(F.monotonically_increasing_id().alias("rid"), "doc_id", "text").orderBy("rid").collect()]
+        got = neardup.classes(docs).orderBy("rid").collect()
+        want = brute_classes(rows)
+        assert [r["doc_id"] for r in got] == [i for i, _ in rows]
+        assert partition(r["class_id"] for r in got) == partition(want)
+        assert sum(r["keeper"] for r in got) == len(set(want))
+        assert Counter(r["doc_id"] for r in entries.op10_neardup(spark, d).collect()) == Counter(i for i, _ in rows)
+
+
+def test_one_row_of_each_class_is_kept_whole(spark, odd):
+    docs = spark.read.parquet(f"{odd}/documents.parquet").withColumn("place", F.lit("mine")).withColumn("__place", F.lit("too"))
     kept = neardup.keep_one(docs)
-    assert kept.schema == docs.schema and kept.count() == len({c for _, c in brute_classes(ROWS)})
+    assert kept.schema == docs.schema and {(r["place"], r["__place"]) for r in kept.collect()} == {("mine", "too")}
+    assert kept.count() == len(set(brute_classes(ROWS)))
+
+
+def test_unlike_rows_with_one_id_are_two_classes(spark):
+    rows = [(7, "first words " + BASE), (7, "quite another text of some length for this test"), (None, "alone here with no id at all"), (None, "other words and none in common")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string").repartition(3, "text")
+    assert len({r["class_id"] for r in neardup.classes(docs).collect()}) == 4
+    assert neardup.keep_one(docs).count() == 4
+
+
+def test_common_shingles_are_counted_exactly(spark, sf_dir):
+    docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
+    total, common, df = neardup.frequencies(docs)
+    count = Counter()
+    for r in docs.select("text").collect():
+        _, data, offsets = next(textkernel.slices(pa.array([r["text"]], pa.string()), 1 << 30))
+        count.update(set(textkernel.shingles(*textkernel.words(data, offsets))[0].tolist()))
+    assert total == docs.count() and dict(zip(common.tolist(), df.tolist(), strict=True)) == {k: n for k, n in count.items() if n * neardup.COMMON >= total}
 
 
 def test_components(spark):
@@ -200,14 +236,28 @@ def test_components(spark):
 
 def test_large_bucket_in_chunks(spark, monkeypatch):
     monkeypatch.setattr(neardup, "CHUNK", 8)
-    bits = bytes(56)
-    reps = spark.createDataFrame([(i, [5], bits) for i in range(60)], "rid long, bands array<long>, bits binary")
-    pairs = [tuple(r) for r in neardup.candidates(reps).collect()]
+    reps = spark.createDataFrame([(i, 1, [5], bytes(56)) for i in range(60)], "rid long, size long, bands array<long>, bits binary")
+    pairs = [tuple(r) for r in neardup.first_pairs(reps, *neardup.shared_bands(reps)).collect()]
     up = list(range(60))
     for a, b in pairs:
         x, y = sorted((up[a], up[b]))
         up = [x if u == y else u for u in up]
-    assert set(up) == {0} and len(pairs) < 200
+    assert set(up) == {0} and len(pairs) < 120
+
+
+def test_cells_let_all_classes_meet(spark, monkeypatch):
+    """Every two rows of different classes share a cell; rows of the largest class need not."""
+    monkeypatch.setattr(neardup, "CELL_ROWS", 4)
+    rows = [(i, 10, 0 if i < 40 else i) for i in range(60)]
+    open_ = spark.createDataFrame([(r, s, 9) for r, s, _ in rows] + [(100, 5, 8), (101, 5, 8), (102, 5, 8)], "rid long, size long, band long")
+    root = spark.createDataFrame([(r, c) for r, _, c in rows if c == 0] + [(100, 100), (101, 100), (102, 100)], "node long, root long")
+    cells = defaultdict(set)
+    for r in neardup.rest_cells(open_, root).collect():
+        assert r["band"] == 9 and r["one"] <= r["other"] and r["side"] in (r["one"], r["other"])
+        cells[r["one"], r["other"]].add((r["rid"], r["side"]))
+    met = {(a, b) for (one, other), x in cells.items() for a, s in x for b, t in x if a < b and {s, t} == {one, other}}
+    wanted = {(a, b) for a in range(60) for b in range(a + 1, 60) if b >= 40}
+    assert wanted <= met and not any(b < 40 for _, b in met)
 
 
 @pytest.mark.parametrize("head", [5, 100_000])
@@ -266,62 +316,11 @@ def test_pipeline_stages(spark, sf_dir):
     good = {r["doc_id"] for r in entries.op2_quality(spark, sf_dir).where("predicted = 1").collect()}
     bad = {r["doc_id"] for r in entries.op7_toxicity(spark, sf_dir).where("predicted = 1").collect()}
     left = {i: t for i, t in left.items() if i in good - bad}
-    by = defaultdict(list)
-    for (i, c), _ in brute_classes(sorted(left.items())).items():
+    by, rows = defaultdict(list), sorted(left.items())
+    for (i, _), c in zip(rows, brute_classes(rows), strict=True):
         by[c].append(i)
     leaky = {r["doc_id"] for r in entries.op1_decontamination(spark, sf_dir).collect()}
     for members in by.values():  # one of each class, unless the one that stayed holds a benchmark item
         kept = got & set(members)
         assert len(kept) == 1 or not kept and leaky & set(members)
     assert not got & leaky and got <= set(left)
-
-
-def _draws(rng, base, share):
-    """Samples that agree with ``base`` in about ``share`` of the places."""
-    return np.where(rng.random(56) < share, base, rng.integers(0, 256, 56, dtype=np.uint8))
-
-
-def _tried(reps, monkeypatch, alike):
-    """What ``linked`` tries when verification accepts just the pairs that ``alike`` does."""
-    seen = set()
-
-    def verify(documents, pairs, idf, least):
-        got = [(r["rid"], r["hub"]) for r in pairs.collect()]
-        seen.update(got)
-        good = [(a, b, 1.0) for a, b in got if alike(a, b)]
-        return reps.sparkSession.createDataFrame(good, "rid long, hub long, similarity double")
-
-    monkeypatch.setattr(neardup, "verify", verify)
-    root = {r["node"]: r["root"] for r in neardup.linked(None, reps, None).collect()}
-    return seen, root
-
-
-@pytest.mark.parametrize("chunk", [8192, 8])
-def test_every_pair_of_a_bucket_is_tried_or_in_one_class(spark, monkeypatch, chunk):
-    """Rows near one hub that verification parts, of which some belong together."""
-    monkeypatch.setattr(neardup, "CHUNK", chunk)
-    rng = np.random.default_rng(6)
-    base = rng.integers(0, 256, 56, dtype=np.uint8)
-    bits = [base] + [_draws(rng, base, 0.86) for _ in range(39)]
-    reps = spark.createDataFrame([(i, [4], b.tobytes()) for i, b in enumerate(bits)], "rid long, bands array<long>, bits binary")
-    # 0 is the hub; it takes the multiples of 3, and of the others those of one remainder by 9 belong together.
-    alike = lambda a, b: a % 3 == 0 and b % 3 == 0 and 0 in (a, b) or a % 3 and a % 9 == b % 9
-    seen, root = _tried(reps, monkeypatch, alike)
-    wanted = {(a, b) for a in range(40) for b in range(a) if (bits[a] == bits[b]).mean() >= neardup.MAYBE}
-    up = list(range(40))
-    for a, b in wanted:
-        if alike(a, b):
-            x, y = sorted((up[a], up[b]))
-            up = [x if u == y else u for u in up]
-    assert [root.get(i, i) for i in range(40)] == up
-    assert {p for p in wanted if up[p[0]] != up[p[1]]} <= seen
-
-
-def test_a_row_kept_by_its_hub_meets_later_ones(spark, monkeypatch):
-    """X is in its hub's class, Y was rejected by it; X and Y are alike."""
-    base = np.zeros(56, np.uint8)
-    x, y = base.copy(), base.copy()
-    x[:4], y[:4] = 1, 2
-    reps = spark.createDataFrame([(i, [4], b.tobytes()) for i, b in enumerate((base, x, y))], "rid long, bands array<long>, bits binary")
-    _, root = _tried(reps, monkeypatch, lambda a, b: {a, b} in ({0, 1}, {1, 2}))
-    assert root == {0: 0, 1: 0, 2: 0}
