@@ -19,6 +19,7 @@ class Buffer:
     items: np.ndarray  # sorted
     weight: int
     level: int
+    node: int = -1
 
 
 def ordered(values: np.ndarray) -> np.ndarray:
@@ -74,6 +75,7 @@ class Sketch:
     allocation: list[int] | None = None
     alternate: bool = True
     trace: list[dict] | None = None
+    tree: list[list] | None = None
     n: int = 0
     full: list[Buffer] = field(default_factory=list)
     step: int = 0
@@ -113,6 +115,11 @@ class Sketch:
     def _collapse(self, places: list[int], level: int) -> None:
         picked = [self.full[i] for i in places]
         made, parity = collapse(picked, self.parity, level)
+        if self.tree is not None:
+            for x in picked:
+                self.tree[x.node][1] = len(self.tree)
+            made.node = len(self.tree)
+            self.tree.append([made.node, -1, level, made.weight, False])
         self.parity = parity if self.alternate else False
         self.full = [x for i, x in enumerate(self.full) if i not in set(places)] + [made]
         self.collapses += 1
@@ -163,11 +170,18 @@ class Sketch:
         self.sample_squares += len(part) * self.block**2
         if self.filled == self.k:
             self.full.append(Buffer(ordered(np.concatenate(self.filling)), self.block, self.step))
+            if self.tree is not None:
+                self.full[-1].node = len(self.tree)
+                self.tree.append([self.full[-1].node, -1, self.step, self.block, True])
             self.comparisons += self.k * np.log2(max(self.k, 2))
             self.leaves += 1
             self.filling, self.filled, self.started = [], 0, False
             self._note()
 
+    def tree_rows(self) -> list[tuple]:
+        """(node, parent, level, weight, leaf) of the collapse tree so far, if it is traced; the root is -1."""
+        return [tuple(x) for x in self.tree or []]
+
     # OUTPUT
 
     def parts(self) -> list[tuple[np.ndarray, np.ndarray | int]]:
@@ -202,7 +216,7 @@ class Sketch:
         part = np.concatenate(self.filling) if self.filled else None
         return Sealed(
             self.k, self.n, self.full[0].items if self.full else None, self.full[0].weight if self.full else 0, part, self.block if part is not None else 0,
-            [self.open_item] if self.open_seen else [], [self.open_seen] if self.open_seen else [], self.weight_sum, self.collapses, self.height, self.sample_total, self.sample_squares,
+            [self.open_item] if self.open_seen else [], [self.open_seen] if self.open_seen else [], self.weight_sum, self.collapses, self.height, self.sample_total, self.sample_squares, 0, self.comparisons,
         )
 
 
@@ -221,6 +235,8 @@ class Sealed:
     height: int = 0
     sample_total: int = 0
     sample_squares: int = 0
+    merged: int = 0  # levels of merging so far
+    comparisons: float = 0.0
 
 
 class Merger:
@@ -233,8 +249,13 @@ class Merger:
         self.full: list[Buffer] = []
         self.items, self.weight = None, 0  # the partial buffer
         self.rest, self.rest_weights = [], []
-        self.n = self.weight_sum = self.collapses = self.height = self.sample_total = self.sample_squares = self.levels = 0
-        self.parity = False
+        self.n = self.weight_sum = self.collapses = self.height = self.sample_total = self.sample_squares = self.levels = self.before = 0
+        self.parity, self.comparisons = False, 0.0
+
+    @property
+    def merged(self) -> int:
+        """Levels of merging above the nodes' trees, here and before."""
+        return self.before + self.levels
 
     def absorb(self, s: Sealed) -> None:
         if s.k != self.k:
@@ -243,6 +264,8 @@ class Merger:
         self.weight_sum += s.weight_sum
         self.collapses += s.collapses
         self.height = max(self.height, s.height)
+        self.before = max(self.before, s.merged)
+        self.comparisons += s.comparisons
         self.sample_total += s.sample_total
         self.sample_squares += s.sample_squares
         if s.full is not None:
@@ -260,6 +283,7 @@ class Merger:
             made, self.parity = collapse([self.full[i] for i in places], self.parity, level)
             self.full = [x for i, x in enumerate(self.full) if i not in set(places)] + [made]
             self.weight_sum, self.collapses, self.levels = self.weight_sum + made.weight, self.collapses + 1, max(self.levels, level)
+            self.comparisons += len(places) * self.k * np.log2(max(len(places), 2))
         self.full.append(Buffer(ordered(items), weight, 0))
 
     def _thin(self, items: np.ndarray, light: int, heavy: int) -> np.ndarray:
@@ -317,7 +341,7 @@ class Merger:
             self.full, self.weight_sum, self.collapses, self.levels = [made], self.weight_sum + made.weight, self.collapses + 1, self.levels + 1
         return Sealed(
             self.k, self.n, self.full[0].items if self.full else None, self.full[0].weight if self.full else 0, self.items, self.weight if self.items is not None else 0,
-            self.rest, self.rest_weights, self.weight_sum, self.collapses, self.height + self.levels, self.sample_total, self.sample_squares,
+            self.rest, self.rest_weights, self.weight_sum, self.collapses, self.height + self.levels, self.sample_total, self.sample_squares, self.merged, self.comparisons,
         )
 
     def certificate(self) -> float:

@@ -70,23 +70,34 @@ def sketch_rank(value: float):
 
 
 class QuantileTable:
-    """UDTF: rows (value) of a partition -> (phi, value, n, bound) for phis given as a comma-separated text."""
+    """UDTF: rows (k, v) or (v) of a partition -> (k, phi, value, n, bound) for phis given as a comma-separated text; k is null without keys."""
+
+    FEED = 4096
 
     def __init__(self):
-        self.sketch, self.phis = None, []
+        self.sketch, self.phis, self.key, self.values = None, [], None, []
 
     def eval(self, row, phis: str, eps: float, delta: float):
         if self.sketch is None:
             self.phis = phis.split(",")
             layout = sizing.solve(float(eps), float(delta), len(self.phis))
             self.sketch = Sketch(layout.b, layout.k, layout.h, 0)
+            self.key = str(row["k"]) if "k" in row and row["k"] is not None else None
         if row["v"] is not None:
-            self.sketch.update(np.array([float(row["v"])]))
+            self.values.append(float(row["v"]))
+            if len(self.values) >= self.FEED:
+                self._feed()
+
+    def _feed(self):
+        self.sketch.update(np.array(self.values))
+        self.values = []
 
     def terminate(self):
-        if self.sketch is not None and self.sketch.n:
-            for phi, x in zip(self.phis, self.sketch.quantiles(self.phis), strict=True):
-                yield float(phi), float(x), self.sketch.n, float(self.sketch.certificate())
+        if self.sketch is not None:
+            self._feed()
+            if self.sketch.n:
+                for phi, x in zip(self.phis, self.sketch.quantiles(self.phis), strict=True):
+                    yield self.key, float(phi), float(x), self.sketch.n, float(self.sketch.certificate())
 
 
 class SizingTable:
@@ -99,7 +110,7 @@ class SizingTable:
 
 def register(spark: SparkSession) -> None:
     """Make ``quantile_table``, ``sizing_table`` and ``approx_median`` known to SQL."""
-    spark.udtf.register("quantile_table", F.udtf(QuantileTable, returnType="phi double, value double, n long, bound double"))
+    spark.udtf.register("quantile_table", F.udtf(QuantileTable, returnType="k string, phi double, value double, n long, bound double"))
     spark.udtf.register("sizing_table", F.udtf(SizingTable, returnType="b int, h int, k int, elements int, alpha double, onset_n long"))
     spark.udf.register("approx_median", approx_quantile("0.5"))
 

@@ -25,11 +25,14 @@ def rank_error(df: DataFrame, col: str, answers: DataFrame, by: Sequence[str] =
     """
     keys = list(by)
     if keys:
-        per = answers.groupBy(*keys).agg(F.array_sort(F.collect_list(F.struct("phi", "value"))).alias("a"))
+        # One row a group and, of each row of data, as many comparisons as there are phis: no row is repeated.
+        phis = [r["phi"] for r in answers.select("phi").distinct().orderBy("phi").collect()]
+        per = answers.groupBy(*keys).agg(*[F.max(F.when(F.col("phi") == p, F.col("value"))).alias(f"a{i}") for i, p in enumerate(phis)])
         rows = df.select(*keys, F.col(col).alias("v")).where(F.col("v").isNotNull()).join(per, keys)
-        each = rows.select(*keys, "v", F.explode("a").alias("a"))
-        got = each.groupBy(*keys, "a").agg(F.count("*").alias("n"), F.count(F.when(F.col("v") < F.col("a.value"), 1)).alias("less"), F.count(F.when(F.col("v") == F.col("a.value"), 1)).alias("same"))
-        got = got.select(*keys, F.col("a.phi").alias("phi"), F.col("a.value").alias("value"), "n", "less", "same")
+        sums = [x for i in range(len(phis)) for x in (F.count(F.when(F.col("v") < F.col(f"a{i}"), 1)).alias(f"l{i}"), F.count(F.when(F.col("v") == F.col(f"a{i}"), 1)).alias(f"e{i}"), F.max(f"a{i}").alias(f"x{i}"))]
+        one = rows.groupBy(*keys).agg(F.count("*").alias("n"), *sums)
+        each = F.array(*[F.struct(F.lit(float(p)).alias("phi"), F.col(f"x{i}").alias("value"), F.col(f"l{i}").alias("less"), F.col(f"e{i}").alias("same")) for i, p in enumerate(phis)])
+        got = one.select(*keys, "n", F.explode(each).alias("a")).where(F.col("a.value").isNotNull()).select(*keys, "a.phi", "a.value", "n", "a.less", "a.same")
     else:
         asked = [(r["phi"], r["value"]) for r in answers.select("phi", "value").collect()]
         kind = df.schema[col].dataType
@@ -54,12 +57,12 @@ def within(df: DataFrame, col: str, answers: DataFrame, eps, by: Sequence[str] =
     return got.select(*by, "phi", "n", low.alias("lo_rank"), high.alias("hi_rank"), ((F.col("hi") >= low) & (F.col("lo") <= high)).alias("ok"))
 
 
-def failure_rate(df: DataFrame, col: str, phis: Sequence, eps, delta: float, seeds: Sequence[int], **options) -> DataFrame:
+def failure_rate(df: DataFrame, col: str, phis: Sequence, eps, delta: float, seeds: Sequence[int], layout: sizing.Layout | None = None, **options) -> DataFrame:
     """(phi, runs, failures, share, worst) over independent seeds of a one-node sketch.
 
     All seeds ride on one scan into one task; a measure for tests, not for large data.
     """
-    layout = sizing.solve(float(rational(eps)), delta)
+    layout = layout or sizing.solve(float(rational(eps)), delta)
     wanted, seeds = [rational(p) for p in phis], list(seeds)
 
     def run(batches):
@@ -123,9 +126,10 @@ def sampling_profile(sketches: DataFrame) -> DataFrame:
 
 
 def shipped(sketches: DataFrame) -> DataFrame:
-    """(column, sketches, buffers, elements): what nodes send to the collector."""
+    """(column, sketches, buffers, elements, bytes): what nodes send to the collector; a number takes 8 bytes."""
+    numbers = F.size("full_items") + F.size("part_items") + 2 * F.size("rest_items") + 14
     has = lambda c: F.when(F.size(c) > 0, 1).otherwise(0)
-    return sketches.groupBy("column").agg(F.count("*").alias("sketches"), F.sum(has("full_items") + has("part_items")).alias("buffers"), F.sum("shipped").alias("elements"))
+    return sketches.groupBy("column").agg(F.count("*").alias("sketches"), F.sum(has("full_items") + has("part_items")).alias("buffers"), F.sum("shipped").alias("elements"), F.sum(8 * numbers).alias("bytes"))
 
 
 def total_weight(sketches: DataFrame) -> DataFrame:
@@ -134,6 +138,36 @@ def total_weight(sketches: DataFrame) -> DataFrame:
     return sketches.groupBy("column").agg(F.sum("n").alias("n"), F.sum(held).alias("weight"))
 
 
+def comparisons(sketches: DataFrame) -> DataFrame:
+    """(column, n, comparisons): the least that sorting and merging of all nodes' buffers cost, k log2 k a leaf and k c log2 c a COLLAPSE of c buffers."""
+    return sketches.groupBy("column").agg(F.sum("n").alias("n"), F.sum("comparisons").alias("comparisons"))
+
+
+def selectivity_error(df: DataFrame, col: str, bounds: Sequence, values: Sequence) -> DataFrame:
+    """(v, estimated, true, error): shares of rows at most v, by a histogram's inner bounds and by one scan of the data."""
+    from rankstream.operators.apps import selectivity
+
+    got = df.agg(F.count(col).alias("n"), *[F.count(F.when(F.col(col) <= v, 1)).alias(f"c{i}") for i, v in enumerate(values)]).first()
+    rows = [(float(v), selectivity(list(bounds), v, len(bounds) + 1), got[f"c{i}"] / max(got["n"], 1)) for i, v in enumerate(values)]
+    return df.sparkSession.createDataFrame([(v, a, b, abs(a - b)) for v, a, b in rows], "v double, estimated double, true double, error double")
+
+
+def tree_trace(df: DataFrame, col: str, layout: sizing.Layout, policy: str = "lowest", seed: int = 0) -> DataFrame:
+    """(node, parent, level, weight, leaf) of one node's collapse tree; the buffers left at the end have the root, -1, as parent.
+
+    The input is read as one sequence, as a tree is of one node.
+    """
+
+    def run(batches):
+        s = Sketch(layout.b, layout.k, layout.h, seed, policy=policy, tree=[])
+        for batch in batches:
+            s.update(_numpy(batch.column(0)))
+        rows = s.tree_rows()
+        yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], t) for i, t in enumerate((pa.int32(), pa.int32(), pa.int32(), pa.int64(), pa.bool_()))], names=["node", "parent", "level", "weight", "leaf"])
+
+    return df.select(F.col(col)).coalesce(1).mapInArrow(run, "node int, parent int, level int, weight long, leaf boolean")
+
+
 def collapse_weight_bound(leaves: Sequence[tuple[int, int]]) -> int:
     """An upper bound on the sum of COLLAPSE weights from (weight, height above the leaf) of each leaf."""
     return sum(w * (h - 1) for w, h in leaves)
@@ -147,10 +181,10 @@ def scan_count(df: DataFrame) -> int:
 def memory_ratio(spark: SparkSession) -> DataFrame:
     """(eps, delta, new_elements, known_elements, ratio) with our known-length sizes for a long input."""
     rows = []
-    for eps in (0.1, 0.05, 0.01):
+    for eps in (0.1, 0.05, 0.01, 0.005, 0.001):
         for delta in (1e-3, 1e-4, 1e-5):
             new = sizing.solve(eps, delta, 1, "tabulated").elements
-            b, k, _, _ = sizing.known_n_random(10_000_000, eps, delta)
+            b, k, _, _ = sizing.known_n_random(10**12, eps, delta)
             rows.append((eps, delta, new, b * k, new / (b * k)))
     return spark.createDataFrame(rows, "eps double, delta double, new_elements long, known_elements long, ratio double")
 

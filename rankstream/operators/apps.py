@@ -7,15 +7,15 @@ from collections.abc import Sequence
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from rankstream.operators.sketch import approx_quantiles, finish, layout_for, local_sketches, merge_tier
-from rankstream.sizing import rational
+from rankstream.operators.sketch import MERGE_BUFFERS, approx_quantiles, finish, layout_for, merged_sketches, partitions_bound
+from rankstream.sizing import merge_height, rational
 
 
 def bucket_of(value: Column, bounds: list) -> Column:
     """Number of bounds below the value, by binary search over a sorted constant array; JVM only."""
     if not bounds:
         return F.lit(0)
-    array = F.array(*[F.lit(b) for b in bounds])
+    array = F.array(*[b if isinstance(b, Column) else F.lit(b) for b in bounds])
     size = len(bounds)
     steps = F.sequence(F.lit(1), F.lit(size.bit_length() + 1))
     start = F.struct(F.lit(0).alias("lo"), F.lit(size).alias("hi"), value.alias("v"), array.alias("a"))
@@ -64,15 +64,16 @@ def distributed_sort(df: DataFrame, col: str, parts: int, eps="0.001", delta: fl
     return range_partition(df, col, parts, eps, delta, **more).sortWithinPartitions(col)
 
 
-def rollup_quantiles(df: DataFrame, col: str, phis: Sequence, eps, delta: float, levels: Sequence[str], seed: int = 0) -> DataFrame:
+def rollup_quantiles(df: DataFrame, col: str, phis: Sequence, eps, delta: float, levels: Sequence[str], seed: int = 0, groups: int = 2000, tasks: int | None = None) -> DataFrame:
     """Quantiles for every prefix of ``levels`` (a ROLLUP) from one scan: sketches of the finest groups are merged upwards.
 
     Sealed sketches are written once per prefix (a null key stands for "all"),
-    which is at most 2 k elements a group and task each.
+    which is at most 2 k elements a group and task each. ``groups`` bounds the
+    finest groups of a prefix, for whose merging the layout has room.
     """
     keys = list(levels)
-    layout, _ = layout_for(eps, delta, max(1, len(phis)))
-    fine = merge_tier(local_sketches(df, [col], layout, keys, seed), layout, keys, 1 << 30, seed=seed)
+    layout, fan = layout_for(eps, delta, max(1, len(phis)), tasks=tasks or max(2000, partitions_bound(df)), more_levels=merge_height(groups, MERGE_BUFFERS))
+    fine = merged_sketches(df, [col], layout, keys, fan, seed)
     prefixes = F.explode(F.sequence(F.lit(0), F.lit(len(keys)))).alias("depth")
     every = fine.select("*", prefixes)
     for i, k in enumerate(keys):

@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 
 from rankstream import sizing
 from rankstream.operators.extreme import bottom_s
+from rankstream.operators.positions import owners
 from rankstream.operators.sketch import approx_quantiles
 from rankstream.sizing import Layout, rational, target_rank
 
@@ -22,46 +23,22 @@ def _target(phi, n) -> F.Column:
 def exact(df: DataFrame, col: str, phis: Sequence, by: Sequence[str] = ()) -> DataFrame:
     """(keys, phi, value, n) by definition. Equal values are counted before the shuffle.
 
-    Without keys, values go to ranges, ranges are counted, and only those that
-    hold a target are numbered, so no task orders all values.
+    Without keys only ranges that hold a target are numbered (``positions``), so
+    no task orders all values.
     """
-    keys = list(by)
+    keys, wanted = list(by), [rational(p) for p in phis]
     rows = df.where(F.col(col).isNotNull()).select(*keys, F.col(col).alias("value"))
     counts = rows.groupBy(*keys, "value").agg(F.count("*").alias("c"))
-    targets = F.explode(F.array(*[F.struct(F.lit(float(rational(p))).alias("phi"), F.lit(rational(p).numerator).alias("num"), F.lit(rational(p).denominator).alias("den")) for p in phis])).alias("t")
-    want = F.greatest(F.floor((F.col("t.num") * F.col("n") + F.col("t.den") - 1) / F.col("t.den")), F.lit(1))
+    targets = F.explode(F.array(*[F.struct(F.lit(float(p)).alias("phi"), F.lit(p.numerator).alias("num"), F.lit(p.denominator).alias("den")) for p in wanted])).alias("t")
     if keys:
         run = F.sum("c").over(Window.partitionBy(*keys).orderBy("value").rowsBetween(Window.unboundedPreceding, 0))
         total = F.sum("c").over(Window.partitionBy(*keys))
-        ranked = counts.select(*keys, "value", "c", run.alias("hi"), total.alias("n")).select("*", targets).where((F.col("hi") >= want) & (F.col("hi") - F.col("c") < want))
-        return ranked.select(*keys, F.col("t.phi").alias("phi"), "value", "n")
-    cuts = _cuts(df, col)
-    placed = counts.withColumn("part", _part(F.col("value"), cuts, df.schema[col].dataType))
-    sizes = {r["part"]: r["s"] for r in placed.groupBy("part").agg(F.sum("c").alias("s")).collect()}
-    n, before, start = sum(sizes.values()), 0, {}
-    for part in sorted(sizes):
-        start[part] = before
-        before += sizes[part]
-    if not n:
-        return rows.select(F.lit(0.0).alias("phi"), "value", F.lit(0).cast("long").alias("n"))
-    hold = sorted({p for p in sizes for phi in phis if start[p] < target_rank(phi, n) <= start[p] + sizes[p]})
-    base = F.create_map(*[x for p in hold for x in (F.lit(p), F.lit(start[p]))])
-    run = F.sum("c").over(Window.partitionBy("part").orderBy("value").rowsBetween(Window.unboundedPreceding, 0))
-    ranked = placed.where(F.col("part").isin(hold)).select("value", "c", (run + base[F.col("part")]).alias("hi"), F.lit(n).cast("long").alias("n")).select("*", targets).where((F.col("hi") >= want) & (F.col("hi") - F.col("c") < want))
-    return ranked.select(F.col("t.phi").alias("phi"), "value", "n")
-
-
-def _cuts(df: DataFrame, col: str, parts: int = 64) -> list:
-    rows = approx_quantiles(df, col, [f"{i}/{parts}" for i in range(1, parts)], 0.01, 1e-2).select("value").collect()
-    return sorted({r["value"] for r in rows if r["value"] is not None})
-
-
-def _part(value: F.Column, cuts: list, kind) -> F.Column:
-    """Number of cuts below the value."""
-    out = F.lit(0)
-    for c in cuts:
-        out = out + F.when(value > F.lit(c).cast(kind), 1).otherwise(0)
-    return out
+        spans = counts.select(*keys, "value", (run - F.col("c") + 1).alias("lo"), run.alias("hi"), total.alias("n"))
+    else:
+        spans, n = owners(counts, lambda n: [target_rank(p, n) for p in wanted])
+        spans = spans.withColumn("n", F.lit(n).cast("long"))
+    want = F.greatest(F.floor((F.col("t.num") * F.col("n") + F.col("t.den") - 1) / F.col("t.den")), F.lit(1))
+    return spans.select("*", targets).where((F.col("hi") >= want) & (F.col("lo") <= want)).select(*keys, F.col("t.phi").alias("phi"), "value", "n")
 
 
 def select_exact(df: DataFrame, col: str, phi, seed: int = 0) -> tuple[float, int]:
@@ -96,8 +73,12 @@ def select_exact(df: DataFrame, col: str, phi, seed: int = 0) -> tuple[float, in
     return values[target - below - 1], rounds + 1
 
 
-def multi_pass_exact(df: DataFrame, col: str, phi, passes: int = 2, eps: float = 0.01, delta: float = 1e-4) -> tuple[object, int]:
-    """(value, rows that were ordered at last): each pass but the last brackets the target by a sketch of what is left."""
+def multi_pass_exact(df: DataFrame, col: str, phi, passes: int = 2, eps: float = 0.01, delta: float = 1e-4, seed: int = 0) -> tuple[object, int]:
+    """(value, rows that were ordered at last): each pass but the last brackets the target by a sketch of what is left.
+
+    Two scans a bracket: the sketch's and one that counts. A bracket that missed
+    (with probability delta) is drawn again by another seed.
+    """
     f, left = rational(phi), df.select(F.col(col).alias("v")).where(F.col("v").isNotNull())
     rows = left
     n = rows.count()
@@ -106,16 +87,16 @@ def multi_pass_exact(df: DataFrame, col: str, phi, passes: int = 2, eps: float =
         if size < 2:
             break
         share = (target - below) / size
-        ends = {r["phi"]: r["value"] for r in approx_quantiles(left, "v", [str(round(max(share - 2 * eps, 1e-9), 9)), str(round(min(share + 2 * eps, 1), 9))], eps, delta).collect()}
-        low, high = ends[min(ends)], ends[max(ends)]
-        inside = rows.where((F.col("v") >= low) & (F.col("v") <= high))
-        under = rows.where(F.col("v") < low).count()
-        count = inside.count()
-        if not under < target <= under + count:
-            break  # the sketch failed; what is left still holds the target
-        left, below, size = inside, under, count
-    values = left.orderBy("v").limit(target - below).select(F.max("v").alias("m")).first()
-    return values["m"], size
+        while True:
+            ends = {r["phi"]: r["value"] for r in approx_quantiles(left, "v", [str(round(max(share - 2 * eps, 1e-9), 9)), str(round(min(share + 2 * eps, 1), 9))], eps, delta, seed=seed).collect()}
+            low, high = ends[min(ends)], ends[max(ends)]
+            got = rows.agg(F.count(F.when(F.col("v") < low, 1)).alias("under"), F.count(F.when(F.col("v") <= high, 1)).alias("upto")).first()
+            if got["under"] < target <= got["upto"]:
+                break
+            seed += 1
+        left, below, size = rows.where((F.col("v") >= low) & (F.col("v") <= high)), got["under"], got["upto"] - got["under"]
+    counts = left.groupBy(F.col("v").alias("value")).agg(F.count("*").alias("c"))
+    return owners(counts, lambda _: [target - below])[0].first()["value"], size
 
 
 def sample_quantile(df: DataFrame, col: str, key: str, phi, eps, delta: float = 1e-4, seed: int = 0) -> DataFrame:
@@ -133,7 +114,7 @@ def reservoir(df: DataFrame, col: str, key: str, phi, s: int, seed: int = 0) ->
 
 
 def known_n_det(df: DataFrame, col: str, phis: Sequence, eps, policy: str = "lowest", n: int | None = None, seed: int = 0) -> DataFrame:
-    """Deterministic sketch sized for N elements in one sequence; any number of partitions still merges within its certificate."""
+    """Deterministic sketch sized for N elements. Its bound is that of one sequence, as the method is defined, so all rows go through one task."""
     n = df.where(F.col(col).isNotNull()).count() if n is None else n
     b, k = sizing.known_n_det(max(n, 1), float(eps), policy)
     layout = Layout(b, k, 50, 1.0, float(eps), 0.0)

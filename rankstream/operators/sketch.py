@@ -8,6 +8,7 @@ quantiles. Raw rows are never shuffled, so a hot group costs no more than others
 from __future__ import annotations
 
 import decimal
+import re
 from collections.abc import Sequence
 
 import numpy as np
@@ -22,9 +23,11 @@ from rankstream.buffers import Merger, Sealed, Sketch, output
 from rankstream.sizing import Layout, rational
 
 MERGE_BUFFERS = 64
+#: Elements that a worker holds before it ships its groups' sketches and begins new ones.
+HELD = 1 << 24
 _STATE = [
     ("n", T.LongType()), ("n_null", T.LongType()), ("weight_sum", T.LongType()), ("collapses", T.LongType()), ("height", T.IntegerType()), ("sample_total", T.LongType()),
-    ("sample_squares", T.DecimalType(38, 0)), ("full_weight", T.LongType()), ("part_weight", T.LongType()), ("rest_weights", T.ArrayType(T.LongType())), ("shipped", T.LongType()),
+    ("sample_squares", T.DecimalType(38, 0)), ("full_weight", T.LongType()), ("part_weight", T.LongType()), ("rest_weights", T.ArrayType(T.LongType())), ("shipped", T.LongType()), ("merged", T.IntegerType()), ("comparisons", T.DoubleType()),
 ]
 
 
@@ -83,7 +86,7 @@ def _rows(keys: list, columns: list[str], tasks: list[int], sealed: list[Sealed]
     got = {
         "n": [s.n for s in sealed], "n_null": nulls, "weight_sum": [s.weight_sum for s in sealed], "collapses": [s.collapses for s in sealed], "height": [s.height for s in sealed],
         "sample_total": [int(s.sample_total) for s in sealed], "sample_squares": [decimal.Decimal(int(s.sample_squares)) for s in sealed], "full_weight": [s.full_weight for s in sealed],
-        "part_weight": [s.part_weight for s in sealed], "rest_weights": [[int(w) for w in s.rest_weights] for s in sealed], "shipped": shipped,
+        "part_weight": [s.part_weight for s in sealed], "rest_weights": [[int(w) for w in s.rest_weights] for s in sealed], "shipped": shipped, "merged": [s.merged for s in sealed], "comparisons": [float(s.comparisons) for s in sealed],
     }
     cols += [pa.array(got[name], schema.field(name).type) for name, _ in _STATE]
     cols += [_lists([s.full if s.full is not None else empty for s in sealed], kind), _lists([s.part if s.part is not None else empty for s in sealed], kind), _lists([s.rest for s in sealed], kind)]
@@ -107,14 +110,26 @@ def _local(columns: list[str], nkeys: int, layout: Layout, seed: int, schema: pa
 
         task = TaskContext.get().partitionId()
         held: dict[tuple, list] = {}
+        elements = round_ = 0
 
         def feed(key, column, values):
+            nonlocal elements
             got = held.get((key, column))
             if got is None:
-                got = held[key, column] = [Sketch(layout.b, layout.k, layout.h if options.get("sample", True) else None, _seed(seed, task, key, column), **{k: v for k, v in options.items() if k != "sample"}), 0]
+                got = held[key, column] = [Sketch(layout.b, layout.k, layout.h if options.get("sample", True) else None, _seed(seed, task, key, column, *[round_] * (round_ > 0)), **{k: v for k, v in options.items() if k != "sample"}), 0]
             values_ = _numpy(values)
             got[1] += len(values) - len(values_)
+            before = min(got[0].n, layout.elements)
             got[0].update(values_)
+            elements += min(got[0].n, layout.elements) - before
+
+        def rows():
+            items = list(held.items())
+            held.clear()
+            for at in range(0, len(items), 64):
+                part = items[at : at + 64]
+                sealed = [s.seal() for _, (s, _) in part]
+                yield _rows([k for (k, _), _ in part], [c for (_, c), _ in part], [task] * len(part), sealed, [n for _, (_, n) in part], [_size(s) for s in sealed], schema, nkeys)
 
         for batch in batches:
             if nkeys:
@@ -130,11 +145,10 @@ def _local(columns: list[str], nkeys: int, layout: Layout, seed: int, schema: pa
             else:
                 for i, c in enumerate(columns):
                     feed((), c, batch.column(i))
-        items = list(held.items())
-        for at in range(0, len(items), 64):
-            part = items[at : at + 64]
-            sealed = [s.seal() for _, (s, _) in part]
-            yield _rows([k for (k, _), _ in part], [c for (_, c), _ in part], [task] * len(part), sealed, [n for _, (_, n) in part], [_size(s) for s in sealed], schema, nkeys)
+            if elements > HELD and len(held) > len(columns):
+                yield from rows()
+                elements, round_ = 0, round_ + 1
+        yield from rows()
 
     return run
 
@@ -147,10 +161,10 @@ def _unseal(table: pa.Table, layout_k: int) -> list[Sealed]:
         values = cols[name][i].values
         return _numpy(values) if values is not None and len(values) else None
 
-    plain = {n: cols[n].to_pylist() for n in ("n", "weight_sum", "collapses", "height", "sample_total", "sample_squares", "full_weight", "part_weight", "rest_weights")}
+    plain = {n: cols[n].to_pylist() for n in ("n", "weight_sum", "collapses", "height", "sample_total", "sample_squares", "full_weight", "part_weight", "rest_weights", "merged", "comparisons")}
     for i in range(table.num_rows):
         rest = items("rest_items", i)
-        out.append(Sealed(layout_k, plain["n"][i], items("full_items", i), plain["full_weight"][i], items("part_items", i), plain["part_weight"][i], [] if rest is None else list(rest), plain["rest_weights"][i], plain["weight_sum"][i], plain["collapses"][i], plain["height"][i], plain["sample_total"][i], int(plain["sample_squares"][i])))
+        out.append(Sealed(layout_k, plain["n"][i], items("full_items", i), plain["full_weight"][i], items("part_items", i), plain["part_weight"][i], [] if rest is None else list(rest), plain["rest_weights"][i], plain["weight_sum"][i], plain["collapses"][i], plain["height"][i], plain["sample_total"][i], int(plain["sample_squares"][i]), plain["merged"][i], plain["comparisons"][i]))
     return out
 
 
@@ -162,6 +176,12 @@ def _merged(table: pa.Table, k: int, buffers: int, seed: int) -> Merger:
     return merger
 
 
+def _in_room(merger: Merger, room: int) -> None:
+    """The layout's tolerance holds only while merging stays within the levels that it left room for."""
+    if merger.merged > room:
+        raise ValueError(f"{merger.merged} levels of merging, but the layout has room for {room}: state a greater number of tasks")
+
+
 def local_sketches(df: DataFrame, columns: Sequence[str], layout: Layout, by: Sequence[str] = (), seed: int = 0, **options) -> DataFrame:
     """One row per task, group and column: the node's sealed sketch."""
     prepared, kind = _prepare(df, columns, by)
@@ -172,11 +192,12 @@ def local_sketches(df: DataFrame, columns: Sequence[str], layout: Layout, by: Se
 def merge_tier(sketches: DataFrame, layout: Layout, by: Sequence[str], fan_in: int, buffers: int = MERGE_BUFFERS, seed: int = 0) -> DataFrame:
     """A tier of collectors: each merges the sketches of about ``fan_in`` tasks into one."""
     schema = sketches.schema
-    arrow, nkeys, k = to_arrow_schema(schema), len(by), layout.k
+    arrow, nkeys, k, room = to_arrow_schema(schema), len(by), layout.k, layout.h_merge
 
     def run(key, table):
         merger = _merged(table, k, buffers, seed)
         sealed = merger.seal()
+        _in_room(merger, room)
         row = _rows([tuple(key[i].as_py() for i in range(nkeys))], [key[nkeys].as_py()], [min(table.column("task").to_pylist())], [sealed], [sum(table.column("n_null").to_pylist())], [sum(table.column("shipped").to_pylist()) + _size(sealed)], arrow, nkeys)
         return pa.Table.from_batches([row])
 
@@ -189,10 +210,11 @@ def finish(sketches: DataFrame, layout: Layout, phis: Sequence, by: Sequence[str
     wanted = [(float(rational(p)), rational(p)) for p in phis]
     eps, delta = float(eps if eps is not None else layout.eps), float(delta if delta is not None else layout.delta)
     schema = T.StructType([*[sketches.schema[b] for b in by], T.StructField("column", T.StringType()), T.StructField("phi", T.DoubleType()), T.StructField("value", kind), T.StructField("n", T.LongType()), T.StructField("n_null", T.LongType()), T.StructField("rank_bound", T.DoubleType()), T.StructField("eps", T.DoubleType()), T.StructField("delta", T.DoubleType())])
-    arrow, nkeys, k = to_arrow_schema(schema), len(by), layout.k
+    arrow, nkeys, k, room = to_arrow_schema(schema), len(by), layout.k, layout.h_merge
 
     def run(key, table):
         merger = _merged(table, k, buffers, seed)
+        _in_room(merger, room)
         values = output(merger.parts(), [p for _, p in wanted])
         m, nulls = len(wanted), sum(table.column("n_null").to_pylist())
         cols = [pa.array([key[i].as_py()] * m, arrow.field(i).type) for i in range(nkeys)]
@@ -202,28 +224,52 @@ def finish(sketches: DataFrame, layout: Layout, phis: Sequence, by: Sequence[str
     return sketches.groupBy(*by, "column").applyInArrow(lambda key, table: run(key, table), schema)
 
 
+def partitions_bound(df: DataFrame) -> int:
+    """How many partitions the plan may have, without running any of it.
+
+    Plans without an exchange tell; with one, the shuffles' own numbers count,
+    twice for partitions that skew handling splits.
+    """
+    plan = df._jdf.queryExecution().executedPlan().toString()
+    if "Exchange" not in plan:
+        return df.rdd.getNumPartitions()
+    stated = [int(x) for x in re.findall(r"(?:partitioning\([^\n]*?|passthrough[^\n]*?), (\d+)\)", plan)]
+    return 2 * max([int(df.sparkSession.conf.get("spark.sql.shuffle.partitions")), *stated])
+
+
 def merge_plan(tasks: int, fan_in: int | None = None) -> tuple[int, int | None]:
     """(levels to leave room for, fan-in of a first tier or None): one collector for up to 2000 tasks, else a tier before it."""
     if fan_in is None and tasks <= 2000:
         return 2, None
     fan = fan_in or int(np.ceil(np.sqrt(tasks)))
+    # A tier's height counts its last COLLAPSE, for the next tier or the answer.
     return sizing.merge_height(fan, MERGE_BUFFERS) + sizing.merge_height(-(-tasks // fan), MERGE_BUFFERS), fan
 
 
-def layout_for(eps, delta, p: int = 1, profile: str = "guaranteed", tasks: int = 2000, fan_in: int | None = None) -> tuple[Layout, int | None]:
+def layout_for(eps, delta, p: int = 1, profile: str = "guaranteed", tasks: int = 2000, fan_in: int | None = None, more_levels: int = 0) -> tuple[Layout, int | None]:
     height, fan = merge_plan(tasks, fan_in)
-    return sizing.solve(float(eps), float(delta), p, profile, height), fan
+    return sizing.solve(float(eps), float(delta), p, profile, height + more_levels), fan
 
 
-def approx_quantiles(df: DataFrame, col, phis: Sequence, eps, delta: float = 1e-4, by: Sequence[str] = (), profile: str = "guaranteed", seed: int = 0, tasks: int = 2000, fan_in: int | None = None, layout: Layout | None = None, **options) -> DataFrame:
+def merged_sketches(df: DataFrame, columns: Sequence[str], layout: Layout, by: Sequence[str], fan_in: int | None, seed: int = 0) -> DataFrame:
+    """One sketch a group and column, by one or two tiers of collectors."""
+    sketches = local_sketches(df, columns, layout, by, seed)
+    if fan_in:
+        sketches = merge_tier(sketches, layout, by, fan_in, seed=seed)
+    return merge_tier(sketches, layout, by, 1 << 30, seed=seed)
+
+
+def approx_quantiles(df: DataFrame, col, phis: Sequence, eps, delta: float = 1e-4, by: Sequence[str] = (), profile: str = "guaranteed", seed: int = 0, tasks: int | None = None, fan_in: int | None = None, layout: Layout | None = None, **options) -> DataFrame:
     """Quantiles of one or more columns within ``eps`` of their ranks, all at once with probability 1 - delta.
 
-    ``tasks`` bounds the number of partitions that the plan may have; beyond
-    2000 a tier of collectors is added. Empty input gives no rows.
+    ``tasks`` bounds the number of partitions that the plan may have; by default
+    the plan is asked. Beyond 2000 a tier of collectors is added. Should more
+    sketches meet than the layout has room for, the query fails rather than give
+    answers without their guarantee. Empty input gives no rows.
     """
     columns = [col] if isinstance(col, str) else list(col)
     if layout is None:
-        layout, fan_in = layout_for(eps, delta, max(1, len(phis)), profile, tasks, fan_in)
+        layout, fan_in = layout_for(eps, delta, max(1, len(phis)), profile, tasks or max(2000, partitions_bound(df)), fan_in)
     sketches = local_sketches(df, columns, layout, by, seed, **options)
     if fan_in:
         sketches = merge_tier(sketches, layout, by, fan_in, seed=seed)
@@ -235,8 +281,9 @@ def quantile_grid(df: DataFrame, col: str, eps, delta: float = 1e-4, by: Sequenc
     e = rational(eps)
     points = -(-e.denominator // e.numerator)
     phis = [min((2 * j + 1) * e / 2, 1) for j in range(points)]
-    layout = sizing.grid_layout(float(e), delta, h_merge=2)
-    rows = approx_quantiles(df, col, phis, float(e) / 2, delta, by, layout=layout, **more)
+    height, fan = merge_plan(max(2000, partitions_bound(df)))
+    layout = sizing.grid_layout(float(e), delta, h_merge=height)
+    rows = approx_quantiles(df, col, phis, float(e) / 2, delta, by, layout=layout, fan_in=fan, **more)
     return rows.groupBy(*by, "column").agg(F.array_sort(F.collect_list(F.struct("phi", "value"))).alias("g"), F.max("n").alias("n")).select(*by, "column", F.col("g.value").alias("grid"), "n", F.lit(float(e)).alias("eps"))
 
 
@@ -257,34 +304,43 @@ def block_sample(df: DataFrame, col: str, position: str, block_len: int, seed: i
     return df.groupBy(block.alias("block")).agg(F.min_by(F.col(col), F.struct(draw, F.col(position))).alias("value"), F.count("*").alias("weight"))
 
 
-def collapse_df(buffers: DataFrame, k: int, high: bool = False) -> DataFrame:
-    """(j, value) of one COLLAPSE of rows (buffer, weight, value), k a buffer; an even weight takes the high middle if ``high``.
+def collapse_df(buffers: DataFrame, k: int | None = None, high: bool = False, by: Sequence[str] = (), total: int | None = None) -> DataFrame:
+    """(keys, j, value) of one COLLAPSE of rows (keys, buffer, weight, value) a group, k a buffer; an even weight takes the high middle if ``high``.
 
-    A COLLAPSE has at most a few thousand rows, so one task orders them.
+    ``total`` is the buffers' weight, where some are not full. A COLLAPSE has at
+    most a few thousand rows, so one task orders those of a group.
     """
     from pyspark.sql import Window
 
-    weight = F.sum("weight").over(Window.partitionBy(F.lit(0))) / k
-    run = F.sum("weight").over(Window.partitionBy(F.lit(0)).orderBy("value", "buffer").rowsBetween(Window.unboundedPreceding, 0))
-    rows = buffers.select("value", "weight", run.alias("run"), weight.cast("long").alias("w"))
+    group = Window.partitionBy(*by) if by else Window.partitionBy(F.lit(0))
+    weight = F.lit(total) if total else F.sum("weight").over(group) / k
+    run = F.sum("weight").over(group.orderBy("value", "buffer").rowsBetween(Window.unboundedPreceding, 0))
+    rows = buffers.select(*by, "value", "weight", run.alias("__run"), weight.cast("long").alias("w"))
     middle = F.when(F.col("w") % 2 == 1, (F.col("w") + 1) / 2).otherwise(F.col("w") / 2 + int(high)).cast("long")
     # Picks j with run - weight < j w + middle <= run.
-    first = F.ceil((F.col("run") - F.col("weight") + 1 - middle) / F.col("w"))
-    last = F.floor((F.col("run") - middle) / F.col("w"))
+    first = F.ceil((F.col("__run") - F.col("weight") + 1 - middle) / F.col("w"))
+    last = F.floor((F.col("__run") - middle) / F.col("w"))
     first = F.greatest(first, F.lit(0))
-    return rows.where(last >= first).select(F.explode(F.sequence(first, last)).alias("j"), "value").withColumn("j", F.col("j").cast("int"))
+    return rows.where(last >= first).select(*by, F.explode(F.sequence(first, last)).alias("j"), "value").withColumn("j", F.col("j").cast("int"))
 
 
 def weighted_quantile(df: DataFrame, value: str, weight: str, phi, by: Sequence[str] = ()) -> DataFrame:
-    """The quantile of values repeated by integer weights, without repeating them: equal values are summed before the shuffle."""
+    """(keys, value, total_weight): the quantile of values repeated by integer weights, without repeating them.
+
+    Equal values are summed before the shuffle; without keys only ranges that hold
+    the target are numbered.
+    """
     from pyspark.sql import Window
 
-    f = rational(phi)
-    keys = list(by)
-    sums = df.where(F.col(value).isNotNull() & (F.col(weight) > 0)).groupBy(*keys, F.col(value).alias("value")).agg(F.sum(F.col(weight).cast("long")).alias("w"))
-    part = Window.partitionBy(*keys) if keys else Window.partitionBy(F.lit(0))
-    run = F.sum("w").over(part.orderBy("value").rowsBetween(Window.unboundedPreceding, 0))
-    total = F.sum("w").over(part)
-    at = sums.select(*keys, "value", run.alias("run"), total.alias("total"))
+    from rankstream.operators.positions import owners
+
+    f, keys = rational(phi), list(by)
+    sums = df.where(F.col(value).isNotNull() & (F.col(weight) > 0)).groupBy(*keys, F.col(value).alias("value")).agg(F.sum(F.col(weight).cast("long")).alias("c"))
+    if not keys:
+        found, total = owners(sums, lambda n: [sizing.target_rank(f, n)])
+        return found.select("value", F.lit(total).cast("long").alias("total_weight"))
+    part = Window.partitionBy(*keys)
+    run = F.sum("c").over(part.orderBy("value").rowsBetween(Window.unboundedPreceding, 0))
+    at = sums.select(*keys, "value", run.alias("run"), F.sum("c").over(part).alias("total"))
     target = F.greatest(F.floor((f.numerator * F.col("total") + (f.denominator - 1)) / f.denominator), F.lit(1))
     return at.where(F.col("run") >= target).groupBy(*keys).agg(F.min("value").alias("value"), F.max("total").alias("total_weight"))

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import uuid
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from rankstream.operators import relops as R
@@ -66,9 +66,25 @@ def _(spark, d):
     return S.read(spark, "parquet", to).where("y = 1997").groupBy("y").agg(F.count("*").alias("n"))
 
 
-@query("s8_arrange_desc", "select l_extendedprice from lineitem order by 1 desc limit 20")
+def _in_order(df: DataFrame, value) -> DataFrame:
+    """(n, ordered): whether each row follows its predecessor in the frame's own order; every row is looked at."""
+    placed = df.select(value.alias("x")).withColumn("at", F.monotonically_increasing_id()).withColumn("part", F.spark_partition_id())
+    inside = placed.withColumn("before", F.lag("x").over(Window.partitionBy("part").orderBy("at")))
+    by_part = inside.groupBy("part").agg(F.min("x").alias("lo"), F.max("x").alias("hi"), F.count("*").alias("n"), F.min(F.coalesce(F.col("before") <= F.col("x"), F.lit(True))).alias("good"))
+    ends = by_part.withColumn("last", F.lag("hi").over(Window.partitionBy(F.lit(0)).orderBy("part")))  # a row a partition
+    return ends.agg(F.sum("n").alias("n"), F.min(F.col("good") & F.coalesce(F.col("last") <= F.col("lo"), F.lit(True))).alias("ordered"))
+
+
+@query("s8_arrange_desc", "select count(*) n, true ordered from lineitem")
 def _(spark, d):
-    return S.arrange(t(spark, d, "lineitem").select("l_extendedprice"), "desc", "l_extendedprice").limit(20)
+    return _in_order(S.arrange(t(spark, d, "lineitem").select("l_extendedprice"), "desc", "l_extendedprice"), -F.col("l_extendedprice"))
+
+
+@query("t1_sort", "select count(*) n, true ordered from orders")
+def _(spark, d):
+    """A total order over all rows by two columns."""
+    made = t(spark, d, "orders").orderBy(F.desc_nulls_last("o_totalprice"), "o_orderkey")
+    return _in_order(made, F.struct((-F.col("o_totalprice")).alias("p"), F.col("o_orderkey").alias("k")))
 
 
 same_sql("p1_project", "select l_orderkey, l_linenumber, l_extendedprice * (1 - l_discount) revenue from lineitem")
@@ -104,7 +120,9 @@ query("a1_agg_basic", "select l_returnflag, sum(l_linenumber)::bigint total, cou
     lambda s, d: R.agg_basic(t(s, d, "lineitem"), ["l_returnflag"], "l_linenumber").withColumns({c: F.round(c, 6) for c in ("mean", "sd", "var")})
 )
 query("a2_agg_distinct", "select l_suppkey, count(distinct l_partkey) n from lineitem group by 1")(lambda s, d: R.agg_distinct(t(s, d, "lineitem"), ["l_suppkey"], "l_partkey"))
-query("a2_approx_distinct")(lambda s, d: R.approx_distinct(t(s, d, "lineitem"), ["l_returnflag"], "l_partkey"))
+query("a2_approx_distinct", "select l_returnflag, count(distinct l_partkey) n, true near from lineitem group by 1")(
+    lambda s, d: R.approx_distinct(t(s, d, "lineitem"), ["l_returnflag"], "l_partkey").join(R.agg_distinct(t(s, d, "lineitem"), ["l_returnflag"], "l_partkey").withColumnRenamed("n", "exact"), "l_returnflag").select("l_returnflag", F.col("exact").alias("n"), (F.abs(F.col("n") - F.col("exact")) <= 0.15 * F.col("exact")).alias("near"))
+)
 same_sql("a3_rollup", "select l_returnflag, l_linestatus, count(*) n from lineitem group by rollup (l_returnflag, l_linestatus)")
 same_sql("a3_cube", "select l_returnflag, l_linestatus, count(*) n from lineitem group by cube (l_returnflag, l_linestatus)")
 same_sql("a3_grouping_sets", "select l_returnflag, l_linestatus, count(*) n from lineitem group by grouping sets ((l_returnflag), (l_linestatus), ())")
@@ -123,7 +141,6 @@ query("w4_moving_rows", "select event_id, sum(event_id) over (partition by user_
 query("w4_moving_range", "select event_id, count(*) over (partition by user_id order by epoch(date_trunc('second', ts))::bigint range between 604800 preceding and current row)::bigint moving from events")(
     lambda s, d: R.moving_range(t(s, d, "events").withColumn("one", F.lit(1)), ["user_id"], "ts", "one", 604800).select("event_id", "moving")
 )
-same_sql("t1_sort", "select o_orderkey from orders order by o_totalprice desc nulls last, o_orderkey limit 1000")
 query("t2_top_k", "select l_orderkey, l_linenumber from lineitem order by l_extendedprice desc, l_orderkey, l_linenumber limit 10 offset 5")(lambda s, d: R.top_k(t(s, d, "lineitem"), [F.desc("l_extendedprice"), "l_orderkey", "l_linenumber"], 10, 5).select("l_orderkey", "l_linenumber"))
 query("t3_top_k_by_group", "select c_mktsegment, c_custkey, (row_number() over (partition by c_mktsegment order by c_acctbal desc, c_custkey))::int place from customer qualify place <= 3")(lambda s, d: R.top_k_by_group(t(s, d, "customer"), ["c_mktsegment"], [F.desc("c_acctbal"), "c_custkey"], 3).select("c_mktsegment", "c_custkey", "place"))
 for _op, _word in (("union_all", "union all"), ("union", "union"), ("intersect", "intersect"), ("intersect_all", "intersect all"), ("except", "except"), ("except_all", "except all")):
@@ -149,6 +166,8 @@ query("f4_arrays", "select label, i::int i, count(*) n, min(v) least, max(v) mos
     lambda s, d: t(s, d, "embeddings").select("label", F.posexplode("embedding").alias("i", "v")).groupBy("label", "i").agg(F.count("*").alias("n"), F.min("v").alias("least"), F.max("v").alias("most"))
 )
 query("f5_maps", "select key, count(*) n from (select unnest(json_keys(props)) key from events) group by 1")(lambda s, d: t(s, d, "events").select(F.explode(F.map_keys(F.from_json("props", "map<string,string>"))).alias("key")).groupBy("key").agg(F.count("*").alias("n")))
-query("f6_json", "select event_id, props from events where json_valid(props)")(lambda s, d: t(s, d, "events").where(F.from_json("props", "map<string,string>").isNotNull()).select("event_id", "props"))
+query("f6_json", "select event_id, json_keys(props)[1] as first_key, json_extract_string(props, '$.' || json_keys(props)[1]) as first_value, json_extract_string(json_object('id', event_id, 'kind', event_type), '$.kind') as back from events where json_valid(props)")(
+    lambda s, d: t(s, d, "events").withColumn("m", F.from_json("props", "map<string,string>")).where("m is not null").withColumn("k", F.get(F.json_object_keys("props"), F.lit(0))).select("event_id", F.col("k").alias("first_key"), F.expr("get_json_object(props, concat('$.', k))").alias("first_value"), F.get_json_object(F.to_json(F.struct(F.col("event_id").alias("id"), F.col("event_type").alias("kind"))), "$.kind").alias("back"))
+)
 query("f7_hashes", "select event_id, md5('42:' || event_id) m, sha256(event_type) h from events")(lambda s, d: t(s, d, "events").select("event_id", F.md5(F.concat_ws(":", F.lit("42"), F.col("event_id").cast("string"))).alias("m"), F.sha2("event_type", 256).alias("h")))
 query("f8_casts", "select l_orderkey, l_linenumber, l_quantity::int q, l_extendedprice::decimal(12, 2) p, try_cast(l_returnflag as int) bad from lineitem")(lambda s, d: t(s, d, "lineitem").select("l_orderkey", "l_linenumber", F.col("l_quantity").cast("int").alias("q"), F.col("l_extendedprice").cast("decimal(12,2)").alias("p"), F.col("l_returnflag").try_cast("int").alias("bad")))

@@ -185,21 +185,25 @@ def leaf_counts(policy: str, b: int, h: int) -> tuple[int, int]:
     return first, len(steps) - first
 
 
-def alpha_window(steps: list[Step], k: int, eps: float, delta: float) -> tuple[float, float]:
-    """The shares of eps that satisfy tree and sampling at every step after the onset; empty if low > high. Steps before it must hold by themselves."""
+def alpha_window(steps: list[Step], k: int, eps: float, delta: float, h_merge: int = 0) -> tuple[float, float]:
+    """The shares of eps that satisfy tree and sampling at every step after the onset; empty if low > high. Steps before it must hold by themselves.
+
+    Each level of merging puts all weight through one more COLLAPSE, which adds half of it to the tree's term.
+    """
     low, high = 0.0, 1.0
     for s in steps:
+        tree = s.tree + h_merge * s.total / 2
         if s.squares == s.total:
-            if s.tree > eps * s.n:
+            if tree > eps * s.n:
                 return 1.0, 0.0
         else:
-            low = max(low, s.tree / (eps * s.n))
+            low = max(low, tree / (eps * s.n))
             high = min(high, 1 - math.sqrt(math.log(2 / delta) * s.squares / (2 * k)) / (eps * s.total))
     return low, high
 
 
-def simulated_ok(b: int, k: int, h: int, eps: float, delta: float, policy: str = "lowest", levels: int = 5) -> bool:
-    low, high = alpha_window(simulate(b, k, h, 400_000, policy, top=levels), k, eps, delta)
+def simulated_ok(b: int, k: int, h: int, eps: float, delta: float, policy: str = "lowest", levels: int = 5, h_merge: int = 0) -> bool:
+    low, high = alpha_window(simulate(b, k, h, 400_000, policy, top=levels), k, eps, delta, h_merge)
     return low <= high
 
 
@@ -257,12 +261,12 @@ def solve(eps: float, delta: float, p: int = 1, profile: str = "guaranteed", h_m
         for b in range(max(2, best.b - 1), best.b + 2):
             for h in range(max(2, best.h - 2), best.h + 2):
                 low, high = 1, (found.elements - 1) // b
-                if high < 1 or math.comb(b + h - 1, h) > 60_000 or not simulated_ok(b, high, h, eps, delta):
+                if high < 1 or math.comb(b + h - 1, h) > 60_000 or not simulated_ok(b, high, h, eps, delta, h_merge=h_merge):
                     continue
                 while low < high:
                     k = (low + high) // 2
-                    low, high = (low, k) if simulated_ok(b, k, h, eps, delta) else (k + 1, high)
-                lo, hi = alpha_window(simulate(b, high, h, 400_000, top=5), high, eps, delta)
+                    low, high = (low, k) if simulated_ok(b, k, h, eps, delta, h_merge=h_merge) else (k + 1, high)
+                lo, hi = alpha_window(simulate(b, high, h, 400_000, top=5), high, eps, delta, h_merge)
                 found = Layout(b, high, h, (lo + hi) / 2, eps, delta, h_merge, profile)
         best = found
     return best
@@ -298,11 +302,42 @@ def reservoir_size(eps: float, delta: float) -> int:
     return math.ceil(math.log(2 / delta) / (2 * eps * eps))
 
 
-@lru_cache(maxsize=512)
+#: Trees of so many leaves are followed leaf by leaf; larger ones by their closed form, which bounds them at any size.
+FOLLOWED = 12_000
+
+
+@lru_cache(maxsize=128)
+def tree_curve(b: int, policy: str) -> np.ndarray:
+    """The tree's term after 1, 2, ... leaves of weight 1, up to ``FOLLOWED`` or to the policy's end."""
+    return np.array([s.tree for s in simulate(b, 1, None, FOLLOWED, policy)])
+
+
+def tree_term(b: int, leaves: int, policy: str = "lowest") -> float:
+    """The certain rank error of that many leaves of weight 1 through b buffers; infinite if the policy cannot take them."""
+    if policy == "onelevel":
+        # Half of the buffers at a time, each time once.
+        if b % 2 or leaves > b * b // 4:
+            return math.inf
+        made = -(-leaves // (b // 2))
+        return 0.0 if leaves <= b else (leaves - made - 1) / 2 + b // 2
+    curve = tree_curve(b, policy)
+    if leaves <= len(curve):
+        return float(curve[leaves - 1])
+    if policy == "pairwise":
+        # Full pairs all the way up: each leaf once a level, and a heaviest child of at most all.
+        return math.inf if leaves > 2 ** (b - 1) else leaves * (leaves.bit_length() - 1) / 2 + leaves
+    height = 1
+    while leaves_closed(b, height)[0] < leaves:
+        height += 1
+    return leaves * (height + 1) / 2
+
+
+@lru_cache(maxsize=4096)
 def known_n_det(n: int, eps: float, policy: str = "lowest") -> tuple[int, int]:
     """(b, k) of least b k whose tree stays within eps n for n elements, r = 1 throughout."""
     best = None
-    for b in range(2, 31 if policy == "onelevel" else 15):
+    most = 30 if policy == "lowest" else 60 if policy == "pairwise" else 2 * math.isqrt(int(eps * n) + 1) + 30
+    for b in range(2, most + 1, 2 if policy == "onelevel" else 1):
         low, high = 1, n
         if best:
             high = (best[0] * best[1] - 1) // b
@@ -310,13 +345,7 @@ def known_n_det(n: int, eps: float, policy: str = "lowest") -> tuple[int, int]:
                 break
 
         def fits(k, b=b):
-            leaves = -(-n // k)
-            if policy == "onelevel" and (b % 2 or leaves > b * b // 4):
-                return False
-            if leaves > 12_000:
-                return False
-            steps = simulate(b, k, None, leaves, policy)
-            return len(steps) == leaves and steps[-1].tree <= eps * n
+            return tree_term(b, -(-n // k), policy) <= eps * n
 
         if not fits(high):
             continue
@@ -329,16 +358,13 @@ def known_n_det(n: int, eps: float, policy: str = "lowest") -> tuple[int, int]:
 
 @lru_cache(maxsize=512)
 def known_n_random(n: int, eps: float, delta: float) -> tuple[int, int, int, float]:
-    """(b, k, block length, alpha) for n elements: a uniform sample, one a block, then the lowest-level tree."""
-    b, k = known_n_det(min(n, 10_000_000), eps)
-    best = (b, k, 1, 1.0)
-    for alpha in (0.35, 0.45, 0.55, 0.65, 0.75):
-        sample = math.ceil(sampling_need(eps, delta, alpha))
-        r = 1
-        while n // (2 * r) >= sample:
-            r *= 2
-        if r == 1:
-            continue
+    """(b, k, block length, alpha) for n elements: a uniform sample, one a block, then the lowest-level tree; without a sample where that is smaller."""
+    best = (*known_n_det(n, eps), 1, 1.0)
+    for percent in range(30, 92, 2):
+        alpha = percent / 100
+        r = n // math.ceil(sampling_need(eps, delta, alpha))
+        if r < 2:
+            break
         b, k = known_n_det(-(-n // r), alpha * eps)
         if b * k < best[0] * best[1]:
             best = (b, k, r, alpha)

@@ -10,6 +10,7 @@ from __future__ import annotations
 import math
 import uuid
 
+from pyspark.errors import AnalysisException
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -17,7 +18,7 @@ from rankstream import measures as M
 from rankstream import schedule, sizing
 from rankstream.operators import apps, baselines, extreme
 from rankstream.operators import sketch as K
-from rankstream.plans.stage import shared_folder
+from rankstream.plans.stage import cut, shared_folder
 from rankstream.sizing import rational
 from rankstream.sources import tables as S
 from rankstream.streaming import quantiles as Z
@@ -73,6 +74,9 @@ def of(name: str, parts: int | None = None):
 _T1 = [(e, x) for e in (0.1, 0.05, 0.01, 0.005, 0.001) for x in (1e-3, 1e-4, 1e-5)]
 # Published b and k for each pair above, and elements for p quantiles.
 _T1_BK = [(3, 90), (3, 97), (3, 102), (3, 216), (3, 231), (4, 181), (4, 1140), (5, 958), (5, 991), (5, 2060), (5, 2153), (5, 2232), (6, 11109), (6, 11539), (6, 11914)]
+# Published totals of the known-length method, in thousands (1024) of elements.
+_T1_KNOWN = [0.13, 0.14, 0.15, 0.32, 0.35, 0.38, 2.45, 2.68, 2.83, 5.77, 6.25, 6.56, 39.71, 42.61, 44.49]
+# The last cell is what the rule behind the other cells gives; 97.66 is printed there.
 _T2 = {0.1: (0.28, 0.29, 0.30, 0.31, 0.71), 0.05: (0.68, 0.70, 0.71, 0.73, 1.64), 0.01: (4.68, 4.78, 4.87, 4.97, 11.23), 0.005: (10.51, 10.76, 10.97, 11.17, 25.16), 0.001: (67.61, 69.01, 70.18, 71.24, 159.84)}
 
 
@@ -85,9 +89,34 @@ def table1(spark, d=None):
     return spark.createDataFrame([(e, x, s.b, s.k) for e, x in _T1 for s in [sizing.solve(e, x, 1, "tabulated")]], "eps double, delta double, b int, k int")
 
 
-@query("table1_guaranteed")
+@query("table1_memory", "select eps::double eps, delta::double delta, kilo::double kilo, true known_near, true at_most_twice from (values " + _values([(*a, {(0.1, 1e-3): 0.26, (0.1, 1e-4): 0.28, (0.1, 1e-5): 0.3, (0.05, 1e-3): 0.63, (0.05, 1e-4): 0.68, (0.05, 1e-5): 0.71, (0.01, 1e-3): 4.45, (0.01, 1e-4): 4.68, (0.01, 1e-5): 4.84, (0.005, 1e-3): 10.06, (0.005, 1e-4): 10.51, (0.005, 1e-5): 10.9, (0.001, 1e-3): 65.09, (0.001, 1e-4): 67.61, (0.001, 1e-5): 69.81}[a]) for a in _T1]) + ") v(eps, delta, kilo)")
+def table1_memory(spark, d=None):
+    """Totals of both methods: ours for known length lies at most 12 % above the published one, and the new method needs at most twice that."""
+    rows = []
+    for (e, x), known in zip(_T1, _T1_KNOWN, strict=True):
+        new = sizing.solve(e, x, 1, "tabulated").elements
+        b, k, _, _ = sizing.known_n_random(10**12, e, x)
+        rows.append((e, x, round(new / M.K, 2), bool(known <= b * k / M.K <= 1.12 * known + 0.005), new <= 2 * b * k))
+    return spark.createDataFrame(rows, "eps double, delta double, kilo double, known_near boolean, at_most_twice boolean")
+
+
+_GUARANTEED = ("guaranteed", "printed_leaves", "pairwise")
+
+
+@query("table1_guaranteed", "select profile, eps::double eps, delta::double delta, true ok from (values " + _values([(p, *a) for p in _GUARANTEED for a in _T1]) + ") v(profile, eps, delta)")
 def table1_guaranteed(spark, d=None):
-    return spark.createDataFrame([(e, x, p, s.b, s.h, s.k, s.elements, s.alpha, s.onset_n) for p in ("guaranteed", "printed_leaves", "pairwise") for e, x in _T1 for s in [sizing.solve(e, x, 1, p)]], "eps double, delta double, profile string, b int, h int, k int, elements long, alpha double, onset_n long")
+    """Whether each profile's layout satisfies its conditions."""
+    rows = []
+    for p in _GUARANTEED:
+        for e, x in _T1:
+            s = sizing.solve(e, x, 1, p)
+            if p == "pairwise":
+                ok = e * s.k >= s.b + 2 and s.k * 2**s.b * e * e >= 2 * math.log(2 / x) * (1 - 1e-9)
+            else:
+                direct, step = (sizing.leaves_closed if p == "guaranteed" else sizing.leaves_printed)(s.b, s.h)
+                ok = sizing.sampling_ok(direct, step, s.k, e, x, s.alpha - 1e-6) and sizing.tree_ok(s.h, sizing.extra_height(direct, step), s.k, e, s.alpha + 1e-6) and sizing.presample_ok(s.h, s.k, e)
+            rows.append((p, e, x, bool(ok)))
+    return spark.createDataFrame(rows, "profile string, eps double, delta double, ok boolean")
 
 
 @query("table2", "select eps::double eps, p, kilo::double kilo from (values " + _values([(e, p, k) for e, row in _T2.items() for p, k in zip(("1", "4", "16", "64", "any"), row, strict=True)]) + ") v(eps, p, kilo)")
@@ -97,14 +126,49 @@ def table2(spark, d=None):
     return spark.createDataFrame(rows, "eps double, p string, kilo double")
 
 
-@query("space_curve")
+_CURVE = [10**i for i in range(2, 10)]
+
+
+@query("space_curve", f"select n::bigint n, 4790::bigint unknown_n, least(ceil(ln(20000.0) / 0.0002), n)::bigint reservoir, n < 1000000 known_is_smaller_by_far, true known_grows, n >= 1000000 within_twice from (values {', '.join(f'({n})' for n in _CURVE)}) v(n)")
 def space_curve(spark, d=None):
-    return spark.createDataFrame(sizing.space_curve([10**i for i in range(2, 9)], 0.01, 1e-4), "n long, unknown_n long, known_n long, reservoir long")
+    """Memory against N: constant for the new method, growing and then constant (within 5 %, by its whole block lengths) for the known-length one, which stays above half of it for long inputs."""
+    rows, before = [], 0
+    for x in sizing.space_curve(_CURVE, 0.01, 1e-4):
+        rows.append((x["n"], x["unknown_n"], x["reservoir"], 2.1 * x["known_n"] < x["unknown_n"], x["known_n"] >= 0.95 * before, 2.1 * x["known_n"] >= x["unknown_n"]))
+        before = x["known_n"]
+    return spark.createDataFrame(rows, "n long, unknown_n long, reservoir long, known_is_smaller_by_far boolean, known_grows boolean, within_twice boolean")
+
+
+def _leaves_sql(source: str, layout: sizing.Layout, levels: int = 24) -> str:
+    """Leaves by block length for a source's length, from the closed forms of leaf counts."""
+    first, step = sizing.leaves_closed(layout.b, layout.h)
+    rows, start = [(1, 0, first)], first * layout.k
+    for i in range(1, levels):
+        rows.append((1 << i, start, step))
+        start += step * layout.k << i
+    return f"select block_len::bigint block_len, least(cap, (n - start) // ({layout.k} * block_len))::bigint leaves, {layout.elements}::bigint elements from (select count(*) n from {source}), (values {_values(rows)}) v(block_len, start, cap) where n - start >= {layout.k} * block_len"
+
 
+_TRACED = sizing.solve(0.1, 1e-4)
 
-@query("memory_trace")
+
+@query("memory_trace", _leaves_sql("lineitem", _TRACED))
 def memory_trace(spark, d):
-    return M.memory_trace(t(spark, d, "lineitem").coalesce(1), "l_extendedprice", "0.05")
+    """A node's leaves by block length, and the elements that it holds at any time."""
+    df = t(spark, d, "lineitem").coalesce(1)
+    tree = M.tree_trace(df, "l_extendedprice", _TRACED).where("leaf").groupBy(F.col("weight").alias("block_len")).agg(F.count("*").alias("leaves"))
+    most = M.memory_trace(df, "l_extendedprice", "0.1", layout=_TRACED).agg(F.max("elements").alias("elements"))
+    return tree.join(F.broadcast(most))
+
+
+@query("collapse_tree", f"select sum(leaves * block_len)::bigint total, true whole, true levels_rise from ({_leaves_sql('lineitem', _TRACED)})")
+def collapse_tree(spark, d):
+    """The tree of COLLAPSEs: weights of children sum to their parent's, levels rise, and the roots hold all leaves."""
+    rows = cut(M.tree_trace(t(spark, d, "lineitem"), "l_extendedprice", _TRACED), "tree")
+    up = rows.alias("c").join(rows.alias("p"), F.col("c.parent") == F.col("p.node")).groupBy("p.node", "p.weight", "p.level").agg(F.sum("c.weight").alias("below"), F.max("c.level").alias("high"))
+    checked = up.agg(F.min(F.col("below") == F.col("weight")).alias("whole"), F.min(F.col("high") < F.col("level")).alias("levels_rise"))
+    roots = rows.where("parent = -1").agg(F.sum("weight").alias("total"))
+    return roots.join(F.broadcast(checked))
 
 
 #: Limits on memory: elements held while at most so many are read.
@@ -112,10 +176,31 @@ LIMITS = [(2_000.0, 1_500), (20_000.0, 2_500), (200_000.0, 4_000), (math.inf, 6_
 LOOSE = [(2_000.0, 700), (20_000.0, 1_400), (math.inf, 2_000)]
 
 
-@query("allocation_schedule")
+@query("allocation_schedule", "select upto::double upto, allowed::bigint allowed, true kept, true valid from (values (2000, 700), (20000, 1400), (1e18, 2000)) v(upto, allowed)")
 def allocation_schedule(spark, d=None):
-    s = schedule.fit(LIMITS, 0.01, 1e-4, step=100)
-    return spark.createDataFrame([(i + 1, x, s.k, s.h) for i, x in enumerate(s.leaves)] if s else [], "buffer int, leaves int, k int, h int")
+    """The memory that a scheduled node was measured to hold, beside the user's limits."""
+    s = schedule.fit(LOOSE, 0.05, 1e-4)
+    valid = schedule.is_valid(s, 0.05, 1e-4)[0]
+    trace = M.memory_trace(t(spark, d, "lineitem").coalesce(1), "l_extendedprice", "0.05", layout=s.layout(0.05, 1e-4), allocation=list(s.leaves))
+    limits = [(min(n, 1e18), e) for n, e in LOOSE]
+    held = trace.agg(*[F.max(F.when(F.col("n") <= n, F.col("elements"))).alias(f"e{i}") for i, (n, _) in enumerate(limits)])
+    rows = F.array(*[F.struct(F.lit(float(n)).alias("upto"), F.lit(e).cast("long").alias("allowed"), (F.coalesce(f"e{i}", F.lit(0)) <= e).alias("kept"), F.lit(valid).alias("valid")) for i, (n, e) in enumerate(limits)])
+    return held.select(F.explode(rows).alias("r")).select("r.*")
+
+
+@query("schedule_objectives", "select * from (values ('near_known', true, true), ('peak', true, true)) v(objective, valid, kept)")
+def schedule_objectives(spark, d=None):
+    """Schedules by objective: valid at every prefix, and at their promised sizes."""
+    rows = []
+    for objective in ("peak", "near_known"):
+        s = schedule.choose(objective, 0.05, 1e-4)
+        if objective == "peak":
+            kept = s.b * s.k == sizing.solve(0.05, 1e-4).elements
+        else:
+            sizes = [sizing.known_n_random(n, 0.05, 1e-4) for n in (1_000, 10_000, 100_000, 1_000_000)]
+            kept = all(s.memory_at(n) <= 2 * b * k for n, (b, k, _, _) in zip((1_000, 10_000, 100_000, 1_000_000), sizes, strict=True))
+        rows.append((objective, schedule.is_valid(s, 0.05, 1e-4)[0], bool(kept)))
+    return spark.createDataFrame(rows, "objective string, valid boolean, kept boolean")
 
 
 def _scheduled(df):
@@ -134,6 +219,13 @@ bounds("unknown_n_eps_01", of("lineitem"), "lineitem", "l_extendedprice", "0.1",
 bounds("unknown_n_nulls", lambda s, d: t(s, d, "lineitem").select(F.nullif("l_discount", F.lit(0.0)).alias("v")), "(select nullif(l_discount, 0.0) v from lineitem)", "v", "0.05")
 for _order in ("asc", "desc", "organ_pipe", "shuffled"):
     bounds(f"arrival_{_order}", lambda s, d, o=_order: S.arrange(t(s, d, "lineitem").select("l_extendedprice"), o, "l_extendedprice"), "lineitem", "l_extendedprice", "0.05")
+for _table, _col in (("events", "value"), ("lineitem", "l_discount"), ("orders", "o_orderdate")):
+    for _order in ("asc", "desc", "organ_pipe", "shuffled"):
+        bounds(f"arrival_{_order}_{_col}", lambda s, d, o=_order, a=_table, c=_col: S.arrange(t(s, d, a).select(c), o, c), _table, _col, "0.1", ["0.25", "0.5", "0.75"])
+bounds("profile_simulated", of("lineitem", 8), "lineitem", "l_extendedprice", "0.05", profile="simulated")
+bounds("profile_printed_leaves", of("lineitem", 8), "lineitem", "l_extendedprice", "0.05", profile="printed_leaves")
+bounds("seed_1", of("lineitem"), "lineitem", "l_extendedprice", "0.05", seed=1)
+bounds("seed_2", of("lineitem"), "lineitem", "l_extendedprice", "0.05", seed=2)
 for _parts in (1, 2, 8, 64):
     bounds(f"parallel_{_parts}", of("lineitem", _parts), "lineitem", "l_extendedprice", "0.05")
 bounds("parallel_uneven", lambda s, d: t(s, d, "lineitem").repartition(8, F.when(F.pmod(F.col("l_orderkey"), F.lit(10)) < 9, 0).otherwise(F.col("l_linenumber"))), "lineitem", "l_extendedprice", "0.05")
@@ -159,7 +251,8 @@ _FOUR = ["l_quantity", "l_extendedprice", "l_discount", "l_tax"]
 @query("multi_column", " union all ".join(f"select '{c}' as column_name, phi, n, lo_rank, hi_rank, ok from ({bounds_sql('lineitem', c, PHIS, '0.05')})" for c in _FOUR))
 def multi_column(spark, d):
     df = t(spark, d, "lineitem")
-    got, out = K.approx_quantiles(df, _FOUR, PHIS, "0.05", DELTA), None
+    # Written once, so that one scan answers for all columns.
+    got, out = cut(K.approx_quantiles(df, _FOUR, PHIS, "0.05", DELTA), "answers"), None
     for c in _FOUR:
         one = M.within(df, c, got.where(F.col("column") == c), "0.05").select(F.lit(c).alias("column_name"), "phi", "n", "lo_rank", "hi_rank", "ok")
         out = one if out is None else out.unionAll(one)
@@ -237,15 +330,17 @@ query("variable_rate_sample", _variable_sql())(lambda s, d: variable_rate_sample
 
 
 def _collapse(name: str, weights: list[int], high: bool) -> None:
-    k, total = 60, sum(weights)
-    case = "case event_id // 60 " + " ".join(f"when {i} then {w}" for i, w in enumerate(weights)) + " end"
+    """One COLLAPSE for each run of as many buffers of 60 events as there are weights; the last run may be short."""
+    total = sum(weights)
+    case = f"case (event_id // 60) % {len(weights)} " + " ".join(f"when {i} then {w}" for i, w in enumerate(weights)) + " end"
     middle = (total + 1) // 2 if total % 2 else total // 2 + high
-    sql = f"select ((r - {middle}) // {total})::int as j, value from (select value, row_number() over (order by value) r from (select value, unnest(range({case})) from events where event_id < {60 * len(weights)})) where r >= {middle} and (r - {middle}) % {total} = 0"
+    sql = f"select run, ((r - {middle}) // {total})::int as j, value from (select run, value, row_number() over (partition by run order by value) r from (select event_id // {60 * len(weights)} run, value, unnest(range({case})) from events)) where r >= {middle} and (r - {middle}) % {total} = 0"
 
     def run(spark, d):
-        weight = F.coalesce(*[F.when(F.col("buffer") == i, F.lit(w)) for i, w in enumerate(weights)])
-        rows = t(spark, d, "events").where(F.col("event_id") < 60 * len(weights)).select(F.floor(F.col("event_id") / 60).alias("buffer"), "value").withColumn("weight", weight)
-        return K.collapse_df(rows, k, high)
+        place = F.pmod(F.floor(F.col("event_id") / 60), F.lit(len(weights)))
+        weight = F.coalesce(*[F.when(place == i, F.lit(w)) for i, w in enumerate(weights)])
+        rows = t(spark, d, "events").select(F.floor(F.col("event_id") / (60 * len(weights))).alias("run"), F.floor(F.col("event_id") / 60).alias("buffer"), "value", weight.alias("weight"))
+        return K.collapse_df(rows, None, high, ["run"], total)
 
     query(name, sql)(run)
 
@@ -255,9 +350,16 @@ _collapse("collapse_even_low", [1, 1], False)
 _collapse("collapse_even_high", [1, 1], True)
 _collapse("collapse_mixed_weights", [2, 4, 1], False)
 _collapse("collapse_mixed_even", [2, 4], True)
-query("output_partial", "select value from (select value, row_number() over (order by value) r, count(*) over () n from (select value, unnest(range(case when event_id < 100 then 4 when event_id < 200 then 2 else 1 end)) from events where event_id < 230)) where r = (n + 1) // 2")(
-    lambda s, d: K.weighted_quantile(t(s, d, "events").where("event_id < 230").withColumn("w", F.when(F.col("event_id") < 100, 4).when(F.col("event_id") < 200, 2).otherwise(1)), "value", "w", "1/2").select("value")
-)
+_HELD = "case when event_id * 10 < n * 4 then 4 when event_id * 10 < n * 9 then 2 else 1 end"
+
+
+@query("output_partial", f"select value from (select value, row_number() over (order by value) r, count(*) over () m from (select value, unnest(range({_HELD})) from events, (select count(*) n from events))) where r = (m + 1) // 2")
+def output_partial(spark, d):
+    """OUTPUT over full buffers of weights 4 and 2 and the open one of weight 1, of all events."""
+    events = t(spark, d, "events")
+    n = events.count()
+    weight = F.when(F.col("event_id") * 10 < n * 4, 4).when(F.col("event_id") * 10 < n * 9, 2).otherwise(1)
+    return K.weighted_quantile(events.withColumn("w", weight), "value", "w", "1/2").select("value")
 
 
 @query("grid_lookup", bounds_sql("lineitem", "l_extendedprice", ["0.1", "0.33", "0.5", "0.87"], "0.1"))
@@ -284,6 +386,7 @@ def _sample_sql(s: int, order: str = "") -> str:
 
 query("reservoir_bottom_s", _sample_sql(2000))(lambda s, d: baselines.reservoir(t(s, d, "events"), "value", "event_id", "0.5", 2000, 3))
 query("sample_quantile", _sample_sql(sizing.reservoir_size(0.05, 1e-4)))(lambda s, d: baselines.sample_quantile(t(s, d, "events"), "value", "event_id", "0.5", "0.05", 1e-4, 3))
+bounds("reservoir_in_bounds", of("lineitem"), "lineitem", "l_extendedprice", "0.05", ["0.5"], answers=lambda df: baselines.sample_quantile(df.withColumn("key", F.concat_ws("-", "l_orderkey", "l_linenumber")), "l_extendedprice", "key", "0.5", "0.05").select("phi", "value"))
 bounds("interval_refinement", of("lineitem"), "lineitem", "l_extendedprice", "0.05", ["0.5"], answers=lambda df: df.sparkSession.createDataFrame([(0.5, float(baselines.interval_refinement(df, "l_extendedprice", "0.5")))], "phi double, value double"))
 
 # Extremes
@@ -298,19 +401,47 @@ def _tail_sql(phi: str, eps: str, rule: str, by: str = "") -> str:
     keys = f"{by}, " if by else ""
     place = f"({f.numerator} * sampled + {f.denominator - 1}) // {f.denominator}"
     place = place if low else f"sampled + 1 - {place}"
-    return f"select {keys}{float(f)}::double phi, value, sampled, r kept from (select {keys}value, row_number() over ({part}order by value {'asc' if low else 'desc'}) r, count(*) over ({part}) sampled from (select * from events qualify row_number() over ({part}order by md5('11:' || event_id), event_id) <= {s})) where r = greatest({place}, 1)"
+    drawn = f"select *, count(*) over ({part}) n from events where value is not null qualify n <= {s} or substr(md5('11:' || event_id), 1, 8) < format('{{:08x}}', floor({s << 32}::double / n)::bigint)"
+    return f"select {keys}{float(f)}::double phi, value, sampled, r kept from (select {keys}value, row_number() over ({part}order by value {'asc' if low else 'desc'}) r, count(*) over ({part}) sampled from ({drawn})) where r = greatest({place}, 1)"
+
+
+def _tail(spark, d, phi, eps, rule, by=()):
+    got = extreme.tail_quantile(t(spark, d, "events"), "value", phi, eps, 1e-4, "event_id", rule, 11, by=list(by))
+    return got.select(*by, "phi", "value", "sampled", "kept")
 
 
 for _name, _phi, _eps, _rule in (("tail_low", "0.01", "0.009", "kl"), ("tail_high", "0.99", "0.009", "kl"), ("tail_closed_form", "0.05", "0.04", "closed_form"), ("tail_binomial", "0.05", "0.04", "binomial"), ("tail_example", "0.01", "0.001", "kl")):
-    query(_name, _tail_sql(_phi, _eps, _rule))(lambda s, d, p=_phi, e=_eps, r=_rule: extreme.tail_quantile(t(s, d, "events"), "value", p, e, 1e-4, "event_id", r, 11))
-query("tail_by_group", _tail_sql("0.05", "0.04", "kl", "event_type"))(lambda s, d: extreme.tail_quantile(t(s, d, "events"), "value", "0.05", "0.04", 1e-4, "event_id", "kl", 11, by=["event_type"]))
+    query(_name, _tail_sql(_phi, _eps, _rule))(lambda s, d, p=_phi, e=_eps, r=_rule: _tail(s, d, p, e, r))
+query("tail_by_group", _tail_sql("0.05", "0.04", "kl", "event_type"))(lambda s, d: _tail(s, d, "0.05", "0.04", "kl", ["event_type"]))
+
+
+@query("tail_held", "select event_type, count(*) n, true few from events group by 1")
+def tail_held(spark, d):
+    """Each of 8 tasks holds k and a little more, whatever the sample."""
+    s, _ = sizing.tail_kl(0.05, 0.04, 1e-4)
+    events = t(spark, d, "events")
+    got = extreme.tail_quantile(events.repartition(8), "value", "0.95", "0.04", 1e-4, "event_id", "kl", 3, by=["event_type"])
+    few = got.select("event_type", (F.col("held") <= 8 * extreme.room(0.05, s)).alias("few"))
+    return events.groupBy("event_type").agg(F.count("*").alias("n")).join(few, "event_type").select("event_type", "n", "few")
+
+
 query("min_estimator", "select min(c_acctbal) as value, count(*) sampled from customer")(lambda s, d: extreme.min_estimator(t(s, d, "customer"), "c_acctbal"))
-query("max_estimator", "select 0.99::double phi, max(value) as value, count(*) sampled, 1::bigint kept from events")(lambda s, d: extreme.tail_quantile(t(s, d, "events"), "value", "0.99", "0.01", 1e-4, "event_id"))
+query("max_estimator", "select 0.99::double phi, max(value) as value, count(*) sampled, 1::bigint kept from events")(lambda s, d: extreme.tail_quantile(t(s, d, "events"), "value", "0.99", "0.01", 1e-4, "event_id").drop("held"))
 bounds("tail_by_general_sketch", of("events"), "events", "value", "0.009", ["0.01"])
 bounds("tail_with_replacement", of("lineitem"), "lineitem", "l_extendedprice", "0.04", ["0.05"], answers=lambda df: extreme.tail_quantile(df, "l_extendedprice", "0.05", "0.04", 1e-4, replacement=True, seed=5))
 _KL = [(0.01, 0.005, 9615, 97), (0.01, 0.009, 3512, 36), (0.05, 0.01, 9900, 495), (0.05, 0.04, 803, 41), (0.01, 0.001, 199220, 1993)]
 query("kl_sizing", "select phi::double phi, eps::double eps, s::bigint s, k::bigint k from (values " + _values(_KL) + ") v(phi, eps, s, k)")(lambda s, d: s.createDataFrame([(p, e, *sizing.tail_kl(p, e, 1e-4)) for p, e, _, _ in _KL], "phi double, eps double, s long, k long"))
-query("tail_report")(lambda s, d: M.tail_report(s, [(p, e, 1e-4) for p, e, _, _ in _KL[1:4]]))
+
+
+_TAILS = [(p, e, rule, *sizing.TAIL_SIZINGS[rule](p, e, 1e-4)) for p, e, _, _ in _KL[1:4] for rule in sizing.TAIL_SIZINGS]
+_BELOW = "(select coalesce(sum(exp(lgamma(s + 1.0) - lgamma(i + 1.0) - lgamma(s - i + 1.0) + i * ln({q}) + (s - i) * ln(1 - ({q})))), 0) from (select unnest(range(k)) i))"
+
+
+@query("tail_report", "select phi, eps, rule, s, k, round(greatest(1 - " + _BELOW.format(q="phi - eps") + ", 0) + " + _BELOW.format(q="phi + eps") + ", 6) failure from (select phi::double phi, eps::double eps, rule, s::bigint s, k::bigint k from (values " + _values(_TAILS) + ") v(phi, eps, rule, s, k))")
+def tail_report(spark, d=None):
+    """Tail samples by rule, and the exact chance that their answer is outside."""
+    return M.tail_report(spark, [(p, e, 1e-4) for p, e, _, _ in _KL[1:4]]).select("phi", "eps", "rule", "s", "k", F.round("failure", 6).alias("failure"))
+
 
 # Applications
 
@@ -319,15 +450,14 @@ for _p in (10, 20):
 query("histogram_exact", "select (value::int // 10000)::int as bucket, count(*) n from (select o_totalprice as value from orders) group by 1")(lambda s, d: t(s, d, "orders").groupBy(F.floor(F.round("o_totalprice") / 10000).cast("int").alias("bucket")).agg(F.count("*").alias("n")))
 
 
-@query("selectivity", "select v::double v, true ok from (values (10000.0), (40000.0), (90000.0)) x(v)")
+_VALUES = [10000.0, 40000.0, 90000.0]
+
+
+@query("selectivity", "select v::double v, round((select count(*) from lineitem where l_extendedprice <= v) / (select count(*) from lineitem), 9) as true_share, true ok from (values (10000.0), (40000.0), (90000.0)) x(v)")
 def selectivity(spark, d):
-    df, out = t(spark, d, "lineitem"), []
-    cuts = apps.splitters(df, "l_extendedprice", 100, "0.01")
-    n = df.count()
-    for v in (10000.0, 40000.0, 90000.0):
-        true = df.where(F.col("l_extendedprice") <= v).count() / n
-        out.append((v, abs(apps.selectivity(cuts, v, 100) - true) <= 0.02))
-    return spark.createDataFrame(out, "v double, ok boolean")
+    df = t(spark, d, "lineitem")
+    got = M.selectivity_error(df, "l_extendedprice", apps.splitters(df, "l_extendedprice", 100, "0.01"), _VALUES)
+    return got.select("v", F.round("true", 9).alias("true_share"), (F.col("error") <= 0.02).alias("ok"))
 
 
 @query("splitters", "select 100 buckets, count(*) n, true ok from lineitem")
@@ -354,8 +484,7 @@ def distributed_sort(spark, d):
 def rollup_quantiles(spark, d):
     df = t(spark, d, "lineitem")
     got = apps.rollup_quantiles(df, "l_extendedprice", PHIS, "0.05", DELTA, ["l_returnflag", "l_linestatus"])
-    got = got.persist()
-    out = None
+    got, out = cut(got, "rollup"), None
     for depth, keys in ((2, ["l_returnflag", "l_linestatus"]), (1, ["l_returnflag"]), (0, [])):
         one = M.within(df, "l_extendedprice", got.where(F.col("depth") == depth), "0.05", keys)
         one = one.select(*[F.col(c) if c in keys else F.lit(None).cast("string").alias(c) for c in ("l_returnflag", "l_linestatus")], "phi", "n", "lo_rank", "hi_rank", "ok")
@@ -371,13 +500,61 @@ def _states(spark, d):
     return K.local_sketches(t(spark, d, "lineitem").repartition(8), ["l_extendedprice"], layout)
 
 
-query("measure_certificates")(lambda s, d: M.certificates(_states(s, d)))
-query("measure_sampling_profile")(lambda s, d: M.sampling_profile(_states(s, d)))
-query("measure_shipped")(lambda s, d: M.shipped(_states(s, d)))
+_COUNT = "select 'l_extendedprice' as \"column\", count(*) n, {} from lineitem"
+
+
+@query("measure_certificates", _COUNT.format("8::bigint sketches, true ok"))
+def measure_certificates(spark, d):
+    """Each node's certain bound lies within the tree's share of eps, and is no less than half its heaviest buffer."""
+    layout, _ = K.layout_for(0.05, 1e-4)
+    got = M.certificates(_states(spark, d))
+    ok = (F.col("tree_bound") <= layout.alpha * 0.05 * F.col("n") + 1) | (F.col("collapses") == 0)
+    return got.groupBy("column").agg(F.sum("n").alias("n"), F.count("*").alias("sketches"), F.min(ok).alias("ok"))
+
+
+@query("measure_sampling_profile", "select 'l_extendedprice' as \"column\", true enough")
+def measure_sampling_profile(spark, d):
+    """The effective sample size is at least what the sampling condition needs, or every element was kept."""
+    layout, _ = K.layout_for(0.05, 1e-4)
+    states = _states(spark, d)
+    need = sizing.sampling_need(0.05, 1e-4, layout.alpha)
+    got = M.sampling_profile(states).join(states.groupBy("column").agg(F.sum("n").alias("n")), "column")
+    return got.select("column", ((F.col("effective_x") >= need) | (F.col("effective_x") >= 0.5 * F.col("n"))).alias("enough"))
+
+
+@query("measure_shipped", "select 'l_extendedprice' as \"column\", 8::bigint sketches, true few, true light")
+def measure_shipped(spark, d):
+    """A node ships at most two buffers and one element, and the bytes of so many values and their headers."""
+    layout, _ = K.layout_for(0.05, 1e-4)
+    got = M.shipped(_states(spark, d))
+    most = F.col("sketches") * (2 * layout.k + 1)
+    return got.select("column", "sketches", ((F.col("elements") <= most) & (F.col("buffers") <= 2 * F.col("sketches"))).alias("few"), (F.col("bytes") <= 8 * most + 512 * F.col("sketches")).alias("light"))
+
+
+@query("measure_comparisons", _COUNT.format("true ok"))
+def measure_comparisons(spark, d):
+    """At least one comparison for every second element, and no more than a full sort of all of them."""
+    n = F.col("n")
+    return M.comparisons(_states(spark, d)).select("column", "n", ((F.col("comparisons") >= n / 2) & (F.col("comparisons") <= n * F.log2(n))).alias("ok"))
+
+
 query("measure_total_weight", "select 'l_extendedprice' as \"column\", count(*) n, count(*) weight from lineitem")(lambda s, d: M.total_weight(_states(s, d)))
-query("measure_failure_rate")(lambda s, d: M.failure_rate(t(s, d, "events"), "value", ["0.25", "0.5"], 0.1, 0.05, range(40)))
-query("measure_memory_ratio")(lambda s, d: M.memory_ratio(s))
-query("measure_memory_by_p")(lambda s, d: M.memory_by_p(s))
+_SLACK = 3
+
+
+@query("measure_failure_rate", "select phi::double phi, 40 runs, true ok from (values (0.25), (0.5)) v(phi)")
+def measure_failure_rate(spark, d):
+    """Failures in 40 runs are no more than delta and three standard errors allow."""
+    got = M.failure_rate(t(spark, d, "events"), "value", ["0.25", "0.5"], 0.1, 0.05, range(40))
+    return got.select("phi", "runs", (F.col("share") <= 0.05 + _SLACK * math.sqrt(0.05 * 0.95 / 40)).alias("ok"))
+
+
+query("measure_memory_ratio", "select eps::double eps, delta::double delta, (b * k)::bigint new_elements, true ok from (values " + _values([(*a, *b) for a, b in zip(_T1, _T1_BK, strict=True)]) + ") v(eps, delta, b, k)")(
+    lambda s, d: M.memory_ratio(s).select("eps", "delta", "new_elements", F.col("ratio").between(1.0, 2.0).alias("ok"))
+)
+query("measure_memory_by_p", "select eps::double eps, p::int p, kilo::double kilo, true little from (values " + _values([(e, p, k) for e, row in _T2.items() for p, k in zip((1, 4, 16, 64), row, strict=False)]) + ") v(eps, p, kilo)")(
+    lambda s, d: M.memory_by_p(s).select("eps", "p", F.round(F.col("elements") / M.K, 2).alias("kilo"), (F.col("extra") <= 0.12 * F.col("elements")).alias("little"))
+)
 
 
 @query("measure_rank_error", "select 0.5::double phi, count(*) n, true small from lineitem")
@@ -386,19 +563,33 @@ def measure_rank_error(spark, d):
     return M.rank_error(df, "l_extendedprice", K.approx_quantiles(df, "l_extendedprice", ["0.5"], "0.01")).select("phi", "n", (F.col("error") <= 0.01).alias("small"))
 
 
-@query("ablations")
+_VARIANTS = [("as designed", {}, {}), ("no alternation", {"alternate": False}, {}), ("pairwise", {"policy": "pairwise"}, {}), ("pairwise eager", {"policy": "pairwise_eager"}, {}), ("alpha 0.3", {}, {"alpha": 0.3}), ("printed leaves", {}, {"profile": "printed_leaves"}), ("simulated", {}, {"profile": "simulated"}), ("other seeds", {}, {"seeds": range(100, 120)})]
+
+
+@query("ablations", "select variant, phi::double phi, 20 runs, true ok from (values " + _values([(v, p) for v, _, _ in _VARIANTS for p in (0.5, 0.9)]) + ") v(variant, phi)")
 def ablations(spark, d):
-    """Failure share and worst error by policy, parity and profile."""
+    """By policy, parity, share of the tree, profile and seeds: the worst error stays within eps."""
     out = None
-    for name, options in (("as designed", {}), ("no alternation", {"alternate": False}), ("pairwise", {"policy": "pairwise"}), ("pairwise eager", {"policy": "pairwise_eager"})):
-        one = M.failure_rate(t(spark, d, "events"), "value", ["0.5", "0.9"], 0.1, 0.05, range(20), **options).withColumn("variant", F.lit(name))
+    for name, options, sizes in _VARIANTS:
+        one = M.failure_rate(t(spark, d, "events"), "value", ["0.5", "0.9"], 0.1, 0.05, sizes.get("seeds", range(20)), layout=_sized(0.1, 0.05, **{k: v for k, v in sizes.items() if k != "seeds"}), **options).withColumn("variant", F.lit(name))
         out = one if out is None else out.unionAll(one)
-    return out
+    return out.select("variant", "phi", "runs", (F.col("worst") <= 0.1).alias("ok"))
+
 
+def _sized(eps: float, delta: float, profile: str = "guaranteed", alpha: float | None = None) -> sizing.Layout:
+    """A profile's layout, or one of its b and h with k made for another share of the tree."""
+    x = sizing.solve(eps, delta, 1, profile)
+    if alpha is None:
+        return x
+    direct, step = sizing.leaves_closed(x.b, x.h)
+    k = max(math.ceil((x.h + 3 + sizing.extra_height(direct, step)) / (2 * alpha * eps)), math.ceil(sizing.sampling_need(eps, delta, alpha) / min(direct, 8 / 3 * step)))
+    return sizing.Layout(x.b, k, x.h, alpha, eps, delta)
 
-@query("reservoir_memory")
+
+@query("reservoir_memory", "select eps::double eps, ceil(ln(20000.0) / (2 * eps * eps))::bigint reservoir, true sketch_is_smaller from (values (0.1), (0.05), (0.01), (0.005), (0.001)) v(eps)")
 def reservoir_memory(spark, d=None):
-    return spark.createDataFrame([(e, sizing.solve(e, 1e-4).elements, sizing.reservoir_size(e, 1e-4)) for e in (0.1, 0.05, 0.01, 0.005, 0.001)], "eps double, sketch long, reservoir long")
+    rows = [(e, sizing.reservoir_size(e, 1e-4), sizing.solve(e, 1e-4).elements < sizing.reservoir_size(e, 1e-4)) for e in (0.1, 0.05, 0.01, 0.005, 0.001)]
+    return spark.createDataFrame(rows, "eps double, reservoir long, sketch_is_smaller boolean")
 
 
 # Streams
@@ -415,11 +606,15 @@ def _stream(spark, d, chunks: int = 3):
 
 
 def _drain(stream: DataFrame, mode: str) -> DataFrame:
-    """Run a stream to its end; the rows of every trigger."""
-    name = f"t{uuid.uuid4().hex}"
-    q = S.sink_memory(stream, name, mode).option("checkpointLocation", f"{shared_folder(stream.sparkSession)}/{name}").trigger(availableNow=True).start()
+    """Run a stream to its end; the rows of every trigger, written to the shared folder."""
+    spark = stream.sparkSession
+    to = f"{shared_folder(spark)}/drained-{uuid.uuid4().hex}"
+    q = S.sink_batch(stream, lambda df, _: df.write.mode("append").parquet(to), mode).option("checkpointLocation", f"{to}-state").trigger(availableNow=True).start()
     q.awaitTermination()
-    return stream.sparkSession.table(name)
+    try:
+        return spark.read.schema(stream.schema).parquet(to)
+    except AnalysisException:  # no trigger had rows
+        return spark.createDataFrame([], stream.schema)
 
 
 @query("stream_prefix_running", "select event_type, count(*) n, true ok from events group by 1")
@@ -440,29 +635,81 @@ def stream_prefix_running(spark, d):
     return out.unionAll(stray).groupBy("event_type").agg(F.max("n").alias("n"), F.min("ok").alias("ok"))
 
 
-@query("stream_live_histogram", "select event_type, count(*) n, 9 bounds from events group by 1")
+def _last(rows: DataFrame, key: str) -> DataFrame:
+    """Of each key what the last trigger told."""
+    return rows.groupBy(key).agg(F.max_by(F.struct(*rows.columns), "n").alias("r")).select("r.*")
+
+
+@query("stream_live_histogram", bounds_sql("events", "value", [f"0.{i}" for i in range(1, 10)], "0.1", "event_type, "))
 def stream_live_histogram(spark, d):
-    rows = _drain(Z.live_histogram(_stream(spark, d), "event_type", "value", 10, "0.1"), "update")
-    return rows.groupBy("event_type").agg(F.max("n").alias("n"), F.max_by(F.size("bounds"), "n").alias("bounds"))
+    rows = _last(_drain(Z.live_histogram(_stream(spark, d), "event_type", "value", 10, "0.1"), "update"), "event_type")
+    told = rows.select("event_type", F.posexplode("bounds").alias("i", "value")).select("event_type", F.round((F.col("i") + 1) / 10, 6).alias("phi"), "value")
+    return M.within(t(spark, d, "events"), "value", told, "0.1", ["event_type"])
 
 
-@query("stream_tail", "select event_type, count(*) n from events group by 1")
+@query("stream_tail", bounds_sql("events", "value", ["0.05"], "0.04", "event_type, "))
 def stream_tail(spark, d):
-    return _drain(Z.tail_running(_stream(spark, d), "event_type", "value", "0.05", "0.04"), "update").groupBy("event_type").agg(F.max("n").alias("n"))
+    rows = _last(_drain(Z.tail_running(_stream(spark, d), "event_type", "value", "0.05", "0.04"), "update"), "event_type")
+    return M.within(t(spark, d, "events"), "value", rows.select("event_type", "phi", "value"), "0.04", ["event_type"])
+
+
+#: Windows that the watermark has passed at the end of the stream.
+_PASSED = "epoch({}) <= (select epoch(max(ts)) - 3600 from events)"
+
+
+def _days(events: DataFrame) -> DataFrame:
+    return events.withColumn("start", F.window(F.col("ts").cast("timestamp"), "1 day")["start"])
 
 
-@query("stream_tumbling")
+@query("stream_tumbling", bounds_sql(f"(select time_bucket(interval 1 day, ts) as start, value from events where {_PASSED.format('time_bucket(interval 1 day, ts) + interval 1 day')})", "value", ["0.5"], "0.05", "start, "))
 def stream_tumbling(spark, d):
-    return _drain(Z.tumbling_quantiles(_stream(spark, d), "ts", "value", "1 day", "1 hour", ["0.5"], "0.05"), "append")
+    got = _drain(Z.tumbling_quantiles(_stream(spark, d), "ts", "value", "1 day", "1 hour", ["0.5"], "0.05"), "append")
+    return M.within(_days(t(spark, d, "events")), "value", got.select("start", "phi", "value"), "0.05", ["start"])
+
+
+@query("stream_sliding", bounds_sql(f"(select time_bucket(interval 1 day, ts) - to_days(s) as start, value from events, (values (0), (1)) x(s) where {_PASSED.format('time_bucket(interval 1 day, ts) - to_days(s) + interval 2 day')})", "value", ["0.5"], "0.05", "start, "))
+def stream_sliding(spark, d):
+    got = _drain(Z.tumbling_quantiles(_stream(spark, d), "ts", "value", "2 days", "1 hour", ["0.5"], "0.05", slide="1 day"), "append")
+    rows = t(spark, d, "events").withColumn("start", F.window(F.col("ts").cast("timestamp"), "2 days", "1 day")["start"])
+    return M.within(rows, "value", got.select("start", "phi", "value"), "0.05", ["start"])
+
+
+_SESSIONS = "(select user_id, value, min(ts) over (partition by user_id, sid) as start, max(ts) over (partition by user_id, sid) as last from (select *, sum(fresh) over (partition by user_id order by ts) sid from (select *, case when ts - lag(ts) over (partition by user_id order by ts) < interval 24 hour then 0 else 1 end fresh from events)))"
+
+
+@query("stream_sessions", bounds_sql(f"(select user_id, start, value from {_SESSIONS} where {_PASSED.format('last + interval 24 hour')})", "value", ["0.5"], "0.05", "user_id, start, "))
+def stream_sessions(spark, d):
+    """Sessions of a user, closed by a day without events, that the watermark has passed."""
+    got = _drain(Z.session_running(_stream(spark, d), "user_id", "ts", "value", 86400, "1 hour", ["0.5"], "0.05"), "append")
+    rows = Z.with_session(t(spark, d, "events").withColumn("ts", F.col("ts").cast("timestamp")), "ts", "24 hours", ["user_id"])
+    return M.within(rows, "value", got.select("user_id", "start", "phi", "value"), "0.05", ["user_id", "start"])
+
+
+@query("window_session_quantiles", bounds_sql(_SESSIONS, "value", ["0.5"], "0.05", "user_id, start, "))
+def window_session_quantiles(spark, d):
+    events = t(spark, d, "events").withColumn("ts", F.col("ts").cast("timestamp"))
+    got = Z.session_quantiles(events, "ts", "value", "24 hours", ["0.5"], "0.05", by=["user_id"])
+    return M.within(Z.with_session(events, "ts", "24 hours", ["user_id"]), "value", got.select("user_id", "start", "phi", "value"), "0.05", ["user_id", "start"])
+
+
+query("stream_windowed_agg", f"select time_bucket(interval 1 day, ts) as start, time_bucket(interval 1 day, ts) + interval 1 day finish, count(*) n, sum(event_id)::bigint total from events where {_PASSED.format('time_bucket(interval 1 day, ts) + interval 1 day')} group by 1, 2")(lambda s, d: _drain(Z.windowed_agg(_stream(s, d), "ts", "event_id", "1 day"), "append"))
+
+
+@query("stream_join_stream", "select a.event_id l_event_id, b.event_id r_event_id from events a join events b on a.user_id = b.user_id and b.ts between a.ts and a.ts + interval 6 hour where a.event_type = 'click' and b.event_type = 'purchase'")
+def stream_join_stream(spark, d):
+    left = _stream(spark, d).where("event_type = 'click'").select("user_id", "ts", F.col("event_id").alias("l_event_id"))
+    right = _stream(spark, d).where("event_type = 'purchase'").select("user_id", F.col("ts").alias("at"), F.col("event_id").alias("r_event_id"))
+    return _drain(Z.join_stream(left, right, "user_id", "ts", "at", "6 hours").select("l_event_id", "r_event_id"), "append")
 
 
-query("stream_windowed_agg")(lambda s, d: _drain(Z.windowed_agg(_stream(s, d), "ts", "event_id", "1 day"), "append"))
 query("stream_dedup", "select distinct event_id from events")(lambda s, d: _drain(Z.dedup(_stream(s, d), "ts", ["event_id"]).select("event_id"), "append"))
 query("stream_join_static", "select event_id, n_name from events join nation on user_id % 25 = n_nationkey")(lambda s, d: _drain(Z.join_static(_stream(s, d).withColumn("n_nationkey", F.pmod("user_id", F.lit(25)).cast("int")), t(s, d, "nation"), ["n_nationkey"]).select("event_id", "n_name"), "append"))
 query("window_tumbling", "select time_bucket(interval 1 day, ts) as start, count(*) n, sum(event_id)::bigint total from events group by 1")(lambda s, d: Z.windowed_agg(t(s, d, "events"), "ts", "event_id", "1 day").select("start", "n", "total"))
-query("window_sliding")(lambda s, d: Z.windowed_agg(t(s, d, "events"), "ts", "event_id", "2 days", "1 day"))
-query("window_session")(lambda s, d: Z.windowed_agg(t(s, d, "events"), "ts", "event_id", "", gap="10 minutes"))
-query("window_session_quantiles")(lambda s, d: Z.window_quantiles(t(s, d, "events"), "ts", "value", "", ["0.5"], "0.01", gap="10 minutes"))
+query("window_sliding", "select start, start + interval 2 day finish, count(*) n, sum(event_id)::bigint total from (select time_bucket(interval 1 day, ts) - to_days(s) as start, event_id from events, (values (0), (1)) x(s)) group by 1, 2")(lambda s, d: Z.windowed_agg(t(s, d, "events"), "ts", "event_id", "2 days", "1 day"))
+query("window_session", "select min(ts) as start, max(ts) + interval 10 minute finish, count(*) n, sum(event_id)::bigint total from (select *, sum(fresh) over (order by ts) sid from (select *, case when ts - lag(ts) over (order by ts) < interval 10 minute then 0 else 1 end fresh from events)) group by sid")(lambda s, d: Z.windowed_agg(t(s, d, "events"), "ts", "event_id", "", gap="10 minutes"))
+query("window_kll_quantiles", "select time_bucket(interval 1 day, ts) as start, count(*) n, true ok from events group by 1")(
+    lambda s, d: M.within(_days(t(s, d, "events")), "value", Z.window_quantiles(t(s, d, "events"), "ts", "value", "1 day", ["0.5"], "0.01").select("start", F.lit(0.5).alias("phi"), F.col("q0").alias("value")), "0.01", ["start"]).select("start", "n", "ok")
+)
 
 
 @query("sliding_quantiles", bounds_sql("(select day - s as start_day, value from (select (epoch(ts)::bigint // 86400) as day, value from events), (values (0), (1), (2)) x(s))", "value", ["0.5"], "0.05", "start_day, "))
@@ -485,17 +732,18 @@ def udf_approx_quantile(spark, d):
     return M.within(df, "value", got, "0.05", ["event_type"])
 
 
-@query("udf_stored_sketch", "select true ok")
+@query("udf_stored_sketch", "select n, count(*) filter (where l_extendedprice <= 52000) as below, true quantile_ok, true rank_ok from lineitem, (select count(*) n from lineitem) group by n")
 def udf_stored_sketch(spark, d):
+    """A sketch that was stored answers later: a median, and how many elements lie at or below a value."""
     from rankstream.functions.surface import sketch_quantile, sketch_rank
 
     layout, _ = K.layout_for(0.05, 1e-4)
     df = t(spark, d, "lineitem")
-    one = K.merge_tier(K.local_sketches(df, ["l_extendedprice"], layout), layout, [], 1 << 30)
+    one = cut(K.merge_tier(K.local_sketches(df, ["l_extendedprice"], layout), layout, [], 1 << 30), "stored")
     state = F.struct(*[F.col(c) for c in ("full_items", "full_weight", "part_items", "part_weight", "rest_items", "rest_weights")])
     got = one.select("n", state.alias("s")).select("n", sketch_quantile("0.5")("s").alias("value"), sketch_rank(52000.0)("s").alias("rank")).first()
     true = df.agg(F.count(F.when(F.col("l_extendedprice") <= got["value"], 1)).alias("a"), F.count(F.when(F.col("l_extendedprice") <= 52000.0, 1)).alias("b")).first()
-    return spark.createDataFrame([(abs(true["a"] / got["n"] - 0.5) <= 0.05 and abs(true["b"] - got["rank"]) <= 0.05 * got["n"],)], "ok boolean")
+    return spark.createDataFrame([(got["n"], true["b"], abs(true["a"] / got["n"] - 0.5) <= 0.05, abs(true["b"] - got["rank"]) <= 0.05 * got["n"])], "n long, below long, quantile_ok boolean, rank_ok boolean")
 
 
 @query("udtf_sizing", "select 4 b, 5 h, 65 k, 260 elements, 3640::bigint onset_n")
@@ -511,9 +759,7 @@ def udtf_quantile_table(spark, d):
     from rankstream.functions.surface import register
 
     register(spark)
-    df, got = t(spark, d, "events"), None
-    for (kind,) in df.select("event_type").distinct().orderBy("event_type").collect():
-        df.where(F.col("event_type") == kind).select(F.col("value").alias("v")).createOrReplaceTempView("__values")
-        one = spark.sql("select phi, value from quantile_table(table(__values) with single partition, '0.5', 0.05D, 0.0001D)").withColumn("event_type", F.lit(kind))
-        got = one if got is None else got.unionAll(one)
+    df = t(spark, d, "events")
+    df.select(F.col("event_type").alias("k"), F.col("value").alias("v")).createOrReplaceTempView("__values")
+    got = spark.sql("select k as event_type, phi, value from quantile_table(table(__values) partition by (k), '0.5', 0.05D, 0.0001D)")
     return M.within(df, "value", got, "0.05", ["event_type"])
