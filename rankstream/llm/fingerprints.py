@@ -15,8 +15,10 @@ or subtracting its vector. The vector has two parts:
   1/sqrt(LIKENESS).
 
 Nulls: a null text counts as empty; the empty text is one empty paragraph. A
-null doc_id sorts first; equal ids are ordered by text. Repeated rows are rows.
-An empty table gives an empty result. Other columns are ignored.
+null doc_id sorts first, as -2**63 does; rows with equal ids come in the table's
+order. Repeated rows are rows. An empty table gives an empty result. Other columns are ignored.
+``edited_likeness`` tells rows apart by their places, so a plan other than scans,
+filters and projections is written to the shared folder first.
 """
 
 from __future__ import annotations
@@ -25,17 +27,21 @@ import hashlib
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from rankstream.llm.common import replayable
 from rankstream.llm.textkernel import LOWER, SPACE, mix, runs
 
 U = np.uint64
 IDENTITY = 64
 LIKENESS = 256
-ROWS_A_PART = 4000
-#: Bounds the driver's list of range limits; beyond it parts grow instead.
+PART_BYTES = 16 << 20
+#: Bounds the driver's list of range limits. Beyond it, at 1 TB of text, ranges grow instead: each is one
+#: streaming pass over rows that Spark sorts with spilling, so memory does not.
 MOST_PARTS = 65_536
+#: Rows a range whose (doc_id, place, size) the driver sees to set the limits.
+SAMPLED = 24
 _MASK = np.array([(1 << (8 * i)) - 1 for i in range(8)] + [2**64 - 1], U)
 
 
@@ -123,7 +129,7 @@ def _judge(doc: int | None, text: str, mine: np.ndarray, follower: str, theirs:
 
 
 def _follow(batches):
-    """Rows come sorted by (part, head, doc_id, text); a head row only closes its part."""
+    """Rows of one partition and so of one part, sorted by (head, doc_id, place); the head row only closes the part."""
     last, rows = None, []
 
     def batch():
@@ -135,44 +141,66 @@ def _follow(batches):
     for got in batches:
         for at in range(0, got.num_rows, 256):
             piece = got.slice(at, 256).to_pydict()
-            for part, head, doc, text in zip(piece["part"], piece["head"], piece["doc_id"], piece["text"], strict=True):
+            for head, doc, text in zip(piece["head"], piece["doc_id"], piece["text"], strict=True):
                 text = text or ""
                 mine = fingerprint(text.encode())
-                if last and last[0] == part:
-                    rows.append(_judge(last[1], last[2], last[3], text, mine))
-                last = None if head else (part, doc, text, mine)
+                if last:
+                    rows.append(_judge(*last, text, mine))
+                last = None if head else (doc, text, mine)
             if rows:
                 yield batch()
 
 
-def edited_likeness(documents: DataFrame, rows_a_part: int = ROWS_A_PART) -> DataFrame:
+_RESULT = "doc_id long, n_chars long, edited_sha256 string, fingerprint string, edited_fingerprint string, near_edited double, near_next double"
+
+
+def limits(rows: DataFrame, part_bytes: int) -> list[tuple[int, int]]:
+    """Rising (id, place) at which ranges of about ``part_bytes`` begin, from rows (id, place, size).
+
+    The limits come from a sample of rows by hash of their place, ``SAMPLED`` a
+    range; they need only be even, for every row finds its range by comparison.
+    """
+    sums = rows.agg(F.count("*").alias("n"), F.sum("size").alias("bytes")).first()
+    parts = min(-(-(sums["bytes"] or 0) // part_bytes), MOST_PARTS)
+    if parts < 2:
+        return []
+    share = min(1.0, SAMPLED * parts / sums["n"])
+    drawn = rows.where(F.pmod(F.xxhash64("place"), F.lit(1 << 20)) < int(share * (1 << 20)) + 1).orderBy("id", "place").toArrow()
+    size, ids, places = (drawn.column(c).to_numpy() for c in ("size", "id", "place"))
+    at = np.unique(np.searchsorted(np.cumsum(size), size.sum() * np.arange(1, parts) / parts)) if len(size) else []
+    return [(int(ids[i]), int(places[i])) for i in at]
+
+
+def _range_of(cuts: list[tuple[int, int]]) -> Column:
+    """How many limits are not above (id, place), by halving."""
+    if not cuts:
+        return F.lit(0)
+    # Literals fold to arrays once, whatever their number.
+    ids, places = (f"cast(split('{','.join(str(c[i]) for c in cuts)}', ',') as array<bigint>)" for i in (0, 1))
+    middle = "cast((s.lo + s.hi) div 2 as int)"
+    below = f"ids[{middle}] < id or ids[{middle}] = id and places[{middle}] <= place"
+    step = f"if(s.lo >= s.hi, s, if({below}, named_struct('lo', {middle} + 1, 'hi', s.hi), named_struct('lo', s.lo, 'hi', {middle})))"
+    found = f"aggregate(sequence(1, {len(cuts).bit_length() + 1}), named_struct('lo', 0, 'hi', {len(cuts)}), (s, i) -> {step}, s -> s.lo)"
+    return F.expr(found.replace("ids[", f"{ids}[").replace("places[", f"{places}["))
+
+
+def edited_likeness(documents: DataFrame, part_bytes: int = PART_BYTES) -> DataFrame:
     """Each document against its edited text and against the next document by doc_id (the last one's next is the first).
 
-    Texts are dealt once, to ranges of doc_id; the first row of each range also
-    goes to the end of the range before it, so each row meets its next one in
-    one streaming pass. Per part only its least (id, text hash) reaches the driver.
+    Texts are dealt once, to ranges of (doc_id, place), a partition each, so rows
+    with one id are split as well; the first row of each range also goes to the end
+    of the range before it, so each row meets its next one in one streaming pass.
+    Per range only its limit and its first (doc_id, place) reach the driver.
     """
     spark = documents.sparkSession
-    docs = documents.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
-    ids = docs.select("doc_id")
-    n = ids.count()
-    parts = min(max(1, -(-n // rows_a_part)), MOST_PARTS)
-    cuts = []
-    if parts > 1:
-        # Bounds need only be even, not exact: every row finds its place by comparison with them.
-        step = [i / parts for i in range(1, parts)]
-        cuts = sorted(set(ids.agg(F.percentile_approx("doc_id", [float(x) for x in step], 10 * parts).alias("q")).first()["q"] or []))
-    bounds = F.split(F.lit(",".join(map(str, cuts))), ",").cast("array<long>") if cuts else F.lit(None).cast("array<long>")
-    spot = F.expr("aggregate(sequence(1, 40), named_struct('lo', 0, 'hi', size(bounds)), (s, i) -> if(s.lo >= s.hi, s, if(bounds[cast((s.lo + s.hi) div 2 as int)] <= doc_id, named_struct('lo', cast((s.lo + s.hi) div 2 as int) + 1, 'hi', s.hi), named_struct('lo', s.lo, 'hi', cast((s.lo + s.hi) div 2 as int)))), s -> s.lo)")
-    placed = docs.withColumn("bounds", bounds).withColumn("part", F.coalesce(spot, F.lit(0)).cast("int")).drop("bounds")
-    firsts = placed.groupBy("part").agg(F.min(F.struct(F.col("doc_id").isNotNull().alias("known"), "doc_id")).alias("f")).select("part", "f.doc_id").orderBy("part").collect()
+    id_ = F.col("doc_id").cast("long")
+    docs = replayable(documents).select(id_.alias("doc_id"), F.coalesce(id_, F.lit(-(1 << 63))).alias("id"), F.monotonically_increasing_id().alias("place"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
+    placed = docs.withColumn("part", _range_of(limits(docs.select("id", "place", (F.octet_length("text") + 1).alias("size")), part_bytes)))
+    firsts = placed.groupBy("part").agg(F.min(F.struct("id", "place")).alias("first")).select("part", "first.place").orderBy("part").collect()
     if not firsts:
-        return spark.createDataFrame([], "doc_id long, n_chars long, edited_sha256 string, fingerprint string, edited_fingerprint string, near_edited double, near_next double")
-    before = [(r["part"], r["doc_id"], firsts[i - 1]["part"]) for i, r in enumerate(firsts)]
-    at = spark.createDataFrame(before, "part int, doc_id long, to int")
-    # Of the rows that share a part's least id, the one with the least text leads.
-    lead = placed.alias("d").join(F.broadcast(at).alias("a"), F.col("d.part").eqNullSafe(F.col("a.part")) & F.col("d.doc_id").eqNullSafe(F.col("a.doc_id"))).groupBy("a.to", "d.doc_id").agg(F.min("d.text").alias("text"))
-    heads = lead.select("doc_id", "text", F.col("to").alias("part"), F.lit(True).alias("head"))
-    both = placed.withColumn("head", F.lit(False)).select("doc_id", "text", "part", "head").unionByName(heads)
-    dealt = both.repartition(max(len(firsts), 1), "part").sortWithinPartitions("part", "head", F.asc_nulls_first("doc_id"), "text")
-    return dealt.select("part", "head", "doc_id", "text").mapInArrow(_follow, "doc_id long, n_chars long, edited_sha256 string, fingerprint string, edited_fingerprint string, near_edited double, near_next double")
+        return spark.createDataFrame([], _RESULT)
+    to = spark.createDataFrame([(r["place"], firsts[i - 1]["part"]) for i, r in enumerate(firsts)], "place long, to int")
+    heads = placed.join(F.broadcast(to), "place").select("doc_id", "id", "place", "text", F.col("to").alias("part"), F.lit(True).alias("head"))
+    both = placed.select("doc_id", "id", "place", "text", "part", F.lit(False).alias("head")).unionByName(heads)
+    dealt = both.repartitionById(firsts[-1]["part"] + 1, F.col("part")).sortWithinPartitions("head", "id", "place")
+    return dealt.select("head", "doc_id", "text").mapInArrow(_follow, _RESULT)

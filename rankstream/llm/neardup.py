@@ -48,7 +48,6 @@ written to the shared folder first.
 
 from __future__ import annotations
 
-import re
 import zlib
 from dataclasses import dataclass
 
@@ -57,6 +56,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from rankstream.llm.common import replayable
 from rankstream.llm.textkernel import _powers, mix, shingles, slices, unique_by_row, words
 from rankstream.plans.stage import cut
 
@@ -161,12 +161,6 @@ class Sampler:
         return out, bits
 
 
-def replayable(documents: DataFrame) -> DataFrame:
-    """The table itself if its plan only scans, filters and projects; else a written copy, whose rows keep their places."""
-    nodes = {re.sub(r"^[\s:+-]*", "", x).split(" ")[0].split("[")[0] for x in documents._jdf.queryExecution().optimizedPlan().toString().splitlines()}
-    return documents if nodes <= {"Project", "Filter", "Relation", ""} else cut(documents, "documents")
-
-
 def _docs(documents: DataFrame) -> DataFrame:
     return documents.select(F.monotonically_increasing_id().alias("rid"), F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
 
