@@ -3,6 +3,12 @@
 Each stage takes (spark, docs, sf_dir) and returns the rows it keeps, with all
 columns of documents; the last returns the packed pieces of what is left. Every
 result is written as Parquet and reread, so a lost executor costs one stage.
+
+Nulls, empty texts, ties, repeated rows, empty tables and other columns are the
+operators' matter: a null text counts as empty in every stage; a null or repeated
+doc_id changes no decision but that rows labelled by id are learned from; repeated
+rows are one class, of which the first row stays; columns that documents have
+beside their own go through all stages but the last, whatever their names.
 """
 
 from __future__ import annotations
@@ -12,7 +18,7 @@ from pyspark.sql import DataFrame, SparkSession
 from rankstream.llm import decontaminate, neardup, packing, quality, toxicity
 from rankstream.llm.common import table
 from rankstream.plans.ship import ship
-from rankstream.plans.stage import cut
+from rankstream.plans.stage import settled
 
 
 def good_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -58,5 +64,5 @@ ORACLE_SQL = None
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     for name, stage in STAGES:
-        docs = cut(stage(spark, docs, sf_dir), name.replace(" ", "-"))
+        docs = settled(spark, lambda stage=stage, docs=docs: stage(spark, docs, sf_dir), name.replace(" ", "-"))
     return docs

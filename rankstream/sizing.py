@@ -316,10 +316,10 @@ def tree_term(b: int, leaves: int, policy: str = "lowest") -> float:
     """The certain rank error of that many leaves of weight 1 through b buffers; infinite if the policy cannot take them."""
     if policy == "onelevel":
         # Half of the buffers at a time, each time once.
-        if b % 2 or leaves > b * b // 4:
+        half = b // 2
+        if b % 2 or leaves > half * half:
             return math.inf
-        made = -(-leaves // (b // 2))
-        return 0.0 if leaves <= b else (leaves - made - 1) / 2 + b // 2
+        return 0.0 if leaves <= max(2, half) else (leaves - -(-leaves // half) - 1) / 2 + max(2, half)
     curve = tree_curve(b, policy)
     if leaves <= len(curve):
         return float(curve[leaves - 1])

@@ -134,3 +134,83 @@ def test_quantile_table_of_more_than_a_hundred_types(spark, tmp_path):
     rows = spark.range(101).select(F.concat(F.lit("t"), "id").alias("event_type"), F.col("id").cast("double").alias("value"))
     rows.coalesce(1).write.parquet(f"{tmp_path}/events.parquet")
     assert ALL["udtf_quantile_table"](spark, str(tmp_path)).count() == 101
+
+
+def test_tables_on_the_way_are_removed(spark):
+    from rankstream.plans import stage
+
+    before = list(stage._MADE)
+    out = stage.settled(spark, lambda: stage.cut(spark.range(5), "first").where("id > 1"), "second")
+    assert out.count() == 3 and len(stage._MADE) == len(before) + 1
+    stage.remove(spark, stage._MADE[len(before) :])
+    assert stage._MADE == before
+
+
+def test_extremes_hold_k_and_fail_seldom(spark):
+    """Over seeds the answer leaves its range no more often than delta says; each task holds k and a little more."""
+    s, k = sizing.tail_kl(0.05, 0.04, 0.05)
+    df = spark.range(20_000).select(F.col("id").alias("key"), F.pmod(F.xxhash64("id"), F.lit(1 << 40)).alias("v")).repartition(6).cache()
+    order = sorted(r["v"] for r in df.select("v").collect())
+    failed = 0
+    for seed in range(12):
+        r = extreme.tail_quantile(df, "v", "0.05", "0.04", 0.05, "key", "kl", seed).first()
+        assert r["held"] <= 6 * extreme.room(0.05, s) < 6 * s / 4 and r["kept"] == -(-r["sampled"] * 5 // 100)
+        failed += not 0.01 * 20_000 <= order.index(r["value"]) + 1 <= 0.09 * 20_000
+    assert failed <= 3
+
+
+def test_extremes_by_group_of_words_and_of_rows_drawn_again(spark):
+    df = spark.range(3000).select((F.col("id") % 3).alias("g"), F.format_string("w%05d", "id").alias("v"))
+    got = {r["g"]: r["value"] for r in extreme.tail_quantile(df, "v", "0.02", "0.015", 1e-4, by=["g"]).collect()}
+    assert got.keys() == {0, 1, 2} and all(v < "w00200" for v in got.values())
+    again = extreme.tail_quantile(df, "v", "0.98", "0.015", 1e-4, replacement=True).first()
+    assert again["value"] > "w02800"
+
+
+def test_positions_by_ranges(spark, sf_dir):
+    from rankstream.operators import positions
+
+    li = S.table(spark, sf_dir, "lineitem")
+    for c in ("l_extendedprice", "l_shipdate", "l_returnflag"):
+        counts = li.groupBy(F.col(c).alias("value")).agg(F.count("*").alias("c"))
+        rows, n = positions.owners(counts, lambda n: [1, n // 3, n], most=500)
+        values = sorted(r[c] for r in li.select(c).collect())
+        assert n == len(values)
+        got = {x: r["value"] for r in rows.collect() for x in (1, n // 3, n) if r["lo"] <= x <= r["hi"]}
+        assert got == {x: values[x - 1] for x in (1, n // 3, n)}
+
+
+def test_bounds_hold_for_very_many_partitions_and_fail_loudly_otherwise(spark):
+    df = spark.range(60_000, numPartitions=2600).select(F.pmod(F.xxhash64("id"), F.lit(1 << 30)).alias("v"))
+    assert K.partitions_bound(df) == 2600 and K.partitions_bound(df.groupBy("v").count()) >= 4
+    got = K.approx_quantiles(df, "v", ["0.25", "0.5"], "0.05")
+    assert all(r["ok"] for r in M.within(df, "v", got, "0.05").collect())
+    layout = sizing.Layout(3, 5, 50, 0.5, 0.05, 1e-4, 1)
+    with pytest.raises(Exception, match="levels of merging"):
+        K.finish(K.local_sketches(df, ["v"], layout), layout, ["0.5"], []).collect()
+
+
+def test_many_groups_in_bounded_memory(spark, monkeypatch):
+    monkeypatch.setattr(K, "HELD", 5000)
+    df = spark.range(40_000).select((F.col("id") % 4000).alias("g"), F.col("id").cast("double").alias("v")).repartition(2)
+    got = K.approx_quantiles(df, "v", ["0.5"], "0.05", by=["g"]).collect()
+    assert len(got) == 4000 and all(r["n"] == 10 for r in got)
+    assert all(abs(r["value"] - (16_000 + r["g"])) <= 4000 for r in got)
+
+
+def test_late_rows_are_counted(spark, sf_dir, tmp_path):
+    from rankstream.streaming import quantiles as Z
+
+    schema = "ts timestamp, v double"
+    for day in (1, 9, 2):
+        spark.sql(f"select timestamp '2024-01-0{day} 10:00:00' as ts, 1.0D as v").coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
+        q = S.sink_batch(Z.windowed_agg(S.stream_files(spark, str(tmp_path / "in"), schema), "ts", "v", "1 day"), lambda df, i: df.collect(), "append").option("checkpointLocation", str(tmp_path / "state")).trigger(availableNow=True).start()
+        q.awaitTermination()
+    assert Z.late_rows(q) == 1
+
+
+def test_comparisons_and_trees(spark, sf_dir):
+    layout = sizing.solve(0.1, 1e-4)
+    rows = M.tree_trace(S.table(spark, sf_dir, "lineitem"), "l_extendedprice", layout).collect()
+    assert all(r["parent"] == -1 or r["parent"] > r["node"] for r in rows)
+    assert M.collapse_weight_bound([(1, 2), (2, 3)]) == 5

@@ -1,9 +1,11 @@
 import math
 
+import numpy as np
 import pytest
 
 from rankstream import schedule
 from rankstream import sizing as S
+from rankstream.buffers import Sketch
 from rankstream.workloads import _T1, _T1_BK, _T2, LIMITS
 
 
@@ -78,3 +80,44 @@ def test_schedules():
     made = schedule.fit([(2_000.0, 700), (20_000.0, 1_400), (math.inf, 2_000)], 0.05, 1e-4)
     assert made and schedule.is_valid(made, 0.05, 1e-4)[0] and all(made.memory_at(n) <= e for n, e in ((2000, 700), (20000, 1400)))
     assert schedule.fit([(1000.0, 60), (math.inf, 200)], 0.05, 1e-4) is None
+
+
+def test_known_length_sizes_at_any_length():
+    """Memory grows with the logarithm of N, near the published sizes, and trees keep within eps N."""
+    from rankstream.workloads import _T1_KNOWN
+
+    for (e, d), known in zip(_T1, _T1_KNOWN, strict=True):
+        b, k, r, alpha = S.known_n_random(10**12, e, d)
+        assert known <= b * k / 1024 <= 1.12 * known + 0.005 and r > 1
+    sizes = [b * k for n in (10**6, 10**8, 10**9, 10**12) for b, k in [S.known_n_det(n, 0.1)]]
+    assert sizes == sorted(sizes) and sizes[-1] < 5 * sizes[0]
+    for n, e in ((10**9, 0.1), (10**9, 0.01), (3 * 10**8, 2e-4)):
+        b, k = S.known_n_det(n, e)
+        assert S.tree_term(b, -(-n // k)) <= e * n
+    for policy in ("pairwise", "onelevel"):
+        b, k = S.known_n_det(10**8, 0.05, policy)
+        assert S.tree_term(b, -(-(10**8) // k), policy) <= 0.05 * 10**8
+
+
+@pytest.mark.parametrize("policy", ["lowest", "pairwise", "onelevel"])
+def test_closed_forms_bound_the_kernels_trees(policy, monkeypatch):
+    monkeypatch.setattr(S, "tree_curve", lambda b, policy: np.zeros(0))
+    for b in (4, 6):
+        kernel = Sketch(b, 1, None, policy=policy)
+        for leaves in range(1, 300):
+            if S.tree_term(b, leaves, policy) == math.inf:
+                break
+            kernel.update(np.array([float(leaves * 7 % 101)]))
+            assert S.tree_term(b, leaves, policy) >= kernel.certificate() - 1e-9
+        assert leaves >= (b // 2) ** 2
+
+
+def test_simulated_layouts_leave_room_for_merging():
+    alone, merged = (S.solve(0.05, 1e-4, 1, "simulated", m) for m in (0, 4))
+    assert merged.elements > alone.elements
+    assert S.simulated_ok(merged.b, merged.k, merged.h, 0.05, 1e-4, h_merge=4) and not S.simulated_ok(alone.b, alone.k, alone.h, 0.05, 1e-4, h_merge=4)
+
+
+def test_schedule_near_known_lengths():
+    s = schedule.choose("near_known", 0.05, 1e-4)
+    assert schedule.is_valid(s, 0.05, 1e-4)[0]
