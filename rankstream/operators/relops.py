@@ -35,10 +35,17 @@ def merge_join(left: DataFrame, right: DataFrame, on, how: str = "inner") -> Dat
     return left.join(right.hint("merge"), on, how)
 
 
-def broadcast_join(left: DataFrame, right: DataFrame, on, how: str = "inner", most_rows: int = 1_000_000) -> DataFrame:
-    """Broadcasts ``right`` if it has at most ``most_rows`` rows, else leaves the choice to the optimiser."""
-    small = right.limit(most_rows + 1).count() <= most_rows
-    return left.join(F.broadcast(right) if small else right, on, how)
+def bytes_of(df: DataFrame, most_rows: int) -> int | None:
+    """Bytes of all values as text, or None if there are more rows than ``most_rows``: counted, not estimated."""
+    size = sum((F.coalesce(F.octet_length(F.to_json(F.struct(F.col(f"`{c}`")))), F.lit(0)) for c in df.columns), F.lit(0))
+    got = df.limit(most_rows + 1).agg(F.count("*").alias("n"), F.coalesce(F.sum(size), F.lit(0)).alias("bytes")).first()
+    return got["bytes"] if got["n"] <= most_rows else None
+
+
+def broadcast_join(left: DataFrame, right: DataFrame, on, how: str = "inner", most_rows: int = 1_000_000, most_bytes: int = 64 << 20) -> DataFrame:
+    """Broadcasts ``right`` if it has at most ``most_rows`` rows and ``most_bytes``, else leaves the choice to the optimiser."""
+    size = bytes_of(right, most_rows)
+    return left.join(F.broadcast(right) if size is not None and size <= most_bytes else right, on, how)
 
 
 def outer_join(left: DataFrame, right: DataFrame, on, how: str = "full") -> DataFrame:
@@ -53,16 +60,16 @@ def anti_join(left: DataFrame, right: DataFrame, on) -> DataFrame:
     return left.join(right, on, "left_anti")
 
 
-def cross_join(left: DataFrame, right: DataFrame, most_rows: int = 10_000) -> DataFrame:
+def cross_join(left: DataFrame, right: DataFrame, most_rows: int = 10_000, most_bytes: int = 64 << 20) -> DataFrame:
     """All pairs; refused unless one side is small, since the result is the product of both."""
-    if right.limit(most_rows + 1).count() > most_rows:
+    if (bytes_of(right, most_rows) or (0 if right.isEmpty() else most_bytes + 1)) > most_bytes:
         raise ValueError("the right side of a cross join must be small")
     return left.crossJoin(F.broadcast(right))
 
 
-def theta_join(left: DataFrame, right: DataFrame, condition: Column, most_rows: int = 100_000) -> DataFrame:
+def theta_join(left: DataFrame, right: DataFrame, condition: Column, most_rows: int = 100_000, most_bytes: int = 64 << 20) -> DataFrame:
     """An inequality join: nested loops over a right side of checked size."""
-    if right.limit(most_rows + 1).count() > most_rows:
+    if (bytes_of(right, most_rows) or (0 if right.isEmpty() else most_bytes + 1)) > most_bytes:
         raise ValueError("the right side of a nested-loop join must be small; bucket the condition instead")
     return left.join(F.broadcast(right), condition)
 

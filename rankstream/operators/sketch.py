@@ -233,7 +233,7 @@ def partitions_bound(df: DataFrame) -> int:
     plan = df._jdf.queryExecution().executedPlan().toString()
     if "Exchange" not in plan:
         return df.rdd.getNumPartitions()
-    stated = [int(x) for x in re.findall(r"(?:partitioning\([^\n]*?|passthrough[^\n]*?), (\d+)\)", plan)]
+    stated = [int(x) for x in re.findall(r"(?i)(?:partitioning|passthrough)\((?:[^\n]*, )?(\d+)\)", plan)]
     return 2 * max([int(df.sparkSession.conf.get("spark.sql.shuffle.partitions")), *stated])
 
 

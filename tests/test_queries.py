@@ -15,7 +15,7 @@ from rankstream.sources import tables as S
 ALL = workloads.QUERIES | relational_queries.QUERIES
 SQL = workloads.SQL | relational_queries.SQL
 #: One of each kind; the driver compares all of them.
-SAMPLE = ["table1", "table2", "unknown_n_lineitem_l_extendedprice", "arrival_organ_pipe", "parallel_uneven", "parallel_two_tiers", "grouped_user", "multi_column", "short_input_exact", "small_group_exact", "exact_quantiles_lineitem_l_discount", "exact_by_selection", "exact_by_passes", "weighted_quantile", "block_sample_r4", "variable_rate_sample", "collapse_odd", "collapse_mixed_even", "output_partial", "grid_lookup", "known_n_onelevel", "known_n_random", "reservoir_bottom_s", "tail_high", "tail_by_group", "histogram_10", "distributed_sort", "rollup_quantiles", "measure_total_weight", "stream_prefix_running", "sliding_quantiles", "udtf_sizing", "j9_asof_join", "j10_interval_join", "w1_ranking", "w4_moving_range", "a4_pivot", "f2_dates"]
+SAMPLE = ["table1", "table2", "unknown_n_lineitem_l_extendedprice", "arrival_organ_pipe", "parallel_uneven", "parallel_two_tiers", "grouped_user", "multi_column", "short_input_exact", "small_group_exact", "exact_quantiles_lineitem_l_discount", "exact_by_selection", "exact_by_passes", "weighted_quantile", "block_sample_r4", "variable_rate_sample", "collapse_odd", "collapse_mixed_even", "output_partial", "grid_lookup", "known_n_onelevel", "known_n_random", "reservoir_bottom_s", "tail_high", "tail_by_group", "histogram_10", "distributed_sort", "rollup_quantiles", "measure_total_weight", "stream_prefix_running", "sliding_quantiles", "udtf_sizing", "j9_asof_join", "j10_interval_join", "w1_ranking", "w4_moving_range", "a4_pivot", "f2_dates", "table1_memory", "table1_guaranteed", "space_curve", "memory_trace", "collapse_tree", "allocation_schedule", "schedule_objectives", "tail_report", "tail_example", "tail_held", "measure_certificates", "measure_sampling_profile", "measure_shipped", "measure_comparisons", "measure_memory_ratio", "measure_memory_by_p", "reservoir_memory", "selectivity", "stream_tumbling", "stream_sliding", "stream_sessions", "stream_tail", "stream_live_histogram", "stream_join_stream", "stream_windowed_agg", "window_sliding", "window_session", "window_session_quantiles", "udf_stored_sketch", "udtf_quantile_table", "t1_sort", "f6_json"]
 
 
 @pytest.fixture(scope="module")
@@ -183,6 +183,7 @@ def test_positions_by_ranges(spark, sf_dir):
 def test_bounds_hold_for_very_many_partitions_and_fail_loudly_otherwise(spark):
     df = spark.range(60_000, numPartitions=2600).select(F.pmod(F.xxhash64("id"), F.lit(1 << 30)).alias("v"))
     assert K.partitions_bound(df) == 2600 and K.partitions_bound(df.groupBy("v").count()) >= 4
+    assert K.partitions_bound(df.repartition(3000)) >= 3000 and K.partitions_bound(df.repartition(5000, "v")) >= 5000
     got = K.approx_quantiles(df, "v", ["0.25", "0.5"], "0.05")
     assert all(r["ok"] for r in M.within(df, "v", got, "0.05").collect())
     layout = sizing.Layout(3, 5, 50, 0.5, 0.05, 1e-4, 1)
@@ -214,3 +215,15 @@ def test_comparisons_and_trees(spark, sf_dir):
     rows = M.tree_trace(S.table(spark, sf_dir, "lineitem"), "l_extendedprice", layout).collect()
     assert all(r["parent"] == -1 or r["parent"] > r["node"] for r in rows)
     assert M.collapse_weight_bound([(1, 2), (2, 3)]) == 5
+
+
+def test_broadcasts_are_bounded_by_bytes(spark):
+    from rankstream.operators import relops as R
+
+    wide = spark.range(40).select("id", F.repeat(F.lit("x"), 1000).alias("w"))
+    assert 40_000 < R.bytes_of(wide, 100) < 45_000 and R.bytes_of(wide, 10) is None
+    text = lambda most: R.broadcast_join(spark.range(9), wide, "id", most_bytes=most)._jdf.queryExecution().analyzed().toString()
+    assert "broadcast" in text(1 << 20) and "broadcast" not in text(1 << 10)
+    with pytest.raises(ValueError):
+        R.cross_join(spark.range(3), wide, most_bytes=1 << 10)
+    assert R.cross_join(spark.range(3), wide.where("id < 0")).count() == 0
