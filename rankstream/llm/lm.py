@@ -19,9 +19,16 @@ along. Grams that make up ``SHARE`` of the training bytes are scored so beforeha
 and broadcast, which takes them off the shuffle and changes no score. ``build``
 makes a whole trie of small counts.
 
+Grams travel as blobs: a task sorts what it has gathered by partition and sends
+one row of packed numbers to each. The two bytes before the symbol decide the
+part; in scoring, a part that holds a large share of the training bytes gets
+several partitions (``salts``), each with all its training grams and some of the
+asked ones, so that no pair of bytes loads one task.
+
 Beside it stands a base score: the unigram model of white-space-separated words
-with add-one smoothing. The ``HEAD`` most frequent words are broadcast, which
-takes the hot words off the shuffle; all others are joined by shuffle.
+with add-one smoothing. Words that make up ``HEAD`` of all tokens are broadcast,
+which takes the hot words off the shuffle; all others are joined by shuffle. A
+word of more than ``LONG`` bytes goes by its first bytes and its SHA-256.
 
 Nulls: a null text counts as empty (one end token, one boundary symbol); a null
 doc_id is scored, not held out, and learned from. Repeated rows are rows. An
@@ -31,29 +38,34 @@ equal share. Other columns are ignored.
 
 from __future__ import annotations
 
+import hashlib
 import math
 from collections import Counter
 from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from rankstream.llm.common import fold
-from rankstream.llm.textkernel import LOWER, slices
+from rankstream.llm.common import fold, replayable
+from rankstream.llm.textkernel import LOWER, mix, slices
 from rankstream.plans.stage import cut
 
 U = np.uint64
 ORDER = 5
 #: What is broadcast; it has no influence on scores.
 SHARE = 2.0**-21
-HEAD = 100_000
+HEAD = 2.0**-20
+LONG = 64
 SYMBOLS = 257
 CODE = 9
 FOLDS, HELD = 7, 2
+#: A sorted key is a gram and, in the lowest bits, the row of a piece of so many rows.
+ROW_BITS = 10
+ROUTES = 1 << 2 * CODE
 #: Distinct words or grams that a task gathers before it hands them on.
-GATHER = 400_000
+GATHER = 1 << 18
 END = b""
 
 
@@ -72,26 +84,80 @@ def _places(first: np.ndarray, offsets: np.ndarray) -> np.ndarray:
     return np.arange(begin[-1]) - np.repeat(begin[:-1] - first, size)
 
 
-def _grams(order: int):
+def _pieces(column: pa.Array, order: int):
+    """(first row, rows, row of each place, gram of each place) of runs of about a megabyte and 2 ** ROW_BITS rows at most."""
+    most = 1 << ROW_BITS
+    for start, data, offsets in slices(column, 1 << 20):
+        for a in range(0, len(offsets) - 1, most):
+            cut_ = offsets[a : a + most + 1]
+            codes, first = _layout(data[cut_[0] : cut_[-1]], cut_ - cut_[0], order)
+            at = _places(first, cut_)
+            gram = codes[at].copy()
+            for j in range(1, order + 1):
+                gram |= codes[at - j] << (CODE * j)
+            yield start + a, len(cut_) - 1, np.repeat(np.arange(len(cut_) - 1), np.diff(cut_) + 1), gram
+
+
+def _runs(keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Distinct values of sorted keys, and how often each stands there."""
+    begin = np.flatnonzero(np.append(True, keys[1:] != keys[:-1])) if len(keys) else np.zeros(0, np.int64)
+    return keys[begin], np.diff(np.append(begin, len(keys)))
+
+
+def _summed(keys: np.ndarray, values: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Distinct keys in order, and the sums of their values."""
+    by = np.argsort(keys, kind="stable")
+    k, n = _runs(keys[by])
+    return k, np.add.reduceat(values[by], np.cumsum(n) - n) if len(k) else values[:0]
+
+
+def part_of(parts: int) -> np.ndarray:
+    """The part of each route, by hash."""
+    return (mix(np.arange(ROUTES, dtype=U)) % U(parts)).astype(np.int32)
+
+
+def _packed(partition: np.ndarray, side: int, *columns: np.ndarray | None) -> pa.RecordBatch:
+    """One row (partition, side, blob ...) for each partition; no column is an empty blob."""
+    by = np.argsort(partition, kind="stable")
+    to, n = _runs(partition[by])
+    ends = np.cumsum(n)
+    blobs = []
+    for c in columns:
+        c = by[:0] if c is None else c[by]
+        blobs.append(pa.array([c[a:b].tobytes() for a, b in zip(ends - n, ends, strict=True)], pa.binary()))
+    names = ["partition", "side", *"abc"[: len(columns)]]
+    return pa.RecordBatch.from_arrays([pa.array(to, pa.int32()), pa.array(np.full(len(to), side, np.int32)), *blobs], names=names)
+
+
+def _ints(blob) -> np.ndarray:
+    return np.frombuffer(blob, np.int64)
+
+
+def _blobs(batch: pa.RecordBatch, *columns: int):
+    """Row by row the bytes of some columns, not copied."""
+    for i in range(batch.num_rows):
+        yield tuple(batch.column(c)[i].as_buffer() for c in columns)
+
+
+_COUNTED = "partition int, side int, a binary, b binary"
+
+
+def _grams(order: int, parts: int):
+    """text -> ``_COUNTED``: grams (a) and their counts (b) by part."""
+
     def run(batches):
-        keys, counts, held = [], [], 0
+        of, keys, counts, held = part_of(parts), [], [], 0
 
         def merged():
-            k, inverse = np.unique(np.concatenate(keys), return_inverse=True)
-            return k, np.bincount(inverse, np.concatenate(counts)).astype(np.int64)
+            return _summed(np.concatenate(keys), np.concatenate(counts))
 
-        def rows():
-            k, n = merged()
-            return pa.RecordBatch.from_arrays([pa.array(k), pa.array(n)], names=["gram", "n"])
+        def rows(k, n):
+            return _packed(of[_route(k)], 0, k, n)
 
         for batch in batches:
-            for _, data, offsets in slices(batch.column(0)):
-                codes, first = _layout(data, offsets, order)
-                at = _places(first, offsets)
-                gram = codes[at].copy()
-                for j in range(1, order + 1):
-                    gram |= codes[at - j] << (CODE * j)
-                k, n = np.unique(gram, return_counts=True)
+            for _, _, _, gram in _pieces(batch.column(0), order):
+                gram.sort()
+                k, n = _runs(gram)
                 keys.append(k)
                 counts.append(n)
                 held += len(k)
@@ -99,14 +165,32 @@ def _grams(order: int):
                     k, n = merged()
                     keys, counts, held = [k], [n], len(k)
                     if held > 2 * GATHER:
-                        yield rows()
+                        yield rows(k, n)
                         keys, counts, held = [], [], 0
         if keys:
-            yield rows()
+            yield rows(*merged())
 
     return run
 
 
+def _merge(batches):
+    """``_COUNTED`` rows of one part -> (part, n, gram, times): each gram once, in blobs."""
+    part, keys, counts, held, floor = None, [], [], 0, 4 * GATHER
+    for batch in batches:
+        for to, (a, b) in zip(batch.column(0).to_pylist(), _blobs(batch, 2, 3), strict=True):
+            part = to
+            keys.append(_ints(a))
+            counts.append(_ints(b))
+            held += len(keys[-1])
+            if held > floor:
+                k, n = _summed(np.concatenate(keys), np.concatenate(counts))
+                keys, counts, held, floor = [k], [n], len(k), max(4 * GATHER, 2 * len(k))
+    if keys:
+        k, n = _summed(np.concatenate(keys), np.concatenate(counts))
+        cuts = range(0, len(k), GATHER)
+        yield pa.RecordBatch.from_arrays([pa.array([part] * len(cuts), pa.int32()), pa.array([int(n[i : i + GATHER].sum()) for i in cuts], pa.int64()), pa.array([k[i : i + GATHER].tobytes() for i in cuts], pa.binary()), pa.array([n[i : i + GATHER].tobytes() for i in cuts], pa.binary())], names=["part", "n", "gram", "times"])
+
+
 @dataclass
 class Trie:
     """``child[context, code]`` extends a context backwards (0: unknown); ``logp[context, code]`` is log10 P. Codes are dense; the last stands for unseen symbols."""
@@ -146,24 +230,16 @@ class Head:
     def split(self, column: pa.Array) -> tuple[np.ndarray, list[tuple[np.ndarray, np.ndarray, np.ndarray]]]:
         """Sums over places whose gram is known here, and (row, gram, times) of all others."""
         out, rest = np.zeros(len(column)), []
-        for start, data, offsets in slices(column, 1 << 20):
-            codes, first = _layout(data, offsets, self.order)
-            at = _places(first, offsets)
-            gram = codes[at].copy()
-            for j in range(1, self.order + 1):
-                gram |= codes[at - j] << (CODE * j)
-            row = np.repeat(np.arange(len(offsets) - 1), np.diff(offsets) + 1)
-            distinct, inverse = np.unique(gram, return_inverse=True)
-            place, known = _find(self.gram, distinct)
-            logp = np.append(self.logp, 0.0)[np.where(known, place, len(self.gram))]
-            out[start : start + len(offsets) - 1] = np.bincount(row, logp[inverse], len(offsets) - 1)
-            left = np.flatnonzero(~known[inverse])
-            order = np.lexsort((gram[left], row[left]))
-            row, gram = row[left][order], gram[left][order]
-            new = np.ones(len(row), bool)
-            new[1:] = (row[1:] != row[:-1]) | (gram[1:] != gram[:-1])
-            begin = np.flatnonzero(new)
-            rest.append((start + row[begin], gram[begin], np.diff(np.append(begin, len(row)))))
+        for start, rows, row, gram in _pieces(column, self.order):
+            key = (gram.view(U) << U(ROW_BITS)) | row.astype(U)
+            key.sort()
+            key, times = _runs(key)
+            gram, row = (key >> U(ROW_BITS)).view(np.int64), (key & U((1 << ROW_BITS) - 1)).astype(np.int64)
+            place, known = _find(self.gram, gram)
+            if len(self.gram):
+                out[start : start + rows] = np.bincount(row, np.where(known, self.logp[place] * times, 0.0), rows)
+            left = np.flatnonzero(~known)
+            rest.append((start + row[left], gram[left], times[left]))
         return out, rest
 
 
@@ -176,7 +252,7 @@ def _find(table: np.ndarray, x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
 
 
 class Tail:
-    """The model of all contexts that end in the same two symbols, from their grams and the counts of contexts of up to one symbol."""
+    """The model of all contexts that end in some pairs of symbols, from all their grams (distinct) and the counts of contexts of up to one symbol."""
 
     def __init__(self, low: list[tuple[np.ndarray, np.ndarray]], gram: np.ndarray, n: np.ndarray, order: int):
         self.order, self.levels = order, []
@@ -272,105 +348,159 @@ def build(levels: list[dict[int, dict[int, int]]]) -> Trie:
 
 @dataclass
 class Model:
-    """``head`` knows the hot grams, ``low`` all (key, n) of contexts of no and one symbol, ``grams`` (gram, n) everything."""
+    """``head`` knows the hot grams, ``low`` all (key, n) of contexts of no and one symbol, ``grams`` (part, n, gram, times) everything."""
 
     head: Head
     low: list[tuple[np.ndarray, np.ndarray]]
     grams: DataFrame
+    parts: int
+
+
+def _pairs(batches):
+    """Blobs of grams -> (key, n) of contexts of one symbol."""
+    for batch in batches:
+        for a, b in _blobs(batch, 0, 1):
+            k, n = _summed(_ints(a) & (ROUTES - 1), _ints(b))
+            yield pa.RecordBatch.from_arrays([pa.array(k), pa.array(n)], names=["key", "n"])
+
+
+def _hot(sent, order, floor):
+    """Rows (part, gram, times) of one part -> (gram, log10 P) of the grams that were seen ``floor`` times."""
+
+    def run(batches):
+        rows = [(_ints(a), _ints(b)) for batch in batches for a, b in _blobs(batch, 1, 2)]
+        if rows:
+            gram, n = (np.concatenate(c) for c in zip(*rows, strict=True))
+            asked = gram[n >= floor]
+            yield pa.RecordBatch.from_arrays([pa.array(asked), pa.array(Tail(sent.value, gram, n, order).logp(asked))], names=["gram", "logp"])
+
+    return run
 
 
 def train(training: DataFrame, order: int = ORDER, share: float = SHARE) -> Model:
     """The model of the texts in column ``text``; counts are summed over all of them by shuffle."""
-    parts = training.select(F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text")).mapInArrow(_grams(order), "gram long, n long")
-    grams = cut(parts.groupBy("gram").agg(F.sum("n").alias("n")), "grams")
-    total = grams.agg(F.sum("n").alias("n")).first()["n"] or 0
+    if CODE * (order + 1) + ROW_BITS > 64:
+        raise ValueError("contexts of more than 5 symbols do not fit a key")
+    spark = training.sparkSession
+    parts = min(int(spark.conf.get("spark.sql.shuffle.partitions")), ROUTES)
+    counted = training.select(F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text")).mapInArrow(_grams(order, parts), _COUNTED)
+    grams = cut(counted.repartitionById(parts, F.col("partition")).mapInArrow(_merge, "part int, n long, gram binary, times binary"), "grams")
     # At most 257 x 257 rows.
-    pair = F.col("gram").bitwiseAND(F.lit((1 << 2 * CODE) - 1))
-    rows = grams.groupBy(pair.alias("key")).agg(F.sum("n").alias("n")).orderBy("key").toArrow()
+    rows = grams.select("gram", "times").mapInArrow(_pairs, "key long, n long").groupBy("key").agg(F.sum("n").alias("n")).orderBy("key").toArrow()
     key, n = (rows.column(i).to_numpy().astype(np.int64) for i in range(2))
-    one, inverse = np.unique(key & ((1 << CODE) - 1), return_inverse=True)
-    model = Model(Head(key[:0], np.zeros(0), order), [(one, np.bincount(inverse, n, len(one))), (key, n)][: order + 1], grams)
+    model = Model(Head(key[:0], np.zeros(0), order), [_summed(key & ((1 << CODE) - 1), n), (key, n)][: order + 1], grams, parts)
     # At most 1 / share grams pass.
-    hot = grams.where(F.col("n") >= share * total).select(_route_of("gram").alias("route"), F.lit(1).alias("side"), F.col("gram").alias("rid"), "gram", F.lit(1).cast("long").alias("n"))
-    got = summed(hot, model).toArrow()
-    gram, logp = got.column(0).to_numpy().astype(np.int64), got.column(1).to_numpy().astype(float)
-    by = np.argsort(gram)
-    model.head = Head(gram[by], logp[by], order)
+    whole = grams.select("part", "gram", "times").repartitionById(parts, F.col("part"))
+    got = whole.mapInArrow(_hot(spark.sparkContext.broadcast(model.low), order, max(share * n.sum(), 1)), "gram long, logp double").orderBy("gram").toArrow()
+    model.head = Head(got.column(0).to_numpy().astype(np.int64), got.column(1).to_numpy().astype(float), order)
     return model
 
 
-_ROUTED = "route long, side int, rid long, gram long, n long"
-
-
 def _route(gram):
     """The two symbols before the coded one."""
-    return (gram >> CODE) & ((1 << 2 * CODE) - 1)
+    return (gram >> CODE) & (ROUTES - 1)
+
+
+_ASKED = "partition int, side int, a binary, b binary, c binary"
 
 
-def _rest(sent):
-    """(rid, text) -> grams of the places that the head doesn't know, as ``_ROUTED``."""
+def _ask(sent, of, first, salts):
+    """(rid, text) -> ``_ASKED``: of places that the head doesn't know rid, gram and times (side 1), of all rows rid and what the head sums up (side 2)."""
 
     def run(batches):
-        model = sent.value[0]
+        model, held, kept, turn = sent.value, [], 0, 0
+
+        def rows():
+            rid, gram, times = (np.concatenate(c) for c in zip(*held, strict=True))
+            part = of[_route(gram)]
+            return _packed(first[part] + (mix(rid.view(U) + U(turn)) % salts[part].astype(U)).astype(np.int32), 1, rid, gram, times)
+
         for batch in batches:
-            rids = batch.column(0).to_numpy(zero_copy_only=False)
-            for row, gram, times in model.split(batch.column(1))[1]:
-                yield pa.RecordBatch.from_arrays([pa.array(_route(gram)), pa.array(np.ones(len(row), np.int32)), pa.array(rids[row]), pa.array(gram), pa.array(times.astype(np.int64))], names=["route", "side", "rid", "gram", "n"])
+            rids = batch.column(0).to_numpy(zero_copy_only=False).astype(np.int64)
+            sums, rest = model.split(batch.column(1))
+            yield _packed((mix(rids.view(U)) % U(first[-1] + salts[-1])).astype(np.int32), 2, rids, sums, None)
+            for row, gram, times in rest:
+                held.append((rids[row], gram, times))
+                kept += len(row)
+                if kept > 2 * GATHER:
+                    yield rows()
+                    held, kept, turn = [], 0, turn + 1
+        if kept:
+            yield rows()
 
     return run
 
 
-def _tail(sent, order):
-    """``_ROUTED`` sorted by route and side, training grams (side 0) first -> (rid, part)."""
+def _tail(sent, order, parts):
+    """``_ASKED`` rows of one partition, training grams (side 0) first -> sums (b) by rid (a), by hash of the rid."""
 
     def run(batches):
-        route, grams, counts, tail = None, [], [], None
+        known, tail, rids, sums, held = [], None, [], [], 0
+
+        def rows():
+            rid, part = _summed(np.concatenate(rids), np.concatenate(sums))
+            return _packed((mix(rid.view(U)) % U(parts)).astype(np.int32), 0, rid, part)
+
         for batch in batches:
-            routes, side, rids, gram, n = (batch.column(i).to_numpy(zero_copy_only=False) for i in range(5))
-            begin = np.flatnonzero(np.append(True, (routes[1:] != routes[:-1]) | (side[1:] != side[:-1]))) if len(routes) else []
-            which, parts = [], []
-            for a, b in zip(begin, [*begin[1:], len(routes)], strict=True):
-                if routes[a] != route:
-                    route, grams, counts, tail = routes[a], [], [], None
-                if side[a] == 0:
-                    grams.append(gram[a:b])
-                    counts.append(n[a:b])
+            for side, (a, b, c) in zip(batch.column(1).to_pylist(), _blobs(batch, 2, 3, 4), strict=True):
+                if not side:
+                    known.append((_ints(b), _ints(c)))
                     continue
-                if tail is None:
-                    none = np.zeros(0, np.int64)
-                    tail = Tail(sent.value, np.concatenate([*grams, none]), np.concatenate([*counts, none]), order)
-                    grams, counts = [], []
-                which.append(rids[a:b])
-                parts.append(tail.logp(gram[a:b]) * n[a:b])
-            if which:
-                ids, inverse = np.unique(np.concatenate(which), return_inverse=True)
-                yield pa.RecordBatch.from_arrays([pa.array(ids), pa.array(np.bincount(inverse, np.concatenate(parts)))], names=["rid", "part"])
+                if side == 1:
+                    if tail is None:
+                        tail = Tail(sent.value, *(np.concatenate([*x, np.zeros(0, np.int64)]) for x in (zip(*known, strict=True) if known else ([], []))), order)
+                        known = []
+                    distinct, inverse = np.unique(_ints(b), return_inverse=True)
+                    rids.append(_ints(a))
+                    sums.append(tail.logp(distinct)[inverse] * _ints(c))
+                else:
+                    rids.append(_ints(a))
+                    sums.append(np.frombuffer(b))
+                held += len(rids[-1])
+                if held > 4 * GATHER:
+                    yield rows()
+                    rids, sums, held = [], [], 0
+        if held:
+            yield rows()
 
     return run
 
 
-def _route_of(gram: str) -> Column:
-    return F.shiftright(gram, CODE).bitwiseAND(F.lit((1 << 2 * CODE) - 1))
-
-
-def summed(asked: DataFrame, model: Model) -> DataFrame:
-    """(rid, part) of rows like ``_ROUTED``: the sum of n log10 P."""
-    spark = asked.sparkSession
-    known = model.grams.select(_route_of("gram").alias("route"), F.lit(0).alias("side"), F.lit(0).cast("long").alias("rid"), "gram", "n")
-    parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
-    met = known.unionAll(asked).repartition(parts, "route").sortWithinPartitions("route", "side")
-    return met.mapInArrow(_tail(spark.sparkContext.broadcast(model.low), model.head.order), "rid long, part double")
-
-
-def rest_scores(docs: DataFrame, model: Model, sent) -> DataFrame:
-    """(rid, rest) of the places of (rid, text) that the head doesn't know."""
-    asked = docs.select("rid", F.coalesce("text", F.lit("")).alias("text")).mapInArrow(_rest(sent), _ROUTED)
-    return summed(asked, model).groupBy("rid").agg(F.sum("part").alias("rest"))
+def _add(batches):
+    """``_COUNTED`` rows of one partition -> (rid, score)."""
+    rids, sums, floor = [np.zeros(0, np.int64)], [np.zeros(0)], 4 * GATHER
+    for batch in batches:
+        for a, b in _blobs(batch, 2, 3):
+            rids.append(_ints(a))
+            sums.append(np.frombuffer(b))
+        if sum(map(len, rids)) > floor:
+            rid, part = _summed(np.concatenate(rids), np.concatenate(sums))
+            rids, sums, floor = [rid], [part], max(4 * GATHER, 2 * len(rid))
+    rid, part = _summed(np.concatenate(rids), np.concatenate(sums))
+    for i in range(0, len(rid), GATHER):
+        yield pa.RecordBatch.from_arrays([pa.array(rid[i : i + GATHER]), pa.array(part[i : i + GATHER])], names=["rid", "score"])
+
+
+def text_scores(docs: DataFrame, model: Model) -> DataFrame:
+    """(rid, score) of (rid, text): log10 P of each text."""
+    spark = docs.sparkSession
+    share = {r["part"]: r["n"] for r in model.grams.groupBy("part").agg(F.sum("n").alias("n")).collect()}
+    total = max(sum(share.values()), 1)
+    salts = np.array([max(1, -(-share.get(p, 0) * model.parts // total)) for p in range(model.parts)], np.int32)
+    first = (np.cumsum(salts) - salts).astype(np.int32)
+    # A row for each of at most 2 ** 18 parts.
+    plan = spark.createDataFrame([(p, int(a), int(a + n - 1)) for p, (a, n) in enumerate(zip(first, salts, strict=True))], "part int, first int, last int")
+    none = F.lit(b"")
+    known = model.grams.join(F.broadcast(plan), "part").select(F.explode(F.sequence("first", "last")).alias("partition"), F.lit(0).alias("side"), none.alias("a"), F.col("gram").alias("b"), F.col("times").alias("c"))
+    asked = docs.select("rid", F.coalesce("text", F.lit("")).alias("text")).mapInArrow(_ask(spark.sparkContext.broadcast(model.head), part_of(model.parts), first, salts), _ASKED)
+    met = known.unionByName(asked).repartitionById(int(salts.sum()), F.col("partition")).sortWithinPartitions("side")
+    sums = met.mapInArrow(_tail(spark.sparkContext.broadcast(model.low), model.head.order, model.parts), _COUNTED)
+    return sums.repartitionById(model.parts, F.col("partition")).mapInArrow(_add, "rid long, score double")
 
 
 def tokens(text: str | None) -> list[bytes]:
     """Lower-cased (A-Z) words between ASCII white space; the end token is not among them."""
-    return (text or "").encode().lower().split()
+    return [w if len(w) <= LONG else w[: LONG - 32] + hashlib.sha256(w).digest() for w in (text or "").encode().lower().split()]
 
 
 def _word_counts(batches):
@@ -396,17 +526,15 @@ def word_counts(training: DataFrame) -> DataFrame:
     return parts.groupBy("word").agg(F.sum("n").alias("n"))
 
 
-_SCHEMA = "rid long, doc_id long, held_out boolean, n_tokens long, known long, part double, score double, words array<binary>, times array<int>"
+_SCHEMA = "rid long, doc_id long, held_out boolean, n_tokens long, known long, part double, words array<binary>, times array<int>"
 
 
 def _score(sent):
     def run(batches):
-        model, head = sent.value
-        logs = {w: math.log10(n + 1) for w, n in head.items()}
+        logs = {w: math.log10(n + 1) for w, n in sent.value.items()}
         for batch in batches:
             for at in range(0, batch.num_rows, 512):
                 piece = batch.slice(at, 512)
-                score = model.split(piece.column(3))[0]
                 n_tokens, known, part, words, times = [], [], [], [], []
                 for text in piece.column(3).to_pylist():
                     found = tokens(text)
@@ -426,33 +554,30 @@ def _score(sent):
                     part.append(total)
                     words.append(rare)
                     times.append(often)
-                yield pa.RecordBatch.from_arrays([piece.column(0), piece.column(1), piece.column(2), pa.array(n_tokens, pa.int64()), pa.array(known, pa.int64()), pa.array(part, pa.float64()), pa.array(score), pa.array(words, pa.list_(pa.binary())), pa.array(times, pa.list_(pa.int32()))], names=["rid", "doc_id", "held_out", "n_tokens", "known", "part", "score", "words", "times"])
+                yield pa.RecordBatch.from_arrays([piece.column(0), piece.column(1), piece.column(2), pa.array(n_tokens, pa.int64()), pa.array(known, pa.int64()), pa.array(part, pa.float64()), pa.array(words, pa.list_(pa.binary())), pa.array(times, pa.list_(pa.int32()))], names=["rid", "doc_id", "held_out", "n_tokens", "known", "part", "words", "times"])
 
     return run
 
 
-def score(documents: DataFrame, folds: int = FOLDS, held: int = HELD, order: int = ORDER, share: float = SHARE, head: int = HEAD) -> DataFrame:
+def score(documents: DataFrame, folds: int = FOLDS, held: int = HELD, order: int = ORDER, share: float = SHARE, head: float = HEAD) -> DataFrame:
     """(doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score) of every row, learned from those not held out."""
-    spark = documents.sparkSession
+    spark, documents = documents.sparkSession, replayable(documents)
     docs = documents.select(F.monotonically_increasing_id().alias("rid"), F.col("doc_id").cast("long").alias("doc_id"), (fold(F.col("doc_id"), folds) == held).alias("held_out"), F.col("text").cast("string").alias("text"))
     training = docs.where("not held_out").select("text")
     counts = cut(word_counts(training), "words")
     sums = counts.agg(F.coalesce(F.sum("n"), F.lit(0)).alias("n"), F.count("*").alias("v")).first()
-    top = {bytes(r["word"]): r["n"] for r in counts.orderBy(F.desc("n"), "word").limit(head).collect()}
-    floor = min(top.values()) if len(top) == head else None
+    floor = max(head * sums["n"], 1)
+    # At most 1 / head words pass, each of LONG bytes at most.
+    top = {bytes(r["word"]): r["n"] for r in counts.where(F.col("n") >= floor).collect()}
     model = train(training, order, share)
-    sent = spark.sparkContext.broadcast((model.head, top))
-    rows = cut(docs.mapInArrow(_score(sent), _SCHEMA), "scored")
-    out = rows.select("rid", "doc_id", "held_out", "n_tokens", "known", "part", "score")
-    if floor is not None:
-        rare = rows.select("rid", F.explode(F.arrays_zip("words", "times")).alias("z")).select("rid", F.col("z.words").alias("word"), F.col("z.times").alias("times"))
-        # Words of the head never meet this join, so no key in it is hot.
-        met = rare.join(counts.where(F.col("n") <= floor), "word")
-        more = met.groupBy("rid").agg(F.sum("times").alias("more_known"), F.sum(F.col("times") * F.log10(F.col("n") + 1)).alias("more_part"))
-        out = out.join(more, "rid", "left")
-    else:
-        out = out.withColumn("more_known", F.lit(0)).withColumn("more_part", F.lit(0.0))
-    out = out.join(rest_scores(docs.select("rid", "text"), model, sent), "rid", "left").withColumn("score", F.col("score") + F.coalesce("rest", F.lit(0.0)))
+    rows = cut(docs.mapInArrow(_score(spark.sparkContext.broadcast(top)), _SCHEMA), "scored")
+    out = rows.select("rid", "doc_id", "held_out", "n_tokens", "known", "part")
+    rare = rows.select("rid", F.explode(F.arrays_zip("words", "times")).alias("z")).select("rid", F.col("z.words").alias("word"), F.col("z.times").alias("times"))
+    # Words of the head never meet this join, so no key in it is hot.
+    met = rare.join(counts.where(F.col("n") < floor), "word")
+    more = met.groupBy("rid").agg(F.sum("times").alias("more_known"), F.sum(F.col("times") * F.log10(F.col("n") + 1)).alias("more_part"))
+    out = out.join(more, "rid", "left")
+    out = out.join(text_scores(docs.select("rid", "text"), model), "rid")
     n, v = int(sums["n"]), int(sums["v"])
     base = F.col("part") + F.coalesce("more_part", F.lit(0.0)) - F.col("n_tokens") * F.lit(math.log10(n + v + 1))
     return out.select("doc_id", "held_out", "n_tokens", (F.col("known") + F.coalesce("more_known", F.lit(0))).cast("long").alias("n_known"), F.lit(n).cast("long").alias("train_tokens"), base.alias("base_score"), "score")
