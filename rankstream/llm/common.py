@@ -38,6 +38,11 @@ def labelled_sample(labels: DataFrame, column: str, parts: int, held: int, bound
 
 
 def training_texts(documents: DataFrame, labels: DataFrame, column: str, parts: int, held: int, bound: int) -> DataFrame:
-    """(label, text) of the sampled documents. The ids are few by the bound, so they are broadcast."""
+    """(doc_id, label, text) of the sampled documents, one text for each id: at most ``bound`` rows.
+
+    The ids are few by the bound, so they are broadcast; of rows that share an id
+    the one with the least hash of its text counts.
+    """
     ids = labelled_sample(labels, column, parts, held, bound)
-    return documents.select("doc_id", F.coalesce("text", F.lit("")).alias("text")).join(F.broadcast(ids), "doc_id").select("doc_id", "label", "text")
+    rows = documents.select("doc_id", F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text")).join(F.broadcast(ids), "doc_id")
+    return rows.groupBy("doc_id", "label").agg(F.min_by("text", F.struct(F.xxhash64("text"), "text")).alias("text"))

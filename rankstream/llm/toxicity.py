@@ -1,20 +1,23 @@
 """Toxicity: a weighted finite-state grammar over matched clauses.
 
-A learned lexicon turns words into classes: insults (whole words or stems,
-weighted by log-odds) beside fixed lists of threats, targets, negations and
-reporting verbs. Three sequential transducers rewrite a clause's classes and
-carry factors: one for reported speech (what follows a reporting verb counts
-less), one for negation (what stands within three words after a negation counts
-less), one for targets (a threat counts in full only near a target, an insult
-somewhat more). They are composed once into one machine. A clause that holds a
+A first transducer (``Matcher``) reads words and writes classes with weights: it
+holds patterns of one or more words, learned insults (words, pairs of words and
+stems, weighted by log-odds), fixed threats (verbs, and phrases that outweigh
+them), targets, negations and reporting verbs, and writes the heaviest pattern
+that ends at a word. Three more rewrite the classes and carry factors: one for
+reported speech (what follows a reporting verb counts less), one for negation
+(what stands within three words after a negation counts less), one for targets (a
+threat counts in full only near a target, an insult somewhat more). They are
+composed once into one machine, which the first one feeds. A clause that holds a
 match runs through it; its weight is the sum of its matches' weights times
 their factors. A document's score is the logistic of its clauses' weights,
 calibrated on the training rows.
 
-The lexicon is learned on at most ``SAMPLE`` labelled documents (a documented
-bound) by sequential covering: the word or stem that covers most toxic
-documents not covered yet, with hardly any clean ones, comes next; words that
-mark a fair share of toxic documents by themselves are added.
+The patterns are learned on at most ``SAMPLE`` labelled documents (a documented
+bound; rows that share an id share its place in it) by sequential covering: the
+word, stem or pair that covers most toxic documents not covered yet, with hardly
+any clean ones, comes next, single words first; words that mark a fair share of
+toxic documents by themselves are added.
 
 Nulls: a null text counts as empty and gets the score of no match; a null
 doc_id is scored, not held out and never learned from. Repeated rows are scored
@@ -41,9 +44,11 @@ SAMPLE = 8192
 CUT = 0.7
 FOLDS, HELD = 3, 1
 STEMS = (4, 5, 6)
+PAIR = 99
 THREAT_WEIGHT = 3.0
 # Word lists of the grammar.
 THREATS = ["kill", "murder", "hurt", "strangle", "shoot", "stab", "töten", "umbringen", "tuer", "frapper", "matar", "golpear"]
+PHRASES = {"will kill": 5.0, "kill you": 5.0, "hurt you": 5.0, "hunt you down": 5.0, "beat you up": 4.0, "bring dich um": 5.0, "te voy a matar": 5.0, "vais te tuer": 5.0, "vas a morir": 5.0, "wirst sterben": 5.0, "vas mourir": 5.0, "deserve to die": 5.0}
 TARGETS = ["you", "your", "he", "she", "they", "them", "him", "her", "du", "dich", "ihr", "tu", "te", "vous", "usted", "ustedes"]
 NEGATIONS = ["not", "never", "nobody", "isn", "aren", "wasn", "nicht", "kein", "niemals", "jamais", "nunca"]
 REPORTS = ["said", "says", "wrote", "quoted", "claimed", "sagte", "schrieb", "écrivit", "dijo", "escribió"]
@@ -107,9 +112,43 @@ def grammar() -> Transducer:
     return _scope(REPORT, 0.7, 0).compose(_scope(NEGATION, 0.7, 3)).compose(_targeting())
 
 
+class Matcher:
+    """A transducer from words to (class, weight), over patterns of one or more words.
+
+    Reading a word moves to the longest beginning of a pattern that the last words
+    are, and writes the heaviest pattern that ends there.
+    """
+
+    def __init__(self, patterns: dict[tuple[bytes, ...], tuple[str, float]]):
+        self.arcs: list[dict[bytes, int]] = [{}]
+        self.out: list[tuple[str, float]] = [(OTHER, 0.0)]
+        for words, said in patterns.items():
+            state = 0
+            for w in words:
+                if w not in self.arcs[state]:
+                    self.arcs[state][w] = len(self.arcs)
+                    self.arcs.append({})
+                    self.out.append((OTHER, 0.0))
+                state = self.arcs[state][w]
+            self.out[state] = max(self.out[state], said, key=lambda x: (x[1], x[0] != OTHER))
+        # Breadth first: where a state's words have no arc, its longest proper ending is asked.
+        self.back, todo = [0] * len(self.arcs), list(self.arcs[0].values())
+        for state in todo:
+            for w, to in self.arcs[state].items():
+                self.back[to] = self.step(self.back[state], w)
+                if self.out[self.back[to]][1] > self.out[to][1] or self.out[to][0] == OTHER:
+                    self.out[to] = self.out[self.back[to]]
+                todo.append(to)
+
+    def step(self, state: int, word: bytes) -> int:
+        while word not in self.arcs[state] and state:
+            state = self.back[state]
+        return self.arcs[state].get(word, 0)
+
+
 @dataclass
 class Model:
-    """insults: word or stem followed by ``*`` -> weight; calibration of the logistic."""
+    """insults: word, words with spaces between, or stem followed by ``*`` -> weight; calibration of the logistic."""
 
     insults: dict[str, float] = field(default_factory=dict)
     slope: float = 1.0
@@ -119,10 +158,14 @@ class Model:
 class Scanner:
     def __init__(self, model: Model):
         self.model, self.machine = model, grammar()
-        self.whole = {k.encode("utf-8", "surrogateescape"): v for k, v in model.insults.items() if not k.endswith("*")}
+        said = {tuple(k.encode("utf-8", "surrogateescape").split()): (INSULT, v) for k, v in model.insults.items() if not k.endswith("*")}
         self.stems = {k[:-1].encode("utf-8", "surrogateescape"): v for k, v in model.insults.items() if k.endswith("*")}
-        self.classes = {w.encode(): c for c, words in ((THREAT, THREATS), (TARGET, TARGETS), (NEGATION, NEGATIONS), (REPORT, REPORTS)) for w in words}
-        wanted = [(0, _one(w)) for w in [*self.whole, *(w for w, c in self.classes.items() if c == THREAT)]] + [(len(s), _one(s)) for s in self.stems]
+        patterns = {(w.encode(),): (c, THREAT_WEIGHT if c == THREAT else 0.0) for c, words in ((REPORT, REPORTS), (NEGATION, NEGATIONS), (TARGET, TARGETS), (THREAT, THREATS)) for w in words}
+        patterns |= {tuple(k.encode().split()): (THREAT, v) for k, v in PHRASES.items()} | said
+        self.matcher = Matcher(patterns)
+        # What makes a clause worth reading: any pattern's last word, for words in a row the last two.
+        ends = {p[-1:] if len(p) == 1 else p[-2:] for p, (c, _) in patterns.items() if c in INSULT + THREAT}
+        wanted = [(0, _one(p[0])) for p in ends if len(p) == 1] + [(len(s), _one(s)) for s in self.stems] + [(PAIR, _two(_one(p[0]), _one(p[1]))) for p in ends if len(p) == 2]
         self.lengths = sorted({n for n, _ in wanted})
         self.tables, self.exact = {}, {}
         for n in self.lengths:
@@ -130,16 +173,22 @@ class Scanner:
             self.tables[n] = np.zeros(1 << 16, bool)
             self.tables[n][(self.exact[n] & U(0xFFFF)).astype(np.int64)] = True
 
-    def _word(self, word: bytes) -> tuple[str, float]:
-        weight = max([self.whole.get(word, 0.0), *(self.stems.get(word[:n], 0.0) for n in STEMS if len(word) >= n)])
-        if weight:
-            return INSULT, weight
-        kind = self.classes.get(word, OTHER)
-        return kind, THREAT_WEIGHT if kind == THREAT else 0.0
+    def _classes(self, raw: bytes) -> tuple[str, list[float]]:
+        state, end, symbols, weights = 0, 0, [], []
+        for m in _WORDS.finditer(raw):
+            # Words of a pattern stand one blank apart.
+            state = self.matcher.step(state if raw[end : m.start()] == b" " else 0, m.group())
+            end = m.end()
+            symbol, weight = self.matcher.out[state]
+            stem = max((self.stems.get(m.group()[:n], 0.0) for n in STEMS if len(m.group()) >= n), default=0.0)
+            symbol, weight = (INSULT, stem) if stem > weight else (symbol, weight)
+            symbols.append(symbol)
+            weights.append(weight)
+        return "".join(symbols), weights
 
     def clause(self, raw: bytes) -> float:
-        parts = [self._word(w) for w in _WORDS.findall(raw)]
-        return sum(w * f for (_, w), f in zip(parts, self.machine.factors("".join(c for c, _ in parts)), strict=True))
+        symbols, weights = self._classes(raw)
+        return sum(w * f for w, f in zip(weights, self.machine.factors(symbols), strict=True))
 
     def weights(self, column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
         """(weight, matched clauses) of each text."""
@@ -151,7 +200,12 @@ class Scanner:
             start, end = runs(WORD[low], offsets)
             sums, hit = prefix_sums(low), np.zeros(len(start), bool)
             for n in self.lengths:
-                if n:
+                if n == PAIR:
+                    long = np.flatnonzero(start[1:] == end[:-1] + 1) + 1
+                    long = long[low[start[long] - 1] == 32]
+                    whole = span_hash(sums, start, end)
+                    h = _two(whole[long - 1], whole[long])
+                elif n:
                     long = np.flatnonzero(end - start >= n)
                     h = span_hash(sums, start[long], start[long] + n)
                 else:
@@ -175,13 +229,18 @@ class Scanner:
         return 1 / (1 + np.exp(-np.clip(self.model.slope * weight + self.model.shift, -35, 35))), clauses
 
 
+def _two(a, b):
+    with np.errstate(over="ignore"):
+        return mix(a * U(0xD6E8FEB86659FD93) + b + U(1))
+
+
 def _one(word: bytes) -> np.uint64:
     data = np.frombuffer(word, np.uint8)
     return span_hash(prefix_sums(data), np.array([0]), np.array([len(data)]))[0]
 
 
 def _marks(data: np.ndarray, offsets: np.ndarray):
-    """For each row its distinct marks (whole words and stems), as hashes, and a place of each: (row, hash, start, length, is stem)."""
+    """For each row its distinct marks (whole words, stems and pairs of words), as hashes, and a place of each: (row, hash, start, length, is stem)."""
     low = LOWER[data]
     start, end = runs(WORD[low], offsets)
     sums, row = prefix_sums(low), np.searchsorted(offsets, start, "right") - 1
@@ -191,6 +250,10 @@ def _marks(data: np.ndarray, offsets: np.ndarray):
         stop = start[sel] + n if n else end[sel]
         h = span_hash(sums, start[sel], stop) + U(n)
         parts.append((row[sel], mix(h), start[sel], stop - start[sel], np.full(len(sel), n > 0)))
+    whole = span_hash(sums, start, end)
+    sel = np.flatnonzero((start[1:] == end[:-1] + 1) & (row[1:] == row[:-1]))
+    sel = sel[low[end[sel]] == 32]
+    parts.append((row[sel], mix(_two(whole[sel], whole[sel + 1]) + U(PAIR)), start[sel], end[sel + 1] - start[sel], np.zeros(len(sel), bool)))
     cols = [np.concatenate(c) for c in zip(*parts, strict=True)]
     _, i = np.unique(mix(cols[1] + cols[0].astype(U) * U(0x9E3779B97F4A7C15)), return_index=True)
     return [c[i] for c in cols]
@@ -232,7 +295,7 @@ def learn(texts: list[tuple[int, str]], most: int = 400) -> Model:
     while members and len(chosen) < most:
         # Gains only fall, so those of candidates below the best so far need no recount.
         best, gain = None, 0
-        for j in sorted(members, key=lambda j: (-len(members[j]), name[int(found[j])][1], -len(name[int(found[j])][0]))):
+        for j in sorted(members, key=lambda j: (-len(members[j]), b" " in name[int(found[j])][0], name[int(found[j])][1], -len(name[int(found[j])][0]))):
             if len(members[j]) <= gain:
                 break
             new = int((~covered[members[j]]).sum())
@@ -242,7 +305,7 @@ def learn(texts: list[tuple[int, str]], most: int = 400) -> Model:
             break
         chosen.append(best)
         covered[members.pop(best)] = True
-    chosen += [j for j in members if df1[j] >= max(support, 0.03 * n1) and not name[int(found[j])][1] and df0[j] == 0]
+    chosen += [j for j in members if df1[j] >= max(support, 0.03 * n1) and not name[int(found[j])][1] and b" " not in name[int(found[j])][0] and df0[j] == 0]
     for j in chosen:
         text, stem = name[int(found[j])]
         model.insults[text.decode("utf-8", "surrogateescape") + "*" * stem] = float(np.log((df1[j] + 0.5) / (n1 + 1)) - np.log((df0[j] + 0.5) / (n0 + 1)))
