@@ -20,6 +20,7 @@ from pyspark.sql.pandas.types import to_arrow_schema
 
 from rankstream import sizing
 from rankstream.buffers import Merger, Sealed, Sketch, output
+from rankstream.plans.stage import cut
 from rankstream.sizing import Layout, rational
 
 MERGE_BUFFERS = 64
@@ -276,6 +277,33 @@ def approx_quantiles(df: DataFrame, col, phis: Sequence, eps, delta: float = 1e-
     return finish(sketches, layout, phis, by, seed=seed, eps=eps, delta=delta)
 
 
+def group_quantiles(df: DataFrame, col: str, phis: Sequence, eps, delta: float = 1e-4, by: Sequence[str] = (), seed: int = 0, **more) -> DataFrame:
+    """``approx_quantiles`` of one column for very many groups: those of at most k rows exactly and in the JVM, the others by sketches.
+
+    A group of at most k rows would ship all of them anyway; here they are sorted
+    as one array of at most k values. Groups are told apart by a count before;
+    larger ones are at most N / k. Groups without values have null answers.
+    """
+    keys, wanted = list(by), [rational(p) for p in phis]
+    layout, _ = layout_for(eps, delta, max(1, len(phis)), tasks=more.get("tasks") or max(2000, partitions_bound(df)))
+    counts = cut(df.groupBy(*keys).agg(F.count(col).alias("n"), (F.count("*") - F.count(col)).alias("n_null")), "groups")
+    small, large = counts.where(F.col("n") <= layout.k), counts.where(F.col("n") > layout.k)
+
+    def of(groups: DataFrame) -> DataFrame:
+        match = F.lit(True)
+        for b in keys:
+            match = match & F.col(f"d.{b}").eqNullSafe(F.col(f"g.{b}"))
+        return df.alias("d").join(groups.select(*keys).alias("g"), match, "left_semi").select(*keys, col)
+
+    some = not large.isEmpty()
+    lists = (of(small) if some else df).groupBy(*keys).agg(F.sort_array(F.collect_list(col)).alias("v"), (F.count("*") - F.count(col)).alias("n_null"))
+    n = F.size("v")
+    answers = F.array(*[F.struct(F.lit(float(p)).alias("phi"), F.get("v", (F.greatest(F.floor((p.numerator * n + (p.denominator - 1)) / p.denominator), F.lit(1)) - 1).cast("int")).alias("value")) for p in wanted])
+    exact = lists.select(*keys, F.lit(col).alias("column"), n.cast("long").alias("n"), "n_null", F.explode(answers).alias("a"))
+    exact = exact.select(*keys, "column", "a.phi", "a.value", "n", "n_null", F.lit(0.0).alias("rank_bound"), F.lit(float(eps)).alias("eps"), F.lit(float(delta)).alias("delta"))
+    return exact.unionByName(approx_quantiles(of(large), col, phis, eps, delta, keys, seed=seed, **more)) if some else exact
+
+
 def quantile_grid(df: DataFrame, col: str, eps, delta: float = 1e-4, by: Sequence[str] = (), **more) -> DataFrame:
     """(keys, column, grid, n, eps): answers at eps/2, 3 eps/2, ..., each within eps/2, for any later phi."""
     e = rational(eps)

@@ -269,6 +269,15 @@ def small_group_exact(spark, d):
     return K.approx_quantiles(t(spark, d, "events"), "value", ["0.9"], "0.001", by=["user_id"]).select("user_id", "value")
 
 
+@query("group_quantiles_part", "select l_partkey, phi, value, n from (select l_partkey, l_extendedprice as value, row_number() over (partition by l_partkey order by l_extendedprice) r, count(*) over (partition by l_partkey) n from lineitem), (values (0.5::double, 1, 2), (0.9::double, 9, 10)) p(phi, num, den) where r = (num * n + den - 1) // den")
+def group_quantiles_part(spark, d):
+    """Thousands of groups of a few rows each, exactly."""
+    return K.group_quantiles(t(spark, d, "lineitem"), "l_extendedprice", ["0.5", "0.9"], "0.01", by=["l_partkey"]).select("l_partkey", "phi", "value", "n")
+
+
+bounds("group_quantiles_mixed", lambda s, d: t(s, d, "lineitem").withColumn("g", F.when(F.col("l_partkey") % 2 == 0, -1).otherwise(F.col("l_partkey"))), "(select case when l_partkey % 2 = 0 then -1 else l_partkey end g, l_extendedprice from lineitem)", "l_extendedprice", "0.05", ["0.5"], ("g",), answers=lambda df: K.group_quantiles(df, "l_extendedprice", ["0.5"], "0.05", by=["g"]))
+
+
 def _rank_sql(table: str, col: str, phis, by: str = "") -> str:
     part = f"partition by {by.rstrip(', ')} " if by else ""
     values = ", ".join(f"({float(rational(p))}::double, {rational(p).numerator}, {rational(p).denominator})" for p in phis)

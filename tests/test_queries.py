@@ -15,7 +15,7 @@ from rankstream.sources import tables as S
 ALL = workloads.QUERIES | relational_queries.QUERIES
 SQL = workloads.SQL | relational_queries.SQL
 #: One of each kind; the driver compares all of them.
-SAMPLE = ["table1", "table2", "unknown_n_lineitem_l_extendedprice", "arrival_organ_pipe", "parallel_uneven", "parallel_two_tiers", "grouped_user", "multi_column", "short_input_exact", "small_group_exact", "exact_quantiles_lineitem_l_discount", "exact_by_selection", "exact_by_passes", "weighted_quantile", "block_sample_r4", "variable_rate_sample", "collapse_odd", "collapse_mixed_even", "output_partial", "grid_lookup", "known_n_onelevel", "known_n_random", "reservoir_bottom_s", "tail_high", "tail_by_group", "histogram_10", "distributed_sort", "rollup_quantiles", "measure_total_weight", "stream_prefix_running", "sliding_quantiles", "udtf_sizing", "j9_asof_join", "j10_interval_join", "w1_ranking", "w4_moving_range", "a4_pivot", "f2_dates", "table1_memory", "table1_guaranteed", "space_curve", "memory_trace", "collapse_tree", "allocation_schedule", "schedule_objectives", "tail_report", "tail_example", "tail_held", "measure_certificates", "measure_sampling_profile", "measure_shipped", "measure_comparisons", "measure_memory_ratio", "measure_memory_by_p", "reservoir_memory", "selectivity", "stream_tumbling", "stream_sliding", "stream_sessions", "stream_tail", "stream_live_histogram", "stream_join_stream", "stream_windowed_agg", "window_sliding", "window_session", "window_session_quantiles", "udf_stored_sketch", "udtf_quantile_table", "t1_sort", "f6_json"]
+SAMPLE = ["table1", "table2", "unknown_n_lineitem_l_extendedprice", "arrival_organ_pipe", "parallel_uneven", "parallel_two_tiers", "grouped_user", "multi_column", "short_input_exact", "small_group_exact", "exact_quantiles_lineitem_l_discount", "exact_by_selection", "exact_by_passes", "weighted_quantile", "block_sample_r4", "variable_rate_sample", "collapse_odd", "collapse_mixed_even", "output_partial", "grid_lookup", "known_n_onelevel", "known_n_random", "reservoir_bottom_s", "tail_high", "tail_by_group", "histogram_10", "distributed_sort", "rollup_quantiles", "measure_total_weight", "stream_prefix_running", "sliding_quantiles", "udtf_sizing", "j9_asof_join", "j10_interval_join", "w1_ranking", "w4_moving_range", "a4_pivot", "f2_dates", "table1_memory", "table1_guaranteed", "space_curve", "memory_trace", "collapse_tree", "allocation_schedule", "schedule_objectives", "tail_report", "tail_example", "tail_held", "measure_certificates", "measure_sampling_profile", "measure_shipped", "measure_comparisons", "measure_memory_ratio", "measure_memory_by_p", "reservoir_memory", "selectivity", "stream_tumbling", "stream_sliding", "stream_sessions", "stream_tail", "stream_live_histogram", "stream_join_stream", "stream_windowed_agg", "window_sliding", "window_session", "window_session_quantiles", "udf_stored_sketch", "udtf_quantile_table", "t1_sort", "f6_json", "group_quantiles_part", "group_quantiles_mixed"]
 
 
 @pytest.fixture(scope="module")
@@ -227,3 +227,24 @@ def test_broadcasts_are_bounded_by_bytes(spark):
     with pytest.raises(ValueError):
         R.cross_join(spark.range(3), wide, most_bytes=1 << 10)
     assert R.cross_join(spark.range(3), wide.where("id < 0")).count() == 0
+
+
+def test_groups_of_any_size(spark):
+    """Small groups exactly, a large one in bounds, null keys and groups without values as they are."""
+    rows = spark.range(9000).select(F.when(F.col("id") % 3 == 0, 0).when(F.col("id") % 100 == 1, None).otherwise(F.col("id") % 50 + 1).alias("g"), F.when(F.col("id") % 50 != 7, F.col("id").cast("double")).alias("v"))
+    got = {r["g"]: r for r in K.group_quantiles(rows, "v", ["0.5"], "0.05", by=["g"]).collect()}
+    values = {}
+    for r in rows.collect():
+        values.setdefault(r["g"], []).append(r["v"])
+    assert got.keys() == values.keys()
+    layout, _ = K.layout_for(0.05, 1e-4)
+    for g, vs in values.items():
+        known = sorted(v for v in vs if v is not None)
+        assert got[g]["n"] == len(known) and got[g]["n_null"] == len(vs) - len(known)
+        if not known:
+            assert got[g]["value"] is None
+        elif len(known) <= layout.k:
+            assert got[g]["value"] == known[-(-len(known) // 2) - 1]
+        else:
+            assert abs(known.index(got[g]["value"]) + 1 - len(known) / 2) <= 0.05 * len(known) + 1
+    assert any(len([v for v in vs if v is not None]) > layout.k for vs in values.values()) and any(all(v is None for v in vs) for vs in values.values())
