@@ -13,17 +13,18 @@ byte.
 
 Counts cover all training documents, and every context seen once is in the
 model, a table of grams (context and symbol) that stays distributed. To score
-places, their grams meet the table by the two bytes before the symbol; with them
-come all longer contexts, and only contexts of up to one byte have to be sent
-along. Grams that make up ``SHARE`` of the training bytes are scored so beforehand
+places, their grams meet the table by the ``NEAR`` bytes before the symbol; with
+them come all longer contexts, and only shorter ones have to be sent along, at
+most 257 ** NEAR symbols' counts; as many grams at most share their three bytes.
+Grams that make up ``SHARE`` of the training bytes are scored so beforehand
 and broadcast, which takes them off the shuffle and changes no score. ``build``
 makes a whole trie of small counts.
 
 Grams travel as blobs: a task sorts what it has gathered by partition and sends
-one row of packed numbers to each. The two bytes before the symbol decide the
+one row of packed numbers to each. The bytes before the symbol decide the
 part; in scoring, a part that holds a large share of the training bytes gets
 several partitions (``salts``), each with all its training grams and some of the
-asked ones, so that no pair of bytes loads one task.
+asked ones, so that no bytes load one task.
 
 Beside it stands a base score: the unigram model of white-space-separated words
 with add-one smoothing. Words that make up ``HEAD`` of all tokens are broadcast,
@@ -63,7 +64,7 @@ CODE = 9
 FOLDS, HELD = 7, 2
 #: A sorted key is a gram and, in the lowest bits, the row of a piece of so many rows.
 ROW_BITS = 10
-ROUTES = 1 << 2 * CODE
+NEAR = 3
 #: Distinct words or grams that a task gathers before it hands them on.
 GATHER = 1 << 18
 END = b""
@@ -111,9 +112,9 @@ def _summed(keys: np.ndarray, values: np.ndarray) -> tuple[np.ndarray, np.ndarra
     return k, np.add.reduceat(values[by], np.cumsum(n) - n) if len(k) else values[:0]
 
 
-def part_of(parts: int) -> np.ndarray:
-    """The part of each route, by hash."""
-    return (mix(np.arange(ROUTES, dtype=U)) % U(parts)).astype(np.int32)
+def _part(gram: np.ndarray, parts: int) -> np.ndarray:
+    """The part of each gram, by hash of its route."""
+    return (mix(_route(gram).view(U)) % U(parts)).astype(np.int32)
 
 
 def _packed(partition: np.ndarray, side: int, *columns: np.ndarray | None) -> pa.RecordBatch:
@@ -146,13 +147,13 @@ def _grams(order: int, parts: int):
     """text -> ``_COUNTED``: grams (a) and their counts (b) by part."""
 
     def run(batches):
-        of, keys, counts, held = part_of(parts), [], [], 0
+        keys, counts, held = [], [], 0
 
         def merged():
             return _summed(np.concatenate(keys), np.concatenate(counts))
 
         def rows(k, n):
-            return _packed(of[_route(k)], 0, k, n)
+            return _packed(_part(k, parts), 0, k, n)
 
         for batch in batches:
             for _, _, _, gram in _pieces(batch.column(0), order):
@@ -252,7 +253,7 @@ def _find(table: np.ndarray, x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
 
 
 class Tail:
-    """The model of all contexts that end in some pairs of symbols, from all their grams (distinct) and the counts of contexts of up to one symbol."""
+    """The model of all contexts that end in some routes, from all their grams (distinct) and ``low``, the counts of all shorter contexts."""
 
     def __init__(self, low: list[tuple[np.ndarray, np.ndarray]], gram: np.ndarray, n: np.ndarray, order: int):
         self.order, self.levels = order, []
@@ -348,7 +349,7 @@ def build(levels: list[dict[int, dict[int, int]]]) -> Trie:
 
 @dataclass
 class Model:
-    """``head`` knows the hot grams, ``low`` all (key, n) of contexts of no and one symbol, ``grams`` (part, n, gram, times) everything."""
+    """``head`` knows the hot grams, ``low`` all (key, n) of contexts of fewer than ``NEAR`` symbols, ``grams`` (part, n, gram, times) everything."""
 
     head: Head
     low: list[tuple[np.ndarray, np.ndarray]]
@@ -356,11 +357,11 @@ class Model:
     parts: int
 
 
-def _pairs(batches):
-    """Blobs of grams -> (key, n) of contexts of one symbol."""
+def _short(batches):
+    """Blobs of grams -> (key, n) of contexts of ``NEAR`` - 1 symbols."""
     for batch in batches:
         for a, b in _blobs(batch, 0, 1):
-            k, n = _summed(_ints(a) & (ROUTES - 1), _ints(b))
+            k, n = _summed(_ints(a) & ((1 << CODE * NEAR) - 1), _ints(b))
             yield pa.RecordBatch.from_arrays([pa.array(k), pa.array(n)], names=["key", "n"])
 
 
@@ -382,13 +383,13 @@ def train(training: DataFrame, order: int = ORDER, share: float = SHARE) -> Mode
     if CODE * (order + 1) + ROW_BITS > 64:
         raise ValueError("contexts of more than 5 symbols do not fit a key")
     spark = training.sparkSession
-    parts = min(int(spark.conf.get("spark.sql.shuffle.partitions")), ROUTES)
+    parts = min(int(spark.conf.get("spark.sql.shuffle.partitions")), 1 << 18)
     counted = training.select(F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text")).mapInArrow(_grams(order, parts), _COUNTED)
     grams = cut(counted.repartitionById(parts, F.col("partition")).mapInArrow(_merge, "part int, n long, gram binary, times binary"), "grams")
-    # At most 257 x 257 rows.
-    rows = grams.select("gram", "times").mapInArrow(_pairs, "key long, n long").groupBy("key").agg(F.sum("n").alias("n")).orderBy("key").toArrow()
+    # At most 257 ** NEAR rows; a few hundred thousand of natural text.
+    rows = grams.select("gram", "times").mapInArrow(_short, "key long, n long").groupBy("key").agg(F.sum("n").alias("n")).orderBy("key").toArrow()
     key, n = (rows.column(i).to_numpy().astype(np.int64) for i in range(2))
-    model = Model(Head(key[:0], np.zeros(0), order), [_summed(key & ((1 << CODE) - 1), n), (key, n)][: order + 1], grams, parts)
+    model = Model(Head(key[:0], np.zeros(0), order), [_summed(key & ((1 << CODE * k) - 1), n) for k in range(1, min(NEAR, order + 1) + 1)], grams, parts)
     # At most 1 / share grams pass.
     whole = grams.select("part", "gram", "times").repartitionById(parts, F.col("part"))
     got = whole.mapInArrow(_hot(spark.sparkContext.broadcast(model.low), order, max(share * n.sum(), 1)), "gram long, logp double").orderBy("gram").toArrow()
@@ -397,14 +398,14 @@ def train(training: DataFrame, order: int = ORDER, share: float = SHARE) -> Mode
 
 
 def _route(gram):
-    """The two symbols before the coded one."""
-    return (gram >> CODE) & (ROUTES - 1)
+    """The ``NEAR`` symbols before the coded one."""
+    return (gram >> CODE) & ((1 << CODE * NEAR) - 1)
 
 
 _ASKED = "partition int, side int, a binary, b binary, c binary"
 
 
-def _ask(sent, of, first, salts):
+def _ask(sent, first, salts):
     """(rid, text) -> ``_ASKED``: of places that the head doesn't know rid, gram and times (side 1), of all rows rid and what the head sums up (side 2)."""
 
     def run(batches):
@@ -412,7 +413,7 @@ def _ask(sent, of, first, salts):
 
         def rows():
             rid, gram, times = (np.concatenate(c) for c in zip(*held, strict=True))
-            part = of[_route(gram)]
+            part = _part(gram, len(first))
             return _packed(first[part] + (mix(rid.view(U) + U(turn)) % salts[part].astype(U)).astype(np.int32), 1, rid, gram, times)
 
         for batch in batches:
@@ -492,7 +493,7 @@ def text_scores(docs: DataFrame, model: Model) -> DataFrame:
     plan = spark.createDataFrame([(p, int(a), int(a + n - 1)) for p, (a, n) in enumerate(zip(first, salts, strict=True))], "part int, first int, last int")
     none = F.lit(b"")
     known = model.grams.join(F.broadcast(plan), "part").select(F.explode(F.sequence("first", "last")).alias("partition"), F.lit(0).alias("side"), none.alias("a"), F.col("gram").alias("b"), F.col("times").alias("c"))
-    asked = docs.select("rid", F.coalesce("text", F.lit("")).alias("text")).mapInArrow(_ask(spark.sparkContext.broadcast(model.head), part_of(model.parts), first, salts), _ASKED)
+    asked = docs.select("rid", F.coalesce("text", F.lit("")).alias("text")).mapInArrow(_ask(spark.sparkContext.broadcast(model.head), first, salts), _ASKED)
     met = known.unionByName(asked).repartitionById(int(salts.sum()), F.col("partition")).sortWithinPartitions("side")
     sums = met.mapInArrow(_tail(spark.sparkContext.broadcast(model.low), model.head.order, model.parts), _COUNTED)
     return sums.repartitionById(model.parts, F.col("partition")).mapInArrow(_add, "rid long, score double")

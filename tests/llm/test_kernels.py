@@ -88,13 +88,16 @@ def brute_lpt(sizes, shards):
 
 @given(st.lists(st.integers(1, 50), min_size=1, max_size=60), st.integers(2, 6))
 def test_schedule_of_single_groups_is_lpt(sizes, shards):
-    plan = sharding.schedule([(1, s) for s in sorted(sizes, reverse=True)], shards)
+    plan = sharding.schedule([(1, s) for s in sorted(sizes, reverse=True)], [0.0] * shards)
     loads = [sum(s * q[i] for s, q in zip(sorted(sizes, reverse=True), plan, strict=True)) for i in range(shards)]
     assert sorted(loads) == brute_lpt(sizes, shards)
+    held = [0.0] * shards
+    sharding.largest_first(sorted(sizes, reverse=True), held)
+    assert sorted(held) == brute_lpt(sizes, shards)
 
 
 def test_schedule_of_cells_places_every_group():
-    plan = sharding.schedule([(1, 800), (1000, 5000), (333, 333)], 7)
+    plan = sharding.schedule([(1, 800), (1000, 5000), (333, 333)], [0.0] * 7)
     assert [sum(q) for q in plan] == [1, 1000, 333]
     loads = [800 * plan[0][i] + 5 * plan[1][i] + plan[2][i] for i in range(7)]
     assert max(loads) - min(loads) <= 5
@@ -127,10 +130,24 @@ def test_likeness_estimates_shared_windows():
 # licences
 
 
-def test_every_match_holds_a_keyword():
-    words = licences._keywords(licences.templates(), 0.8)
+@settings(deadline=None, max_examples=30)
+@given(st.sampled_from(licences.templates()), st.integers(0, 2**32), st.floats(0, 0.5))
+def test_every_match_holds_a_mark(template, seed, rate):
+    """Units made by changing words of a template: if they match it still, they hold a mark."""
+    rng, held = random.Random(seed), licences.marks(licences.templates(), 0.8)
+    words = licences._words(template[2])
+    unit = [w if rng.random() > rate else "zz" for w in words]
+    a, b = set(licences._pairs(unit)), set(licences._pairs(words))
+    if 2 * len(a & b) >= 0.8 * (len(a) + len(b)):
+        assert any(f" {m} " in f" {' '.join(unit)} " for m in held)
+
+
+def test_anchors_stand_in_their_templates():
+    spots = licences.anchors(licences.templates())
     for _, _, body in licences.templates():
-        assert any(w in licences._plain(body) for w in words)
+        words = licences._words(body)
+        mine = [p for p, before, n in spots if n == len(words) and words[before : before + 2] == p.split()]
+        assert len(mine) >= min(licences.ANCHORS, len(words) - 1)
 
 
 # language model
@@ -155,8 +172,10 @@ def test_table_equals_recursion_and_sums_to_one():
 
 def test_counts_of_grams_and_no_training():
     got = Counter()
-    for b in lm._grams(2)([pa.RecordBatch.from_arrays([pa.array(["Ab", "ab", None])], names=["t"])]):
-        got.update(dict(zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True)))
+    for b in lm._grams(2, 3)([pa.RecordBatch.from_arrays([pa.array(["Ab", "ab", None])], names=["t"])]):
+        for part, k, n in zip(*(b.column(i).to_pylist() for i in (0, 2, 3)), strict=True):
+            assert (lm._part(lm._ints(k), 3) == part).all()
+            got.update(dict(zip(lm._ints(k).tolist(), lm._ints(n).tolist(), strict=True)))
     a, b = 98, 99
     assert got == {a: 2, a << 9 | b: 2, a << 18 | b << 9: 2, 0: 1}
     empty = lm.build([{}, {}])
@@ -204,6 +223,42 @@ def test_learning_finds_words_and_stems():
     assert toxicity.learn([(0, "a")]).insults == {} and toxicity.learn([]).insults == {}
 
 
+def brute_match(patterns, words):
+    """The heaviest pattern that ends at each word, by trying all; without one the class is other."""
+    out = []
+    for i in range(len(words)):
+        ends = [said for p, said in patterns.items() if tuple(words[max(0, i + 1 - len(p)) : i + 1]) == p]
+        out.append(max(ends, key=lambda x: x[1], default=("O", 0.0))[1])
+    return out
+
+
+@given(st.lists(st.sampled_from([b"a", b"b", b"c"]), max_size=12), st.lists(st.lists(st.sampled_from([b"a", b"b", b"c"]), min_size=1, max_size=3).map(tuple), min_size=1, max_size=6, unique=True))
+def test_matcher_equals_brute_force(words, patterns):
+    patterns = {p: ("I", float(i + 1)) for i, p in enumerate(patterns)}
+    matcher, state, got = toxicity.Matcher(patterns), 0, []
+    for w in words:
+        state = matcher.step(state, w)
+        got.append(matcher.out[state][1])
+    assert got == brute_match(patterns, words)
+
+
+def test_patterns_of_two_words():
+    """Neither word marks a toxic text by itself; the two in a row do."""
+    rng = random.Random(4)
+    filler = [f"w{i}" for i in range(300)]
+    draw = lambda n: [rng.choice(filler) for _ in range(n)]
+    data = []
+    for i in range(400):
+        toxic = i % 4 == 0
+        words = draw(8) + (["rotten", "fruit"] if toxic else rng.choice([["rotten", "wood"], ["fresh", "fruit"], ["fruit", "rotten"]])) + draw(8)
+        data.append((int(toxic), " ".join(words)))
+    model = toxicity.learn(data)
+    assert "rotten fruit" in model.insults and not {"rotten", "fruit"} & set(model.insults)
+    scanner = toxicity.Scanner(model)
+    s = scanner.scores(pa.array(["some rotten fruit", "some fruit rotten", "rotten. fruit", "they will kill you", "kill time"]))[0]
+    assert s[0] > 0.7 > max(s[1], s[2]) and s[3] > s[4]
+
+
 # quality
 
 
@@ -269,7 +324,7 @@ def test_tail_equals_the_whole_trie():
                 here[codes[i]] += 1
     whole, none = lm.build(levels), lm.Head(np.zeros(0, np.int64), np.zeros(0), order)
     low = []
-    for k in (0, 1):
+    for k in range(lm.NEAR):
         c = Counter()
         for g, n in grams.items():
             c[g & ((1 << lm.CODE * (k + 1)) - 1)] += n
@@ -284,7 +339,7 @@ def test_tail_equals_the_whole_trie():
             mine = np.array(sorted(x for x in grams if lm._route(x) == lm._route(int(g))), np.int64)
             got[r] += n * lm.Tail(low, mine, np.array([grams[int(x)] for x in mine], np.int64), order).logp(np.array([g]))[0]
     assert got == pytest.approx(whole.score(asked), rel=1e-5)
-    empty = [(np.zeros(0, np.int64), np.zeros(0))] * 2
+    empty = [(np.zeros(0, np.int64), np.zeros(0))] * lm.NEAR
     assert lm.Tail(empty, np.zeros(0, np.int64), np.zeros(0), 5).logp(np.array([5]))[0] == pytest.approx(-math.log10(257))
 
 

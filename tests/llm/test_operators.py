@@ -13,7 +13,7 @@ import pytest
 from pyspark.sql import functions as F
 
 import corpus_pipeline
-from rankstream.llm import decontaminate, entries, fingerprints, licences, lm, neardup, packing, quality, sharding, textkernel, toxicity, urls
+from rankstream.llm import common, decontaminate, entries, fingerprints, licence_texts, licences, lm, neardup, packing, quality, sharding, textkernel, toxicity, urls
 
 DOCS = "doc_id long, text string, lang string, source string, n_chars long, shard int, score double, rid long, bands string, part int, `group` string"
 LONG = "lorem ipsum dolor sit amet " * 9000
@@ -84,17 +84,36 @@ def test_sharding_is_even_and_gapless(spark, odd, sf_dir):
     assert max(loads) <= 1.02 * sum(loads) / 16 or max(loads) == max(r["size"] for r in rows)
 
 
-def test_sharding_balances_many_equal_and_one_hot_group(spark):
-    df = spark.range(20_000).select(F.col("id").alias("doc_id"), F.when(F.col("id") < 2000, "hot text of all").otherwise(F.concat(F.lit("t"), F.col("id").cast("string"))).alias("text"))
-    loads = [r["s"] for r in sharding.assign(df, 4).groupBy("shard").agg(F.sum("size").alias("s")).collect()]
-    assert max(loads) - min(loads) <= 60
+def test_sharding_is_longest_first(spark, sf_dir):
+    """All groups of these tables are large enough for a step of the heap each: loads equal those of a plain heap."""
+    rows = entries.op4_sharding(spark, sf_dir).collect()
+    texts = Counter(r["text"] for r in spark.read.parquet(f"{sf_dir}/documents.parquet").select("text").collect())
+    loads = [0] * 16
+    for size in sorted((((len(t.encode()) if t else 0) + 1) * n for t, n in texts.items()), reverse=True):
+        loads[loads.index(min(loads))] += size
+    assert sorted(loads) == sorted(sum(r["size"] for r in rows if r["shard"] == s) for s in range(16))
 
 
-@pytest.mark.parametrize("parts", [3, 4000])
-def test_fingerprints_equal_brute_force(spark, odd, parts):
+@pytest.mark.parametrize("heap, cell", [(65_536, 1 << 18), (8, 1 << 18), (8, 500)])
+def test_sharding_balances_many_equal_and_one_hot_group(spark, monkeypatch, heap, cell):
+    for name, value in (("HEAP", heap), ("CELL_GROUPS", cell), ("CELL_ROWS", cell)):
+        monkeypatch.setattr(sharding, name, value)
+    df = spark.range(20_000).select(F.when(F.col("id") < 2000, F.lit(1)).otherwise(F.col("id")).alias("doc_id"), F.when(F.col("id") < 2000, "hot text of all").otherwise(F.concat(F.lit("t"), F.col("id").cast("string"))).alias("text"))
+    rows = sharding.assign(df, 4).select("shard", "slot", "size").collect()
+    by = defaultdict(list)
+    for r in rows:
+        by[r["shard"]].append(r)
+    loads = [sum(r["size"] for r in v) for v in by.values()]
+    assert len(rows) == 20_000 and max(loads) - min(loads) <= 60
+    assert all(sorted(r["slot"] for r in v) == list(range(len(v))) for v in by.values())
+
+
+@pytest.mark.parametrize("part_bytes", [300, 20_000, 1 << 24])
+def test_fingerprints_equal_brute_force(spark, odd, part_bytes):
     df = spark.read.parquet(f"{odd}/documents.parquet")
-    got = sorted((tuple(-1 if v is None else v for v in r) for r in fingerprints.edited_likeness(df, parts).collect()), key=str)
-    docs = sorted(((i, t or "") for i, t in ROWS), key=lambda x: (x[0] is not None, x[0] or 0, x[1]))
+    got = sorted((tuple(-1 if v is None else v for v in r) for r in fingerprints.edited_likeness(df, part_bytes).collect()), key=str)
+    rows = df.withColumn("place", F.monotonically_increasing_id()).orderBy("place").select("doc_id", "text").collect()
+    docs = sorted(((r["doc_id"], r["text"] or "") for r in rows), key=lambda x: (x[0] is not None, x[0] or 0))
     want = []
     for (i, t), (_, n) in zip(docs, docs[1:] + docs[:1], strict=True):
         half = len(t) // 2
@@ -104,6 +123,16 @@ def test_fingerprints_equal_brute_force(spark, odd, parts):
     assert got == sorted(want, key=str)
 
 
+def test_rows_with_one_id_are_dealt_to_many_parts(spark):
+    docs = spark.createDataFrame([(5 if i % 3 else i, f"text {i} " * 20) for i in range(900)], "doc_id long, text string")
+    rows = docs.select(F.col("doc_id").alias("id"), F.monotonically_increasing_id().alias("place"), F.octet_length("text").alias("size"))
+    cuts = fingerprints.limits(rows, 4000)
+    assert sum(i == 5 for i, _ in cuts) > 10 and cuts == sorted(set(cuts))
+    parts = {(r["id"], r["place"]): r["part"] for r in rows.withColumn("part", fingerprints._range_of(cuts)).collect()}
+    assert parts == {k: sum(c <= k for c in cuts) for k in parts} and len(set(parts.values())) > 30
+    assert fingerprints.edited_likeness(docs, 4000).count() == 900
+
+
 def brute_page(url):
     host = path = ""
     if url and "://" in url:
@@ -123,6 +152,57 @@ def test_url_rules(spark, odd, sf_dir):
         assert all(r["verdict"] == (pages[r["page_id"], r["host"], r["path"], r["rule"]] or r["verdict"]) and r["verdict"] in ("allow", "block") for r in rows)
 
 
+def brute_reputations(seen):
+    """Posterior means and lower bounds in plain Python."""
+    two = set(urls.SUFFIXES)
+    suffix = lambda h: ".".join(h.split(".")[-2:]) if ".".join(h.split(".")[-2:]) in two else h.split(".")[-1]
+    domain = lambda h: ".".join(h.split(".")[-(3 if ".".join(h.split(".")[-2:]) in two else 2) :])
+    hosts = defaultdict(lambda: [0, 0])
+    for h, b in seen:
+        hosts[h][0] += b is not None
+        hosts[h][1] += b or 0
+
+    def up(children, key):
+        out = defaultdict(lambda: [0, 0])
+        for k, (n, b) in children.items():
+            out[key(k)][0] += n
+            out[key(k)][1] += b
+        return out
+
+    domains = up(hosts, domain)
+    suffixes = up(domains, suffix)
+    n, b = (sum(x[i] for x in suffixes.values()) for i in (0, 1))
+    mean = dict.fromkeys(suffixes, (b + 0.5) / (n + 1))
+    for level, parent in ((suffixes, lambda k: k), (domains, suffix), (hosts, domain)):
+        rows = [(n, b, mean[parent(k)]) for k, (n, b) in level.items()]
+        noise, spread = sum(m * (1 - m) for n, _, m in rows if n), sum(n * (b / n - m) ** 2 for n, b, m in rows if n)
+        pages = sum(n for n, _, _ in rows) - sum(n > 0 for n, _, _ in rows)
+        between = (spread - noise) / pages if pages else 0
+        scale = sum(n * m * (1 - m) for n, _, m in rows) / max(sum(n for n, _, _ in rows), 1)
+        weight = min(max(scale / between - 1 if between > 0 else 1000.0, 1.0), 1000.0)
+        mean = {k: (b + weight * mean[parent(k)]) / (n + weight) for k, (n, b) in level.items()}
+    return {h: (mean[h], max(mean[h] - 1.645 * math.sqrt(mean[h] * (1 - mean[h]) / (hosts[h][0] + weight + 1)), 0)) for h in hosts}
+
+
+def test_reputations_and_verdicts_equal_brute_force(spark):
+    rng = np.random.default_rng(8)
+    names = [f"{a}.{b}.{c}" for a in ("www", "m", "x") for b in ("one", "two", "six") for c in ("com", "co.uk", "org.au")] + ["bad.host.com", "com", "co.uk", ""]
+    seen = [(h, None if rng.random() < 0.2 else int(rng.random() < (0.95 if h.startswith("bad") else 0.2))) for h in names for _ in range(int(rng.integers(5, 60)))]
+    table_ = urls.reputations(spark.createDataFrame(seen, "host string, bad int"))
+    want = brute_reputations(seen)
+    got = {r["host"]: (r["post_mean"], r["lower"]) for r in table_.collect()}
+    assert got.keys() == want.keys() and all(got[h] == pytest.approx(want[h], abs=1e-9) for h in got)
+    pages = spark.createDataFrame([(i, f"http://{h}/a/{i}", "x") for i, h in enumerate([*names, "new.one.com"])], "page_id long, url string, lower string")
+    verdicts = {r["host"]: r["verdict"] for r in urls.judge(pages, table_, rules=[]).collect()}
+    assert verdicts == {h: "block" if want.get(h, (0, 0))[1] > 0.5 else "allow" for h in [*names, "new.one.com"]} and verdicts["bad.host.com"] == "block"
+
+
+def test_domains_below_suffixes_of_two_labels(spark):
+    rows = spark.createDataFrame([(h,) for h in ("a.x.co.uk", "b.y.co.uk", "co.uk", "x.example.com", "com", "")], "h string")
+    got = [tuple(r) for r in rows.select(urls.registered_domain(F.col("h")), urls.suffix(F.col("h"))).collect()]
+    assert got == [("x.co.uk", "co.uk"), ("y.co.uk", "co.uk"), ("co.uk", "co.uk"), ("example.com", "com"), ("com", "com"), ("", "")]
+
+
 def test_reputation_shrinks(spark):
     seen = [("bad.a.com", 1)] * 40 + [("good.a.com", 0)] * 40 + [("one.a.com", 1)] + [("new.a.com", None)] + [(f"h{i}.b.org", i % 9 == 0) for i in range(90)]
     rows = {r["host"]: r for r in urls.reputations(spark.createDataFrame([(h, None if b is None else int(b)) for h, b in seen], "host string, bad int")).collect()}
@@ -136,10 +216,19 @@ def test_licence_findings_equal_sql(spark, odd, sf_dir):
         con.sql(f"create view documents as select * from '{d}/documents.parquet{'/*.parquet' if d == odd else ''}'")
         got = sorted(map(tuple, licences.scan(spark.read.parquet(f"{d}/documents.parquet")).collect()), key=str)
         assert got == sorted(con.sql(licences.scan_sql()).fetchall(), key=str) and got
-    body = dict((a, c) for a, _, c in licences.templates())["MIT/text"]
-    text = "intro\n\n" + body.replace(", modify", ",\nmodify").replace("merge,", "MERGE;") + "\n\nend of it"
-    r = licences.scan(spark.createDataFrame([(1, text)], "doc_id long, text string")).collect()
-    assert [(x["licence"], x["template"], x["dice"]) for x in r] == [("MIT", "MIT/text", 1.0)]
+
+
+def test_licences_are_found_at_their_own_size(spark):
+    """Whole texts in their usual layout, notices within lines, and a template that two others resemble."""
+    texts = {"MIT": f"MIT License\n\nCopyright (c) 2020 A B\n\n{licence_texts.MIT}\n\n{licence_texts.AS_IS}\n\nand then the code", "Apache-2.0": "intro\n\n" + licence_texts.APACHE.replace(". ", ".\n\n"), "ISC": licence_texts.ISC + "\n\n" + licence_texts.ISC_AS_IS}
+    texts["BSD-3-Clause"] = "Copyright A. All rights preserved.\n" + f"{licence_texts.BSD_TERMS} {licence_texts.BSD_NAMES}".replace(" 1. ", "\n\n1. ").replace(" 2. ", "\n\n2. ").replace(" 3. ", "\n\n3. ") + "\n\n" + licence_texts.BSD_AS_IS
+    texts["BSD-2-Clause"] = licence_texts.BSD_TERMS.replace(" 1. ", "\n\n1. ").replace(" 2. ", "\n\n2. ") + "\n\n" + licence_texts.BSD_AS_IS
+    rows = [(k, v) for k, v in texts.items()] + [("MIT", "The data were collected by many. Licensed under the MIT License. See the notes for more of it, all in one line."), ("LGPL-3.0", "We say: this is distributed under the terms of the GNU Lesser General Public License, version 3, as others do.")]
+    got = licences.scan(spark.createDataFrame([(i, t) for i, (_, t) in enumerate(rows)], "doc_id long, text string")).collect()
+    best = {i: max(((r["dice"], r["licence"]) for r in got if r["doc_id"] == i), default=None) for i in range(len(rows))}
+    assert {i: b and b[1] for i, b in best.items()} == {i: k for i, (k, _) in enumerate(rows)} and all(b[0] > 0.97 for b in best.values())
+    tie = [("b/1", "B", "one two three four"), ("a/1", "A", "one two three four")]
+    assert [r["template"] for r in licences.scan(spark.createDataFrame([(1, "One, two; three four")], "doc_id long, text string"), listing=tie).collect()] == ["a/1"]
 
 
 def test_decontamination(spark, odd):
@@ -260,7 +349,7 @@ def test_cells_let_all_classes_meet(spark, monkeypatch):
     assert wanted <= met and not any(b < 40 for _, b in met)
 
 
-@pytest.mark.parametrize("head", [5, 100_000])
+@pytest.mark.parametrize("head", [0.01, lm.HEAD])
 def test_word_scores_equal_brute_force(spark, odd, sf_dir, head):
     for d in (odd, sf_dir):
         docs = spark.read.parquet(f"{d}/documents.parquet")
@@ -280,6 +369,19 @@ def test_word_scores_equal_brute_force(spark, odd, sf_dir, head):
         assert all(r["score"] < 0 for r in got)
 
 
+def test_scores_equal_a_slow_recursion(spark, sf_dir):
+    docs = spark.read.parquet(f"{sf_dir}/documents.parquet").where("doc_id < 60").withColumn("text", F.when(F.col("doc_id") % 9 != 4, F.substring("text", 1, 3000)))
+    slow, want = lm.Adaptive(), {}
+    rows = [(r["doc_id"], r["text"]) for r in docs.select("doc_id", "text").collect()]
+    for i, t in rows:
+        if zlib.crc32(str(i).encode()) % 7 != 2:
+            slow.score(t)
+    for i, t in rows:
+        want[i] = slow.score(t, learn=False)
+    got = {r["doc_id"]: r["score"] for r in lm.score(docs).collect()}
+    assert got.keys() == want.keys() and all(got[i] == pytest.approx(want[i], rel=1e-6) for i in got)
+
+
 def test_scores_do_not_depend_on_what_is_broadcast(spark, sf_dir):
     """A context seen once counts, whatever share of the training bytes it is."""
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
@@ -296,6 +398,112 @@ def test_learned_scores_on_held_out_rows(spark):
     assert np.mean([a == b for a, b in x]) > 0.9
 
 
+def test_training_is_bounded_in_rows(spark):
+    docs = spark.createDataFrame([(1, f"text {i}") for i in range(500)] + [(2, "other")], "doc_id long, text string")
+    labels = spark.createDataFrame([(1, 1), (2, 0)], "doc_id long, quality int")
+    assert common.training_texts(docs, labels, "quality", 4, 9, 10).count() == 2
+
+
+def test_tables_with_extra_columns_and_clashing_names(spark, odd, tmp_path):
+    """labels, benchmark and pages with columns that operators use for themselves."""
+    from pyspark.sql.functions import lit
+
+    for name in ("documents", "labels", "benchmark", "pages"):
+        df = spark.read.parquet(f"{odd}/{name}.parquet")
+        for c in ("label", "host", "path", "bad", "n", "fold", "place", "lower", "verdict", "salt", "item", "gram"):
+            df = df if c in df.columns else df.withColumn(c, lit("clash"))
+        df.write.parquet(f"{tmp_path}/{name}.parquet")
+    for name, run in entries.queries().items():
+        key = lambda rows: sorted(map(str, rows))
+        assert key(run(spark, str(tmp_path)).collect()) == key(run(spark, odd).collect()), name
+
+
+def test_pipeline_on_awkward_rows(spark, odd):
+    docs = spark.read.parquet(f"{odd}/documents.parquet")
+    for _, stage in corpus_pipeline.STAGES[:-1]:
+        kept = stage(spark, docs, odd)
+        assert kept.schema == docs.schema and kept.count() <= docs.count()
+    assert corpus_pipeline.run(spark, odd).count() >= 1
+
+
+def brute_grams(text):
+    """The n-grams of a text's tokens and of their shapes, as tuples."""
+    text = text or ""
+    tokens = [t.encode() for t in re.findall("(?:[0-9A-Za-z]|[^\x00-\x7f])+|[^0-9A-Za-z\x09-\x0d\x20\x80-\U0010ffff]+", text)]
+    low = [t.lower() for t in tokens]
+
+    def shape(t):
+        up, lo, digit = (sum(a <= c <= b for c in t) for a, b in ((65, 90), (97, 122), (48, 57)))
+        word = t[0] >= 128 or chr(t[0]).isalnum()
+        return ("sign", t) if not word else "digit" if digit else "caps" if up >= 2 and not lo else "title" if up == 1 else "mixed" if up else "plain"
+
+    shapes = ["again" if i and low[i] == low[i - 1] else shape(t) for i, t in enumerate(tokens)]
+    at = lambda x, i: x[i] if i >= 0 else None
+    return [g for i in range(len(tokens)) for g in (("1", low[i]), ("2", at(low, i - 1), low[i]), ("s2", at(shapes, i - 1), shapes[i]), ("s3", at(shapes, i - 2), at(shapes, i - 1), shapes[i]))]
+
+
+def test_quality_scores_equal_brute_force(spark, odd, sf_dir):
+    """Each n-gram has one number, whatever the text, and a score is the logistic of its numbers' weights."""
+    for d in (odd, sf_dir):
+        docs, labels = (spark.read.parquet(f"{d}/{x}.parquet") for x in ("documents", "labels"))
+        model = quality.train(docs, labels)
+        number, got, want = {}, Counter(), Counter()
+        rows = [(r["doc_id"], r["text"]) for r in docs.select("doc_id", "text").collect()]
+        for i, t in rows:
+            grams = brute_grams(t)
+            _, data, offsets = next(textkernel.slices(pa.array([t], pa.string()), 1 << 30))
+            found = quality.features(data, offsets)[0].tolist()
+            assert len(found) == len(grams) and all(number.setdefault(g, f) == f for g, f in zip(grams, found, strict=True))
+            x = model.bias + sum(float(model.weights[number[g]]) for g in grams) * quality.SCALE / max(len(grams), 1)
+            want[i, round(1 / (1 + math.exp(-x)), 4)] += 1
+        assert len(set(number.values())) > 0.9 * len(number) * (len(number) < 20_000)
+        for r in quality.score(docs, model).collect():
+            got[r["doc_id"], round(r["score"], 4)] += 1
+        assert sum((got - want).values()) <= 0.01 * len(rows)  # the last digit may round either way
+
+
+def brute_toxicity(model, text):
+    """Score by regular expressions and lists alone."""
+    low = "".join(c.lower() if c.isascii() else c for c in text or "")
+    said = {tuple(k.split()): ("I", v) for k, v in model.insults.items() if not k.endswith("*")}
+    stems = {k[:-1]: v for k, v in model.insults.items() if k.endswith("*")}
+    fixed = {(w,): (c, 3.0 * (c == "T")) for c, words in (("R", toxicity.REPORTS), ("N", toxicity.NEGATIONS), ("P", toxicity.TARGETS), ("T", toxicity.THREATS)) for w in words}
+    patterns = fixed | {tuple(k.split()): ("T", v) for k, v in toxicity.PHRASES.items()} | said
+    total = 0.0
+    for clause in re.split("[.!?;\n]", low):
+        words, apart, end = [], [], 0
+        for m in re.finditer("(?:[0-9a-z]|[^\x00-\x7f])+", clause):
+            apart.append(clause[end : m.start()] != " ")
+            words.append(m.group())
+            end = m.end()
+        kinds = []
+        for i in range(len(words)):
+            ends = [patterns[tuple(words[j : i + 1])] for j in range(max(0, i - 3), i + 1) if tuple(words[j : i + 1]) in patterns and not any(apart[j + 1 : i + 1])]
+            best = max(ends, key=lambda x: (x[1], x[0] != "O"), default=("O", 0.0))
+            stem = max((v for k, v in stems.items() if words[i].encode().startswith(k.encode())), default=0.0)
+            kinds.append(("I", stem) if stem > best[1] else best)
+        if not any(w for _, w in kinds):
+            continue
+        for i, (k, w) in enumerate(kinds):
+            before = [x for x, _ in kinds[:i]]
+            if k in "IT" and w:
+                f = (0.7 if "R" in before else 1) * (0.7 if "N" in before[-3:] else 1)
+                near = "P" in before[-4:]
+                total += w * f * ((1.0 if near else 0.3) if k == "T" else 1.2 if near else 1.0)
+    x = max(min(model.slope * total + model.shift, 35), -35)
+    return 1 / (1 + math.exp(-x))
+
+
+def test_toxicity_scores_equal_brute_force(spark, odd, sf_dir):
+    for d in (odd, sf_dir):
+        docs = spark.read.parquet(f"{d}/documents.parquet")
+        model = toxicity.train(docs, spark.read.parquet(f"{d}/labels.parquet"))
+        model.insults |= {"moron": 6.0, "idiot moron": 9.0}
+        want = Counter((r["doc_id"], round(brute_toxicity(model, r["text"]), 6)) for r in docs.select("doc_id", "text").collect())
+        got = Counter((r["doc_id"], round(r["score"], 6)) for r in toxicity.score(docs, model).collect())
+        assert got == want and len({s for _, s in got}) > 1
+
+
 def test_scores_ignore_other_columns(spark, odd):
     docs = spark.read.parquet(f"{odd}/documents.parquet")
     labels = spark.read.parquet(f"{odd}/labels.parquet")
