@@ -68,14 +68,18 @@ NEAR = 3
 #: Distinct words or grams that a task gathers before it hands them on.
 GATHER = 1 << 18
 END = b""
+CODES = LOWER.astype(np.int64) + 1
 
 
 def _layout(data: np.ndarray, offsets: np.ndarray, order: int) -> tuple[np.ndarray, np.ndarray]:
     """Codes (byte + 1; 0 is the boundary) with ``order`` boundaries before, between and after rows; first place of each row."""
-    rows = np.repeat(np.arange(len(offsets) - 1), np.diff(offsets))
+    first = offsets[:-1] + order * np.arange(1, len(offsets))
     out = np.zeros(len(data) + order * len(offsets), np.int64)
-    out[np.arange(len(data)) + order * (rows + 1)] = LOWER[data].astype(np.int64) + 1
-    return out, offsets[:-1] + order * np.arange(1, len(offsets))
+    own = np.ones(len(out), bool)
+    ends = np.append(0, first + np.diff(offsets))
+    own[(ends[:, None] + np.arange(order)).reshape(-1)] = False
+    out[own] = CODES[data]
+    return out, first
 
 
 def _places(first: np.ndarray, offsets: np.ndarray) -> np.ndarray:
@@ -92,10 +96,13 @@ def _pieces(column: pa.Array, order: int):
         for a in range(0, len(offsets) - 1, most):
             cut_ = offsets[a : a + most + 1]
             codes, first = _layout(data[cut_[0] : cut_[-1]], cut_ - cut_[0], order)
-            at = _places(first, cut_)
-            gram = codes[at].copy()
+            gram = codes[order:].copy()
             for j in range(1, order + 1):
-                gram |= codes[at - j] << (CODE * j)
+                gram |= codes[order - j : len(codes) - j] << (CODE * j)
+            # Of the boundaries after a row only the first is coded.
+            coded = np.ones(len(gram), bool)
+            coded[((first + np.diff(cut_))[:, None] + np.arange(1, order) - order).reshape(-1)] = False
+            gram = gram[coded]
             yield start + a, len(cut_) - 1, np.repeat(np.arange(len(cut_) - 1), np.diff(cut_) + 1), gram
 
 
@@ -236,9 +243,12 @@ class Head:
             key.sort()
             key, times = _runs(key)
             gram, row = (key >> U(ROW_BITS)).view(np.int64), (key & U((1 << ROW_BITS) - 1)).astype(np.int64)
-            place, known = _find(self.gram, gram)
+            distinct, many = _runs(gram)
+            place, known = _find(self.gram, distinct)
             if len(self.gram):
-                out[start : start + rows] = np.bincount(row, np.where(known, self.logp[place] * times, 0.0), rows)
+                part = np.repeat(np.where(known, self.logp[place], 0.0), many) * times
+                out[start : start + rows] = np.bincount(row, part, rows)
+            known = np.repeat(known, many)
             left = np.flatnonzero(~known)
             rest.append((start + row[left], gram[left], times[left]))
         return out, rest
