@@ -17,7 +17,10 @@ The patterns are learned on at most ``SAMPLE`` labelled documents (a documented
 bound; rows that share an id share its place in it) by sequential covering: the
 word, stem or pair that covers most toxic documents not covered yet, with hardly
 any clean ones, comes next, single words first; words that mark a fair share of
-toxic documents by themselves are added.
+toxic documents by themselves are added. They are learned by one task, which
+keeps the texts on its disk and their marks by ranges of the hash, a range in
+memory at a time, so what it holds follows the slices and the marks that recur
+in toxic documents, not the length of the texts.
 
 Nulls: a null text counts as empty and gets the score of no match; a null
 doc_id is scored, not held out and never learned from. Repeated rows are scored
@@ -28,7 +31,11 @@ columns are ignored by scores and kept by ``keep``.
 
 from __future__ import annotations
 
+import os
 import re
+import tempfile
+from collections.abc import Iterator
+from contextlib import ExitStack
 from dataclasses import dataclass, field
 
 import numpy as np
@@ -37,7 +44,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from rankstream.llm.common import fold, training_texts
-from rankstream.llm.textkernel import LOWER, WORD, mix, prefix_sums, runs, slices, span_hash
+from rankstream.llm.textkernel import LOWER, SLICE_BYTES, WORD, mix, prefix_sums, runs, slices, span_hash
 
 U = np.uint64
 SAMPLE = 8192
@@ -45,6 +52,8 @@ CUT = 0.7
 FOLDS, HELD = 3, 1
 STEMS = (4, 5, 6)
 PAIR = 99
+#: Bytes of toxic text whose marks are counted at once.
+PART_BYTES = 4 << 20
 THREAT_WEIGHT = 3.0
 # Word lists of the grammar.
 THREATS = ["kill", "murder", "hurt", "strangle", "shoot", "stab", "töten", "umbringen", "tuer", "frapper", "matar", "golpear"]
@@ -194,34 +203,41 @@ class Scanner:
         """(weight, matched clauses) of each text."""
         out, clauses = np.zeros(len(column)), np.zeros(len(column), np.int32)
         for at, data, offsets in slices(column):
-            if not len(data) or not self.lengths:
+            to = at + len(offsets) - 1
+            out[at:to], clauses[at:to] = self.weigh(data, offsets)
+        return out, clauses
+
+    def weigh(self, data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """``weights`` of one slice."""
+        out, clauses = np.zeros(len(offsets) - 1), np.zeros(len(offsets) - 1, np.int32)
+        if not len(data) or not self.lengths:
+            return out, clauses
+        low = LOWER[data]
+        start, end = runs(WORD[low], offsets)
+        sums, hit = prefix_sums(low), np.zeros(len(start), bool)
+        for n in self.lengths:
+            if n == PAIR:
+                long = np.flatnonzero(start[1:] == end[:-1] + 1) + 1
+                long = long[low[start[long] - 1] == 32]
+                whole = span_hash(sums, start, end)
+                h = _two(whole[long - 1], whole[long])
+            elif n:
+                long = np.flatnonzero(end - start >= n)
+                h = span_hash(sums, start[long], start[long] + n)
+            else:
+                long, h = np.arange(len(start)), span_hash(sums, start, end)
+            maybe = np.flatnonzero(self.tables[n][(h & U(0xFFFF)).astype(np.int64)])
+            hit[long[maybe[np.isin(h[maybe], self.exact[n])]]] = True
+        spots = start[np.flatnonzero(hit)]
+        rows, raw, done = np.searchsorted(offsets, spots, "right") - 1, low.tobytes(), -1
+        for row, spot in zip(rows.tolist(), spots.tolist(), strict=True):
+            if spot < done:
                 continue
-            low = LOWER[data]
-            start, end = runs(WORD[low], offsets)
-            sums, hit = prefix_sums(low), np.zeros(len(start), bool)
-            for n in self.lengths:
-                if n == PAIR:
-                    long = np.flatnonzero(start[1:] == end[:-1] + 1) + 1
-                    long = long[low[start[long] - 1] == 32]
-                    whole = span_hash(sums, start, end)
-                    h = _two(whole[long - 1], whole[long])
-                elif n:
-                    long = np.flatnonzero(end - start >= n)
-                    h = span_hash(sums, start[long], start[long] + n)
-                else:
-                    long, h = np.arange(len(start)), span_hash(sums, start, end)
-                maybe = np.flatnonzero(self.tables[n][(h & U(0xFFFF)).astype(np.int64)])
-                hit[long[maybe[np.isin(h[maybe], self.exact[n])]]] = True
-            spots = start[np.flatnonzero(hit)]
-            rows, raw, done = np.searchsorted(offsets, spots, "right") - 1, low.tobytes(), -1
-            for row, spot in zip(rows.tolist(), spots.tolist(), strict=True):
-                if spot < done:
-                    continue
-                a = max([int(offsets[row]), *(raw.rfind(c, int(offsets[row]), spot) + 1 for c in (b".", b"!", b"?", b";", b"\n"))])
-                m = _END.search(raw, spot, int(offsets[row + 1]))
-                done = m.start() if m else int(offsets[row + 1])
-                out[at + row] += self.clause(raw[a:done])
-                clauses[at + row] += 1
+            a = max([int(offsets[row]), *(raw.rfind(c, int(offsets[row]), spot) + 1 for c in (b".", b"!", b"?", b";", b"\n"))])
+            m = _END.search(raw, spot, int(offsets[row + 1]))
+            done = m.start() if m else int(offsets[row + 1])
+            out[row] += self.clause(raw[a:done])
+            clauses[row] += 1
         return out, clauses
 
     def scores(self, column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
@@ -259,43 +275,136 @@ def _marks(data: np.ndarray, offsets: np.ndarray):
     return [c[i] for c in cols]
 
 
+class Texts:
+    """Labelled texts in a file of the worker's own disk, read in slices."""
+
+    def __init__(self, file):
+        self.file, self.ids, self.labels, self.lengths = file, [], [], []
+
+    def add(self, ids: list, labels: list, column: pa.Array) -> None:
+        for _, data, offsets in slices(column):
+            self.file.write(data)
+            self.lengths += np.diff(offsets).tolist()
+        self.ids += ids
+        self.labels += labels
+
+    def settle(self) -> Texts:
+        """The rows in order of their ids from now on."""
+        self.file.flush()
+        length = np.array(self.lengths, np.int64)
+        by = np.array(sorted(range(len(self.ids)), key=self.ids.__getitem__), np.int64)
+        self.label, self.length, self.start = np.array(self.labels, bool)[by], length[by], (np.cumsum(length) - length)[by]
+        return self
+
+    def read(self, rows: np.ndarray) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+        """(rows, bytes, offsets) for runs of whole rows of about ``SLICE_BYTES``."""
+        at, ends = 0, np.cumsum(self.length[rows])
+        while at < len(rows):
+            to = max(at + 1, int(np.searchsorted(ends, (ends[at - 1] if at else 0) + SLICE_BYTES, "right")))
+            mine = rows[at:to]
+            raw = b"".join(os.pread(self.file.fileno(), int(n), int(a)) for a, n in zip(self.start[mine], self.length[mine], strict=True))
+            yield mine, np.frombuffer(raw, np.uint8), np.concatenate([[0], np.cumsum(self.length[mine])])
+            at = to
+
+
+def _recurring(texts: Texts, rows: np.ndarray, support: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(marks of ``support`` of the rows or more, in order, rows that hold each, those rows one mark after another)."""
+    parts = 1 + int(texts.length[rows].sum()) // PART_BYTES
+    kind, found, df, members = np.dtype([("mark", U), ("row", np.int32)]), [], [], []
+    with ExitStack() as stack:
+        files = [stack.enter_context(tempfile.TemporaryFile()) for _ in range(min(parts, 256))]
+        for mine, data, offsets in texts.read(rows):
+            row, mark = _marks(data, offsets)[:2]
+            pairs = np.empty(len(mark), kind)
+            pairs["mark"], pairs["row"] = mark, mine[row]
+            part = ((mark >> U(32)) * U(len(files))) >> U(32)  # by ranges: parts in order are marks in order
+            pairs = pairs[np.argsort(part, kind="stable")]
+            ends = np.cumsum(np.bincount(part.astype(np.int64), minlength=len(files)))
+            for file, piece in zip(files, np.split(pairs, ends[:-1]), strict=True):
+                file.write(piece)
+        for file in files:
+            file.seek(0)
+            pairs = np.frombuffer(file.read(), kind)
+            by = np.argsort(pairs["mark"], kind="stable")
+            mark = pairs["mark"][by]
+            first = np.flatnonzero(np.append(True, mark[1:] != mark[:-1])[: len(mark)])
+            n = np.diff(np.append(first, len(mark)))
+            found.append(mark[first[n >= support]])
+            df.append(n[n >= support])
+            members.append(pairs["row"][by[np.repeat(n >= support, n)]])
+    return np.concatenate(found), np.concatenate(df), np.concatenate(members)
+
+
+def _named(texts: Texts, rows: np.ndarray, marks: np.ndarray) -> dict[int, tuple[bytes, bool]]:
+    """(bytes, is stem) of the marks, which are in order and all stand in the rows."""
+    name, open_ = {}, np.ones(len(marks), bool)
+    for _, data, offsets in texts.read(rows):
+        if not open_.any():
+            break
+        _, h, s, n, stem = _marks(data, offsets)
+        at = np.minimum(np.searchsorted(marks, h), len(marks) - 1)
+        raw = LOWER[data].tobytes()
+        for i in np.flatnonzero((marks[at] == h) & open_[at]).tolist():
+            name[int(h[i])] = (raw[s[i] : s[i] + n[i]], bool(stem[i]))
+        open_[at[marks[at] == h]] = False
+    return name
+
+
 def learn(texts: list[tuple[int, str]], most: int = 400) -> Model:
     """Lexicon and calibration from (label, text)."""
-    toxic = [t for y, t in texts if y]
-    clean = [t for y, t in texts if not y]
+    with tempfile.TemporaryFile() as file:
+        held = Texts(file)
+        held.add(list(range(len(texts))), [y for y, _ in texts], pa.array([t for _, t in texts], pa.large_string()))
+        return learn_from(held.settle(), most)
+
+
+def _calibrated(x: np.ndarray, y: np.ndarray) -> np.ndarray:
+    """(slope, shift) of the logistic, with a ridge towards (2, -3) so that separable data end somewhere."""
+
+    def loss(w):
+        z = w[0] * x + w[1]
+        return (np.logaddexp(0, z) - y * z).sum() + 0.05 * ((w[0] - 2) ** 2 + (w[1] + 3) ** 2)
+
+    w = np.array([0.0, -3.0])
+    now = loss(w)
+    for _ in range(200):
+        p = 1 / (1 + np.exp(-np.clip(w[0] * x + w[1], -35, 35)))
+        v = p * (1 - p)
+        grad = np.array([((p - y) * x).sum() + 0.1 * (w[0] - 2), (p - y).sum() + 0.1 * (w[1] + 3)])
+        hess = np.array([[(v * x * x).sum() + 0.1, (v * x).sum()], [(v * x).sum(), v.sum() + 0.1]])
+        step = np.linalg.solve(hess, grad)
+        # A whole Newton step may overshoot and never come back: halve it until it gains.
+        while (then := loss(w - step)) > now and np.abs(step).max() > 1e-12:
+            step = step / 2
+        if then >= now:
+            break
+        w, now = w - step, then
+    return w
+
+
+def learn_from(texts: Texts, most: int = 400) -> Model:
+    toxic, clean = np.flatnonzero(texts.label), np.flatnonzero(~texts.label)
     n1, n0 = len(toxic), len(clean)
     model = Model()
     if not n1 or not n0:
         return model
     support = max(2, round(0.004 * n1))
-    row, mark, name, base = [], [], {}, 0
-    for at, data, offsets in slices(pa.array(toxic, pa.string())):
-        r, h, s, n, stem = _marks(data, offsets)
-        row.append(r + at)
-        mark.append(h)
-        raw = LOWER[data].tobytes()
-        for x, a, k, is_stem in zip(h.tolist(), s.tolist(), n.tolist(), stem.tolist(), strict=True):
-            if x not in name:
-                name[x] = (raw[a : a + k], is_stem)
-    row, mark = np.concatenate(row), np.concatenate(mark)
-    found, inverse, df1 = np.unique(mark, return_inverse=True, return_counts=True)
+    found, df1, row = _recurring(texts, toxic, support)
     df0 = np.zeros(len(found), np.int64)
-    for _, data, offsets in slices(pa.array(clean, pa.string())):
+    for _, data, offsets in texts.read(clean if len(found) else clean[:0]):
         h = _marks(data, offsets)[1]
         at = np.minimum(np.searchsorted(found, h), len(found) - 1)
         df0 += np.bincount(at[found[at] == h], minlength=len(found))
     # A mark must be at least twenty times as likely in toxic documents.
-    good = (df1 >= support) & (df0 / n0 <= 0.05 * df1 / n1) & (df0 <= np.maximum(1, 0.02 * df1))
-    members: dict[int, np.ndarray] = {}
-    order = np.argsort(inverse, kind="stable")
-    ends = np.cumsum(df1)
-    for j in np.flatnonzero(good):
-        members[int(j)] = row[order[ends[j] - df1[j] : ends[j]]]
-    covered, chosen = np.zeros(n1, bool), []
+    good = (df0 / n0 <= 0.05 * df1 / n1) & (df0 <= np.maximum(1, 0.02 * df1))
+    name, ends = _named(texts, toxic, found[good]), np.cumsum(df1)
+    members = {int(j): row[ends[j] - df1[j] : ends[j]] for j in np.flatnonzero(good)}
+    order = sorted(members, key=lambda j: (-len(members[j]), b" " in name[int(found[j])][0], name[int(found[j])][1], -len(name[int(found[j])][0])))
+    covered, chosen = np.zeros(n1 + n0, bool), []
     while members and len(chosen) < most:
         # Gains only fall, so those of candidates below the best so far need no recount.
         best, gain = None, 0
-        for j in sorted(members, key=lambda j: (-len(members[j]), b" " in name[int(found[j])][0], name[int(found[j])][1], -len(name[int(found[j])][0]))):
+        for j in (j for j in order if j in members):
             if len(members[j]) <= gain:
                 break
             new = int((~covered[members[j]]).sum())
@@ -309,22 +418,19 @@ def learn(texts: list[tuple[int, str]], most: int = 400) -> Model:
     for j in chosen:
         text, stem = name[int(found[j])]
         model.insults[text.decode("utf-8", "surrogateescape") + "*" * stem] = float(np.log((df1[j] + 0.5) / (n1 + 1)) - np.log((df0[j] + 0.5) / (n0 + 1)))
-    x = Scanner(model).weights(pa.array([t for _, t in texts], pa.string()))[0]
-    y, w = np.array([float(bool(v)) for v, _ in texts]), np.array([0.0, -3.0])
-    x = np.minimum(x, 20.0) / 5
-    for _ in range(40):  # Newton steps, ridge towards (2, -3) so that separable data end somewhere
-        p = 1 / (1 + np.exp(-np.clip(w[0] * x + w[1], -35, 35)))
-        v = p * (1 - p)
-        grad = np.array([((p - y) * x).sum() + 0.1 * (w[0] - 2), (p - y).sum() + 0.1 * (w[1] + 3)])
-        hess = np.array([[(v * x * x).sum() + 0.1, (v * x).sum()], [(v * x).sum(), v.sum() + 0.1]])
-        w = w - np.linalg.solve(hess, grad)
+    scanner = Scanner(model)
+    x = np.concatenate([scanner.weigh(data, offsets)[0] for _, data, offsets in texts.read(np.arange(n1 + n0))])
+    w = _calibrated(np.minimum(x, 20.0) / 5, texts.label.astype(float))
     model.slope, model.shift = float(w[0]) / 5, float(w[1])
     return model
 
 
 def _train(batches):
-    rows = [(d, y, t) for b in batches for d, y, t in zip(*(b.column(i).to_pylist() for i in range(3)), strict=True)]
-    model = learn([(y, t) for _, y, t in sorted(rows)])
+    with tempfile.TemporaryFile() as file:
+        texts = Texts(file)
+        for batch in batches:
+            texts.add(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2))
+        model = learn_from(texts.settle())
     yield pa.RecordBatch.from_arrays([pa.array([[k.encode("utf-8", "surrogateescape") for k in model.insults]], pa.list_(pa.binary())), pa.array([list(model.insults.values())], pa.list_(pa.float64())), pa.array([model.slope]), pa.array([model.shift])], names=["marks", "weights", "slope", "shift"])
 
 

@@ -4,6 +4,7 @@ import math
 import random
 import re
 import struct
+import tracemalloc
 import zlib
 from collections import Counter
 
@@ -259,6 +260,43 @@ def test_patterns_of_two_words():
     assert s[0] > 0.7 > max(s[1], s[2]) and s[3] > s[4]
 
 
+def test_learning_holds_little_of_long_texts(monkeypatch):
+    rng = np.random.default_rng(3)
+    rows = [(i % 2, " ".join(f"w{x}" for x in rng.integers(0, 1 << 40, 8000)) + " you lummox." * (i % 2)) for i in range(80)]
+    batch = pa.RecordBatch.from_arrays([pa.array(range(80)), pa.array([y for y, _ in rows]), pa.array([t for _, t in rows])], names=["doc_id", "label", "text"])
+    tracemalloc.start()
+    got = next(iter(toxicity._train([batch]))).to_pydict()
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert b"lummox" in got["marks"][0] and peak < 250e6
+    # The ranges decide what is held at once, not what is learned.
+    monkeypatch.setattr(toxicity, "PART_BYTES", 1 << 16)
+    model = toxicity.learn(rows)
+    assert [k.encode() for k in model.insults] == got["marks"][0] and list(model.insults.values()) == got["weights"][0]
+    assert (model.slope, model.shift) == (got["slope"][0], got["shift"][0])
+
+
+def test_learning_from_toxic_texts_without_words():
+    assert toxicity.learn([(1, "?!"), (1, ""), (0, "plain words")]).insults == {}
+
+
+@pytest.mark.parametrize("noisy", [0, 1])
+def test_calibration_settles_beside_mislabelled_texts(noisy):
+    """Whole Newton steps ran away from some of these, and the model then accepted or rejected every text."""
+    rng = random.Random(1)
+    fill = [f"word{i}" for i in range(200)]
+    text = lambda k: " ".join(rng.choices(fill, k=12) + ["clod"] * k + rng.choices(fill, k=12))
+    for clean, none, one, many in ((300, 0, 0, 30), (300, 3, 3, 150), (600, 8, 10, 60)):
+        data = [(0, text(0)) for _ in range(clean)] + [(0, text(3)) for _ in range(noisy)] + [(1, text(k)) for k, n in ((0, none), (1, one), (4, many)) for _ in range(n)]
+        model = toxicity.learn(data)
+        scanner = toxicity.Scanner(model)
+        s = scanner.scores(pa.array([text(4), text(0)]))[0]
+        assert s[0] > 0.7 and s[1] < 0.5
+        x, y = np.minimum(scanner.weights(pa.array([t for _, t in data]))[0], 20) / 5, np.array([y for y, _ in data])
+        slope, p = model.slope * 5, 1 / (1 + np.exp(-model.slope * 5 * x - model.shift))
+        assert abs(((p - y) * x).sum() + 0.1 * (slope - 2)) < 1e-4 and abs((p - y).sum() + 0.1 * (model.shift + 3)) < 1e-4
+
+
 # quality
 
 
