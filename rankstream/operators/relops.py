@@ -10,6 +10,8 @@ from collections.abc import Sequence
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from rankstream.plans.stage import cut
+
 project = DataFrame.select
 filter_cmp = filter_text = filter_null = having = DataFrame.where
 rollup, cube = DataFrame.rollup, DataFrame.cube
@@ -74,6 +76,26 @@ def theta_join(left: DataFrame, right: DataFrame, condition: Column, most_rows:
     return left.join(F.broadcast(right), condition)
 
 
+def theta_counts(left: DataFrame, right: DataFrame, by: Sequence[str], low: str, high: str) -> DataFrame:
+    """(keys, n): pairs of each key of the left side with ``low`` < ``high``, as a count over ``theta_join`` gives them, without making any pair.
+
+    The distinct values of both sides are dealt to ranges; right rows above a value
+    are those in the ranges above its own and those that follow it there.
+    """
+    value, none = F.col("__v"), F.lit(0).cast("long")
+    asked = left.select(F.col(low).alias("__v"), none.alias("__c"), F.lit(True).alias("__asked"))
+    given = right.select(F.col(high).alias("__v"), (none + 1).alias("__c"), F.lit(False).alias("__asked"))
+    counts = asked.unionAll(given).where(value.isNotNull()).groupBy("__v").agg(F.sum("__c").alias("__c"), F.max("__asked").alias("__asked"))
+    # Written, so that the numbers of the ranges stay what they were.
+    placed = cut(counts.repartitionByRange("__v").withColumn("__part", F.spark_partition_id()), "ranges")
+    sums = placed.groupBy("__part").agg(F.sum("__c").alias("__s"))
+    beyond = sums.select("__part", (F.sum("__s").over(Window.partitionBy(F.lit(0)).orderBy(F.desc("__part"))) - F.col("__s")).alias("__beyond"))
+    after = F.sum("__c").over(Window.partitionBy("__part").orderBy(F.desc("__v"))) - F.col("__c")
+    above = placed.withColumn("__after", after).where("__asked").join(F.broadcast(beyond), "__part").select("__v", (F.col("__after") + F.col("__beyond")).alias("__above"))
+    found = left.select(*by, F.col(low).alias("__v")).join(above.where("__above > 0"), "__v")
+    return found.groupBy(*by).agg(F.sum("__above").alias("n"))
+
+
 def range_join(df: DataFrame, col: str, bounds: list) -> DataFrame:
     """Each value's bucket among sorted bounds (number of bounds below it)."""
     from rankstream.operators.apps import bucket_of

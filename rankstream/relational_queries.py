@@ -105,7 +105,7 @@ query("j4_outer_join", "select count(*) n, count(o_orderkey) with_order, count(c
 query("j5_semi_join", "select c_custkey from customer where c_custkey in (select o_custkey from orders)")(lambda s, d: R.semi_join(t(s, d, "customer"), t(s, d, "orders"), F.col("c_custkey") == F.col("o_custkey")).select("c_custkey"))
 query("j5_anti_join", "select c_custkey from customer where not exists (select 1 from orders where o_custkey = c_custkey)")(lambda s, d: R.anti_join(t(s, d, "customer"), t(s, d, "orders"), F.col("c_custkey") == F.col("o_custkey")).select("c_custkey"))
 query("j6_cross_join", "select r_name, n_name from region, nation")(lambda s, d: R.cross_join(t(s, d, "nation"), t(s, d, "region")).select("r_name", "n_name"))
-query("j7_theta_join", "select s_suppkey, count(*) n from supplier join customer on s_acctbal < c_acctbal group by 1")(lambda s, d: R.theta_join(t(s, d, "customer"), t(s, d, "supplier"), F.col("s_acctbal") < F.col("c_acctbal")).groupBy("s_suppkey").agg(F.count("*").alias("n")))
+query("j7_theta_join", "select s_suppkey, count(*) n from supplier join customer on s_acctbal < c_acctbal group by 1")(lambda s, d: R.theta_counts(t(s, d, "supplier"), t(s, d, "customer"), ["s_suppkey"], "s_acctbal", "c_acctbal"))
 query("j8_range_join", "select (case when o_totalprice > 400000 then 3 when o_totalprice > 200000 then 2 when o_totalprice > 100000 then 1 else 0 end)::int bucket, count(*) n from orders group by 1")(
     lambda s, d: R.range_join(t(s, d, "orders"), "o_totalprice", [100000.0, 200000.0, 400000.0]).groupBy(F.col("bucket").cast("int").alias("bucket")).agg(F.count("*").alias("n"))
 )

@@ -3,6 +3,7 @@
 import math
 
 import duckdb
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
@@ -248,3 +249,31 @@ def test_groups_of_any_size(spark):
         else:
             assert abs(known.index(got[g]["value"]) + 1 - len(known) / 2) <= 0.05 * len(known) + 1
     assert any(len([v for v in vs if v is not None]) > layout.k for vs in values.values()) and any(all(v is None for v in vs) for vs in values.values())
+
+
+def test_inequality_counts_make_no_pairs(spark, monkeypatch):
+    """150 000 rows on each side were refused; on awkward rows the counts are those of the pairs."""
+    from rankstream.operators import relops as R
+
+    side = lambda n, key, v: spark.range(n).select(F.col("id").alias(key), (F.pmod(F.xxhash64("id", F.lit(v)), F.lit(40_000)) / 4).alias(v))
+    tables = {"supplier": side(150_000, "s_suppkey", "s_acctbal"), "customer": side(150_000, "c_custkey", "c_acctbal")}
+    monkeypatch.setattr(relational_queries, "t", lambda s, d, name: tables[name])
+    merge = "spark.sql.adaptive.coalescePartitions.enabled"
+    before = spark.conf.get(merge)
+    spark.conf.set(merge, "false")  # several ranges
+    try:
+        got = {r["s_suppkey"]: r["n"] for r in ALL["j7_theta_join"](spark, "").collect()}
+    finally:
+        spark.conf.set(merge, before)
+    c = np.sort([r[0] for r in tables["customer"].select("c_acctbal").collect()])
+    want = {r[0]: len(c) - int(np.searchsorted(c, r[1], "right")) for r in tables["supplier"].collect()}
+    assert got == {k: n for k, n in want.items() if n}
+
+    odd = [None, math.nan, -0.0, 0.0, 1.5, 1.5, -math.inf, math.inf, 2.0]
+    a = spark.createDataFrame([(i // 2 if i else None, x) for i, x in enumerate(odd * 2)], "k int, x double")
+    b = spark.createDataFrame([(x,) for x in [*odd, 1.75, 0.0]], "y double")
+    for left, right in ((a, b), (a.limit(0), b), (a, b.limit(0))):
+        pairs = R.theta_join(left, right, F.col("x") < F.col("y")).groupBy("k").agg(F.count("*").alias("n"))
+        counts = R.theta_counts(left, right, ["k"], "x", "y")
+        assert counts.dtypes == pairs.dtypes
+        assert sorted(counts.collect(), key=str) == sorted(pairs.collect(), key=str)
