@@ -139,8 +139,13 @@ def total_weight(sketches: DataFrame) -> DataFrame:
 
 
 def comparisons(sketches: DataFrame) -> DataFrame:
-    """(column, n, comparisons): the least that sorting and merging of all nodes' buffers cost, k log2 k a leaf and k c log2 c a COLLAPSE of c buffers."""
-    return sketches.groupBy("column").agg(F.sum("n").alias("n"), F.sum("comparisons").alias("comparisons"))
+    """(column, n, sketches, effective_x, comparisons): the least that sorting and merging of all nodes' buffers cost, k log2 k a leaf and k c log2 c a COLLAPSE of c buffers.
+
+    Only elements that block sampling keeps are compared; there are at least
+    ``effective_x`` of them, since a squared sum is at most as many times the sum of squares.
+    """
+    kept = F.try_divide(F.pow(F.sum("sample_total").cast("double"), 2), F.sum(F.col("sample_squares").cast("double")))
+    return sketches.groupBy("column").agg(F.sum("n").alias("n"), F.count("*").alias("sketches"), F.coalesce(kept, F.lit(0.0)).alias("effective_x"), F.sum("comparisons").alias("comparisons"))
 
 
 def selectivity_error(df: DataFrame, col: str, bounds: Sequence, values: Sequence) -> DataFrame:

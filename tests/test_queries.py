@@ -277,3 +277,17 @@ def test_inequality_counts_make_no_pairs(spark, monkeypatch):
         counts = R.theta_counts(left, right, ["k"], "x", "y")
         assert counts.dtypes == pairs.dtypes
         assert sorted(counts.collect(), key=str) == sorted(pairs.collect(), key=str)
+
+
+def test_comparisons_of_long_and_short_inputs(spark, monkeypatch):
+    """Sampled blocks leave fewer comparisons than every second element; a count off by far is still seen."""
+    run = lambda n: monkeypatch.setattr(workloads, "t", lambda s, d, name: spark.range(n).select(F.xxhash64("id").cast("double").alias("l_extendedprice"))) or ALL["measure_comparisons"](spark, "").first()
+    for n in (5, 20_000, 8_000_000):
+        r = run(n)
+        assert (r["column"], r["n"], r["ok"]) == ("l_extendedprice", n, True)
+    made = M.comparisons(workloads._states(spark, "")).first()
+    assert made["sketches"] == 8 and made["comparisons"] < made["n"] / 2
+    states = workloads._states
+    for factor in (0.05, 100):
+        monkeypatch.setattr(workloads, "_states", lambda s, d, f=factor: states(s, d).withColumn("comparisons", F.col("comparisons") * f))
+        assert not ALL["measure_comparisons"](spark, "").first()["ok"]
