@@ -291,3 +291,20 @@ def test_comparisons_of_long_and_short_inputs(spark, monkeypatch):
     for factor in (0.05, 100):
         monkeypatch.setattr(workloads, "_states", lambda s, d, f=factor: states(s, d).withColumn("comparisons", F.col("comparisons") * f))
         assert not ALL["measure_comparisons"](spark, "").first()["ok"]
+
+
+def test_sliding_windows_have_the_days_of_their_sql(spark, tmp_path):
+    """Within half a second of midnight, on half seconds, and before 1970; the operator's own windows stay half open."""
+    from rankstream.streaming import quantiles as Z
+
+    at = ["2024-01-01 23:59:59.4", "2024-01-01 23:59:59.5", "2024-01-01 23:59:59.6", "2024-01-02 00:00:00", "2024-01-02 00:00:00.5", "2024-01-09 23:59:59.999999", "1969-12-31 23:59:59.5", "1969-12-31 10:00:00", "1969-12-29 00:00:00.5", "1969-12-28 23:59:59.7"]
+    events = spark.createDataFrame([(a, float(i)) for i, a in enumerate(at)], "a string, value double").select(F.col("a").cast("timestamp_ntz").alias("ts"), "value")
+    events.write.parquet(f"{tmp_path}/events.parquet")
+    con = duckdb.connect()
+    con.sql("set timezone = 'UTC'")
+    con.sql(f"create view events as select * from '{tmp_path}/events.parquet/*.parquet'")
+    df, want = ALL["sliding_quantiles"](spark, str(tmp_path)), con.sql(SQL["sliding_quantiles"])
+    cols = [want.columns.index(c) for c in df.columns]
+    assert sorted(tuple(r) for r in df.collect()) == sorted(tuple(r[i] for i in cols) for r in want.fetchall())
+    days = {str(r["start"])[:10]: r["n"] for r in Z.sliding_quantiles(events, "ts", "value", 86400, 86400, ["0.5"], "0.05").where("start > '2000-01-01'").collect()}
+    assert days == {"2024-01-01": 3, "2024-01-02": 2, "2024-01-09": 1}
